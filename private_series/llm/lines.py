@@ -10,11 +10,11 @@ too.  Lines of fewer than MIN_WORDS different words are left alone: they are too
 3. Prefixes.  Similar sets of sizes m <= n share a word among the first n - ceil(t n) + 1 of each.  A class has a row
    for each word of its prefix; words counted once can't be shared.  Rows of equal words are joined under
    the length filter (m >= t n), the positional filter (words left after the shared one must suffice) and a bitmap
-   filter (the words in which two sets differ change as many bits of a 64-bit parity mark at most).
+   filter (the words in which two sets differ change as many bits of a 128-bit parity mark at most).
 4. Leaders.  Before that, each class meets the first class with the same least word hash (three hashes),
    so a member of a large group of near copies finds one earlier match and takes no part in step 3 as the later
    side: the pairs within a group are never made.
-5. Verification on the words themselves.  Classes whose leader fails it go through step 3.
+5. Verification on the words themselves, of leaders first; classes whose leader fails go through step 3.
 
 Edge cases: null texts are empty; blank lines stay; rows repeated under one doc_id count as one
 document and are cleaned alike; null doc_ids come first; extra columns pass through; an empty table gives no rows.
@@ -36,9 +36,19 @@ THRESHOLD, MIN_WORDS, RARITY_BITS, CHUNK_BITS, PIECE = 0.8, 5, 20, 14, 2_000_000
 _ODD = np.uint64(0x9E3779B97F4A7C15)
 _BLANK = np.zeros(256, bool)
 _BLANK[[32, 9, 10, 11, 12, 13]] = True
-_POWERS = np.ones(1 << 12, np.uint64)
-with np.errstate(over="ignore"):
-    np.multiply.accumulate(np.full(len(_POWERS) - 1, _ODD, np.uint64), out=_POWERS[1:])
+_tables: list[np.ndarray] = []
+
+
+def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
+    """Powers of an odd constant and of its inverse modulo 2**64, at least n of each."""
+    if not _tables or len(_tables[0]) < n:
+        size = max(n, PIECE + (1 << 16))
+        _tables[:] = []
+        for base in (int(_ODD), pow(int(_ODD), -1, 1 << 64)):
+            t = np.full(size, base, np.uint64)
+            t[0] = 1
+            _tables.append(np.multiply.accumulate(t))
+    return _tables[0], _tables[1]
 
 
 def mix(h: np.ndarray) -> np.ndarray:
@@ -49,23 +59,25 @@ def mix(h: np.ndarray) -> np.ndarray:
 
 
 def word_hashes(data: bytes) -> tuple[np.ndarray, np.ndarray]:
-    """Hash of each word of lower-cased bytes, and the number of the line it stands in."""
+    """Hash of each word of lower-cased bytes, and the number of the line it stands in.
+
+    The polynomial hash of any stretch comes from one running sum over the bytes.
+    """
+    if not data:
+        return np.zeros(0, np.uint64), np.zeros(0, np.int64)
     raw = np.frombuffer(data, np.uint8)
     gap = _BLANK[raw]
-    edge = np.diff(gap.astype(np.int8), prepend=1, append=1)
-    starts, ends = np.flatnonzero(edge == -1), np.flatnonzero(edge == 1)
-    if not len(starts):
-        return np.zeros(0, np.uint64), np.zeros(0, np.int64)
-    length = ends - starts
-    at = np.arange(len(raw), dtype=np.int64)
-    since = at - np.repeat(np.append(0, starts), np.diff(np.append(np.append(0, starts), len(raw))))
-    weight = _POWERS[since & (len(_POWERS) - 1)]
-    if length.max() > len(_POWERS):
-        weight = weight * mix((since // len(_POWERS)).astype(np.uint64) + np.uint64(1))
-    value = (raw.astype(np.uint64) + np.uint64(1)) * weight * ~gap
-    h = mix(np.add.reduceat(value, starts) + length.astype(np.uint64))
-    breaks = np.flatnonzero(raw == 10)
-    return h, np.searchsorted(breaks, starts)
+    edges = np.flatnonzero(gap[1:] != gap[:-1]) + 1
+    if not gap[0]:
+        edges = np.append(0, edges)
+    if not gap[-1]:
+        edges = np.append(edges, len(raw))
+    starts, ends = edges[::2], edges[1::2]
+    up, down = _powers(len(raw))
+    sums = np.zeros(len(raw) + 1, np.uint64)
+    np.cumsum(np.multiply(raw, up[: len(raw)], dtype=np.uint64), out=sums[1:])
+    h = mix((sums[ends] - sums[starts]) * down[starts] * _ODD + (ends - starts).astype(np.uint64))
+    return h, np.searchsorted(np.flatnonzero(raw == 10), starts)
 
 
 def _pieces(texts: list[bytes | None]) -> Iterator[tuple[int, int, bytes]]:
@@ -113,8 +125,20 @@ def prefix_length(n, threshold: float):
     return n - np.ceil(threshold * n - 1e-9).astype(np.int64) + 1
 
 
+def _by_line_and_rarity(h: np.ndarray, rare: np.ndarray, line: np.ndarray) -> np.ndarray:
+    """Order by line, rarity, hash: one sort of packed 64-bit keys, or three where the packed ones tie."""
+    room = 64 - int(line[-1]).bit_length() - 31
+    if room >= 8:
+        key = line.astype(np.uint64) << np.uint64(31 + room) | rare.astype(np.uint64) << np.uint64(room) | h >> np.uint64(64 - room)
+        order = np.argsort(key)
+        k, g = key[order], h[order]
+        if not ((k[1:] == k[:-1]) & (g[1:] != g[:-1])).any():
+            return order
+    return np.lexsort((h, rare, line))
+
+
 def line_sets(docs: DataFrame, table: np.ndarray, threshold: float, min_words: int) -> DataFrame:
-    """(doc_id, line, h, sig, n, least, prefix) of each line with enough words."""
+    """(doc_id, line, h, sig, sig2, n, least, prefix) of each line with enough words."""
     shipped = docs.sparkSession.sparkContext.broadcast(table)
 
     def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -126,7 +150,7 @@ def line_sets(docs: DataFrame, table: np.ndarray, threshold: float, min_words: i
                 if not len(h):
                     continue
                 rare = count[(h & bits).astype(np.int64)]
-                order = np.lexsort((h, rare, line))
+                order = _by_line_and_rarity(h, rare, line)
                 h, line, rare = h[order], line[order], rare[order]
                 keep = np.append(True, (h[1:] != h[:-1]) | (line[1:] != line[:-1]))
                 h, line, rare = h[keep], line[keep], rare[keep]
@@ -134,7 +158,9 @@ def line_sets(docs: DataFrame, table: np.ndarray, threshold: float, min_words: i
                 n = np.diff(np.append(starts, len(h)))
                 again = mix(h + _ODD)
                 whole = np.add.reduceat(again, starts)
-                sig = np.bitwise_xor.reduceat(np.uint64(1) << (again >> np.uint64(58)), starts)
+                bit = np.uint64(1) << (again >> np.uint64(58))
+                half = (again & np.uint64(1 << 40)) > 0
+                sig, sig2 = (np.bitwise_xor.reduceat(np.where(x, bit, np.uint64(0)), starts) for x in (half, ~half))
                 least = [np.minimum.reduceat(mix(h ^ np.uint64(0x1234567 * (k + 1))), starts) for k in range(3)]
                 long = np.flatnonzero(n >= min_words)
                 take = prefix_length(n[long], threshold)
@@ -151,18 +177,18 @@ def line_sets(docs: DataFrame, table: np.ndarray, threshold: float, min_words: i
                 text = np.searchsorted(base, line[starts[long]], side="right") - 1
                 least_a = pa.FixedSizeListArray.from_arrays(pa.array(np.stack(least, 1)[long].ravel().view(np.int64)), 3).cast(pa.list_(pa.int64()))
                 yield pa.RecordBatch.from_arrays(
-                    [doc_ids.take(pa.array(text + first)), pa.array((line[starts[long]] - base[text]).astype(np.int32)), pa.array(whole[long].view(np.int64)), pa.array(sig[long].view(np.int64)), pa.array(n[long].astype(np.int32)), least_a, prefix],
-                    ["doc_id", "line", "h", "sig", "n", "least", "prefix"],
+                    [doc_ids.take(pa.array(text + first)), pa.array((line[starts[long]] - base[text]).astype(np.int32)), pa.array(whole[long].view(np.int64)), pa.array(sig[long].view(np.int64)), pa.array(sig2[long].view(np.int64)), pa.array(n[long].astype(np.int32)), least_a, prefix],
+                    ["doc_id", "line", "h", "sig", "sig2", "n", "least", "prefix"],
                 )
 
-    return docs.select("doc_id", "text").mapInArrow(sets, "doc_id long, line int, h long, sig long, n int, least array<long>, prefix array<struct<word:long,at:int>>")
+    return docs.select("doc_id", "text").mapInArrow(sets, "doc_id long, line int, h long, sig long, sig2 long, n int, least array<long>, prefix array<struct<word:long,at:int>>")
 
 
 def _similar(threshold: float) -> F.Column:
     """Filters for a pair of classes a (earlier) and b: length, then bits of the parity marks."""
     total = F.col("a_n") + F.col("b_n")
     need = F.ceil(F.lit(threshold / (1 + threshold)) * total - 1e-9)
-    return (F.col("a_ord") < F.col("b_ord")) & (F.least("a_n", "b_n") >= F.greatest("a_n", "b_n") * F.lit(threshold) - 1e-9) & (F.expr("bit_count(a_sig ^ b_sig)") <= total - 2 * need)
+    return (F.col("a_ord") < F.col("b_ord")) & (F.least("a_n", "b_n") >= F.greatest("a_n", "b_n") * F.lit(threshold) - 1e-9) & (F.expr("bit_count(a_sig ^ b_sig) + bit_count(a_sig2 ^ b_sig2)") <= total - 2 * need)
 
 
 def _words(text) -> F.Column:
@@ -191,7 +217,7 @@ def _verified(pairs: DataFrame, classes: DataFrame, docs: DataFrame, threshold:
 
 def _earlier_match(later: DataFrame, classes: DataFrame, threshold: float) -> DataFrame:
     """Prefix join: pairs (a_ord, b_ord) with b among ``later``."""
-    rows = lambda df, s: df.select(F.col("ord").alias(f"{s}_ord"), F.col("sig").alias(f"{s}_sig"), F.col("n").alias(f"{s}_n"), F.explode("prefix").alias("p")).select("*", F.col("p.word").alias("word"), F.col("p.at").alias(f"{s}_at")).drop("p")
+    rows = lambda df, s: df.select(F.col("ord").alias(f"{s}_ord"), F.col("sig").alias(f"{s}_sig"), F.col("sig2").alias(f"{s}_sig2"), F.col("n").alias(f"{s}_n"), F.explode("prefix").alias("p")).select("*", F.col("p.word").alias("word"), F.col("p.at").alias(f"{s}_at")).drop("p")
     left = F.least(F.col("a_n") - F.col("a_at"), F.col("b_n") - F.col("b_at"))
     shared_before = F.least("a_at", "b_at")
     need = F.ceil(F.lit(threshold / (1 + threshold)) * (F.col("a_n") + F.col("b_n")) - 1e-9)
@@ -204,30 +230,27 @@ def removed_lines(docs: DataFrame, threshold: float = THRESHOLD, min_words: int
     lines = store(line_sets(docs, rarity_table(docs), threshold, min_words), "lines")
     first = F.min(F.struct("doc_id", "line", "least", "prefix")).alias("f")
     classes = (
-        lines.groupBy("h", "sig", "n")
+        lines.groupBy("h", "sig", "sig2", "n")
         .agg(first, F.count(F.lit(1)).alias("copies"))
-        .select("h", "sig", "n", "copies", "f.*")
+        .select("h", "sig", "sig2", "n", "copies", "f.*")
         .orderBy("doc_id", "line")
         .withColumn("ord", F.monotonically_increasing_id())
     )
     classes = store(classes, "line-classes")
-    keyed = classes.select("ord", "n", "sig", F.posexplode("least").alias("k", "key"))
-    leaders = keyed.groupBy("k", "key").agg(F.min(F.struct("ord", "n", "sig")).alias("a"), F.count(F.lit(1)).alias("c")).where("c > 1").select("k", "key", F.col("a.ord").alias("a_ord"), F.col("a.n").alias("a_n"), F.col("a.sig").alias("a_sig"))
-    led = keyed.select("k", "key", F.col("ord").alias("b_ord"), F.col("n").alias("b_n"), F.col("sig").alias("b_sig")).join(leaders, ["k", "key"]).where(_similar(threshold))
+    keyed = classes.select("ord", "n", "sig", "sig2", F.posexplode("least").alias("k", "key"))
+    what = ["ord", "n", "sig", "sig2"]
+    leaders = keyed.groupBy("k", "key").agg(F.min(F.struct(*what)).alias("a"), F.count(F.lit(1)).alias("c")).where("c > 1").select("k", "key", *[F.col(f"a.{x}").alias(f"a_{x}") for x in what])
+    led = keyed.select("k", "key", *[F.col(x).alias(f"b_{x}") for x in what]).join(leaders, ["k", "key"]).where(_similar(threshold))
     led = store(led.groupBy("b_ord").agg(F.min("a_ord").alias("a_ord")), "line-leaders")
-    rest = classes.join(led.select(F.col("b_ord").alias("ord")), "ord", "left_anti")
-    pairs = store(led.select("a_ord", "b_ord").union(_earlier_match(rest, classes, threshold)), "line-pairs")
-    matched = store(_verified(pairs, classes, docs, threshold), "line-matches")
-    failed = store(led.join(matched, "b_ord", "left_anti").select(F.col("b_ord").alias("ord")), "line-failed")
-    if not failed.isEmpty():
-        more = store(_earlier_match(classes.join(failed, "ord"), classes, threshold), "line-pairs")
-        matched = matched.union(_verified(more, classes, docs, threshold)).distinct()
-    gone = matched.select(F.col("b_ord").alias("ord"), F.lit(True).alias("matched"))
-    marked = classes.select("ord", "h", "sig", "n", "copies", F.col("doc_id").alias("f_doc"), F.col("line").alias("f_line")).join(gone, "ord", "left").where("copies > 1 or matched")
+    by_leader = store(_verified(led, classes, docs, threshold), "line-matches")
+    rest = classes.join(by_leader.select(F.col("b_ord").alias("ord")), "ord", "left_anti")
+    pairs = store(_earlier_match(rest, classes, threshold), "line-pairs")
+    gone = by_leader.union(_verified(pairs, classes, docs, threshold)).select(F.col("b_ord").alias("ord"), F.lit(True).alias("matched"))
+    marked = classes.select("ord", "h", "sig", "sig2", "n", "copies", F.col("doc_id").alias("f_doc"), F.col("line").alias("f_line")).join(gone, "ord", "left").where("copies > 1 or matched")
     later = ~(F.col("doc_id").eqNullSafe(F.col("f_doc")) & (F.col("line") == F.col("f_line")))
     return (
-        lines.select("doc_id", "line", "h", "sig", "n")
-        .join(marked.drop("ord", "copies"), ["h", "sig", "n"])
+        lines.select("doc_id", "line", "h", "sig", "sig2", "n")
+        .join(marked.drop("ord", "copies"), ["h", "sig", "sig2", "n"])
         .where(F.coalesce("matched", F.lit(False)) | later)
         .groupBy("doc_id")
         .agg(F.sort_array(F.collect_set("line")).alias("lines"))
