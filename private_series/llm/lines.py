@@ -1,28 +1,27 @@
 """Line dedup: exact set-similarity join of the lines of all documents.
 
-A line is the set of its words (A to Z lower-cased).  A later line goes if an earlier line of the corpus
-(by doc_id, then line number) has a Jaccard similarity of at least THRESHOLD with it, whether or not that one goes
-too.  Lines of fewer than MIN_WORDS different words are left alone: they are too short to show copying.
-
-1. Rarity.  Words are hashed to 2**RARITY_BITS counters, summed over the corpus.  The counters order all words
-   (rarest first, ties by hash); the table has a fixed size and is the only thing that is broadcast.
-2. Classes.  Lines with the same set are one class, with its first place as order number.
-3. Prefixes.  Similar sets of sizes m <= n share a word among the first n - ceil(t n) + 1 of each.  A class has a row
-   for each word of its prefix; words counted once can't be shared.  Rows of equal words are joined under
-   the length filter (m >= t n), the positional filter (words left after the shared one must suffice) and a bitmap
-   filter (the words in which two sets differ change as many bits of a 128-bit parity mark at most).
-4. Leaders.  Before that, each class meets the first class with the same least word hash (three hashes),
+A line is the set of its shingles of WIDTH words (A to Z lower-cased).  A later line goes if an earlier line of the
+corpus (by doc_id, then line number) has a Jaccard similarity of at least THRESHOLD with it, whether or not that one goes
+too.  Lines of fewer words than a shingle are left alone: they are too short to show copying.
+
+1. Rarity.  Words are hashed to 2**RARITY_BITS counters, summed over the corpus; a shingle is as rare as its words
+   together.  Rarity, ties by hash, orders all shingles.  The table has a fixed size and is the only thing that is broadcast.
+2. Classes.  Lines with the same set are one class, known by its first place (doc_id, line).
+3. Prefixes.  Similar sets of sizes m <= n share a shingle among the first n - ceil(t n) + 1 of each.  A class has a row
+   for each shingle of its prefix.  Rows of equal shingles are joined under the length filter (m >= t n), the positional
+   filter (shingles left after the shared one must suffice) and a bitmap filter (the shingles in which two sets differ
+   change as many bits of a 128-bit parity mark at most).
+4. Leaders.  Before that, classes in large groups with one least shingle hash (either of two) meet the group's first,
    so a member of a large group of near copies finds one earlier match and takes no part in step 3 as the later
    side: the pairs within a group are never made.
 5. Verification on the words themselves, of leaders first; classes whose leader fails go through step 3.
 
-Edge cases: null texts are empty; blank lines stay; rows repeated under one doc_id count as one
-document and are cleaned alike; null doc_ids come first; extra columns pass through; an empty table gives no rows.
+Edge cases: null texts are empty; blank lines stay; doc_id is the key of documents: rows repeated under one doc_id are
+cleaned alike; null doc_ids come first; extra columns pass through; an empty table gives no rows.
 """
 
 from __future__ import annotations
 
-import math
 from collections.abc import Iterator
 
 import numpy as np
@@ -32,7 +31,8 @@ from pyspark.sql import functions as F
 
 from private_series.llm.common import ascii_lower, store, utf8
 
-THRESHOLD, MIN_WORDS, RARITY_BITS, CHUNK_BITS, PIECE = 0.8, 5, 20, 14, 2_000_000
+THRESHOLD, WIDTH, RARITY_BITS, CHUNK_BITS, PIECE, LARGE = 0.8, 5, 20, 14, 2_000_000, 32
+AT_BITS = 10  # low bits of a prefix row hold the position of its shingle
 _ODD = np.uint64(0x9E3779B97F4A7C15)
 _BLANK = np.zeros(256, bool)
 _BLANK[[32, 9, 10, 11, 12, 13]] = True
@@ -137,129 +137,158 @@ def _by_line_and_rarity(h: np.ndarray, rare: np.ndarray, line: np.ndarray) -> np
     return np.lexsort((h, rare, line))
 
 
-def line_sets(docs: DataFrame, table: np.ndarray, threshold: float, min_words: int) -> DataFrame:
-    """(doc_id, line, h, sig, sig2, n, least, prefix) of each line with enough words."""
+def shingle_sets(data: bytes, count: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(hash, rarity, line) of the different shingles of each line, ordered by line, rarity, hash."""
+    h, line = word_hashes(data)
+    n = len(h) - width + 1
+    if n <= 0:
+        return h[:0], np.zeros(0, np.int32), line[:0]
+    logs = np.append(0, np.cumsum((8 * np.log2(1.0 + count[(h & np.uint64(len(count) - 1)).astype(np.int64)])).astype(np.int64)))
+    rare = (logs[width:] - logs[:-width]).astype(np.int32)
+    joined = np.zeros(n, np.uint64)
+    for k in range(width):
+        joined = joined * _ODD + h[k : k + n]
+    within = line[width - 1 :] == line[:n]
+    joined, rare, line = mix(joined[within]), rare[within], line[:n][within]
+    if not len(joined):
+        return joined, rare, line
+    order = _by_line_and_rarity(joined, rare, line)
+    joined, rare, line = joined[order], rare[order], line[order]
+    keep = np.append(True, (joined[1:] != joined[:-1]) | (line[1:] != line[:-1]))
+    return joined[keep], rare[keep], line[keep]
+
+
+def line_sets(docs: DataFrame, table: np.ndarray, threshold: float, width: int) -> DataFrame:
+    """(doc_id, line, h, sig, sig2, n, m1, m2, prefix) of each line with enough words."""
     shipped = docs.sparkSession.sparkContext.broadcast(table)
 
     def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        count, bits = shipped.value, np.uint64((1 << RARITY_BITS) - 1)
+        longs = lambda x: pa.array(x.view(np.int64))
         for b in batches:
             doc_ids, all_texts = b.column(0), utf8(b.column(1))
             for first, n_texts, data in _pieces(all_texts):
-                h, line = word_hashes(data)
+                h, _, line = shingle_sets(data, shipped.value, width)
                 if not len(h):
                     continue
-                rare = count[(h & bits).astype(np.int64)]
-                order = _by_line_and_rarity(h, rare, line)
-                h, line, rare = h[order], line[order], rare[order]
-                keep = np.append(True, (h[1:] != h[:-1]) | (line[1:] != line[:-1]))
-                h, line, rare = h[keep], line[keep], rare[keep]
                 starts = np.flatnonzero(np.append(True, line[1:] != line[:-1]))
                 n = np.diff(np.append(starts, len(h)))
                 again = mix(h + _ODD)
-                whole = np.add.reduceat(again, starts)
                 bit = np.uint64(1) << (again >> np.uint64(58))
                 half = (again & np.uint64(1 << 40)) > 0
                 sig, sig2 = (np.bitwise_xor.reduceat(np.where(x, bit, np.uint64(0)), starts) for x in (half, ~half))
-                least = [np.minimum.reduceat(mix(h ^ np.uint64(0x1234567 * (k + 1))), starts) for k in range(3)]
-                long = np.flatnonzero(n >= min_words)
-                take = prefix_length(n[long], threshold)
-                at = np.repeat(starts[long], take) + np.arange(take.sum()) - np.repeat(np.cumsum(take) - take, take)
-                shared = rare[at] > 1
-                position = at - np.repeat(starts[long], take)
-                per_line = np.add.reduceat(shared, np.cumsum(take) - take) if len(long) else np.zeros(0, np.int64)
-                offsets = np.append(0, np.cumsum(per_line)).astype(np.int32)
-                words = pa.StructArray.from_arrays([pa.array(h[at][shared].view(np.int64)), pa.array(position[shared].astype(np.int32))], ["word", "at"])
-                prefix = pa.ListArray.from_arrays(pa.array(offsets), words)
+                least = [np.minimum.reduceat(mix(h ^ np.uint64(k)), starts) for k in (0x1234567, 0x89ABCDE)]
+                take = prefix_length(n, threshold)
+                offsets = np.append(0, np.cumsum(take))
+                position = np.arange(offsets[-1]) - np.repeat(offsets[:-1], take)
+                word = h[np.repeat(starts, take) + position] & ~np.uint64((1 << AT_BITS) - 1)
+                word |= np.minimum(position, (1 << AT_BITS) - 1).astype(np.uint64)
                 # line numbers within each text
                 breaks = np.array([(t or b"").count(b"\n") + 1 for t in all_texts[first : first + n_texts]])
                 base = np.cumsum(breaks) - breaks
-                text = np.searchsorted(base, line[starts[long]], side="right") - 1
-                least_a = pa.FixedSizeListArray.from_arrays(pa.array(np.stack(least, 1)[long].ravel().view(np.int64)), 3).cast(pa.list_(pa.int64()))
+                text = np.searchsorted(base, line[starts], side="right") - 1
                 yield pa.RecordBatch.from_arrays(
-                    [doc_ids.take(pa.array(text + first)), pa.array((line[starts[long]] - base[text]).astype(np.int32)), pa.array(whole[long].view(np.int64)), pa.array(sig[long].view(np.int64)), pa.array(sig2[long].view(np.int64)), pa.array(n[long].astype(np.int32)), least_a, prefix],
-                    ["doc_id", "line", "h", "sig", "sig2", "n", "least", "prefix"],
+                    [doc_ids.take(pa.array(text + first)), pa.array((line[starts] - base[text]).astype(np.int32)), longs(np.add.reduceat(again, starts)), longs(sig), longs(sig2), pa.array(n.astype(np.int32)), *map(longs, least), pa.ListArray.from_arrays(pa.array(offsets.astype(np.int32)), longs(word))],
+                    ["doc_id", "line", "h", "sig", "sig2", "n", "m1", "m2", "prefix"],
                 )
 
-    return docs.select("doc_id", "text").mapInArrow(sets, "doc_id long, line int, h long, sig long, sig2 long, n int, least array<long>, prefix array<struct<word:long,at:int>>")
+    return docs.select("doc_id", "text").mapInArrow(sets, "doc_id long, line int, h long, sig long, sig2 long, n int, m1 long, m2 long, prefix array<long>")
+
+
+ID, SET = ["doc_id", "line"], ["n", "sig", "sig2"]
+
+
+def _side(df: DataFrame, side: str, *keys: str) -> DataFrame:
+    return df.select(*keys, *[F.col(c).alias(f"{side}_{c}") for c in df.columns if c not in keys])
+
+
+def _earlier(a: str = "a", b: str = "b") -> F.Column:
+    """Place a comes before place b; a null doc_id first."""
+    ad, bd = F.col(f"{a}_doc_id"), F.col(f"{b}_doc_id")
+    return F.when(ad.eqNullSafe(bd), F.col(f"{a}_line") < F.col(f"{b}_line")).otherwise(ad.isNull() | F.coalesce(ad < bd, F.lit(False)))
 
 
 def _similar(threshold: float) -> F.Column:
-    """Filters for a pair of classes a (earlier) and b: length, then bits of the parity marks."""
+    """Filters for a pair of classes: order, length, bits of the parity marks."""
     total = F.col("a_n") + F.col("b_n")
     need = F.ceil(F.lit(threshold / (1 + threshold)) * total - 1e-9)
-    return (F.col("a_ord") < F.col("b_ord")) & (F.least("a_n", "b_n") >= F.greatest("a_n", "b_n") * F.lit(threshold) - 1e-9) & (F.expr("bit_count(a_sig ^ b_sig) + bit_count(a_sig2 ^ b_sig2)") <= total - 2 * need)
+    marks = F.expr("bit_count(a_sig ^ b_sig) + bit_count(a_sig2 ^ b_sig2)") <= total - 2 * need
+    return (F.least("a_n", "b_n") >= F.greatest("a_n", "b_n") * F.lit(threshold) - 1e-9) & marks & _earlier()
 
 
-def _words(text) -> F.Column:
-    return F.array_distinct(F.filter(F.split(ascii_lower(text), r"[\x20\x09-\x0D]+"), lambda w: w != ""))
+def _shingles(text, width: int) -> F.Column:
+    words = F.filter(F.split(ascii_lower(text), r"[\x20\x09-\x0D]+"), lambda w: w != "")
+    # the words are bound to a variable, or they would be split again for each shingle
+    return F.transform(F.array(words), lambda w: F.array_distinct(F.transform(F.sequence(F.lit(1), F.size(w) - width + 1), lambda i: F.array_join(F.slice(w, i, width), " "))))[0]
 
 
-def _verified(pairs: DataFrame, classes: DataFrame, docs: DataFrame, threshold: float) -> DataFrame:
-    """The pairs (a_ord, b_ord) whose words, read from the documents again, are similar enough."""
-    wanted = pairs.select(F.col("a_ord").alias("ord")).union(pairs.select(F.col("b_ord").alias("ord"))).distinct()
-    places = classes.select("ord", "doc_id", "line").join(wanted, "ord")
-    by_doc = places.groupBy("doc_id").agg(F.collect_list(F.struct("ord", "line")).alias("places"))
+def _verified(pairs: DataFrame, docs: DataFrame, threshold: float, width: int) -> DataFrame:
+    """Later places of the pairs whose words, read from the documents again, are similar enough."""
+    wanted = pairs.select(*[F.col(f"a_{c}").alias(c) for c in ID]).union(pairs.select(*[F.col(f"b_{c}").alias(c) for c in ID])).distinct()
+    by_doc = wanted.groupBy("doc_id").agg(F.collect_list("line").alias("places"))
     found = docs.select(F.col("doc_id").alias("_id"), "text").join(by_doc, F.col("_id").eqNullSafe(F.col("doc_id")))
-    parts = F.split("text", "\n", -1)
-    texts = (
-        found.withColumn("_lines", parts)
-        .select(F.explode(F.transform("places", lambda p: F.struct(p["ord"].alias("ord"), F.get("_lines", p["line"]).alias("text")))).alias("x"))
-        .select("x.ord", "x.text")
-        .where("text is not null")
-        .dropDuplicates(["ord"])
-    )
-    words = texts.select("ord", _words("text").alias("w"))
-    both = pairs.join(words.select(F.col("ord").alias("a_ord"), F.col("w").alias("a_w")), "a_ord").join(words.select(F.col("ord").alias("b_ord"), F.col("w").alias("b_w")), "b_ord")
-    common = F.size(F.array_intersect("a_w", "b_w"))
-    return both.where(common >= F.lit(threshold) * (F.size("a_w") + F.size("b_w") - common) - 1e-9).select("b_ord").distinct()
+    texts = found.withColumn("_lines", F.split("text", "\n", -1)).select("doc_id", F.explode(F.transform("places", lambda p: F.struct(p.alias("line"), F.get("_lines", p).alias("text")))).alias("x"))
+    words = texts.where("x.text is not null").select("doc_id", "x.line", _shingles("x.text", width).alias("w")).dropDuplicates(ID)
+    on = lambda s: F.col(f"{s}_doc_id").eqNullSafe(F.col(f"{s}w_doc_id")) & (F.col(f"{s}_line") == F.col(f"{s}w_line"))
+    both = pairs.join(_side(words, "aw"), on("a")).join(_side(words, "bw"), on("b"))
+    common = F.size(F.array_intersect("aw_w", "bw_w"))
+    return both.where(common >= F.lit(threshold) * (F.size("aw_w") + F.size("bw_w") - common) - 1e-9).select(*[F.col(f"b_{c}").alias(c) for c in ID]).distinct()
+
 
+def _prefix_pairs(classes: DataFrame, threshold: float) -> DataFrame:
+    """Pairs of places that share a prefix shingle and pass the filters; b among the classes that are open.
 
-def _earlier_match(later: DataFrame, classes: DataFrame, threshold: float) -> DataFrame:
-    """Prefix join: pairs (a_ord, b_ord) with b among ``later``."""
-    rows = lambda df, s: df.select(F.col("ord").alias(f"{s}_ord"), F.col("sig").alias(f"{s}_sig"), F.col("sig2").alias(f"{s}_sig2"), F.col("n").alias(f"{s}_n"), F.explode("prefix").alias("p")).select("*", F.col("p.word").alias("word"), F.col("p.at").alias(f"{s}_at")).drop("p")
-    left = F.least(F.col("a_n") - F.col("a_at"), F.col("b_n") - F.col("b_at"))
-    shared_before = F.least("a_at", "b_at")
+    Both sides are the same rows, so they are shuffled once.  ``open`` is tested together with a column of the
+    other side, which keeps the test out of the shared shuffle.
+    """
+    rows = classes.select(*ID, *SET, "open", F.explode("prefix").alias("word"))
+    a, b = _side(rows, "a"), _side(rows, "b")
+    last = (1 << AT_BITS) - 1
+    a_at, b_at = F.col("a_word").bitwiseAND(F.lit(last)), F.col("b_word").bitwiseAND(F.lit(last))
     need = F.ceil(F.lit(threshold / (1 + threshold)) * (F.col("a_n") + F.col("b_n")) - 1e-9)
-    joined = rows(classes, "a").join(rows(later, "b"), "word")
-    return joined.where(_similar(threshold) & (left + shared_before >= need)).select("a_ord", "b_ord").distinct()
+    enough = F.least(F.col("a_n") - a_at, F.col("b_n") - b_at) + F.least(a_at, b_at) >= need
+    opened = F.when(F.col("b_open"), F.col("a_n")).otherwise(F.lit(-1)) >= 0
+    same = F.expr(f"shiftright(a_word, {AT_BITS}) = shiftright(b_word, {AT_BITS})")
+    pick = [f"{s}_{c}" for s in "ab" for c in ID]
+    return a.join(b, same & opened & _similar(threshold) & (enough | (F.greatest(a_at, b_at) == last))).select(*pick).distinct()
 
 
-def removed_lines(docs: DataFrame, threshold: float = THRESHOLD, min_words: int = MIN_WORDS) -> DataFrame:
+def removed_lines(docs: DataFrame, threshold: float = THRESHOLD, width: int = WIDTH) -> DataFrame:
     """(doc_id, lines): numbers (from 0) of the lines that go, for documents that lose any."""
-    lines = store(line_sets(docs, rarity_table(docs), threshold, min_words), "lines")
-    first = F.min(F.struct("doc_id", "line", "least", "prefix")).alias("f")
-    classes = (
-        lines.groupBy("h", "sig", "sig2", "n")
-        .agg(first, F.count(F.lit(1)).alias("copies"))
-        .select("h", "sig", "sig2", "n", "copies", "f.*")
-        .orderBy("doc_id", "line")
-        .withColumn("ord", F.monotonically_increasing_id())
-    )
-    classes = store(classes, "line-classes")
-    keyed = classes.select("ord", "n", "sig", "sig2", F.posexplode("least").alias("k", "key"))
-    what = ["ord", "n", "sig", "sig2"]
-    leaders = keyed.groupBy("k", "key").agg(F.min(F.struct(*what)).alias("a"), F.count(F.lit(1)).alias("c")).where("c > 1").select("k", "key", *[F.col(f"a.{x}").alias(f"a_{x}") for x in what])
-    led = keyed.select("k", "key", *[F.col(x).alias(f"b_{x}") for x in what]).join(leaders, ["k", "key"]).where(_similar(threshold))
-    led = store(led.groupBy("b_ord").agg(F.min("a_ord").alias("a_ord")), "line-leaders")
-    by_leader = store(_verified(led, classes, docs, threshold), "line-matches")
-    rest = classes.join(by_leader.select(F.col("b_ord").alias("ord")), "ord", "left_anti")
-    pairs = store(_earlier_match(rest, classes, threshold), "line-pairs")
-    gone = by_leader.union(_verified(pairs, classes, docs, threshold)).select(F.col("b_ord").alias("ord"), F.lit(True).alias("matched"))
-    marked = classes.select("ord", "h", "sig", "sig2", "n", "copies", F.col("doc_id").alias("f_doc"), F.col("line").alias("f_line")).join(gone, "ord", "left").where("copies > 1 or matched")
-    later = ~(F.col("doc_id").eqNullSafe(F.col("f_doc")) & (F.col("line") == F.col("f_line")))
+    lines = store(line_sets(docs, rarity_table(docs), threshold, width), "lines")
+    whole = ["h", "sig", "sig2", "n"]
+    first = F.min(F.struct(*ID, "m1", "m2", "prefix")).alias("f")
+    classes = store(lines.groupBy(*whole).agg(first, F.count(F.lit(1)).alias("copies")).select(*whole, "copies", "f.*"), "line-classes")
+
+    least = F.explode(F.array("m1", "m2")).alias("key")
+    large = classes.select(least).groupBy("key").agg(F.count(F.lit(1)).alias("c")).where(F.col("c") > LARGE).select("key")
+    keyed = store(classes.select(*ID, *SET, least).join(large, "key"), "line-groups")
+    leaders = keyed.groupBy("key").agg(F.min(F.struct(*ID, *SET)).alias("a")).select("key", *[F.col(f"a.{c}").alias(f"a_{c}") for c in ID + SET])
+    led = _side(keyed, "b", "key").join(leaders, "key").where(_similar(threshold)).select(*[f"{s}_{c}" for s in "ab" for c in ID]).distinct()
+    by_leader = store(_verified(store(led, "line-leaders"), docs, threshold, width).withColumn("matched", F.lit(True)), "line-matches")
+
+    mark = lambda gone: _join_places(classes, gone)
+    pairs = store(_prefix_pairs(mark(by_leader).withColumn("open", F.col("matched").isNull()), threshold), "line-pairs")
+    gone = store(by_leader.union(_verified(pairs, docs, threshold, width).withColumn("matched", F.lit(True))), "line-matches")
+
+    marked = mark(gone).where("copies > 1 or matched").select(*whole, "matched", F.col("doc_id").alias("f_doc_id"), F.col("line").alias("f_line"))
+    later = ~(F.col("doc_id").eqNullSafe(F.col("f_doc_id")) & (F.col("line") == F.col("f_line")))
     return (
-        lines.select("doc_id", "line", "h", "sig", "sig2", "n")
-        .join(marked.drop("ord", "copies"), ["h", "sig", "sig2", "n"])
+        lines.select(*ID, *whole)
+        .join(marked, whole)
         .where(F.coalesce("matched", F.lit(False)) | later)
         .groupBy("doc_id")
         .agg(F.sort_array(F.collect_set("line")).alias("lines"))
     )
 
 
-def dedup_lines(docs: DataFrame, threshold: float = THRESHOLD, min_words: int = MIN_WORDS) -> DataFrame:
+def _join_places(classes: DataFrame, gone: DataFrame) -> DataFrame:
+    g = _side(gone, "g", "matched")
+    return classes.join(g, F.col("doc_id").eqNullSafe(F.col("g_doc_id")) & (F.col("line") == F.col("g_line")), "left").drop("g_doc_id", "g_line")
+
+
+def dedup_lines(docs: DataFrame, threshold: float = THRESHOLD, width: int = WIDTH) -> DataFrame:
     """docs with text cut to the lines that stay, and n_lines and n_removed."""
-    gone = removed_lines(docs, threshold, min_words).withColumnRenamed("doc_id", "_id")
+    gone = removed_lines(docs, threshold, width).withColumnRenamed("doc_id", "_id")
     joined = docs.join(gone, docs["doc_id"].eqNullSafe(gone["_id"]), "left").drop("_id")
     cut = F.array_join(F.filter(F.split("text", "\n", -1), lambda x, i: ~F.array_contains("lines", i)), "\n")
     n = F.when(F.col("text").isNull(), 0).otherwise(F.length("text") - F.length(F.replace("text", F.lit("\n"))) + 1)

@@ -38,9 +38,10 @@ WITH split AS (
   SELECT doc_id, string_split(text, chr(10)) AS parts FROM documents),
 line AS (SELECT doc_id, unnest(parts) AS line, generate_subscripts(parts, 1) - 1 AS no FROM split),
 bag AS (
-  SELECT doc_id, no, line, list_distinct(list_filter(regexp_split_to_array(translate(line, '{UPPER}', '{LOWER}'), '[\x20\x09-\x0D]+'), lambda x: x <> '')) AS w
+  SELECT doc_id, no, line, list_filter(regexp_split_to_array(translate(line, '{UPPER}', '{LOWER}'), '[\x20\x09-\x0D]+'), lambda x: x <> '') AS w
   FROM line),
-long AS (SELECT *, len(w) AS n FROM bag WHERE len(w) >= 5),
+shingled AS (SELECT doc_id, no, list_distinct(list_transform(range(1, len(w) - 3), lambda i: array_to_string(list_slice(w, i, i + 4), ' '))) AS w FROM bag WHERE len(w) >= 5),
+long AS (SELECT *, len(w) AS n FROM shingled),
 tok AS (SELECT doc_id, no, n, unnest(w) AS t FROM long),
 freq AS (SELECT t, count(*) AS df FROM tok GROUP BY t),
 pre AS (
