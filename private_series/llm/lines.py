@@ -5,10 +5,10 @@ corpus (by doc_id, then line number) has a Jaccard similarity of at least THRESH
 too.  Lines of fewer words than a shingle are left alone: they are too short to show copying.
 
 1. Rarity.  Words are hashed to 2**RARITY_BITS counters, summed over the corpus; a shingle is as rare as its words
-   together.  Rarity, ties by hash, orders all shingles.  The table has a fixed size and is the only thing that is broadcast.
+   together.  Rarity, ties by hash, orders all shingles.  The table has a fixed size.
 2. Classes.  Lines with the same set are one class, known by its first place (doc_id, line).
 3. Prefixes.  Similar sets of sizes m <= n share a shingle among the first n - ceil(t n) + 1 of each.  A class has a row
-   for each shingle of its prefix.  Rows of equal shingles are joined under the length filter (m >= t n), the positional
+   for each shingle of its prefix, but for shingles in no other prefix (a bitmap of fixed size tells).  Rows of equal shingles are joined under the length filter (m >= t n), the positional
    filter (shingles left after the shared one must suffice) and a bitmap filter (the shingles in which two sets differ
    change as many bits of a 128-bit parity mark at most).
 4. Leaders.  Before that, classes in large groups with one least shingle hash (either of two) meet the group's first,
@@ -32,6 +32,7 @@ from pyspark.sql import functions as F
 from private_series.llm.common import ascii_lower, store, utf8
 
 THRESHOLD, WIDTH, RARITY_BITS, CHUNK_BITS, PIECE, LARGE = 0.8, 5, 20, 14, 2_000_000, 32
+SLOT_BITS = 27
 AT_BITS = 10  # low bits of a prefix row hold the position of its shingle
 _ODD = np.uint64(0x9E3779B97F4A7C15)
 _BLANK = np.zeros(256, bool)
@@ -234,13 +235,66 @@ def _verified(pairs: DataFrame, docs: DataFrame, threshold: float, width: int) -
     return both.where(common >= F.lit(threshold) * (F.size("aw_w") + F.size("bw_w") - common) - 1e-9).select(*[F.col(f"b_{c}").alias(c) for c in ID]).distinct()
 
 
+def repeated_slots(classes: DataFrame) -> np.ndarray:
+    """Bitmap of 2**SLOT_BITS hash slots that two or more prefix shingles of classes fall in.
+
+    A shingle alone in its slot stands in no other class's prefix.  The size is fixed; on a corpus that fills
+    it, more rows than necessary are joined, none fewer.
+    """
+    chunks, width = 1 << (SLOT_BITS - 16), 1 << 16
+
+    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            slot, n = np.unique(_slot(b.column(0).flatten().to_numpy(zero_copy_only=False)), return_counts=True)
+            cuts = np.searchsorted(slot, np.arange(chunks + 1, dtype=np.int64) * width)
+            used = np.flatnonzero(np.diff(cuts))
+            part = lambda x, k, kind: x[cuts[k] : cuts[k + 1]].astype(kind).tobytes()
+            yield pa.RecordBatch.from_arrays([pa.array(used.astype(np.int32)), pa.array([part(slot & (width - 1), k, "<u2") for k in used], pa.binary()), pa.array([part(np.minimum(n, 2), k, "u1") for k in used], pa.binary())], ["chunk", "at", "n"])
+
+    def total(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sums: dict[int, np.ndarray] = {}
+        for b in batches:
+            for k, at, n in zip(*(c.to_pylist() for c in b.columns), strict=True):
+                s, i = sums.setdefault(k, np.zeros(width, np.uint8)), np.frombuffer(at, "<u2")
+                s[i] = np.minimum(s[i] + np.frombuffer(n, "u1"), 2)
+        yield pa.RecordBatch.from_arrays([pa.array(list(sums), pa.int32()), pa.array([np.packbits(x > 1).tobytes() for x in sums.values()], pa.binary())], ["chunk", "bits"])
+
+    bitmap = np.zeros((chunks, width // 8), np.uint8)
+    parts = classes.select("prefix").mapInArrow(count, "chunk int, at binary, n binary")
+    for r in parts.repartition(64, "chunk").mapInArrow(total, "chunk int, bits binary").toLocalIterator():
+        bitmap[r.chunk] |= np.frombuffer(r.bits, np.uint8)
+    return bitmap.ravel()
+
+
+def _slot(words: np.ndarray) -> np.ndarray:
+    return (words.astype(np.int64).view(np.uint64) >> np.uint64(64 - SLOT_BITS)).astype(np.int64)
+
+
+def _prefix_rows(classes: DataFrame, bitmap: np.ndarray) -> DataFrame:
+    """A row for each prefix shingle that another class may share."""
+    shipped = classes.sparkSession.sparkContext.broadcast(bitmap)
+    kept = [*ID, *SET, "open"]
+
+    def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        bits = shipped.value
+        for b in batches:
+            prefix = b.column(len(kept))
+            words = prefix.flatten().to_numpy(zero_copy_only=False)
+            row = np.repeat(np.arange(len(b)), np.diff(prefix.offsets.to_numpy()))
+            slot = _slot(words)
+            shared = np.flatnonzero(bits[slot >> 3] >> (7 - (slot & 7)).astype(np.uint8) & 1)
+            yield pa.RecordBatch.from_arrays([*(b.column(k).take(pa.array(row[shared])) for k in range(len(kept))), pa.array(words[shared])], [*kept, "word"])
+
+    return classes.select(*kept, "prefix").mapInArrow(rows, "doc_id long, line int, n int, sig long, sig2 long, open boolean, word long")
+
+
 def _prefix_pairs(classes: DataFrame, threshold: float) -> DataFrame:
     """Pairs of places that share a prefix shingle and pass the filters; b among the classes that are open.
 
     Both sides are the same rows, so they are shuffled once.  ``open`` is tested together with a column of the
     other side, which keeps the test out of the shared shuffle.
     """
-    rows = classes.select(*ID, *SET, "open", F.explode("prefix").alias("word"))
+    rows = _prefix_rows(classes, repeated_slots(classes))
     a, b = _side(rows, "a"), _side(rows, "b")
     last = (1 << AT_BITS) - 1
     a_at, b_at = F.col("a_word").bitwiseAND(F.lit(last)), F.col("b_word").bitwiseAND(F.lit(last))
