@@ -225,31 +225,39 @@ def _shingles(text, width: int) -> F.Column:
 def _verified(pairs: DataFrame, docs: DataFrame, threshold: float, width: int) -> DataFrame:
     """Later places of the pairs whose words, read from the documents again, are similar enough."""
     wanted = pairs.select(*[F.col(f"a_{c}").alias(c) for c in ID]).union(pairs.select(*[F.col(f"b_{c}").alias(c) for c in ID])).distinct()
-    by_doc = wanted.groupBy("doc_id").agg(F.collect_list("line").alias("places"))
-    found = docs.select(F.col("doc_id").alias("_id"), "text").join(by_doc, F.col("_id").eqNullSafe(F.col("doc_id")))
-    texts = found.withColumn("_lines", F.split("text", "\n", -1)).select("doc_id", F.explode(F.transform("places", lambda p: F.struct(p.alias("line"), F.get("_lines", p).alias("text")))).alias("x"))
-    words = texts.where("x.text is not null").select("doc_id", "x.line", _shingles("x.text", width).alias("w")).dropDuplicates(ID)
+    words = lines_at(docs, wanted).select(*ID, _shingles("text", width).alias("w")).dropDuplicates(ID)
     on = lambda s: F.col(f"{s}_doc_id").eqNullSafe(F.col(f"{s}w_doc_id")) & (F.col(f"{s}_line") == F.col(f"{s}w_line"))
     both = pairs.join(_side(words, "aw"), on("a")).join(_side(words, "bw"), on("b"))
     common = F.size(F.array_intersect("aw_w", "bw_w"))
     return both.where(common >= F.lit(threshold) * (F.size("aw_w") + F.size("bw_w") - common) - 1e-9).select(*[F.col(f"b_{c}").alias(c) for c in ID]).distinct()
 
 
-def repeated_slots(classes: DataFrame) -> np.ndarray:
-    """Bitmap of 2**SLOT_BITS hash slots that two or more prefix shingles of classes fall in.
+def slot_bitmap(df: DataFrame, slots, least: int) -> np.ndarray:
+    """Bitmap of 2**SLOT_BITS hash slots in which at least ``least`` (1 or 2) values fall.
 
-    A shingle alone in its slot stands in no other class's prefix.  The size is fixed; on a corpus that fills
-    it, more rows than necessary are joined, none fewer.
+    slots: from an Arrow batch of df to its values' slots.  The size is fixed; a corpus that fills the bitmap
+    makes it let more through than necessary, never less.
     """
     chunks, width = 1 << (SLOT_BITS - 16), 1 << 16
 
+    def packed(parts: list[np.ndarray]) -> pa.RecordBatch:
+        slot = np.sort(np.concatenate(parts)) if parts else np.zeros(0, np.uint32)
+        new = np.append(True, slot[1:] != slot[:-1])[: len(slot)]
+        many = np.append(~new[1:], False)[: len(slot)][new]
+        slot = slot[new]
+        cuts = np.searchsorted(slot, np.arange(chunks + 1, dtype=np.int64) * width)
+        used, low, n = np.flatnonzero(np.diff(cuts)), slot.astype("<u2"), many.astype("u1") + np.uint8(1)
+        return pa.RecordBatch.from_arrays([pa.array(used.astype(np.int32)), *(pa.array([x[cuts[k] : cuts[k + 1]].tobytes() for k in used], pa.binary()) for x in (low, n))], ["chunk", "at", "n"])
+
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        parts, held = [], 0
         for b in batches:
-            slot, n = np.unique(_slot(b.column(0).flatten().to_numpy(zero_copy_only=False)), return_counts=True)
-            cuts = np.searchsorted(slot, np.arange(chunks + 1, dtype=np.int64) * width)
-            used = np.flatnonzero(np.diff(cuts))
-            part = lambda x, k, kind: x[cuts[k] : cuts[k + 1]].astype(kind).tobytes()
-            yield pa.RecordBatch.from_arrays([pa.array(used.astype(np.int32)), pa.array([part(slot & (width - 1), k, "<u2") for k in used], pa.binary()), pa.array([part(np.minimum(n, 2), k, "u1") for k in used], pa.binary())], ["chunk", "at", "n"])
+            parts.append(slots(b).astype(np.uint32))
+            held += len(parts[-1])
+            if held >= 4_000_000:
+                yield packed(parts)
+                parts, held = [], 0
+        yield packed(parts)
 
     def total(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         sums: dict[int, np.ndarray] = {}
@@ -257,15 +265,51 @@ def repeated_slots(classes: DataFrame) -> np.ndarray:
             for k, at, n in zip(*(c.to_pylist() for c in b.columns), strict=True):
                 s, i = sums.setdefault(k, np.zeros(width, np.uint8)), np.frombuffer(at, "<u2")
                 s[i] = np.minimum(s[i] + np.frombuffer(n, "u1"), 2)
-        yield pa.RecordBatch.from_arrays([pa.array(list(sums), pa.int32()), pa.array([np.packbits(x > 1).tobytes() for x in sums.values()], pa.binary())], ["chunk", "bits"])
+        yield pa.RecordBatch.from_arrays([pa.array(list(sums), pa.int32()), pa.array([np.packbits(x >= least).tobytes() for x in sums.values()], pa.binary())], ["chunk", "bits"])
 
     bitmap = np.zeros((chunks, width // 8), np.uint8)
-    parts = classes.select("prefix").mapInArrow(count, "chunk int, at binary, n binary")
-    for r in parts.repartition(64, "chunk").mapInArrow(total, "chunk int, bits binary").toLocalIterator():
+    for r in df.mapInArrow(count, "chunk int, at binary, n binary").repartition(64, "chunk").mapInArrow(total, "chunk int, bits binary").toLocalIterator():
         bitmap[r.chunk] |= np.frombuffer(r.bits, np.uint8)
     return bitmap.ravel()
 
 
+def _in_bitmap(bits: np.ndarray, slot: np.ndarray) -> np.ndarray:
+    return np.flatnonzero(bits[slot >> 3] >> (7 - (slot & 7)).astype(np.uint8) & 1)
+
+
+def _place_slot(doc_id: np.ndarray, line: np.ndarray) -> np.ndarray:
+    return (mix(doc_id.astype(np.int64).view(np.uint64) * _ODD + line.astype(np.uint64)) >> np.uint64(64 - SLOT_BITS)).astype(np.int64)
+
+
+def _doc_ids(column: pa.Array) -> np.ndarray:
+    return column.fill_null(0).to_numpy(zero_copy_only=False)
+
+
+def lines_at(docs: DataFrame, places: DataFrame) -> DataFrame:
+    """(doc_id, line, text) of lines whose place is among places (doc_id, line), and a few more by hash.
+
+    Lines are picked where documents are read: whole texts are not shuffled.
+    """
+    bitmap = slot_bitmap(places.select(*ID), lambda b: _place_slot(_doc_ids(b.column(0)), b.column(1).to_numpy(zero_copy_only=False)), 1)
+    shipped = docs.sparkSession.sparkContext.broadcast(bitmap)
+
+    def pick(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            texts = utf8(b.column(1))
+            n = np.array([(t or b"").count(b"\n") + 1 for t in texts], np.int64)
+            doc = np.repeat(np.arange(len(n)), n)
+            line = np.arange(len(doc)) - np.repeat(np.cumsum(n) - n, n)
+            hit = _in_bitmap(shipped.value, _place_slot(_doc_ids(b.column(0))[doc], line))
+            out, parts, last = [], [], -1
+            for d, k in zip(doc[hit].tolist(), line[hit].tolist(), strict=True):
+                if d != last:
+                    parts, last = (texts[d] or b"").split(b"\n"), d
+                out.append(parts[k])
+            yield pa.RecordBatch.from_arrays([b.column(0).take(pa.array(doc[hit])), pa.array(line[hit].astype(np.int32)), pa.array(out, pa.binary()).cast(pa.string())], ["doc_id", "line", "text"])
+
+    return docs.select("doc_id", "text").mapInArrow(pick, "doc_id long, line int, text string")
+
+
 def _slot(words: np.ndarray) -> np.ndarray:
     return (words.astype(np.int64).view(np.uint64) >> np.uint64(64 - SLOT_BITS)).astype(np.int64)
 
@@ -282,7 +326,7 @@ def _prefix_rows(classes: DataFrame, bitmap: np.ndarray) -> DataFrame:
             words = prefix.flatten().to_numpy(zero_copy_only=False)
             row = np.repeat(np.arange(len(b)), np.diff(prefix.offsets.to_numpy()))
             slot = _slot(words)
-            shared = np.flatnonzero(bits[slot >> 3] >> (7 - (slot & 7)).astype(np.uint8) & 1)
+            shared = _in_bitmap(bits, slot)
             yield pa.RecordBatch.from_arrays([*(b.column(k).take(pa.array(row[shared])) for k in range(len(kept))), pa.array(words[shared])], [*kept, "word"])
 
     return classes.select(*kept, "prefix").mapInArrow(rows, "doc_id long, line int, n int, sig long, sig2 long, open boolean, word long")
@@ -294,7 +338,7 @@ def _prefix_pairs(classes: DataFrame, threshold: float) -> DataFrame:
     Both sides are the same rows, so they are shuffled once.  ``open`` is tested together with a column of the
     other side, which keeps the test out of the shared shuffle.
     """
-    rows = _prefix_rows(classes, repeated_slots(classes))
+    rows = _prefix_rows(classes, slot_bitmap(classes.select("prefix"), lambda b: _slot(b.column(0).flatten().to_numpy(zero_copy_only=False)), 2))
     a, b = _side(rows, "a"), _side(rows, "b")
     last = (1 << AT_BITS) - 1
     a_at, b_at = F.col("a_word").bitwiseAND(F.lit(last)), F.col("b_word").bitwiseAND(F.lit(last))
