@@ -219,13 +219,13 @@ def _similar(threshold: float) -> F.Column:
 def _shingles(text, width: int) -> F.Column:
     words = F.filter(F.split(ascii_lower(text), r"[\x20\x09-\x0D]+"), lambda w: w != "")
     # the words are bound to a variable, or they would be split again for each shingle
-    return F.transform(F.array(words), lambda w: F.array_distinct(F.transform(F.sequence(F.lit(1), F.size(w) - width + 1), lambda i: F.array_join(F.slice(w, i, width), " "))))[0]
+    return F.transform(F.array(words), lambda w: F.when(F.size(w) >= width, F.array_distinct(F.transform(F.sequence(F.lit(1), F.greatest(F.size(w) - width + 1, F.lit(1))), lambda i: F.array_join(F.slice(w, i, width), " ")))))[0]
 
 
 def _verified(pairs: DataFrame, docs: DataFrame, threshold: float, width: int) -> DataFrame:
     """Later places of the pairs whose words, read from the documents again, are similar enough."""
     wanted = pairs.select(*[F.col(f"a_{c}").alias(c) for c in ID]).union(pairs.select(*[F.col(f"b_{c}").alias(c) for c in ID])).distinct()
-    words = lines_at(docs, wanted).select(*ID, _shingles("text", width).alias("w")).dropDuplicates(ID)
+    words = lines_at(docs, wanted).select(*ID, _shingles("text", width).alias("w")).where("w is not null").dropDuplicates(ID)
     on = lambda s: F.col(f"{s}_doc_id").eqNullSafe(F.col(f"{s}w_doc_id")) & (F.col(f"{s}_line") == F.col(f"{s}w_line"))
     both = pairs.join(_side(words, "aw"), on("a")).join(_side(words, "bw"), on("b"))
     common = F.size(F.array_intersect("aw_w", "bw_w"))
@@ -268,7 +268,7 @@ def slot_bitmap(df: DataFrame, slots, least: int) -> np.ndarray:
         yield pa.RecordBatch.from_arrays([pa.array(list(sums), pa.int32()), pa.array([np.packbits(x >= least).tobytes() for x in sums.values()], pa.binary())], ["chunk", "bits"])
 
     bitmap = np.zeros((chunks, width // 8), np.uint8)
-    for r in df.mapInArrow(count, "chunk int, at binary, n binary").repartition(64, "chunk").mapInArrow(total, "chunk int, bits binary").toLocalIterator():
+    for r in df.mapInArrow(count, "chunk int, at binary, n binary").repartition(32, "chunk").mapInArrow(total, "chunk int, bits binary").collect():
         bitmap[r.chunk] |= np.frombuffer(r.bits, np.uint8)
     return bitmap.ravel()
 
