@@ -55,8 +55,9 @@ def store(df: DataFrame, name: str) -> DataFrame:
     path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
     df.write.parquet(path)
     _written.append((spark, path))
-    gc.collect()
-    spark.sparkContext._jvm.System.gc()  # lets Spark's cleaner drop the shuffle files that made the table
+    for _ in range(2):
+        gc.collect()
+        spark.sparkContext._jvm.System.gc()  # lets Spark's cleaner drop the shuffle files that made the table
     return spark.read.schema(df.schema).parquet(path)
 
 

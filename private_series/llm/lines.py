@@ -59,8 +59,8 @@ def mix(h: np.ndarray) -> np.ndarray:
     return h ^ (h >> np.uint64(33))
 
 
-def word_hashes(data: bytes) -> tuple[np.ndarray, np.ndarray]:
-    """Hash of each word of lower-cased bytes, and the number of the line it stands in.
+def word_hashes(data: bytes, lines: bool = True) -> tuple[np.ndarray, np.ndarray]:
+    """Hash of each word of lower-cased bytes, and the number of the line it stands in (its offset if not ``lines``).
 
     The polynomial hash of any stretch comes from one running sum over the bytes.
     """
@@ -78,7 +78,7 @@ def word_hashes(data: bytes) -> tuple[np.ndarray, np.ndarray]:
     sums = np.zeros(len(raw) + 1, np.uint64)
     np.cumsum(np.multiply(raw, up[: len(raw)], dtype=np.uint64), out=sums[1:])
     h = mix((sums[ends] - sums[starts]) * down[starts] * _ODD + (ends - starts).astype(np.uint64))
-    return h, np.searchsorted(np.flatnonzero(raw == 10), starts)
+    return h, np.searchsorted(np.flatnonzero(raw == 10), starts) if lines else starts
 
 
 def _pieces(texts: list[bytes | None]) -> Iterator[tuple[int, int, bytes]]:
@@ -99,7 +99,7 @@ def rarity_table(docs: DataFrame) -> np.ndarray:
         table = np.zeros(1 << RARITY_BITS, np.int64)
         for b in batches:
             for _, _, data in _pieces(utf8(b.column(0))):
-                h, _ = word_hashes(data)
+                h, _ = word_hashes(data, False)
                 table += np.bincount((h & np.uint64(len(table) - 1)).astype(np.int64), minlength=len(table))
         chunks = table.reshape(-1, width)
         used = [(k, np.flatnonzero(c)) for k, c in enumerate(chunks) if c.any()]
@@ -353,7 +353,7 @@ def _prefix_pairs(classes: DataFrame, threshold: float) -> DataFrame:
 def removed_lines(docs: DataFrame, threshold: float = THRESHOLD, width: int = WIDTH) -> DataFrame:
     """(doc_id, lines): numbers (from 0) of the lines that go, for documents that lose any."""
     lines = store(line_sets(docs, rarity_table(docs), threshold, width), "lines")
-    whole = ["h", "sig", "sig2", "n"]
+    whole = ["h", "sig", "sig2", "n"]  # sets are equal if a sum and 128 parities of their hashes are
     first = F.min(F.struct(*ID, "m1", "m2", "prefix")).alias("f")
     classes = store(lines.groupBy(*whole).agg(first, F.count(F.lit(1)).alias("copies")).select(*whole, "copies", "f.*"), "line-classes")
 
@@ -364,19 +364,15 @@ def removed_lines(docs: DataFrame, threshold: float = THRESHOLD, width: int = WI
     led = _side(keyed, "b", "key").join(leaders, "key").where(_similar(threshold)).select(*[f"{s}_{c}" for s in "ab" for c in ID]).distinct()
     by_leader = store(_verified(store(led, "line-leaders"), docs, threshold, width).withColumn("matched", F.lit(True)), "line-matches")
 
-    mark = lambda gone: _join_places(classes, gone)
-    pairs = store(_prefix_pairs(mark(by_leader).withColumn("open", F.col("matched").isNull()), threshold), "line-pairs")
-    gone = store(by_leader.union(_verified(pairs, docs, threshold, width).withColumn("matched", F.lit(True))), "line-matches")
-
-    marked = mark(gone).where("copies > 1 or matched").select(*whole, "matched", F.col("doc_id").alias("f_doc_id"), F.col("line").alias("f_line"))
-    later = ~(F.col("doc_id").eqNullSafe(F.col("f_doc_id")) & (F.col("line") == F.col("f_line")))
-    return (
-        lines.select(*ID, *whole)
-        .join(marked, whole)
-        .where(F.coalesce("matched", F.lit(False)) | later)
-        .groupBy("doc_id")
-        .agg(F.sort_array(F.collect_set("line")).alias("lines"))
-    )
+    pairs = store(_prefix_pairs(_join_places(classes, by_leader).withColumn("open", F.col("matched").isNull()), threshold), "line-pairs")
+    gone = by_leader.drop("matched").union(_verified(pairs, docs, threshold, width))
+
+    # of a class, all places but the first go, and the first too if an earlier class matches
+    key = ["h", "sig", "n"]
+    copied = classes.where("copies > 1").select(*key, F.col("doc_id").alias("f_doc_id"), F.col("line").alias("f_line"))
+    first_place = F.col("doc_id").eqNullSafe(F.col("f_doc_id")) & (F.col("line") == F.col("f_line"))
+    later = lines.select(*ID, *key).join(copied, key).where(~first_place).select(*ID)
+    return gone.union(later).groupBy("doc_id").agg(F.sort_array(F.collect_set("line")).alias("lines"))
 
 
 def _join_places(classes: DataFrame, gone: DataFrame) -> DataFrame:
