@@ -225,9 +225,10 @@ def _shingles(text, width: int) -> F.Column:
 def _verified(pairs: DataFrame, docs: DataFrame, threshold: float, width: int) -> DataFrame:
     """Later places of the pairs whose words, read from the documents again, are similar enough."""
     wanted = pairs.select(*[F.col(f"a_{c}").alias(c) for c in ID]).union(pairs.select(*[F.col(f"b_{c}").alias(c) for c in ID])).distinct()
-    words = lines_at(docs, wanted).select(*ID, _shingles("text", width).alias("w")).where("w is not null").dropDuplicates(ID)
+    texts = lines_at(docs, wanted).join(wanted.select(F.col("doc_id").alias("_id"), F.col("line").alias("_line")), F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("line") == F.col("_line"))).select(*ID, "text").dropDuplicates(ID)
     on = lambda s: F.col(f"{s}_doc_id").eqNullSafe(F.col(f"{s}w_doc_id")) & (F.col(f"{s}_line") == F.col(f"{s}w_line"))
-    both = pairs.join(_side(words, "aw"), on("a")).join(_side(words, "bw"), on("b"))
+    both = pairs.join(_side(texts, "aw"), on("a")).join(_side(texts, "bw"), on("b"))
+    both = both.withColumn("aw_w", _shingles("aw_text", width)).withColumn("bw_w", _shingles("bw_text", width))
     common = F.size(F.array_intersect("aw_w", "bw_w"))
     return both.where(common >= F.lit(threshold) * (F.size("aw_w") + F.size("bw_w") - common) - 1e-9).select(*[F.col(f"b_{c}").alias(c) for c in ID]).distinct()
 
@@ -365,7 +366,7 @@ def removed_lines(docs: DataFrame, threshold: float = THRESHOLD, width: int = WI
     by_leader = store(_verified(store(led, "line-leaders"), docs, threshold, width).withColumn("matched", F.lit(True)), "line-matches")
 
     pairs = store(_prefix_pairs(_join_places(classes, by_leader).withColumn("open", F.col("matched").isNull()), threshold), "line-pairs")
-    gone = by_leader.drop("matched").union(_verified(pairs, docs, threshold, width))
+    gone = store(by_leader.drop("matched").union(_verified(pairs, docs, threshold, width)), "line-matches")
 
     # of a class, all places but the first go, and the first too if an earlier class matches
     key = ["h", "sig", "n"]
