@@ -29,7 +29,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from private_series.llm.common import ascii_lower, store, utf8
+from private_series.llm.common import store, utf8
 
 THRESHOLD, WIDTH, RARITY_BITS, CHUNK_BITS, PIECE, LARGE = 0.8, 5, 20, 14, 2_000_000, 32
 SLOT_BITS = 27
@@ -216,10 +216,15 @@ def _similar(threshold: float) -> F.Column:
     return (F.least("a_n", "b_n") >= F.greatest("a_n", "b_n") * F.lit(threshold) - 1e-9) & marks & _earlier()
 
 
-def _shingles(text, width: int) -> F.Column:
-    words = F.filter(F.split(ascii_lower(text), r"[\x20\x09-\x0D]+"), lambda w: w != "")
-    # the words are bound to a variable, or they would be split again for each shingle
-    return F.transform(F.array(words), lambda w: F.when(F.size(w) >= width, F.array_distinct(F.transform(F.sequence(F.lit(1), F.greatest(F.size(w) - width + 1, F.lit(1))), lambda i: F.array_join(F.slice(w, i, width), " ")))))[0]
+def shingles_of(line: bytes | None, width: int) -> set[bytes]:
+    words = (line or b"").lower().split()
+    return {b" ".join(words[i : i + width]) for i in range(len(words) - width + 1)}
+
+
+def jaccard_at_least(a: bytes | None, b: bytes | None, threshold: float, width: int) -> bool:
+    x, y = shingles_of(a, width), shingles_of(b, width)
+    common = len(x & y)
+    return common > 0 and common >= threshold * (len(x) + len(y) - common) - 1e-9
 
 
 def _verified(pairs: DataFrame, docs: DataFrame, threshold: float, width: int) -> DataFrame:
@@ -228,9 +233,13 @@ def _verified(pairs: DataFrame, docs: DataFrame, threshold: float, width: int) -
     texts = lines_at(docs, wanted).join(wanted.select(F.col("doc_id").alias("_id"), F.col("line").alias("_line")), F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("line") == F.col("_line"))).select(*ID, "text").dropDuplicates(ID)
     on = lambda s: F.col(f"{s}_doc_id").eqNullSafe(F.col(f"{s}w_doc_id")) & (F.col(f"{s}_line") == F.col(f"{s}w_line"))
     both = pairs.join(_side(texts, "aw"), on("a")).join(_side(texts, "bw"), on("b"))
-    both = both.withColumn("aw_w", _shingles("aw_text", width)).withColumn("bw_w", _shingles("bw_text", width))
-    common = F.size(F.array_intersect("aw_w", "bw_w"))
-    return both.where(common >= F.lit(threshold) * (F.size("aw_w") + F.size("bw_w") - common) - 1e-9).select(*[F.col(f"b_{c}").alias(c) for c in ID]).distinct()
+
+    def verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            good = [k for k, (x, y) in enumerate(zip(utf8(b.column(2)), utf8(b.column(3)), strict=True)) if jaccard_at_least(x, y, threshold, width)]
+            yield pa.RecordBatch.from_arrays([b.column(k).take(pa.array(good, pa.int64())) for k in (0, 1)], ID)
+
+    return both.select(*[F.col(f"b_{c}").alias(c) for c in ID], "aw_text", "bw_text").mapInArrow(verify, "doc_id long, line int").distinct()
 
 
 def slot_bitmap(df: DataFrame, slots, least: int) -> np.ndarray:
