@@ -21,11 +21,11 @@ from collections.abc import Iterator
 from dataclasses import dataclass, field
 
 import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType, IntegerType, StringType, StructField, StructType
 
-MARK, UNKNOWN_PENALTY, CACHE, LONG = "▁", 10.0, 200_000, 200
+MARK, UNKNOWN_PENALTY, CACHE, LONG, PART = "▁", 10.0, 200_000, 200, 1_000_000
 
 
 @dataclass
@@ -39,11 +39,21 @@ class Vocabulary:
     longest: int = field(init=False)
     unknown: float = field(init=False)
     by_word: bool = field(init=False)
+    starts: set[str] = field(init=False)
+    signs: str = field(init=False)
 
     def __post_init__(self) -> None:
         self.longest = max(map(len, self.ids), default=1)
         self.unknown = min((s for _, s in self.ids.values()), default=0.0) - UNKNOWN_PENALTY
         self.by_word = not any(MARK in p.lstrip(MARK) for p in self.ids)
+        self.starts = {p[:k] for p in self.ids for k in range(1, len(p) + 1)}
+        # signs: characters that no piece holds right after any other character but a blank mark; all paths meet in
+        # front of a sign that follows something else
+        pairs = {(a, b) for p in self.ids for a, b in zip(p, p[1:], strict=False) if a != MARK}
+        signs = {c for c in map(chr, range(128)) if not c.isalnum()}
+        while bound := {b for a, b in pairs if b in signs and a not in signs}:
+            signs -= bound
+        self.signs = "".join(sorted(signs))
 
 
 def load_vocabulary(path: str) -> Vocabulary:
@@ -126,17 +136,45 @@ class StreamingViterbi:
         return self.out
 
 
+def best_pieces(text: str, voc: Vocabulary) -> list[int]:
+    """The search for a short text in one window; equal to StreamingViterbi on it."""
+    n, ids, starts = len(text), voc.ids, voc.starts
+    score: list[float | None] = [0.0] + [None] * n
+    back: list[tuple[int, object]] = [(0, 0)] * (n + 1)
+    for start in range(n):
+        base, end = score[start], start + 1
+        piece = text[start:end]
+        if piece not in ids and (score[end] is None or base + voc.unknown > score[end]):
+            score[end], back[end] = base + voc.unknown, (start, piece)
+        while piece in starts:
+            hit = ids.get(piece)
+            if hit is not None and (score[end] is None or base + hit[1] > score[end]):
+                score[end], back[end] = base + hit[1], (start, hit[0])
+            if end == n:
+                break
+            end += 1
+            piece = text[start:end]
+    out: list[int] = []
+    while n:
+        n, found = back[n]
+        out += (voc.byte_ids[x] for x in reversed(found.encode())) if isinstance(found, str) else (found,)
+    return out[::-1]
+
+
 class Encoder(dict):
     """Text to ids (little-endian 32-bit); remembers words, at most CACHE of them."""
 
-    CHUNK = re.compile(f"{MARK}*[^{MARK}]+|{MARK}+")
-
     def __init__(self, vocabulary: Vocabulary):
         super().__init__()
         self.voc = vocabulary
         self.mark = np.array([vocabulary.byte_ids[x] for x in MARK.encode()], "<i4").tobytes()
+        signs = "".join(map(re.escape, vocabulary.signs))
+        word = f"[^{MARK}{signs}]+"
+        self.chunk = re.compile(f"{MARK}*[{signs}]*{word}|{MARK}*[{signs}]+|{MARK}+")
 
     def _search(self, chunk: str) -> bytes:
+        if len(chunk) <= LONG:
+            return np.array(best_pieces(chunk, self.voc), "<i4").tobytes()
         v = StreamingViterbi(self.voc)
         v.feed(chunk)
         return np.array(v.finish(), "<i4").tobytes()
@@ -156,7 +194,7 @@ class Encoder(dict):
         parts[0] = MARK * self.voc.prefix + parts[0]
         if not self.voc.by_word:
             return self.mark.join(self._search(p) for p in parts)
-        return self.mark.join(b"".join(map(self.__getitem__, self.CHUNK.findall(p))) for p in parts)
+        return self.mark.join(b"".join(map(self.__getitem__, self.chunk.findall(p))) for p in parts)
 
 
 def decode_ids(ids, vocabulary: Vocabulary) -> str:
@@ -164,26 +202,57 @@ def decode_ids(ids, vocabulary: Vocabulary) -> str:
     return text[1:] if vocabulary.prefix and text.startswith(" ") else text
 
 
+_encoders: dict[str, Encoder] = {}  # of this worker process
+
+
+def _parts(sizes: np.ndarray) -> Iterator[tuple[int, int]]:
+    """Ranges of rows of about PART characters."""
+    start, total = 0, 0
+    for k, n in enumerate(sizes.tolist()):
+        total += n
+        if total >= PART or k == len(sizes) - 1:
+            yield start, k + 1
+            start, total = k + 1, 0
+
+
+def _with_column(docs: DataFrame, name: str, kind: str, add) -> DataFrame:
+    """docs with a column made from each Arrow batch; batches are cut small, for the new column may be large."""
+    kept = [c for c in docs.columns if c != name]
+    schema = StructType([docs.schema[c] for c in kept] + [StructField(name, kind)])
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for part, column in add(b):
+                yield pa.RecordBatch.from_arrays([*(part.column(c) for c in kept), column], [*kept, name])
+
+    return docs.mapInArrow(run, schema)
+
+
 def encode_pieces(docs: DataFrame, path: str, text: str = "text", name: str = "ids") -> DataFrame:
     """docs with the ids of each text as an array of int."""
     shipped = docs.sparkSession.sparkContext.broadcast(load_vocabulary(path))
 
-    @F.pandas_udf("array<int>")
-    def encode(parts: Iterator[pd.Series]) -> Iterator[pd.Series]:
-        encoder = Encoder(shipped.value)
-        for texts in parts:
-            yield pd.Series([np.frombuffer(encoder.encode(t or ""), "<i4") for t in texts], dtype=object)
+    def add(b: pa.RecordBatch):
+        if path not in _encoders:
+            _encoders.clear()
+            _encoders[path] = Encoder(shipped.value)
+        encode, texts = _encoders[path].encode, b.column(text)
+        for start, end in _parts(np.array([len(t or "") for t in texts.to_pylist()], np.int64)):
+            found = [encode(t or "") for t in texts.slice(start, end - start).to_pylist()]
+            offsets = np.append(0, np.cumsum([len(x) // 4 for x in found])).astype(np.int32)
+            yield b.slice(start, end - start), pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.frombuffer(b"".join(found), "<i4")))
 
-    return docs.withColumn(name, encode(F.col(text)))
+    return _with_column(docs, name, ArrayType(IntegerType()), add)
 
 
 def decode_pieces(docs: DataFrame, path: str, ids: str = "ids", name: str = "text") -> DataFrame:
     """docs with the text of each array of ids."""
     shipped = docs.sparkSession.sparkContext.broadcast(load_vocabulary(path))
 
-    @F.pandas_udf("string")
-    def decode(parts: Iterator[pd.Series]) -> Iterator[pd.Series]:
-        for arrays in parts:
-            yield pd.Series([None if x is None else decode_ids(np.asarray(x).tolist(), shipped.value) for x in arrays], dtype=object)
+    def add(b: pa.RecordBatch):
+        arrays, voc = b.column(ids), shipped.value
+        for start, end in _parts(np.diff(arrays.offsets.to_numpy())):
+            texts = [None if not x.is_valid else decode_ids(x.values.to_numpy().tolist(), voc) for x in arrays.slice(start, end - start)]
+            yield b.slice(start, end - start), pa.array(texts, pa.string())
 
-    return docs.withColumn(name, decode(F.col(ids)))
+    return _with_column(docs, name, StringType(), add)
