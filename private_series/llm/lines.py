@@ -392,8 +392,8 @@ def _join_places(classes: DataFrame, gone: DataFrame) -> DataFrame:
 
 def dedup_lines(docs: DataFrame, threshold: float = THRESHOLD, width: int = WIDTH) -> DataFrame:
     """docs with text cut to the lines that stay, and n_lines and n_removed."""
-    gone = removed_lines(docs, threshold, width).withColumnRenamed("doc_id", "_id")
+    gone = removed_lines(docs, threshold, width).withColumnsRenamed({"doc_id": "_id", "lines": "_gone"})
     joined = docs.join(gone, docs["doc_id"].eqNullSafe(gone["_id"]), "left").drop("_id")
-    cut = F.array_join(F.filter(F.split("text", "\n", -1), lambda x, i: ~F.array_contains("lines", i)), "\n")
+    cut = F.array_join(F.filter(F.split("text", "\n", -1), lambda x, i: ~F.array_contains("_gone", i)), "\n")
     n = F.when(F.col("text").isNull(), 0).otherwise(F.length("text") - F.length(F.replace("text", F.lit("\n"))) + 1)
-    return joined.withColumn("n_lines", n.cast("int")).withColumn("n_removed", F.coalesce(F.size("lines"), F.lit(0))).withColumn("text", F.when(F.col("lines").isNull(), F.col("text")).otherwise(cut)).drop("lines")
+    return joined.withColumn("n_lines", n.cast("int")).withColumn("n_removed", F.coalesce(F.size("_gone"), F.lit(0))).withColumn("text", F.when(F.col("_gone").isNull(), F.col("text")).otherwise(cut)).drop("_gone")

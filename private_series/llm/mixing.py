@@ -13,7 +13,8 @@ any others.
 
 Edge cases: null or empty text has size 0 and takes part with no words; a null source is a
 source of its own, last in order; a null doc_id hashes as the empty string; repeated rows are
-sampled one by one; an empty table gives an empty mix; other columns pass through.
+sampled one by one; an empty table gives an empty mix; other columns pass
+through (plan_copies replaces columns named as its own; names that start with an underscore are reserved).
 """
 
 from __future__ import annotations
@@ -25,7 +26,7 @@ from pyspark.sql import functions as F
 
 from private_series.llm.common import WORD, store
 
-OWN = ["_key", "_class", "_hash", "_sub", "_size"]
+OUT = ("size", "source_size", "target", "copies")
 
 
 def word_size(text="text") -> F.Column:
@@ -87,6 +88,7 @@ def plan_copies(docs: DataFrame, size: F.Column | None = None, weights: Sequence
         .withColumn("_offset", (F.conv(F.substring(F.md5(F.concat(F.lit(seed + ":"), F.col("_key"))), 1, 13), 16, 10).cast("double") + 0.5) / F.lit(2.0**52))
         .select("_key", "_class", "_sub", (F.col("_in_class") + F.col("_in_source")).alias("_start"), "source_size", "target", "_offset")
     )
+    docs = docs.drop(*OUT)
     rank = F.row_number().over(Window.partitionBy("_key", "_class", "_sub").orderBy("_hash", "doc_id", "_size"))
     each = F.coalesce(F.try_divide("target", F.col("source_size").cast("double")), F.lit(0.0))
     upto = lambda k: F.floor(k.cast("double") * each + F.col("_offset"))
@@ -103,5 +105,7 @@ def plan_copies(docs: DataFrame, size: F.Column | None = None, weights: Sequence
 
 def mix_sources(docs: DataFrame, **how) -> DataFrame:
     """The mix itself: each row of docs as often as it is taken, columns as in docs."""
-    planned = plan_copies(docs, **how).where("copies > 0")
-    return planned.withColumn("_i", F.explode(F.sequence(F.lit(1), F.col("copies").cast("int")))).select(*docs.columns)
+    hidden = {c: f"_in_{c}" for c in OUT if c in docs.columns}
+    planned = plan_copies(docs.withColumnsRenamed(hidden), **how).where("copies > 0")
+    repeated = planned.withColumn("_i", F.explode(F.sequence(F.lit(1), F.col("copies").cast("int"))))
+    return repeated.select(*[F.col(hidden.get(c, c)).alias(c) for c in docs.columns])
