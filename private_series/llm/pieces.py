@@ -16,6 +16,7 @@ repeated rows are equal; control ids decode to nothing; an empty table gives no
 
 from __future__ import annotations
 
+import math
 import re
 from collections.abc import Iterator
 from dataclasses import dataclass, field
@@ -25,7 +26,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql.types import ArrayType, IntegerType, StringType, StructField, StructType
 
-MARK, UNKNOWN_PENALTY, CACHE, LONG, PART = "▁", 10.0, 200_000, 200, 1_000_000
+MARK, UNKNOWN_PENALTY, CACHE, LONG, PART = "▁", 10.0, 300_000, 200, 1_000_000
 
 
 @dataclass
@@ -39,14 +40,14 @@ class Vocabulary:
     longest: int = field(init=False)
     unknown: float = field(init=False)
     by_word: bool = field(init=False)
-    starts: set[str] = field(init=False)
+    nodes: dict[str, tuple[int, float] | None] = field(init=False)
     signs: str = field(init=False)
 
     def __post_init__(self) -> None:
         self.longest = max(map(len, self.ids), default=1)
         self.unknown = min((s for _, s in self.ids.values()), default=0.0) - UNKNOWN_PENALTY
         self.by_word = not any(MARK in p.lstrip(MARK) for p in self.ids)
-        self.starts = {p[:k] for p in self.ids for k in range(1, len(p) + 1)}
+        self.nodes = {p[:k]: None for p in self.ids for k in range(1, len(p) + 1)} | self.ids
         # signs: characters that no piece holds right after any other character but a blank mark; all paths meet in
         # front of a sign that follows something else
         pairs = {(a, b) for p in self.ids for a, b in zip(p, p[1:], strict=False) if a != MARK}
@@ -138,22 +139,22 @@ class StreamingViterbi:
 
 def best_pieces(text: str, voc: Vocabulary) -> list[int]:
     """The search for a short text in one window; equal to StreamingViterbi on it."""
-    n, ids, starts = len(text), voc.ids, voc.starts
-    score: list[float | None] = [0.0] + [None] * n
-    back: list[tuple[int, object]] = [(0, 0)] * (n + 1)
+    n, node = len(text), voc.nodes.get
+    score, back = [0.0] + [-math.inf] * n, [(0, 0)] * (n + 1)
     for start in range(n):
         base, end = score[start], start + 1
-        piece = text[start:end]
-        if piece not in ids and (score[end] is None or base + voc.unknown > score[end]):
-            score[end], back[end] = base + voc.unknown, (start, piece)
-        while piece in starts:
-            hit = ids.get(piece)
-            if hit is not None and (score[end] is None or base + hit[1] > score[end]):
-                score[end], back[end] = base + hit[1], (start, hit[0])
+        hit = node(text[start:end], 0)
+        if not hit and base + voc.unknown > score[end]:
+            score[end], back[end] = base + voc.unknown, (start, text[start])
+        while hit != 0:
+            if hit:
+                total = base + hit[1]
+                if total > score[end]:
+                    score[end], back[end] = total, (start, hit[0])
             if end == n:
                 break
             end += 1
-            piece = text[start:end]
+            hit = node(text[start:end], 0)
     out: list[int] = []
     while n:
         n, found = back[n]
