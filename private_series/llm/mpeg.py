@@ -2,7 +2,7 @@
 
 ``parse_mpeg`` reads a stream as players must: it skips an ID3v2 tag, looks for frame headers, accepts one
 only if its length leads to another header of the same kind or to the end, resynchronises after
-damage, verifies the checksum of protected frames, reads the table of a variable-bitrate header, and gives exact
+damage, verifies the checksum of protected layer III frames, reads the table of a variable-bitrate header (either kind), and gives exact
 durations (samples and sample rate, not rounded seconds) and the byte offset of every frame for seeking.
 
 ``store_payload`` puts bytes, 576 a frame, into the main data of MPEG-2 layer III frames, so any column
@@ -108,8 +108,10 @@ class Stream:
     kbps_max: int = 0
     vbr: dict | None = None
 
-    def seek(self, sample: int) -> int:
-        """Offset of the frame that holds a sample."""
+    def seek(self, sample: int) -> int | None:
+        """Offset of the frame that holds a sample; the last frame beyond the end, None without frames."""
+        if not self.offsets:
+            return None
         return self.offsets[min(len(self.offsets) - 1, sample * len(self.offsets) // self.samples)]
 
 
@@ -133,7 +135,12 @@ def _tags(data: bytes) -> tuple[dict[str, str], int]:
 
 
 def _vbr(data: bytes, at: int, h: Header) -> dict | None:
-    """The variable-bitrate table in a frame: frames, bytes and 100 seek points."""
+    """The variable-bitrate table in a frame: frames and bytes, with 100 relative seek points (Xing) or the lengths of runs of frames (VBRI)."""
+    other = at + 36
+    if data[other : other + 4] == b"VBRI":
+        n, unit, width, run = (int.from_bytes(data[other + k : other + k + 2], "big") for k in (18, 20, 22, 24))
+        toc = [unit * int.from_bytes(data[p : p + width], "big") for p in range(other + 26, min(other + 26 + n * width, len(data)), width)] if width else []
+        return {"bytes": int.from_bytes(data[other + 10 : other + 14], "big"), "frames": int.from_bytes(data[other + 14 : other + 18], "big"), "run": run, "runs": toc}
     start = at + 4 + 2 * h.protected + h.side
     if data[start : start + 4] not in (b"Xing", b"Info"):
         return None
@@ -151,18 +158,23 @@ def parse_mpeg(data: bytes) -> Stream:
     """Tags, frames, checks, exact duration and seek offsets of a stream."""
     out = Stream()
     out.tags, at = _tags(data)
-    end = len(data) - 128 if len(data) >= 128 and data[-128:-125] == b"TAG" else len(data)
+    end = len(data)
+    closing = end - 128 if end >= 128 and data[end - 128 : end - 125] == b"TAG" else end  # an ID3v1 tag, if the frames end there
     kind, synced = None, False
     while at + 4 <= end:
+        if at == closing:
+            end = closing
+            break
         h = header(int.from_bytes(data[at : at + 4], "big"))
         nxt = at + h.length if h else 0
         good = h is not None and h.length > 4 and nxt <= end and (kind in (None, h.kind))
-        if good and not synced and nxt != end:  # after a loss a header counts if another follows
+        if good and not synced and nxt not in (end, closing):  # after a loss a header counts if another follows
             other = header(int.from_bytes(data[nxt : nxt + 4], "big")) if nxt + 4 <= end else None
             good = other is not None and other.kind == h.kind
         if not good:
             found = data.find(b"\xff", at + 1)
-            step = (found if 0 <= found < end else end) - at
+            found = found if found >= 0 else end
+            step = (closing if at < closing < found else found) - at
             out.skipped, at, synced = out.skipped + step, at + step, False
             continue
         synced = True

@@ -223,6 +223,19 @@ def test_mpeg(spark, odd, none):
     bad = bytearray(mpeg.store_payload(mpeg.padded(b"x" * 4000)))
     bad[s.offsets[0] + 8] ^= 255
     assert mpeg.parse_mpeg(bytes(bad)).damaged == 1
+    for at in range(480, 576):  # a payload that looks like a closing tag stays payload
+        data = mpeg.padded(b"y" * at + b"TAG")
+        media = mpeg.store_payload(data)
+        s = mpeg.parse_mpeg(media)
+        assert mpeg.read_payload(media, s) == data and s.skipped == 0
+        closed = mpeg.parse_mpeg(media + b"TAG" + bytes(125))
+        assert closed.offsets == s.offsets and closed.skipped == 0
+        assert mpeg.parse_mpeg(media + b"junk!" + b"TAG" + bytes(125)).skipped == 5
+    head = media[(first := mpeg.parse_mpeg(media).offsets[0]) : first + 4]
+    table = b"VBRI" + bytes(6) + (7000).to_bytes(4, "big") + (9).to_bytes(4, "big") + b"".join(x.to_bytes(2, "big") for x in (2, 4, 2, 5, 100, 200))
+    vbri = mpeg.parse_mpeg(head + bytes(32) + table + bytes(mpeg.header(int.from_bytes(head, "big")).length - 36 - len(table)) + media[first:])
+    assert vbri.vbr == {"bytes": 7000, "frames": 9, "run": 5, "runs": [400, 800], "at": 0} and len(vbri.offsets) == len(s.offsets)
+    assert mpeg.parse_mpeg(b"").seek(5) is None and s.seek(0) == s.offsets[0]
     assert mpeg.header(0xFFFB9064).length == 417 and mpeg.header(0xFFFB9064).rate == 44100
     got = {r.doc_id: r for r in mpeg.media_digest(mpeg.media_column(odd)).select("doc_id", "n_bytes", "digest.*", "size").collect()}
     assert got[4].payload_sha256 == hashlib.sha256(b"\xff" * 576).hexdigest() and got[3].n_bytes == 0 and got[6].payload_bytes == 150336
