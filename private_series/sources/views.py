@@ -13,11 +13,33 @@ PROFILE_SCALE, GROWTH_SCALE, PRICE_SCALE = 100.0, 1500.0, 105000.0
 GROWTH_START, GROWTH_DAYS = "1995-01-01", 7 * 365
 
 
-def to_series(df: DataFrame, keys: list[str], bucket: Column, value: Column, n: int, how: str = "sum", fill: float = 0.0) -> DataFrame:
-    """One row for each entity with values[n]: n conditional aggregates in one shuffle."""
-    agg = {"sum": F.sum, "avg": F.avg, "count": F.count, "last": F.max}[how]
-    b = df.select(*keys, bucket.alias("_b"), value.alias("_v"))
-    return b.groupBy(*keys).agg(F.array(*[F.coalesce(agg(F.when(F.col("_b") == j, F.col("_v"))).cast("double"), F.lit(fill)) for j in range(n)]).alias("values"))
+def to_series(df: DataFrame, keys: list[str], bucket: Column, value: Column, n: int, how: str = "sum", fill: float | str = 0.0, order: Column | None = None) -> DataFrame:
+    """One row for each entity with values[n]: n conditional aggregates in one shuffle.
+
+    how: sum, avg, count, or last (the value at the greatest ``order``).  fill: a number, "last" (the entry
+    before, 0 at the start) or "mean" (of the entity's own entries), for buckets without rows.
+    """
+    b = df.select(*keys, bucket.alias("_b"), value.alias("_v"), (F.lit(0) if order is None else order).alias("_o"))
+
+    def entry(j: int) -> Column:
+        v = F.when(F.col("_b") == j, F.col("_v"))
+        if how == "last":
+            return F.max_by(v, F.when(v.isNotNull(), F.col("_o")))
+        return F.nullif(F.count(v), F.lit(0)) if how == "count" else {"sum": F.sum, "avg": F.avg}[how](v)
+
+    cells = b.groupBy(*keys).agg(F.array(*[entry(j).cast("double") for j in range(n)]).alias("_cells"))
+    return cells.select(*keys, filled(F.col("_cells"), fill).alias("values"))
+
+
+def filled(v: Column, fill: float | str) -> Column:
+    """An array without nulls."""
+    known = lambda a: F.filter(a, lambda x: x.isNotNull())
+    if fill == "last":
+        return F.transform(v, lambda x, i: F.coalesce(x, F.try_element_at(known(F.slice(v, 1, i + 1)), F.lit(-1)), F.lit(0.0)))
+    if fill == "mean":
+        mean = F.aggregate(known(v), F.lit(0.0), lambda s, x: s + x, lambda s: F.try_divide(s, F.size(known(v))))
+        return F.transform(v, lambda x: F.coalesce(x, mean, F.lit(0.0)))
+    return F.transform(v, lambda x: F.coalesce(x, F.lit(float(fill))))
 
 
 def events_profile(spark: SparkSession, sf_dir: str, raw: bool = False) -> DataFrame:

@@ -19,10 +19,10 @@ from private_series.functions.register import register_all
 from private_series.functions.vectors import dist2, dot, norm2, smooth_circular, vec_sub
 from private_series.gossip import bounds, rounds
 from private_series.params import ELECTRICITY_SENSITIVITY, GROWTH_SENSITIVITY, ClusterParams, PrivacyParams, default_window
-from private_series.plans.stored import stored
+from private_series.plans.stored import keep_until_exit, stored
 from private_series.prng import laplace_col, u01
 from private_series.sources import views
-from private_series.sources.tables import load
+from private_series.sources.tables import load, save_series
 
 Q = dict[str, Callable[[SparkSession, str], DataFrame]]
 K, SEED = 10, 42
@@ -134,6 +134,7 @@ CORE: Q = {
     "perturbed_kmeans_uniform": partial(kmeans_run, iterations=2, strategy="uniform"),
     "perturbed_kmeans_g_sma": partial(kmeans_run, name="profile", iterations=2, strategy="G", w=4, epsilon=200.0),
     "perturbed_kmeans_gf_sma": partial(kmeans_run, name="growth", iterations=2, strategy="GF", w=4, epsilon=200.0),
+    "perturbed_kmeans_uf_sma": partial(kmeans_run, name="growth", iterations=2, strategy="UF", w=4, epsilon=200.0),
     "churn_iteration_25": partial(kmeans_run, iterations=2, churn=0.25),
 }
 _D = "list_sum(list_transform(range(1, {n} + 1), lambda j: (a.v[j] - c.v[j]) * (a.v[j] - c.v[j])))"
@@ -161,6 +162,7 @@ CORE_SQL = {
     "perturbed_kmeans_uniform": kmeans_sql("points", 2, "uniform"),
     "perturbed_kmeans_g_sma": kmeans_sql("profile", 2, "G", 4, epsilon=200.0),
     "perturbed_kmeans_gf_sma": kmeans_sql("growth", 2, "GF", 4, epsilon=200.0),
+    "perturbed_kmeans_uf_sma": kmeans_sql("growth", 2, "UF", 4, epsilon=200.0),
     "churn_iteration_25": kmeans_sql("points", 2, churn=0.25),
 }
 
@@ -410,15 +412,17 @@ def sealed_protocol_small(spark, sf_dir, plain=False):
     return protocol.run_protocol(s, c, PrivacyParams(epsilon=2000.0, strategy="uniform"), pk, shares, iterations=1 if not plain else 2, rounds=10)
 
 
-def local_costs(spark, sf_dir, bits=512):
-    """Seconds to seal, add and open one entry, and bytes of a set of 50 means of 20."""
+def local_costs(spark, sf_dir, bits=1024, k=50, n=20):
+    """Seconds to seal, add and open one entry and a set of k means of n (and their counts) on one core, and bytes of the set."""
     import time
 
-    pk, _, shares = cs.keygen(256, 1, 5, 3, seed=11)
-    big = cs.PublicKey((1 << bits - 1) * 2 + 15, 1, 5, 3)  # a modulus of the wanted size: costs depend on size alone
+    big = cs.PublicKey((1 << bits - 1) * 2 + 15, 1, 5, 3)  # modulus and share of the wanted size, never opened: costs depend on size alone
+    share = cs.KeyShare(1, big.modulus - 2)
     clock = lambda f, r: (lambda t: [f() for _ in range(r)] and (time.perf_counter() - t) / r)(time.perf_counter())
-    a = pk.encrypt(5)
-    rows = [("encrypt", clock(lambda: big.encrypt(12345), 5)), ("add", clock(lambda: pk.add(a, a), 100)), ("partial_decrypt", clock(lambda: cs.partial_decrypt(a, shares[0], pk), 5)), ("bytes_plain", float(protocol.bytes_per_set(50, 20, 1024)[0])), ("bytes_sealed", float(protocol.bytes_per_set(50, 20, 1024)[1]))]
+    a = big.encrypt(5)
+    each = [("encrypt", clock(lambda: big.encrypt(12345), 5)), ("add", clock(lambda: big.add(a, a), 200)), ("partial_decrypt", clock(lambda: cs.partial_decrypt(a, share, big), 5))]
+    sizes = protocol.bytes_per_set(k, n, bits)
+    rows = each + [(f"{name}_set", x * k * (n + 1)) for name, x in each] + [("bytes_plain", float(sizes[0])), ("bytes_sealed", float(sizes[1]))]
     return spark.createDataFrame(rows, "measure string, value double")
 
 
@@ -536,21 +540,118 @@ def cross_nearest(spark, sf_dir):
     return assign_nearest(spark, sf_dir, "points", "sql").groupBy("cluster_id").count().withColumnRenamed("count", "n")
 
 
-def stream_hourly(spark, sf_dir):
-    """Hourly totals of the event stream in complete mode: equal to the batch aggregate."""
+def sql_udf(spark, sf_dir):
+    register_all(spark)
+    load(spark, sf_dir, "embeddings", "vec_id", "embedding").createOrReplaceTempView("vectors_by_id")
+    return spark.sql("SELECT vec_id, round(vec_norm(CAST(embedding AS array<double>)), 4) AS norm FROM vectors_by_id")
+
+
+def last_values(spark, sf_dir):
+    """User-days by hour, the last value of each hour; empty hours keep the one before."""
+    e = load(spark, sf_dir, "events", "event_id", "user_id", "ts", "value").withColumn("day", F.date_format("ts", "yyyy-MM-dd"))
+    s = views.to_series(e, ["user_id", "day"], F.hour("ts"), F.col("value"), 24, "last", "last", F.struct("ts", "event_id"))
+    return s.select("user_id", "day", F.posexplode("values").alias("hour", "value")).withColumn("value", F.round("value", 6))
+
+
+def growth_round_trip(spark, sf_dir):
+    """Series to long rows and back."""
+    back = views.implode_series(views.explode_series(VIEWS["growth"][0](spark, sf_dir)))
+    return views.explode_series(back).withColumn("value", F.round("value", 6))
+
+
+def sink_formats(spark, sf_dir):
+    """Points written in each format, read back and summed."""
+    p, out = VIEWS["points"][0](spark, sf_dir), None
+    for fmt in ("parquet", "orc", "json", "csv"):
+        path = keep_until_exit(spark, f"points-{fmt}")
+        save_series(views.explode_series(p) if fmt == "csv" else p, path, fmt)
+        schema = "series_id string, dim int, value double" if fmt == "csv" else p.schema
+        back = spark.read.schema(schema).format(fmt).load(path)
+        rows = (back if fmt == "csv" else views.explode_series(back)).where("dim = 0")
+        one = rows.agg(F.lit(fmt).alias("format"), F.count(F.lit(1)).alias("n"), F.round(F.sum("value"), 4).alias("total"))
+        out = one if out is None else out.unionByName(one)
+    return out
+
+
+def stream_result(stream, mode):
+    """All output of a stream over what is there now, gathered in the shared folder (append) or in memory (aggregates, update)."""
     import uuid
 
+    name, spark = f"stream_{uuid.uuid4().hex}", stream.sparkSession
+    if mode == "append":
+        path = keep_until_exit(spark, name)
+        stream.writeStream.format("parquet").option("checkpointLocation", keep_until_exit(spark, name + "-log")).trigger(availableNow=True).start(path).awaitTermination()
+        return spark.read.schema(stream.schema).parquet(path)
+    stream.writeStream.outputMode(mode).format("memory").queryName(name).trigger(availableNow=True).start().awaitTermination()
+    return spark.table(name)
+
+
+def stream_sliding(spark, sf_dir):
+    """Totals of two hours, every hour."""
+    from private_series import streaming
+
+    t = stream_result(streaming.sliding(streaming.event_stream(spark, sf_dir)), "complete")
+    return t.select("user_id", F.date_format(F.col("window.start"), "yyyy-MM-dd HH").alias("hour"), F.round("total", 4).alias("total"))
+
+
+def stream_sessions(spark, sf_dir):
+    """Sessions with gaps of 30 minutes."""
+    from private_series import streaming
+
+    t = stream_result(streaming.sessions(streaming.event_stream(spark, sf_dir)), "complete")
+    return t.select("user_id", F.date_format(F.col("session_window.start"), "yyyy-MM-dd HH:mm:ss").alias("started"), "n")
+
+
+def stream_resends(spark, sf_dir):
+    """Every record sent twice, kept once."""
+    from private_series import streaming
+
+    once = streaming.event_stream(spark, sf_dir)
+    t = stream_result(streaming.without_resends(once.unionByName(streaming.event_stream(spark, sf_dir))).select("event_type", "value"), "append")
+    return t.groupBy("event_type").agg(F.count(F.lit(1)).alias("n"), F.round(F.sum("value"), 4).alias("total"))
+
+
+def stream_assign(spark, sf_dir):
+    """Series that arrive as a stream, against centroids published before."""
+    from private_series import streaming
+
+    _, c = first_centroids(spark, sf_dir, "vectors")
+    arriving = spark.readStream.schema("vec_id long, embedding array<float>").option("pathGlobFilter", "embeddings.parquet").parquet(sf_dir)
+    series = arriving.select(F.col("vec_id").cast("string").alias("series_id"), F.transform("embedding", lambda x: (x.cast("double") + 1) / 2).alias("values"))
+    found = stream_result(streaming.assign_stream(series, list(range(len(c))), c).select("series_id", "cluster_id", "dist2"), "append")
+    return found.withColumn("dist2", F.round("dist2", 6))
+
+
+def stream_departures(spark, sf_dir):
+    """How many records each device sent before it left or the stream ended."""
+    from private_series import streaming
+
+    t = stream_result(streaming.departures(streaming.event_stream(spark, sf_dir).select("user_id", "ts")), "update")
+    return t.groupBy("user_id").agg(F.max("seen").alias("seen"))
+
+
+def stream_hourly(spark, sf_dir):
+    """Hourly totals of the event stream in complete mode: equal to the batch aggregate."""
     from private_series import streaming
 
-    name = f"hourly_{uuid.uuid4().hex}"
-    totals = streaming.tumbling(streaming.event_stream(spark, sf_dir))
-    q = totals.writeStream.outputMode("complete").format("memory").queryName(name).trigger(availableNow=True).start()
-    q.awaitTermination()
-    return spark.table(name).select("user_id", F.date_format(F.col("window.start"), "yyyy-MM-dd HH").alias("hour"), F.round("total", 4).alias("total"), "n")
+    t = stream_result(streaming.tumbling(streaming.event_stream(spark, sf_dir)), "complete")
+    return t.select("user_id", F.date_format(F.col("window.start"), "yyyy-MM-dd HH").alias("hour"), F.round("total", 4).alias("total"), "n")
 
 
-OTHER: Q = {name: (lambda s, d, n=name: relational.run(s, d, n)) for name in (*relational.SAME, *relational.TWINS)} | {"rel_udtf": sql_udtf, "rel_udaf": sql_udaf, "rel_vec_fns": vec_fns, "rel_cross_nearest": cross_nearest, "stream_hourly": stream_hourly}
+OTHER: Q = {name: (lambda s, d, n=name: relational.run(s, d, n)) for name in (*relational.SAME, *relational.TWINS)} | {"rel_udtf": sql_udtf, "rel_udaf": sql_udaf, "rel_udf": sql_udf, "series_last_value": last_values, "series_round_trip": growth_round_trip, "sink_formats": sink_formats, "stream_sliding": stream_sliding, "stream_sessions": stream_sessions, "stream_resends": stream_resends, "stream_assign": stream_assign, "stream_departures": stream_departures, "rel_vec_fns": vec_fns, "rel_cross_nearest": cross_nearest, "stream_hourly": stream_hourly}
 OTHER_SQL = relational.oracle() | {
+    "rel_udf": "SELECT vec_id, round(sqrt(list_sum(list_transform(embedding, lambda x: x::DOUBLE * x::DOUBLE))), 4) AS norm FROM embeddings",
+    "series_last_value": """WITH e AS (SELECT user_id, strftime(ts, '%Y-%m-%d') AS day, hour(ts)::INT AS hour, arg_max(value, (ts, event_id)) AS v FROM events GROUP BY ALL),
+grid AS (SELECT DISTINCT user_id, day, j::INT AS hour FROM e, range(0, 24) t(j))
+SELECT user_id, day, hour, round(coalesce(last_value(v IGNORE NULLS) OVER (PARTITION BY user_id, day ORDER BY hour), 0), 6) AS value FROM grid LEFT JOIN e USING (user_id, day, hour)""",
+    "series_round_trip": oracle.long_rows(oracle.GROWTH),
+    "sink_formats": "SELECT f AS format, n, total FROM (SELECT count(*) AS n, round(sum(l_quantity / 50), 4) AS total FROM lineitem), (VALUES ('parquet'), ('orc'), ('json'), ('csv')) t(f)",
+    "stream_sliding": "SELECT user_id, strftime(ts - to_hours(k), '%Y-%m-%d %H') AS hour, round(sum(value), 4) AS total FROM events, range(0, 2) t(k) GROUP BY 1, 2",
+    "stream_sessions": """WITH s AS (SELECT user_id, ts, sum(new) OVER (PARTITION BY user_id ORDER BY ts) AS k FROM (SELECT user_id, ts, CASE WHEN ts <= lag(ts) OVER (PARTITION BY user_id ORDER BY ts) + INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS new FROM events))
+SELECT user_id, strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS started, count(*) AS n FROM s GROUP BY user_id, k""",
+    "stream_resends": "SELECT event_type, count(*) AS n, round(sum(value), 4) AS total FROM events GROUP BY event_type",
+    "stream_assign": first_step_sql("vectors", "SELECT a.series_id, a.cid AS cluster_id, round(" + _D.format(n=64) + ", 6) AS dist2 FROM a1 a JOIN c0 c USING (cid)"),
+    "stream_departures": "SELECT user_id, count(*) AS seen FROM events GROUP BY user_id",
     "rel_udtf": "SELECT i::INT AS iteration, round(1.0 / pow(2, i), 9) AS eps, round(sum(1.0 / pow(2, i)) OVER (ORDER BY i), 9) AS spent FROM range(1, 11) t(i)",
     "rel_udaf": "SELECT label, round(sqrt(sum(t * t)), 4) AS norm FROM (SELECT label, d, sum(embedding[d]::DOUBLE) AS t FROM embeddings, (SELECT unnest(range(1, 65)) AS d) GROUP BY label, d) GROUP BY label",
     "rel_vec_fns": "SELECT a.vec_id, round(sum(a.x * b.x), 6) AS dot, round(sum((a.x - b.x) * (a.x - b.x)), 6) AS dist2, round(sum((a.x - b.x) * (a.x - b.x)), 6) AS norm2 FROM (SELECT vec_id, d, embedding[d]::DOUBLE AS x FROM embeddings, (SELECT unnest(range(1, 65)) AS d)) a JOIN (SELECT d, embedding[d]::DOUBLE AS x FROM embeddings, (SELECT unnest(range(1, 65)) AS d) WHERE vec_id = 0) b USING (d) GROUP BY a.vec_id",
