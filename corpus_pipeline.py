@@ -20,8 +20,8 @@ def keep_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame
 
 
 def drop_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Texts without lines that resemble earlier ones; documents of which nothing is left go."""
-    cut = lines.dedup_lines(docs)
+    """Texts without lines that resemble earlier ones by their words; documents of which nothing is left go."""
+    cut = lines.dedup_lines(docs, width=lines.WORDS)
     kept = cut.where((F.col("n_removed") == 0) | (F.trim("text") != ""))
     return kept.withColumn("n_chars", F.when(F.col("n_removed") > 0, F.length("text")).otherwise(F.col("n_chars")).cast("long")).select(*docs.columns)
 

@@ -2,7 +2,8 @@
 
 A line is the set of its shingles of WIDTH words (A to Z lower-cased).  A later line goes if an earlier line of the
 corpus (by doc_id, then line number) has a Jaccard similarity of at least THRESHOLD with it, whether or not that one goes
-too.  Lines of fewer words than a shingle are left alone: they are too short to show copying.
+too.  Lines of fewer words than a shingle are left alone.  With WORDS as width the set of a line is that of its
+words, and no line but a blank one is too short.
 
 1. Rarity.  Words are hashed to 2**RARITY_BITS counters, summed over the corpus; a shingle is as rare as its words
    together.  Rarity, ties by hash, orders all shingles.  The table has a fixed size.
@@ -33,6 +34,7 @@ from private_series.llm.common import store, utf8
 
 THRESHOLD, WIDTH, RARITY_BITS, CHUNK_BITS, PIECE, LARGE = 0.8, 5, 20, 14, 2_000_000, 32
 SLOT_BITS = 27
+WORDS = 1  # the width at which a shingle is a word
 AT_BITS = 10  # low bits of a prefix row hold the position of its shingle
 _ODD = np.uint64(0x9E3779B97F4A7C15)
 _BLANK = np.zeros(256, bool)
@@ -210,10 +212,11 @@ def _earlier(a: str = "a", b: str = "b") -> F.Column:
 
 def _similar(threshold: float) -> F.Column:
     """Filters for a pair of classes: order, length, bits of the parity marks."""
-    total = F.col("a_n") + F.col("b_n")
+    a_n, b_n = F.abs("a_n"), F.abs("b_n")
+    total = a_n + b_n
     need = F.ceil(F.lit(threshold / (1 + threshold)) * total - 1e-9)
     marks = F.expr("bit_count(a_sig ^ b_sig) + bit_count(a_sig2 ^ b_sig2)") <= total - 2 * need
-    return (F.least("a_n", "b_n") >= F.greatest("a_n", "b_n") * F.lit(threshold) - 1e-9) & marks & _earlier()
+    return (F.least(a_n, b_n) >= F.greatest(a_n, b_n) * F.lit(threshold) - 1e-9) & marks & _earlier()
 
 
 def shingles_of(line: bytes | None, width: int) -> set[bytes]:
@@ -345,16 +348,18 @@ def _prefix_rows(classes: DataFrame, bitmap: np.ndarray) -> DataFrame:
 def _prefix_pairs(classes: DataFrame, threshold: float) -> DataFrame:
     """Pairs of places that share a prefix shingle and pass the filters; b among the classes that are open.
 
-    Both sides are the same rows, so they are shuffled once.  ``open`` is tested together with a column of the
-    other side, which keeps the test out of the shared shuffle.
+    Both sides are the same rows with the same columns, so they are shuffled once.  A negative length marks classes that
+    are not open; it is tested together with a column of the other side, which keeps the test out of the shared shuffle.
     """
     rows = _prefix_rows(classes, slot_bitmap(classes.select("prefix"), lambda b: _slot(b.column(0).flatten().to_numpy(zero_copy_only=False)), 2))
+    rows = rows.withColumn("n", F.when(F.col("open"), F.col("n")).otherwise(-F.col("n"))).drop("open")
     a, b = _side(rows, "a"), _side(rows, "b")
     last = (1 << AT_BITS) - 1
     a_at, b_at = F.col("a_word").bitwiseAND(F.lit(last)), F.col("b_word").bitwiseAND(F.lit(last))
-    need = F.ceil(F.lit(threshold / (1 + threshold)) * (F.col("a_n") + F.col("b_n")) - 1e-9)
-    enough = F.least(F.col("a_n") - a_at, F.col("b_n") - b_at) + F.least(a_at, b_at) >= need
-    opened = F.when(F.col("b_open"), F.col("a_n")).otherwise(F.lit(-1)) >= 0
+    a_n, b_n = F.abs("a_n"), F.abs("b_n")
+    need = F.ceil(F.lit(threshold / (1 + threshold)) * (a_n + b_n) - 1e-9)
+    enough = F.least(a_n - a_at, b_n - b_at) + F.least(a_at, b_at) >= need
+    opened = F.when(F.col("b_n") > 0, a_n).otherwise(F.lit(-1)) >= 0
     same = F.expr(f"shiftright(a_word, {AT_BITS}) = shiftright(b_word, {AT_BITS})")
     pick = [f"{s}_{c}" for s in "ab" for c in ID]
     return a.join(b, same & opened & _similar(threshold) & (enough | (F.greatest(a_at, b_at) == last))).select(*pick).distinct()

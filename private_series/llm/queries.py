@@ -46,6 +46,11 @@ def op4_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return lines.dedup_lines(docs).select("doc_id", "n_lines", "n_removed", F.md5("text").alias("kept_md5"))
 
 
+def op4_word_lines(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = read_table(spark, sf_dir, "documents").select("doc_id", "text")
+    return lines.dedup_lines(docs, width=lines.WORDS).select("doc_id", "n_lines", "n_removed", F.md5("text").alias("kept_md5"))
+
+
 def op5_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = read_table(spark, sf_dir, "documents").select("doc_id", "text")
     coded = pieces.decode_pieces(pieces.encode_pieces(docs, PIECES), PIECES, name="decoded")
@@ -91,7 +96,7 @@ def op10_licence_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     f.__name__: f
-    for f in (op1_mix_sources, op2_quality_fm, op3_simhash_golay, op4_line_dedup, op5_sentencepiece, op6_token_rollups, op7_chat_perspectives, op8_mpeg_audio, op9_threshold_topk, op10_licence_scan)
+    for f in (op1_mix_sources, op2_quality_fm, op3_simhash_golay, op4_line_dedup, op5_sentencepiece, op6_token_rollups, op7_chat_perspectives, op8_mpeg_audio, op9_threshold_topk, op10_licence_scan, op4_word_lines)
 }
 
 

@@ -150,6 +150,21 @@ def test_lines(spark, odd, none):
     assert lines.dedup_lines(none).count() == 0
 
 
+def test_lines_by_words(spark, none):
+    """One changed word in twenty, in the middle: a copy by words, not by shingles of five."""
+    import corpus_pipeline
+
+    words = [f"w{k}" for k in range(20)]
+    near = words[:10] + ["other"] + words[11:]
+    far = words[:8] + ["p", "q", "r", "s"] + words[12:]
+    docs = spark.createDataFrame([(1, " ".join(words)), (2, " ".join(near).upper()), (3, " ".join(far))], "doc_id long, text string")
+    got = {r.doc_id: r.n_removed for r in lines.dedup_lines(docs, width=lines.WORDS).collect()}
+    assert got == {1: 0, 2: 1, 3: 0}
+    staged = corpus_pipeline.drop_repeated_lines(spark, docs.selectExpr("*", "length(text) AS n_chars"), SF)
+    assert {r.doc_id for r in staged.collect()} == {1, 3}
+    assert lines.dedup_lines(none, width=lines.WORDS).count() == 0
+
+
 def test_pieces(spark, odd, none):
     voc = pieces.load_vocabulary(MODEL)
     enc = pieces.Encoder(voc)
