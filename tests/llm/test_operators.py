@@ -165,6 +165,17 @@ def test_lines_by_words(spark, none):
     assert lines.dedup_lines(none, width=lines.WORDS).count() == 0
 
 
+def test_short_lines(spark):
+    """Lines under five words: later copies go, blank lines stay, a document of copies alone goes in the pipeline."""
+    import corpus_pipeline
+
+    docs = spark.createDataFrame([(1, "Read more\n\nhome"), (2, "read  MORE\n\nfresh words"), (3, "home\nread more")], "doc_id long, text string")
+    got = {r.doc_id: r.text for r in lines.dedup_lines(docs, width=lines.WORDS).collect()}
+    assert got == {1: "Read more\n\nhome", 2: "\nfresh words", 3: ""}
+    staged = corpus_pipeline.drop_repeated_lines(spark, docs.selectExpr("*", "length(text) AS n_chars"), SF)
+    assert {r.doc_id for r in staged.collect()} == {1, 2}
+
+
 def test_pieces(spark, odd, none):
     voc = pieces.load_vocabulary(MODEL)
     enc = pieces.Encoder(voc)
