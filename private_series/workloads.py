@@ -386,8 +386,16 @@ def small_key():
 
 def sealed_sum_small(spark, sf_dir):
     """Sum of sealed order profiles, opened by a threshold of shares; equals the clear sum."""
+    return opened_sum(spark, order_profiles(spark, sf_dir))
+
+
+def sealed_sum_all(spark, sf_dir):
+    """As sealed_sum_small over the customers of all orders."""
+    return opened_sum(spark, order_profiles(spark, sf_dir, None))
+
+
+def opened_sum(spark, s):
     pk, _, shares = small_key()
-    s = order_profiles(spark, sf_dir)
     total = homomorphic_sum(seal(s, pk), pk).first()["sealed"]
     rows = []
     for j, c in enumerate(total):
@@ -397,9 +405,10 @@ def sealed_sum_small(spark, sf_dir):
     return spark.createDataFrame(rows, "dim int, total double")
 
 
-def order_profiles(spark, sf_dir):
-    """Fifteen customers by 8 stretches of order date: scaled sums of order prices."""
-    o = load(spark, sf_dir, "orders", "o_custkey", "o_orderdate", "o_totalprice").where("o_custkey <= 15")
+def order_profiles(spark, sf_dir, last=15):
+    """Customers up to ``last`` (all if None) by 8 stretches of order date: scaled sums of order prices."""
+    o = load(spark, sf_dir, "orders", "o_custkey", "o_orderdate", "o_totalprice")
+    o = o if last is None else o.where(F.col("o_custkey") <= last)
     b = F.least(F.lit(7), F.floor(F.datediff("o_orderdate", F.lit("1995-01-01").cast("date")) / 301)).cast("int")
     s = views.to_series(o, ["o_custkey"], b, F.col("o_totalprice"), 8)
     return s.select(F.col("o_custkey").cast("string").alias("series_id"), F.transform("values", lambda x: F.round(F.least(F.lit(1.0), x / 1000000), 6)).alias("values"))
@@ -431,9 +440,10 @@ def collusion(spark, sf_dir):
     return spark.createDataFrame(rows, "colluders int, unknown_noise double, can_open boolean")
 
 
-SEALED: Q = {"sealed_sum_small": sealed_sum_small, "w11_sealed_small": sealed_protocol_small, "protocol_plain_scheme": partial(sealed_protocol_small, plain=True), "w9_local_costs": local_costs, "collusion_exposure": collusion}
+SEALED: Q = {"sealed_sum_small": sealed_sum_small, "sealed_sum_all": sealed_sum_all, "w11_sealed_small": sealed_protocol_small, "protocol_plain_scheme": partial(sealed_protocol_small, plain=True), "w9_local_costs": local_costs, "collusion_exposure": collusion}
 SEALED_SQL = {
     "sealed_sum_small": f"SELECT j::INT AS dim, round(sum(round(least(1.0, coalesce(t, 0) / 1000000), 6)), 4) AS total FROM (SELECT DISTINCT o_custkey FROM orders WHERE o_custkey <= 15) c CROSS JOIN range(0, 8) r(j) LEFT JOIN (SELECT o_custkey AS k, least(7, floor(date_diff('day', DATE '1995-01-01', CAST(o_orderdate AS DATE)) / 301))::INT AS b, sum(o_totalprice) AS t FROM orders GROUP BY 1, 2) x ON k = o_custkey AND b = j GROUP BY j",
+    "sealed_sum_all": f"SELECT j::INT AS dim, round(sum(round(least(1.0, coalesce(t, 0) / 1000000), 6)), 4) AS total FROM (SELECT DISTINCT o_custkey FROM orders) c CROSS JOIN range(0, 8) r(j) LEFT JOIN (SELECT o_custkey AS k, least(7, floor(date_diff('day', DATE '1995-01-01', CAST(o_orderdate AS DATE)) / 301))::INT AS b, sum(o_totalprice) AS t FROM orders GROUP BY 1, 2) x ON k = o_custkey AND b = j GROUP BY j",
     "collusion_exposure": "SELECT c::INT AS colluders, (1 - c / 1000.0)::DOUBLE AS unknown_noise, c >= 100 AS can_open FROM (VALUES (0), (10), (99), (100), (500)) t(c)",
 }
 

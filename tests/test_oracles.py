@@ -14,3 +14,7 @@ def test_same(name, same):
 
 def test_every_oracle_has_its_query():
     assert set(workloads.oracle_sql()) <= set(workloads.queries())
+
+
+def test_sealed_sum_of_all_customers(same):
+    same(workloads.queries()["sealed_sum_all"], workloads.oracle_sql()["sealed_sum_all"], 4)
