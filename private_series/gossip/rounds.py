@@ -88,15 +88,36 @@ def run_rounds(states: DataFrame, step: Callable[[DataFrame, int], DataFrame], r
     return states
 
 
-def match(n: int, rng: np.random.Generator, views: np.ndarray | None = None) -> tuple[np.ndarray, np.ndarray]:
-    """A random matching of n rows; with views (rows, size) partners come from the views and conflicts stay idle."""
-    if views is None:
-        p = rng.permutation(n)
-        return p[: n // 2], p[n // 2 : 2 * (n // 2)]
-    order, free, a, b = rng.permutation(n), np.ones(n, bool), [], []
-    choice = views[np.arange(n), rng.integers(0, views.shape[1], n)]
-    for i in order:
-        j = choice[i]
+def draw_views(ids: np.ndarray, size: int, rng: np.random.Generator) -> np.ndarray:
+    """A first view for each of the participants: ids of others; -1 marks an empty place."""
+    drawn = ids[rng.integers(0, len(ids), (len(ids), size))]
+    return cut_views(drawn, ids, size, rng)
+
+
+def cut_views(known: np.ndarray, own: np.ndarray, size: int, rng: np.random.Generator) -> np.ndarray:
+    """Of each row of known ids a random ``size`` different ones, without the participant's own."""
+    known = np.sort(known, axis=1)
+    out = (known == own[:, None]) | (known < 0)
+    out[:, 1:] |= known[:, 1:] == known[:, :-1]
+    order = np.argsort(np.where(out, 2.0, rng.random(known.shape)), axis=1)[:, :size]
+    return np.where(np.take_along_axis(out, order, 1), -1, np.take_along_axis(known, order, 1))
+
+
+def merge_views(views: np.ndarray, ids: np.ndarray, a: np.ndarray, b: np.ndarray, rng: np.random.Generator) -> None:
+    """Both sides of each exchange merge the two views and the addresses, and cut them to the size of a view."""
+    known = np.hstack([views[a], views[b], ids[a][:, None], ids[b][:, None]])
+    for x in (a, b):
+        views[x] = cut_views(known, ids[x], views.shape[1], rng)
+
+
+def meet(views: np.ndarray, ids: np.ndarray, on: np.ndarray, rng: np.random.Generator) -> tuple[np.ndarray, np.ndarray]:
+    """Pairs of participants (sorted ids): each picks from its own view; who picks an absent or taken one stays idle."""
+    choice = views[np.arange(len(ids)), rng.integers(0, views.shape[1], len(ids))]
+    peer = np.minimum(np.searchsorted(ids, choice), len(ids) - 1)
+    free, a, b = np.zeros(len(ids), bool), [], []
+    free[on] = True
+    for i in rng.permutation(on[ids[peer[on]] == choice[on]]):
+        j = peer[i]
         if i != j and free[i] and free[j]:
             free[i] = free[j] = False
             a.append(i)
@@ -104,6 +125,12 @@ def match(n: int, rng: np.random.Generator, views: np.ndarray | None = None) ->
     return np.array(a, int), np.array(b, int)
 
 
+def match(n: int, rng: np.random.Generator) -> tuple[np.ndarray, np.ndarray]:
+    """A random matching of n rows."""
+    p = rng.permutation(n)
+    return p[: n // 2], p[n // 2 : 2 * (n // 2)]
+
+
 def _sum_kernel(rounds: int, churn: float, seed: int, epoch: int, view: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         parts = [b for b in batches if b.num_rows]
@@ -114,15 +141,24 @@ def _sum_kernel(rounds: int, churn: float, seed: int, epoch: int, view: int):
         order = np.argsort(ids)
         ids, sigma, omega, msgs = ids[order], sigma[order], omega[order], msgs[order]
         rng = np.random.default_rng([seed, epoch, int(ids[0]) & (2**62 - 1)])
+        if view:
+            carried = table.column("view").combine_chunks() if "view" in table.column_names else None
+            views = draw_views(ids, view, rng) if carried is None else carried.flatten().to_numpy().reshape(-1, view)[order].copy()
         for _ in range(rounds):
             on = np.flatnonzero(rng.random(len(ids)) >= churn)
-            a, b = match(len(on), rng, rng.integers(0, len(on), (len(on), view)) if view and len(on) else None)
-            a, b = on[a], on[b]
+            if view:
+                a, b = meet(views, ids, on, rng)
+                merge_views(views, ids, a, b, rng)
+            else:
+                a, b = (on[x] for x in match(len(on), rng))
             for x in (sigma, omega):
                 x[a] = x[b] = (x[a] + x[b]) / 2
             msgs[a] += 1
             msgs[b] += 1
-        yield pa.RecordBatch.from_arrays([pa.array(ids), pa.array(sigma), pa.array(omega), pa.array(msgs)], ["participant_id", "sigma", "omega", "msgs"])
+        held = {"participant_id": pa.array(ids), "sigma": pa.array(sigma), "omega": pa.array(omega), "msgs": pa.array(msgs)}
+        if view:
+            held["view"] = pa.ListArray.from_arrays(pa.array(np.arange(len(ids) + 1, dtype=np.int32) * np.int32(view)), pa.array(views.ravel()))
+        yield pa.RecordBatch.from_arrays(list(held.values()), list(held))
 
     return run
 
@@ -131,14 +167,17 @@ def fast_sum(states: DataFrame, rounds: int, population: int, seed: int = 42, ch
     """Gossip sum by bucket kernels: (states, rounds held, largest absolute error of the estimates).
 
     until: stop as soon as every estimate is within it of ``exact``; else after ``rounds``.
+    view: size of the view each participant keeps, 0 for uniform matchings. Views start as draws from the first bucket, go with
+    the states, and are merged and cut after each exchange; a peer dealt to another bucket is absent until they are dealt again.
     """
     buckets = max(1, -(-population // BUCKET))
     states = states.select(F.col("participant_id").cast("long"), "sigma", "omega", "msgs")
+    schema = "participant_id long, sigma double, omega double, msgs long" + (", view array<long>" if view else "")
     held, error, epoch = 0, float("inf"), 0
     while held < rounds:
         step = min(rounds_per_shuffle, rounds - held)
         dealt = states.repartition(buckets, F.xxhash64("participant_id", F.lit(seed), F.lit(epoch)))
-        states = stored(dealt.mapInArrow(_sum_kernel(step, churn, seed, epoch, view), "participant_id long, sigma double, omega double, msgs long"), "gossip")
+        states = stored(dealt.mapInArrow(_sum_kernel(step, churn, seed, epoch, view), schema), "gossip")
         held, epoch = held + step, epoch + 1
         if until is not None:
             error = absolute_error(states, exact)

@@ -172,3 +172,17 @@ def test_stream_departures_and_release(spark, tmp_path):
     out: list = []
     streaming.release_batches(spark.readStream.schema("values array<double>").parquet(str(tmp_path / "in")), 2, PrivacyParams(epsilon=1e6, strategy="G"), out, str(tmp_path / "cp")).awaitTermination()
     assert len(out) >= 1 and out[0][2] == pytest.approx([0.5, 0.5], abs=0.01)
+
+
+def test_views_are_kept_and_merged(spark):
+    """Partners come from the picker's own view; views change by exchanges alone and go with the states."""
+    rng, ids = np.random.default_rng(2), np.array([3, 5, 8, 9])
+    views = np.array([[5, 8], [3, -1], [9, -1], [8, -1]])
+    for _ in range(20):
+        a, b = rounds.meet(views, ids, np.arange(4), rng)
+        assert all(ids[j] in views[i] for i, j in zip(a, b, strict=True))
+    rounds.merge_views(views, ids, np.array([0]), np.array([1]), rng)
+    assert set(views[0]) == {5, 8} and set(views[1]) == {3, 8} and views[2].tolist() == [9, -1]
+    people = spark.range(400).withColumnRenamed("id", "participant_id")
+    s, _, err = rounds.fast_sum(rounds.seed_weight(people), 120, 400, rounds_per_shuffle=20, view=30, until=1e-2, exact=400.0)
+    assert err <= 1e-2 and all(len(r.view) == 30 and r.participant_id not in r.view for r in s.collect())
