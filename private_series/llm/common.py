@@ -3,7 +3,6 @@
 from __future__ import annotations
 
 import atexit
-import gc
 import tempfile
 import uuid
 
@@ -14,6 +13,9 @@ from pyspark.sql import functions as F
 #: A word: a run of characters other than blank, tab, line feed, vertical tab, form feed, return.
 WORD = r"[^\x20\x09-\x0D]+"
 
+#: Session setting: shuffle files go when the query that made them ends.
+CLEAN = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
+
 _written: list[tuple[SparkSession, str]] = []
 _own_dir: list[str] = []
 
@@ -53,11 +55,13 @@ def store(df: DataFrame, name: str) -> DataFrame:
     """
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/{name}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
+    before = spark.conf.get(CLEAN, "false")
+    spark.conf.set(CLEAN, "true")
+    try:
+        df.write.parquet(path)
+    finally:
+        spark.conf.set(CLEAN, before)
     _written.append((spark, path))
-    for _ in range(2):
-        gc.collect()
-        spark.sparkContext._jvm.System.gc()  # lets Spark's cleaner drop the shuffle files that made the table
     return spark.read.schema(df.schema).parquet(path)
 
 
@@ -73,3 +77,18 @@ def read_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 def ascii_lower(column) -> F.Column:
     """Lower-case A to Z only."""
     return F.translate(column, "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
+
+
+def free_name(df: DataFrame, name: str) -> str:
+    """A column name that df doesn't have, in any case."""
+    taken = {c.lower() for c in df.columns}
+    while name.lower() in taken:
+        name += "_"
+    return name
+
+
+def set_aside(df: DataFrame, names: tuple[str, ...]) -> tuple[DataFrame, dict[str, str]]:
+    """df with those of its columns renamed that stand in names, and their new names by the old ones."""
+    wanted = {n.lower() for n in names}
+    moved = {c: free_name(df, f"own_{c}") for c in df.columns if c.lower() in wanted}
+    return df.withColumnsRenamed(moved), moved

@@ -1,57 +1,58 @@
 """Line dedup: exact set-similarity join of the lines of all documents.
 
-A line is the set of its shingles of WIDTH words (A to Z lower-cased).  A later line goes if an earlier line of the
-corpus (by doc_id, then line number) has a Jaccard similarity of at least THRESHOLD with it, whether or not that one goes
-too.  Lines of fewer words than a shingle are left alone.  With WORDS as width the set of a line is that of its
-words, and no line but a blank one is too short.
-
-1. Rarity.  Words are hashed to 2**RARITY_BITS counters, summed over the corpus; a shingle is as rare as its words
-   together.  Rarity, ties by hash, orders all shingles.  The table has a fixed size.
-2. Classes.  Lines with the same set are one class, known by its first place (doc_id, line).
-3. Prefixes.  Similar sets of sizes m <= n share a shingle among the first n - ceil(t n) + 1 of each.  A class has a row
-   for each shingle of its prefix, but for shingles in no other prefix (a bitmap of fixed size tells).  Rows of equal shingles are joined under the length filter (m >= t n), the positional
-   filter (shingles left after the shared one must suffice) and a bitmap filter (the shingles in which two sets differ
-   change as many bits of a 128-bit parity mark at most).
-4. Leaders.  Before that, classes in large groups with one least shingle hash (either of two) meet the group's first,
-   so a member of a large group of near copies finds one earlier match and takes no part in step 3 as the later
-   side: the pairs within a group are never made.
-5. Verification on the words themselves, of leaders first; classes whose leader fails go through step 3.
-
-Edge cases: null texts are empty; blank lines stay; doc_id is the key of documents: rows repeated under one doc_id are
-cleaned alike; null doc_ids come first; extra columns pass through; an empty table gives no rows.
+A line is the set of its words (A to Z lower-cased).  A later line goes if an earlier line of the corpus has a Jaccard
+similarity of at least THRESHOLD with it, whether or not that one goes too.  Only blank lines are exempt.  Lines come in
+the order of doc_id (null first), a hash of the text, and line number.
+
+1. Rarity.  Words are counted in 2**RARITY_BITS hashed counters over the corpus (shipped as logarithms, one byte each);
+   count, ties by hash, orders all words.  Any order gives the same result; a good one makes prefixes rare.
+2. Classes.  Lines with the same set, by a 128-bit cryptographic digest of their sorted words, are one class, known by
+   its first place.
+3. Leaders.  Classes in large groups with one least word hash (either of two) meet the group's first; those that match it on
+   their words are closed: they need no further match, so the pairs within a group of near copies are never made.
+4. Prefixes.  Similar sets of sizes m <= n share a word among the first m - a + 1 and n - a + 1 of each, where a is the
+   overlap they need.  Each class sends its prefix to buckets of words.  Inside a bucket a sorted merge applies the
+   length filter, then the prefix, positional and parity-mark filters (the words in which two sets differ change as many bits of a
+   64-bit parity mark at most).  A word whose rows exceed HOT is cut into blocks; each pair of blocks is a bucket of its own.
+5. Verification of the candidates on the words themselves, read from the documents again.
+
+Edge cases: null texts are empty and stay null; blank lines stay; rows that share a doc_id but not a text are documents of their own,
+rows that share both are one document and are cleaned alike; null doc_ids come first; extra columns of any
+name pass through, but for n_lines and n_removed, which are replaced; an empty table gives no rows.
 """
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+import hashlib
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from private_series.llm.common import store, utf8
 
-THRESHOLD, WIDTH, RARITY_BITS, CHUNK_BITS, PIECE, LARGE = 0.8, 5, 20, 14, 2_000_000, 32
-SLOT_BITS = 27
-WORDS = 1  # the width at which a shingle is a word
-AT_BITS = 10  # low bits of a prefix row hold the position of its shingle
+THRESHOLD, RARITY_BITS, CHUNK_BITS, PIECE, LARGE, SALTS = 0.8, 22, 14, 2_000_000, 32, 16
+HOT, BUCKET, BLOCK, SLOT_BITS, CACHE = 250_000, 500_000, 2_000_000, 27, 300_000
+ID, CLASS = ["doc_id", "copy", "line"], ["d1", "d2"]
 _ODD = np.uint64(0x9E3779B97F4A7C15)
-_BLANK = np.zeros(256, bool)
-_BLANK[[32, 9, 10, 11, 12, 13]] = True
-_tables: list[np.ndarray] = []
 
 
-def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    """Powers of an odd constant and of its inverse modulo 2**64, at least n of each."""
-    if not _tables or len(_tables[0]) < n:
-        size = max(n, PIECE + (1 << 16))
-        _tables[:] = []
-        for base in (int(_ODD), pow(int(_ODD), -1, 1 << 64)):
-            t = np.full(size, base, np.uint64)
-            t[0] = 1
-            _tables.append(np.multiply.accumulate(t))
-    return _tables[0], _tables[1]
+class WordHashes(dict):
+    """Word to 64-bit hash; forgets all when full, so its memory is bounded."""
+
+    def __missing__(self, word: bytes) -> int:
+        if len(self) >= CACHE:
+            self.clear()
+        h = xxhash.xxh3_64_intdigest(word)
+        if len(word) < 64:
+            self[word] = h
+        return h
+
+    def array(self, words: list[bytes]) -> np.ndarray:
+        return np.fromiter(map(self.__getitem__, words), np.uint64, len(words))
 
 
 def mix(h: np.ndarray) -> np.ndarray:
@@ -61,48 +62,48 @@ def mix(h: np.ndarray) -> np.ndarray:
     return h ^ (h >> np.uint64(33))
 
 
-def word_hashes(data: bytes, lines: bool = True) -> tuple[np.ndarray, np.ndarray]:
-    """Hash of each word of lower-cased bytes, and the number of the line it stands in (its offset if not ``lines``).
+def copy_key(text: bytes | None) -> int:
+    """Tells apart texts under one doc_id: 60 bits of the MD5, as ``copy_column`` in the JVM."""
+    return int(hashlib.md5(text or b"").hexdigest()[:15], 16)
 
-    The polynomial hash of any stretch comes from one running sum over the bytes.
-    """
-    if not data:
-        return np.zeros(0, np.uint64), np.zeros(0, np.int64)
-    raw = np.frombuffer(data, np.uint8)
-    gap = _BLANK[raw]
-    edges = np.flatnonzero(gap[1:] != gap[:-1]) + 1
-    if not gap[0]:
-        edges = np.append(0, edges)
-    if not gap[-1]:
-        edges = np.append(edges, len(raw))
-    starts, ends = edges[::2], edges[1::2]
-    up, down = _powers(len(raw))
-    sums = np.zeros(len(raw) + 1, np.uint64)
-    np.cumsum(np.multiply(raw, up[: len(raw)], dtype=np.uint64), out=sums[1:])
-    h = mix((sums[ends] - sums[starts]) * down[starts] * _ODD + (ends - starts).astype(np.uint64))
-    return h, np.searchsorted(np.flatnonzero(raw == 10), starts) if lines else starts
-
-
-def _pieces(texts: list[bytes | None]) -> Iterator[tuple[int, int, bytes]]:
-    """(first text, texts, lower-cased bytes joined by line feeds), of bounded length but for one long text."""
-    first, size = 0, 0
-    for k, t in enumerate(texts):
-        size += len(t or b"") + 1
-        if size >= PIECE or k == len(texts) - 1:
-            yield first, k + 1 - first, b"\n".join(x or b"" for x in texts[first : k + 1]).lower()
-            first, size = k + 1, 0
 
+def copy_column(text: str = "text") -> F.Column:
+    return F.conv(F.substring(F.md5(F.coalesce(F.col(text), F.lit(""))), 1, 15), 16, 10).cast("long")
+
+
+def line_words(line: bytes | None) -> set[bytes]:
+    return set((line or b"").lower().split())
+
+
+def jaccard_at_least(a: bytes | None, b: bytes | None, threshold: float) -> bool:
+    x, y = line_words(a), line_words(b)
+    common = len(x & y)
+    return common > 0 and common >= threshold * (len(x) + len(y) - common) - 1e-9
+
+
+def prefix_length(n, threshold: float):
+    """Words of a set of n among which one is shared with any similar set that is not larger."""
+    return n - np.ceil(threshold * n - 1e-9).astype(np.int64) + 1
+
+
+def overlap(total, threshold: float):
+    """Common words that sets of ``total`` words together need."""
+    return np.ceil(threshold / (1 + threshold) * total - 1e-9).astype(np.int64)
+
+
+# ---- hashed counters and bitmaps -----------------------------------------------------------------------------------
 
-def rarity_table(docs: DataFrame) -> np.ndarray:
-    """Occurrences of words by the low bits of their hashes, over all documents: 2**RARITY_BITS counters."""
-    width = 1 << CHUNK_BITS
+
+def hashed_counts(df: DataFrame, hashes: Callable[[pa.RecordBatch], Iterator[np.ndarray]], bits: int) -> np.ndarray:
+    """Occurrences by the low bits of the hashes that each batch of df yields: 2**bits counters, whatever the data."""
+    width = 1 << min(CHUNK_BITS, bits)
 
     def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        table = np.zeros(1 << RARITY_BITS, np.int64)
+        table = np.zeros(1 << bits, np.int64)
         for b in batches:
-            for _, _, data in _pieces(utf8(b.column(0))):
-                h, _ = word_hashes(data, False)
-                table += np.bincount((h & np.uint64(len(table) - 1)).astype(np.int64), minlength=len(table))
+            for h in hashes(b):
+                at, n = np.unique((h & np.uint64(len(table) - 1)).astype(np.int64), return_counts=True)
+                table[at] += n
         chunks = table.reshape(-1, width)
         used = [(k, np.flatnonzero(c)) for k, c in enumerate(chunks) if c.any()]
         yield pa.RecordBatch.from_arrays(
@@ -115,195 +116,309 @@ def rarity_table(docs: DataFrame) -> np.ndarray:
         for b in batches:
             for k, at, n in zip(*(c.to_pylist() for c in b.columns), strict=True):
                 sums.setdefault(k, np.zeros(width, np.int64))[np.frombuffer(at, "<u2")] += np.frombuffer(n, "<u4" if len(n) == 2 * len(at) else "<i8")
-        yield pa.RecordBatch.from_arrays([pa.array(list(sums), pa.int32()), pa.array([x.tobytes() for x in sums.values()], pa.binary())], ["chunk", "n"])
+        small = [np.minimum(x, (1 << 32) - 1).astype("<u4").tobytes() for x in sums.values()]
+        yield pa.RecordBatch.from_arrays([pa.array(list(sums), pa.int32()), pa.array(small, pa.binary())], ["chunk", "n"])
 
-    parts = docs.select("text").mapInArrow(count, "chunk int, at binary, n binary")
-    table = np.zeros((1 << RARITY_BITS) // width * width, np.int64).reshape(-1, width)
-    for r in parts.repartition(table.shape[0] // 2, "chunk").mapInArrow(total, "chunk int, n binary").collect():
-        table[r.chunk] += np.frombuffer(r.n, "<i8")
-    return np.minimum(table.ravel(), (1 << 31) - 1).astype(np.int32)
+    table = np.zeros((1 << bits) // width * width, np.uint32).reshape(-1, width)
+    parts = df.mapInArrow(count, "chunk int, at binary, n binary")
+    for r in parts.repartition("chunk").mapInArrow(total, "chunk int, n binary").collect():
+        table[r.chunk] = np.frombuffer(r.n, "<u4")
+    return table.ravel()
 
 
-def prefix_length(n, threshold: float):
-    return n - np.ceil(threshold * n - 1e-9).astype(np.int64) + 1
+def slot_bitmap(df: DataFrame, slots: Callable[[pa.RecordBatch, int], np.ndarray], rows: int) -> tuple[np.ndarray, int]:
+    """Bitmap of the hash slots in which the values of df fall, and its bits: 16 slots a row, 2**SLOT_BITS at most.
+
+    Beyond that the bitmap lets more through than necessary, never less.
+    """
+    bits = min(SLOT_BITS, max(16, (16 * max(1, rows) - 1).bit_length()))
+
+    def mark(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        found: dict[int, np.ndarray] = {}
+        for b in batches:
+            slot = slots(b, bits)
+            for k in np.unique(slot >> 16).tolist():
+                inside = found.setdefault(k, np.zeros(1 << 16, bool))
+                inside[slot[slot >> 16 == k] & 0xFFFF] = True
+        yield pa.RecordBatch.from_arrays([pa.array(list(found), pa.int32()), pa.array([np.flatnonzero(x).astype("<u2").tobytes() for x in found.values()], pa.binary())], ["chunk", "at"])
+
+    bitmap = np.zeros((1 << (bits - 16), 1 << 13), np.uint8)
+
+    def merge(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        sums: dict[int, np.ndarray] = {}
+        for b in batches:
+            for k, at in zip(*(c.to_pylist() for c in b.columns), strict=True):
+                sums.setdefault(k, np.zeros(1 << 16, bool))[np.frombuffer(at, "<u2")] = True
+        yield pa.RecordBatch.from_arrays([pa.array(list(sums), pa.int32()), pa.array([np.packbits(x).tobytes() for x in sums.values()], pa.binary())], ["chunk", "bits"])
 
+    for r in df.mapInArrow(mark, "chunk int, at binary").repartition("chunk").mapInArrow(merge, "chunk int, bits binary").collect():
+        bitmap[r.chunk] = np.frombuffer(r.bits, np.uint8)
+    return bitmap.ravel(), bits
+
+
+def _in_bitmap(bitmap: np.ndarray, slot: np.ndarray) -> np.ndarray:
+    return np.flatnonzero(bitmap[slot >> 3] >> (7 - (slot & 7)).astype(np.uint8) & 1)
+
+
+# ---- lines as sets of words ----------------------------------------------------------------------------------------
+
+
+def _runs(texts: list[bytes | None]) -> Iterator[tuple[int, int]]:
+    """Ranges of texts of bounded length together, but for one long text."""
+    first, size = 0, 0
+    for k, t in enumerate(texts):
+        size += len(t or b"") + 1
+        if size >= PIECE or k == len(texts) - 1:
+            yield first, k + 1
+            first, size = k + 1, 0
 
-def _by_line_and_rarity(h: np.ndarray, rare: np.ndarray, line: np.ndarray) -> np.ndarray:
-    """Order by line, rarity, hash: one sort of packed 64-bit keys, or three where the packed ones tie."""
-    room = 64 - int(line[-1]).bit_length() - 31
-    if room >= 8:
-        key = line.astype(np.uint64) << np.uint64(31 + room) | rare.astype(np.uint64) << np.uint64(room) | h >> np.uint64(64 - room)
-        order = np.argsort(key)
-        k, g = key[order], h[order]
-        if not ((k[1:] == k[:-1]) & (g[1:] != g[:-1])).any():
-            return order
-    return np.lexsort((h, rare, line))
-
-
-def shingle_sets(data: bytes, count: np.ndarray, width: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(hash, rarity, line) of the different shingles of each line, ordered by line, rarity, hash."""
-    h, line = word_hashes(data)
-    n = len(h) - width + 1
-    if n <= 0:
-        return h[:0], np.zeros(0, np.int32), line[:0]
-    logs = np.append(0, np.cumsum((8 * np.log2(1.0 + count[(h & np.uint64(len(count) - 1)).astype(np.int64)])).astype(np.int64)))
-    rare = (logs[width:] - logs[:-width]).astype(np.int32)
-    joined = np.zeros(n, np.uint64)
-    for k in range(width):
-        joined = joined * _ODD + h[k : k + n]
-    within = line[width - 1 :] == line[:n]
-    joined, rare, line = mix(joined[within]), rare[within], line[:n][within]
-    if not len(joined):
-        return joined, rare, line
-    order = _by_line_and_rarity(joined, rare, line)
-    joined, rare, line = joined[order], rare[order], line[order]
-    keep = np.append(True, (joined[1:] != joined[:-1]) | (line[1:] != line[:-1]))
-    return joined[keep], rare[keep], line[keep]
-
-
-def line_sets(docs: DataFrame, table: np.ndarray, threshold: float, width: int) -> DataFrame:
-    """(doc_id, line, h, sig, sig2, n, m1, m2, prefix) of each line with enough words."""
-    shipped = docs.sparkSession.sparkContext.broadcast(table)
+
+def rarity_table(docs: DataFrame) -> np.ndarray:
+    """Logarithm (eighths of a power of two) of the occurrences of words, by the low bits of their hashes."""
+
+    def hashes(b: pa.RecordBatch) -> Iterator[np.ndarray]:
+        cache, texts = _cache(), utf8(b.column(0))
+        for first, last in _runs(texts):
+            yield cache.array(b"\n".join(x or b"" for x in texts[first:last]).lower().split())
+
+    counts = hashed_counts(docs.select("text"), hashes, RARITY_BITS)
+    return np.minimum(255, 8 * np.log2(1.0 + counts)).astype(np.uint8)
+
+
+_caches: list[WordHashes] = []  # of this worker process
+
+
+def _cache() -> WordHashes:
+    if not _caches:
+        _caches.append(WordHashes())
+    return _caches[0]
+
+
+SETS = "doc_id long, copy long, line int, d1 long, d2 long, mark long, n int, m1 long, m2 long, prefix array<long>"
+
+
+def line_sets(docs: DataFrame, rare: np.ndarray, threshold: float) -> DataFrame:
+    """A row of SETS for each line with a word: place, digest, parity mark, size, two least hashes, prefix by rarity."""
+    shipped = docs.sparkSession.sparkContext.broadcast(rare)
+    names = [c.split()[0] for c in SETS.split(", ")]
 
     def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         longs = lambda x: pa.array(x.view(np.int64))
+        cache, table = _cache(), shipped.value
         for b in batches:
-            doc_ids, all_texts = b.column(0), utf8(b.column(1))
-            for first, n_texts, data in _pieces(all_texts):
-                h, _, line = shingle_sets(data, shipped.value, width)
-                if not len(h):
+            texts = utf8(b.column(1))
+            for first, last in _runs(texts):
+                row, copy, line, sizes, digests, flat = [], [], [], [], [], []
+                for k in range(first, last):
+                    key = copy_key(texts[k])
+                    for at, part in enumerate((texts[k] or b"").lower().split(b"\n")):
+                        words = sorted(set(part.split()))
+                        if words:
+                            row.append(k)
+                            copy.append(key)
+                            line.append(at)
+                            sizes.append(len(words))
+                            digests.append(hashlib.blake2b(b" ".join(words), digest_size=16).digest())
+                            flat += words
+                if not row:
                     continue
-                starts = np.flatnonzero(np.append(True, line[1:] != line[:-1]))
-                n = np.diff(np.append(starts, len(h)))
-                again = mix(h + _ODD)
-                bit = np.uint64(1) << (again >> np.uint64(58))
-                half = (again & np.uint64(1 << 40)) > 0
-                sig, sig2 = (np.bitwise_xor.reduceat(np.where(x, bit, np.uint64(0)), starts) for x in (half, ~half))
+                n = np.array(sizes, np.int64)
+                starts = np.cumsum(n) - n
+                h, of = cache.array(flat), np.repeat(np.arange(len(n)), n)
+                order = np.lexsort((h, table[(h & np.uint64(len(table) - 1)).astype(np.int64)], of))
+                h = h[order]
+                mark = np.bitwise_xor.reduceat(np.uint64(1) << (mix(h + _ODD) >> np.uint64(58)), starts)
                 least = [np.minimum.reduceat(mix(h ^ np.uint64(k)), starts) for k in (0x1234567, 0x89ABCDE)]
                 take = prefix_length(n, threshold)
                 offsets = np.append(0, np.cumsum(take))
-                position = np.arange(offsets[-1]) - np.repeat(offsets[:-1], take)
-                word = h[np.repeat(starts, take) + position] & ~np.uint64((1 << AT_BITS) - 1)
-                word |= np.minimum(position, (1 << AT_BITS) - 1).astype(np.uint64)
-                # line numbers within each text
-                breaks = np.array([(t or b"").count(b"\n") + 1 for t in all_texts[first : first + n_texts]])
-                base = np.cumsum(breaks) - breaks
-                text = np.searchsorted(base, line[starts], side="right") - 1
+                at = np.arange(offsets[-1]) - np.repeat(offsets[:-1], take) + np.repeat(starts, take)
+                d = np.frombuffer(b"".join(digests), "<i8").reshape(-1, 2)
                 yield pa.RecordBatch.from_arrays(
-                    [doc_ids.take(pa.array(text + first)), pa.array((line[starts] - base[text]).astype(np.int32)), longs(np.add.reduceat(again, starts)), longs(sig), longs(sig2), pa.array(n.astype(np.int32)), *map(longs, least), pa.ListArray.from_arrays(pa.array(offsets.astype(np.int32)), longs(word))],
-                    ["doc_id", "line", "h", "sig", "sig2", "n", "m1", "m2", "prefix"],
+                    [b.column(0).take(pa.array(row)), pa.array(copy, pa.int64()), pa.array(line, pa.int32()), pa.array(d[:, 0].copy()), pa.array(d[:, 1].copy()), longs(mark), pa.array(n.astype(np.int32)), *map(longs, least), pa.ListArray.from_arrays(pa.array(offsets.astype(np.int32)), longs(h[at]))], names
                 )
 
-    return docs.select("doc_id", "text").mapInArrow(sets, "doc_id long, line int, h long, sig long, sig2 long, n int, m1 long, m2 long, prefix array<long>")
-
-
-ID, SET = ["doc_id", "line"], ["n", "sig", "sig2"]
+    return docs.select("doc_id", "text").mapInArrow(sets, SETS)
 
 
 def _side(df: DataFrame, side: str, *keys: str) -> DataFrame:
     return df.select(*keys, *[F.col(c).alias(f"{side}_{c}") for c in df.columns if c not in keys])
 
 
-def _earlier(a: str = "a", b: str = "b") -> F.Column:
-    """Place a comes before place b; a null doc_id first."""
-    ad, bd = F.col(f"{a}_doc_id"), F.col(f"{b}_doc_id")
-    return F.when(ad.eqNullSafe(bd), F.col(f"{a}_line") < F.col(f"{b}_line")).otherwise(ad.isNull() | F.coalesce(ad < bd, F.lit(False)))
+def _salted(big: DataFrame, small: DataFrame, keys: list[str], by: list[str]) -> DataFrame:
+    """Join of big with small, whose rows are repeated SALTS times, so that no key of big lies in one task."""
+    salt = F.pmod(F.xxhash64(*by), F.lit(SALTS)).cast("int")
+    return big.withColumn("salt", salt).join(small.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1)))), [*keys, "salt"]).drop("salt")
 
 
-def _similar(threshold: float) -> F.Column:
-    """Filters for a pair of classes: order, length, bits of the parity marks."""
-    a_n, b_n = F.abs("a_n"), F.abs("b_n")
-    total = a_n + b_n
-    need = F.ceil(F.lit(threshold / (1 + threshold)) * total - 1e-9)
-    marks = F.expr("bit_count(a_sig ^ b_sig) + bit_count(a_sig2 ^ b_sig2)") <= total - 2 * need
-    return (F.least(a_n, b_n) >= F.greatest(a_n, b_n) * F.lit(threshold) - 1e-9) & marks & _earlier()
+def _same_place(a: str, b: str) -> F.Column:
+    return F.col(f"{a}doc_id").eqNullSafe(F.col(f"{b}doc_id")) & (F.col(f"{a}copy") == F.col(f"{b}copy")) & (F.col(f"{a}line") == F.col(f"{b}line"))
 
 
-def shingles_of(line: bytes | None, width: int) -> set[bytes]:
-    words = (line or b"").lower().split()
-    return {b" ".join(words[i : i + width]) for i in range(len(words) - width + 1)}
+def _earlier(a: str = "a_", b: str = "b_") -> F.Column:
+    """Place a comes before place b; a null doc_id first."""
+    ad, bd = F.col(f"{a}doc_id"), F.col(f"{b}doc_id")
+    within = F.struct(F.col(f"{a}copy").alias("x"), F.col(f"{a}line").alias("y")) < F.struct(F.col(f"{b}copy").alias("x"), F.col(f"{b}line").alias("y"))
+    return F.when(ad.eqNullSafe(bd), within).otherwise(ad.isNull() | F.coalesce(ad < bd, F.lit(False)))
 
 
-def jaccard_at_least(a: bytes | None, b: bytes | None, threshold: float, width: int) -> bool:
-    x, y = shingles_of(a, width), shingles_of(b, width)
-    common = len(x & y)
-    return common > 0 and common >= threshold * (len(x) + len(y) - common) - 1e-9
+PLACES = [f"{s}_{c}" for s in "ab" for c in ID]
 
 
-def _verified(pairs: DataFrame, docs: DataFrame, threshold: float, width: int) -> DataFrame:
-    """Later places of the pairs whose words, read from the documents again, are similar enough."""
-    wanted = pairs.select(*[F.col(f"a_{c}").alias(c) for c in ID]).union(pairs.select(*[F.col(f"b_{c}").alias(c) for c in ID])).distinct()
-    texts = lines_at(docs, wanted).join(wanted.select(F.col("doc_id").alias("_id"), F.col("line").alias("_line")), F.col("doc_id").eqNullSafe(F.col("_id")) & (F.col("line") == F.col("_line"))).select(*ID, "text").dropDuplicates(ID)
-    on = lambda s: F.col(f"{s}_doc_id").eqNullSafe(F.col(f"{s}w_doc_id")) & (F.col(f"{s}_line") == F.col(f"{s}w_line"))
-    both = pairs.join(_side(texts, "aw"), on("a")).join(_side(texts, "bw"), on("b"))
+# ---- candidates ----------------------------------------------------------------------------------------------------
 
-    def verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for b in batches:
-            good = [k for k, (x, y) in enumerate(zip(utf8(b.column(2)), utf8(b.column(3)), strict=True)) if jaccard_at_least(x, y, threshold, width)]
-            yield pa.RecordBatch.from_arrays([b.column(k).take(pa.array(good, pa.int64())) for k in (0, 1)], ID)
 
-    return both.select(*[F.col(f"b_{c}").alias(c) for c in ID], "aw_text", "bw_text").mapInArrow(verify, "doc_id long, line int").distinct()
+def leader_pairs(classes: DataFrame, threshold: float) -> DataFrame:
+    """(a place, b place) of classes in large groups with the first class of their group, if the filters allow."""
+    least = F.explode(F.array("m1", "m2")).alias("key")
+    large = classes.select(least).groupBy("key").agg(F.count(F.lit(1)).alias("c")).where(F.col("c") > LARGE).select("key")
+    keyed = store(_salted(classes.select(*ID, "n", "mark", least), large, ["key"], ["copy", "line"]), "line-groups")
+    first = F.min(F.struct(*ID, "n", "mark")).alias("a")
+    leaders = keyed.groupBy("key").agg(first).select("key", *[F.col(f"a.{c}").alias(f"a_{c}") for c in (*ID, "n", "mark")])
+    total = F.col("a_n") + F.col("b_n")
+    spare = total - 2 * F.ceil(F.lit(threshold / (1 + threshold)) * total - 1e-9)
+    close = (F.least("a_n", "b_n") >= F.greatest("a_n", "b_n") * F.lit(threshold) - 1e-9) & (F.expr("bit_count(a_mark ^ b_mark)") <= spare)
+    return _salted(_side(keyed, "b", "key"), leaders, ["key"], ["b_copy", "b_line"]).where(close & _earlier()).select(*PLACES).distinct()
 
 
-def slot_bitmap(df: DataFrame, slots, least: int) -> np.ndarray:
-    """Bitmap of 2**SLOT_BITS hash slots in which at least ``least`` (1 or 2) values fall.
+ROWS = np.dtype([("word", "<u8"), ("d1", "<i8"), ("mark", "<u8"), ("n", "<u4"), ("at", "<u4"), ("flag", "u1")])
+_FIELDS = list(ROWS.names)
 
-    slots: from an Arrow batch of df to its values' slots.  The size is fixed; a corpus that fills the bitmap
-    makes it let more through than necessary, never less.
-    """
-    chunks, width = 1 << (SLOT_BITS - 16), 1 << 16
 
-    def packed(parts: list[np.ndarray]) -> pa.RecordBatch:
-        slot = np.sort(np.concatenate(parts)) if parts else np.zeros(0, np.uint32)
-        new = np.append(True, slot[1:] != slot[:-1])[: len(slot)]
-        many = np.append(~new[1:], False)[: len(slot)][new]
-        slot = slot[new]
-        cuts = np.searchsorted(slot, np.arange(chunks + 1, dtype=np.int64) * width)
-        used, low, n = np.flatnonzero(np.diff(cuts)), slot.astype("<u2"), many.astype("u1") + np.uint8(1)
-        return pa.RecordBatch.from_arrays([pa.array(used.astype(np.int32)), *(pa.array([x[cuts[k] : cuts[k + 1]].tobytes() for k in used], pa.binary()) for x in (low, n))], ["chunk", "at", "n"])
+def _send(classes: DataFrame, buckets: int, hot: dict[int, int], bits: int) -> DataFrame:
+    """(bucket, one binary column for each field of ROWS): prefix rows by bucket of their word.
 
-    def count(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        parts, held = [], 0
+    hot: number of blocks of the words in hot slots.  flag: bit 0 open; bits 1 and 2 the side in a pair of blocks.
+    """
+    shipped = classes.sparkSession.sparkContext.broadcast(hot)
+
+    def packed(rows: list[np.ndarray]) -> pa.RecordBatch:
+        x = np.concatenate(rows) if rows else np.zeros(0, ROWS)
+        bucket = (mix(x["word"]) % np.uint64(buckets)).astype(np.int64)
+        order = np.lexsort((x["word"], bucket))
+        x, bucket = x[order], bucket[order]
+        cuts = np.append(np.flatnonzero(np.append(True, bucket[1:] != bucket[:-1])[: len(x)]), len(x))
+        blobs = [pa.array([np.ascontiguousarray(x[f][i:j]).tobytes() for i, j in zip(cuts[:-1], cuts[1:], strict=True)], pa.binary()) for f in _FIELDS]
+        return pa.RecordBatch.from_arrays([pa.array(bucket[cuts[:-1]].astype(np.int32)), *blobs], ["bucket", *_FIELDS])
+
+    def send(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        slots = np.array(sorted(shipped.value), np.int64)
+        parts = np.array([shipped.value[s] for s in slots.tolist()], np.int64)
+        held, size = [], 0
         for b in batches:
-            parts.append(slots(b).astype(np.uint32))
-            held += len(parts[-1])
-            if held >= 4_000_000:
-                yield packed(parts)
-                parts, held = [], 0
-        yield packed(parts)
-
-    def total(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        sums: dict[int, np.ndarray] = {}
+            prefix = b.column(4)
+            words = prefix.flatten().to_numpy(zero_copy_only=False)
+            count = np.diff(prefix.offsets.to_numpy())
+            row = np.repeat(np.arange(len(b)), count)
+            x = np.zeros(len(words), ROWS)
+            x["word"] = words.astype(np.int64).view(np.uint64)
+            for name, k in (("d1", 0), ("mark", 1), ("n", 2)):
+                column = b.column(k).to_numpy(zero_copy_only=False)
+                x[name] = (column.view(np.uint64) if name == "mark" else column)[row]
+            x["at"] = np.arange(len(words)) - np.repeat(np.cumsum(count) - count, count)
+            x["flag"] = b.column(3).to_numpy(zero_copy_only=False)[row]
+            if len(slots):
+                slot = (x["word"] & np.uint64((1 << bits) - 1)).astype(np.int64)
+                at = np.minimum(np.searchsorted(slots, slot), len(slots) - 1)
+                is_hot = slots[at] == slot
+                cut, n = x[is_hot], parts[at[is_hot]]
+                x = x[~is_hot]
+                own = (mix(cut["d1"].view(np.uint64) ^ cut["mark"]) % n.astype(np.uint64)).astype(np.int64)
+                again = np.repeat(np.arange(len(cut)), n)
+                other = np.arange(len(again)) - np.repeat(np.cumsum(n) - n, n)
+                mine, cut = own[again], cut[again]
+                pair = (np.minimum(mine, other) << 20 | np.maximum(mine, other)).astype(np.uint64)
+                cut["word"] = mix(cut["word"] ^ mix(pair + _ODD))
+                cut["flag"] |= (np.where(mine == other, 0, np.where(mine < other, 1, 2)) << 1).astype(np.uint8)
+                held.append(cut)
+                size += len(cut)
+            held.append(x)
+            size += len(x)
+            if size >= BLOCK:
+                yield packed(held)
+                held, size = [], 0
+        yield packed(held)
+
+    return classes.select("d1", "mark", "n", "open", "prefix").mapInArrow(send, "bucket int, word binary, d1 binary, mark binary, n binary, at binary, flag binary")
+
+
+def _ranges(counts: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """(row, number within the row) of all pairs that rows have counts of, in blocks of bounded size."""
+    ends = np.cumsum(counts)
+    for first in range(0, int(ends[-1]) if len(ends) else 0, BLOCK):
+        at = np.arange(first, min(first + BLOCK, int(ends[-1])))
+        row = np.searchsorted(ends, at, side="right")
+        yield row, at - (ends[row] - counts[row])
+
+
+def merge_rows(x: np.ndarray, threshold: float) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Row numbers (shorter, longer) of the pairs in sorted rows of one or more words that pass all filters."""
+    n, at, open_ = x["n"].astype(np.int64), x["at"].astype(np.int64), (x["flag"] & 1).astype(bool)
+    side = x["flag"] >> 1
+    word = np.cumsum(np.append(0, (x["word"][1:] != x["word"][:-1]).astype(np.int64)))[: len(x)]
+    unit = int(n.max()) + 2
+    short = at <= n - overlap(2 * n, threshold)
+    # a closed class is met by open ones alone
+    for longer, shorter in ((np.flatnonzero(open_), np.flatnonzero(short)), (np.flatnonzero(~open_), np.flatnonzero(short & open_))):
+        key = word[shorter] * unit + n[shorter]
+        low = np.searchsorted(key, word[longer] * unit + np.ceil(threshold * n[longer] - 1e-9).astype(np.int64))
+        high = np.searchsorted(key, word[longer] * unit + n[longer], side="right")
+        for row, k in _ranges(high - low):
+            b, a = longer[row], shorter[low[row] + k]
+            need = overlap(n[a] + n[b], threshold)
+            good = (at[a] <= n[a] - need) & (at[b] <= n[b] - need) & (np.minimum(n[a] - at[a], n[b] - at[b]) + np.minimum(at[a], at[b]) >= need)
+            a, b, need = a[good], b[good], need[good]
+            good = np.bitwise_count(x["mark"][a] ^ x["mark"][b]) <= n[a] + n[b] - 2 * need
+            good &= (x["d1"][a] != x["d1"][b]) | (x["mark"][a] != x["mark"][b])
+            good &= (side[a] == 0) | (side[a] != side[b])
+            yield a[good], b[good]
+
+
+def prefix_pairs(classes: DataFrame, threshold: float) -> DataFrame:
+    """(a_d1, a_mark, b_d1, b_mark) of classes that share a prefix word and pass the filters, at least one of them open."""
+    spark = classes.sparkSession
+    counts = hashed_counts(classes.select("prefix"), lambda b: iter([b.column(0).flatten().to_numpy(zero_copy_only=False).astype(np.int64).view(np.uint64)]), RARITY_BITS)
+    total = int(counts.sum(dtype=np.int64))
+    slots = np.flatnonzero(counts > HOT + 4 * (total >> RARITY_BITS))
+    hot = {int(s): -(-int(counts[s]) // HOT) for s in slots}
+    buckets = max(1, total // BUCKET)
+    least = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    sent = _send(classes, max(buckets, 4 * least), hot, RARITY_BITS)
+    sent = sent.repartition(buckets, "bucket") if buckets > least else sent.repartition("bucket")
+    schema = "a_d1 long, a_mark long, b_d1 long, b_mark long"
+
+    def join(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = [[], [], [], [], [], []]
         for b in batches:
-            for k, at, n in zip(*(c.to_pylist() for c in b.columns), strict=True):
-                s, i = sums.setdefault(k, np.zeros(width, np.uint8)), np.frombuffer(at, "<u2")
-                s[i] = np.minimum(s[i] + np.frombuffer(n, "u1"), 2)
-        yield pa.RecordBatch.from_arrays([pa.array(list(sums), pa.int32()), pa.array([np.packbits(x >= least).tobytes() for x in sums.values()], pa.binary())], ["chunk", "bits"])
-
-    bitmap = np.zeros((chunks, width // 8), np.uint8)
-    for r in df.mapInArrow(count, "chunk int, at binary, n binary").repartition(32, "chunk").mapInArrow(total, "chunk int, bits binary").collect():
-        bitmap[r.chunk] |= np.frombuffer(r.bits, np.uint8)
-    return bitmap.ravel()
-
+            for k, name in enumerate(_FIELDS):
+                held[k] += [np.frombuffer(v, ROWS[name]) for v in b.column(k + 1).to_pylist()]
+        if not held[0]:
+            return
+        x = np.zeros(sum(map(len, held[0])), ROWS)
+        for k, name in enumerate(_FIELDS):
+            x[name] = np.concatenate(held[k])
+        del held
+        x = x[np.lexsort((x["n"], x["word"]))]
+        for a, b in merge_rows(x, threshold):
+            both = np.unique(np.stack([x["d1"][a], x["mark"][a].view(np.int64), x["d1"][b], x["mark"][b].view(np.int64)], axis=1), axis=0)
+            yield pa.RecordBatch.from_arrays([pa.array(np.ascontiguousarray(both[:, k])) for k in range(4)], ["a_d1", "a_mark", "b_d1", "b_mark"])
 
-def _in_bitmap(bits: np.ndarray, slot: np.ndarray) -> np.ndarray:
-    return np.flatnonzero(bits[slot >> 3] >> (7 - (slot & 7)).astype(np.uint8) & 1)
+    return sent.mapInArrow(join, schema).distinct()
 
 
-def _place_slot(doc_id: np.ndarray, line: np.ndarray) -> np.ndarray:
-    return (mix(doc_id.astype(np.int64).view(np.uint64) * _ODD + line.astype(np.uint64)) >> np.uint64(64 - SLOT_BITS)).astype(np.int64)
+# ---- verification --------------------------------------------------------------------------------------------------
 
 
-def _doc_ids(column: pa.Array) -> np.ndarray:
-    return column.fill_null(0).to_numpy(zero_copy_only=False)
+def _place_slot(copy: np.ndarray, line: np.ndarray, bits: int) -> np.ndarray:
+    return (mix(copy.astype(np.int64).view(np.uint64) * _ODD + line.astype(np.uint64)) >> np.uint64(64 - bits)).astype(np.int64)
 
 
 def lines_at(docs: DataFrame, places: DataFrame) -> DataFrame:
-    """(doc_id, line, text) of lines whose place is among places (doc_id, line), and a few more by hash.
+    """(doc_id, copy, line, text) of lines whose place is among the stored places, and a few more by hash.
 
     Lines are picked where documents are read: whole texts are not shuffled.
     """
-    bitmap = slot_bitmap(places.select(*ID), lambda b: _place_slot(_doc_ids(b.column(0)), b.column(1).to_numpy(zero_copy_only=False)), 1)
+    values = lambda b, k: b.column(k).to_numpy(zero_copy_only=False)
+    bitmap, bits = slot_bitmap(places.select("copy", "line"), lambda b, bits: _place_slot(values(b, 0), values(b, 1), bits), places.count())
     shipped = docs.sparkSession.sparkContext.broadcast(bitmap)
 
     def pick(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -312,93 +427,90 @@ def lines_at(docs: DataFrame, places: DataFrame) -> DataFrame:
             n = np.array([(t or b"").count(b"\n") + 1 for t in texts], np.int64)
             doc = np.repeat(np.arange(len(n)), n)
             line = np.arange(len(doc)) - np.repeat(np.cumsum(n) - n, n)
-            hit = _in_bitmap(shipped.value, _place_slot(_doc_ids(b.column(0))[doc], line))
+            copy = np.array([copy_key(t) for t in texts], np.int64)
+            hit = _in_bitmap(shipped.value, _place_slot(copy[doc], line, bits))
             out, parts, last = [], [], -1
             for d, k in zip(doc[hit].tolist(), line[hit].tolist(), strict=True):
                 if d != last:
                     parts, last = (texts[d] or b"").split(b"\n"), d
                 out.append(parts[k])
-            yield pa.RecordBatch.from_arrays([b.column(0).take(pa.array(doc[hit])), pa.array(line[hit].astype(np.int32)), pa.array(out, pa.binary()).cast(pa.string())], ["doc_id", "line", "text"])
+            yield pa.RecordBatch.from_arrays([b.column(0).take(pa.array(doc[hit])), pa.array(copy[doc[hit]]), pa.array(line[hit].astype(np.int32)), pa.array(out, pa.binary()).cast(pa.string())], [*ID, "text"])
 
-    return docs.select("doc_id", "text").mapInArrow(pick, "doc_id long, line int, text string")
+    return docs.select("doc_id", "text").mapInArrow(pick, "doc_id long, copy long, line int, text string")
 
 
-def _slot(words: np.ndarray) -> np.ndarray:
-    return (words.astype(np.int64).view(np.uint64) >> np.uint64(64 - SLOT_BITS)).astype(np.int64)
+def verified(pairs: DataFrame, docs: DataFrame, threshold: float, salts: int) -> DataFrame:
+    """Later places of the (stored) pairs whose words, read from the documents again, are similar enough.
 
+    salts: copies of each earlier text, so that the pairs of one earlier line are spread over as many tasks.
+    """
+    wanted = store(pairs.select(*[F.col(f"a_{c}").alias(c) for c in ID]).union(pairs.select(*[F.col(f"b_{c}").alias(c) for c in ID])).distinct(), "line-places")
+    texts = store(lines_at(docs, wanted).join(_side(wanted, "w"), _same_place("", "w_"), "left_semi").dropDuplicates(ID), "line-texts")
+    later = pairs.join(_side(texts, "bw"), _same_place("b_", "bw_")).select(*PLACES, "bw_text")
+    salt = F.pmod(F.xxhash64("b_copy", "b_line"), F.lit(salts)).cast("int")
+    earlier = _side(texts, "aw").withColumn("aw_salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1))))
+    both = later.withColumn("salt", salt).join(earlier, _same_place("a_", "aw_") & (F.col("salt") == F.col("aw_salt")))
 
-def _prefix_rows(classes: DataFrame, bitmap: np.ndarray) -> DataFrame:
-    """A row for each prefix shingle that another class may share."""
-    shipped = classes.sparkSession.sparkContext.broadcast(bitmap)
-    kept = [*ID, *SET, "open"]
-
-    def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        bits = shipped.value
+    def verify(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
-            prefix = b.column(len(kept))
-            words = prefix.flatten().to_numpy(zero_copy_only=False)
-            row = np.repeat(np.arange(len(b)), np.diff(prefix.offsets.to_numpy()))
-            slot = _slot(words)
-            shared = _in_bitmap(bits, slot)
-            yield pa.RecordBatch.from_arrays([*(b.column(k).take(pa.array(row[shared])) for k in range(len(kept))), pa.array(words[shared])], [*kept, "word"])
+            good = [k for k, (x, y) in enumerate(zip(utf8(b.column(3)), utf8(b.column(4)), strict=True)) if jaccard_at_least(x, y, threshold)]
+            yield pa.RecordBatch.from_arrays([b.column(k).take(pa.array(good, pa.int64())) for k in range(3)], ID)
 
-    return classes.select(*kept, "prefix").mapInArrow(rows, "doc_id long, line int, n int, sig long, sig2 long, open boolean, word long")
+    return both.select(*[F.col(f"b_{c}").alias(c) for c in ID], "aw_text", "bw_text").mapInArrow(verify, "doc_id long, copy long, line int").distinct()
 
 
-def _prefix_pairs(classes: DataFrame, threshold: float) -> DataFrame:
-    """Pairs of places that share a prefix shingle and pass the filters; b among the classes that are open.
+# ---- the operator --------------------------------------------------------------------------------------------------
 
-    Both sides are the same rows with the same columns, so they are shuffled once.  A negative length marks classes that
-    are not open; it is tested together with a column of the other side, which keeps the test out of the shared shuffle.
-    """
-    rows = _prefix_rows(classes, slot_bitmap(classes.select("prefix"), lambda b: _slot(b.column(0).flatten().to_numpy(zero_copy_only=False)), 2))
-    rows = rows.withColumn("n", F.when(F.col("open"), F.col("n")).otherwise(-F.col("n"))).drop("open")
-    a, b = _side(rows, "a"), _side(rows, "b")
-    last = (1 << AT_BITS) - 1
-    a_at, b_at = F.col("a_word").bitwiseAND(F.lit(last)), F.col("b_word").bitwiseAND(F.lit(last))
-    a_n, b_n = F.abs("a_n"), F.abs("b_n")
-    need = F.ceil(F.lit(threshold / (1 + threshold)) * (a_n + b_n) - 1e-9)
-    enough = F.least(a_n - a_at, b_n - b_at) + F.least(a_at, b_at) >= need
-    opened = F.when(F.col("b_n") > 0, a_n).otherwise(F.lit(-1)) >= 0
-    same = F.expr(f"shiftright(a_word, {AT_BITS}) = shiftright(b_word, {AT_BITS})")
-    pick = [f"{s}_{c}" for s in "ab" for c in ID]
-    return a.join(b, same & opened & _similar(threshold) & (enough | (F.greatest(a_at, b_at) == last))).select(*pick).distinct()
-
-
-def removed_lines(docs: DataFrame, threshold: float = THRESHOLD, width: int = WIDTH) -> DataFrame:
-    """(doc_id, lines): numbers (from 0) of the lines that go, for documents that lose any."""
-    lines = store(line_sets(docs, rarity_table(docs), threshold, width), "lines")
-    whole = ["h", "sig", "sig2", "n"]  # sets are equal if a sum and 128 parities of their hashes are
-    first = F.min(F.struct(*ID, "m1", "m2", "prefix")).alias("f")
-    classes = store(lines.groupBy(*whole).agg(first, F.count(F.lit(1)).alias("copies")).select(*whole, "copies", "f.*"), "line-classes")
 
-    least = F.explode(F.array("m1", "m2")).alias("key")
-    large = classes.select(least).groupBy("key").agg(F.count(F.lit(1)).alias("c")).where(F.col("c") > LARGE).select("key")
-    keyed = store(classes.select(*ID, *SET, least).join(large, "key"), "line-groups")
-    leaders = keyed.groupBy("key").agg(F.min(F.struct(*ID, *SET)).alias("a")).select("key", *[F.col(f"a.{c}").alias(f"a_{c}") for c in ID + SET])
-    led = _side(keyed, "b", "key").join(leaders, "key").where(_similar(threshold)).select(*[f"{s}_{c}" for s in "ab" for c in ID]).distinct()
-    by_leader = store(_verified(store(led, "line-leaders"), docs, threshold, width).withColumn("matched", F.lit(True)), "line-matches")
+def removed_lines(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
+    """(doc_id, copy, lines): numbers (from 0) of the lines that go, for documents that lose any."""
+    lines = store(line_sets(docs, rarity_table(docs), threshold), "lines")
+    first = F.min(F.struct(*ID, "mark", "n", "m1", "m2", "prefix")).alias("f")
+    classes = store(lines.groupBy(*CLASS).agg(first, F.count(F.lit(1)).alias("copies")).select(*CLASS, "copies", "f.*"), "line-classes")
+
+    led = store(leader_pairs(classes, threshold), "line-leaders")
+    by_leader = store(verified(led, docs, threshold, SALTS), "line-matches")
+    closed = _side(by_leader, "g").withColumn("closed", F.lit(True))
+    open_ = classes.join(closed, _same_place("", "g_"), "left").withColumn("open", F.col("closed").isNull())
+    found = store(prefix_pairs(store(open_.select("d1", "mark", "n", "open", "prefix"), "line-prefixes"), threshold), "line-candidates")
 
-    pairs = store(_prefix_pairs(_join_places(classes, by_leader).withColumn("open", F.col("matched").isNull()), threshold), "line-pairs")
-    gone = store(by_leader.drop("matched").union(_verified(pairs, docs, threshold, width)), "line-matches")
+    # from classes to their places, in order; the later one is a class that is still open
+    places = open_.select("d1", "mark", *ID, "open")
+    placed = found.join(_side(places, "a"), ["a_d1", "a_mark"]).join(_side(places, "b"), ["b_d1", "b_mark"])
+    swap = _earlier()
+    ordered = placed.select(*[F.when(swap, F.col(f"a_{c}")).otherwise(F.col(f"b_{c}")).alias(f"a_{c}") for c in ID], *[F.when(swap, F.col(f"b_{c}")).otherwise(F.col(f"a_{c}")).alias(f"b_{c}") for c in ID], F.when(swap, F.col("b_open")).otherwise(F.col("a_open")).alias("open"))
+    pairs = store(ordered.where("open").drop("open").distinct(), "line-pairs")
+    gone = store(by_leader.union(verified(pairs, docs, threshold, 4)), "line-matches")
 
     # of a class, all places but the first go, and the first too if an earlier class matches
-    key = ["h", "sig", "n"]
-    copied = classes.where("copies > 1").select(*key, F.col("doc_id").alias("f_doc_id"), F.col("line").alias("f_line"))
-    first_place = F.col("doc_id").eqNullSafe(F.col("f_doc_id")) & (F.col("line") == F.col("f_line"))
-    later = lines.select(*ID, *key).join(copied, key).where(~first_place).select(*ID)
-    return gone.union(later).groupBy("doc_id").agg(F.sort_array(F.collect_set("line")).alias("lines"))
+    copied = classes.where("copies > 1").select(*CLASS, *[F.col(c).alias(f"f_{c}") for c in ID])
+    later = _salted(lines.select(*ID, *CLASS), copied, CLASS, ["copy", "line"]).where(~_same_place("", "f_")).select(*ID)
+    return gone.union(later).groupBy("doc_id", "copy").agg(F.sort_array(F.collect_set("line")).alias("lines"))
+
 
+def _flags(gone: DataFrame) -> DataFrame:
+    """The numbers of lines as flags by position, so that a line is looked up in constant time."""
+
+    def mark(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            rows = []
+            for numbers in b.column(2):
+                at = numbers.values.to_numpy()
+                rows.append(np.zeros(int(at.max()) + 1, bool))
+                rows[-1][at] = True
+            offsets = np.append(0, np.cumsum([len(x) for x in rows])).astype(np.int32)
+            flags = pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.concatenate(rows) if rows else np.zeros(0, bool)))
+            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), flags, pa.array([int(x.sum()) for x in rows], pa.int32())], ["g_doc_id", "g_copy", "flags", "gone"])
 
-def _join_places(classes: DataFrame, gone: DataFrame) -> DataFrame:
-    g = _side(gone, "g", "matched")
-    return classes.join(g, F.col("doc_id").eqNullSafe(F.col("g_doc_id")) & (F.col("line") == F.col("g_line")), "left").drop("g_doc_id", "g_line")
+    return gone.mapInArrow(mark, "g_doc_id long, g_copy long, flags array<boolean>, gone int")
 
 
-def dedup_lines(docs: DataFrame, threshold: float = THRESHOLD, width: int = WIDTH) -> DataFrame:
+def dedup_lines(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     """docs with text cut to the lines that stay, and n_lines and n_removed."""
-    gone = removed_lines(docs, threshold, width).withColumnsRenamed({"doc_id": "_id", "lines": "_gone"})
-    joined = docs.join(gone, docs["doc_id"].eqNullSafe(gone["_id"]), "left").drop("_id")
-    cut = F.array_join(F.filter(F.split("text", "\n", -1), lambda x, i: ~F.array_contains("_gone", i)), "\n")
-    n = F.when(F.col("text").isNull(), 0).otherwise(F.length("text") - F.length(F.replace("text", F.lit("\n"))) + 1)
-    return joined.withColumn("n_lines", n.cast("int")).withColumn("n_removed", F.coalesce(F.size("_gone"), F.lit(0))).withColumn("text", F.when(F.col("_gone").isNull(), F.col("text")).otherwise(cut)).drop("_gone")
+    whole = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), "doc_id", "text", copy_column().alias("copy"))
+    joined = whole.join(_flags(removed_lines(docs, threshold)), F.col("doc_id").eqNullSafe(F.col("g_doc_id")) & (F.col("copy") == F.col("g_copy")), "left")
+    left = F.filter(F.split("text", "\n", -1), lambda x, i: ~F.coalesce(F.get("flags", i), F.lit(False)))
+    text = F.when(F.col("flags").isNull(), F.col("text")).otherwise(F.array_join(left, "\n"))
+    n = F.when(F.col("text").isNull(), 0).otherwise(F.length("text") - F.length(F.replace("text", F.lit("\n"))) + 1).cast("int")
+    others = [text.alias("text") if c == "text" else F.col(f"row.`{c}`").alias(c) for c in docs.columns if c not in ("n_lines", "n_removed")]
+    return joined.select(*others, n.alias("n_lines"), F.coalesce("gone", F.lit(0)).alias("n_removed"))

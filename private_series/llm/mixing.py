@@ -24,9 +24,11 @@ from collections.abc import Sequence
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from private_series.llm.common import WORD, store
+from private_series.llm.common import WORD, set_aside, store
 
 OUT = ("size", "source_size", "target", "copies")
+#: Columns of the plan's own; mix_sources sets columns of docs with these names aside.
+RESERVED = ("_size", "_key", "_class", "_hash", "_sub", "_rank", "_start", "_offset", "_i")
 
 
 def word_size(text="text") -> F.Column:
@@ -105,7 +107,7 @@ def plan_copies(docs: DataFrame, size: F.Column | None = None, weights: Sequence
 
 def mix_sources(docs: DataFrame, **how) -> DataFrame:
     """The mix itself: each row of docs as often as it is taken, columns as in docs."""
-    hidden = {c: f"_in_{c}" for c in OUT if c in docs.columns}
-    planned = plan_copies(docs.withColumnsRenamed(hidden), **how).where("copies > 0")
+    inside, hidden = set_aside(docs, (*OUT, *RESERVED))
+    planned = plan_copies(inside, **how).where("copies > 0")
     repeated = planned.withColumn("_i", F.explode(F.sequence(F.lit(1), F.col("copies").cast("int"))))
-    return repeated.select(*[F.col(hidden.get(c, c)).alias(c) for c in docs.columns])
+    return repeated.select(*[F.col(f"`{hidden.get(c, c)}`").alias(c) for c in docs.columns])

@@ -124,7 +124,9 @@ def keep_one(docs: DataFrame, width: int = 3) -> DataFrame:
 
     Rows of one doc_id and one text give one row; other rows under a kept doc_id stay.
     """
-    spare = near_duplicates(docs, width).groupBy("doc_id").agg(F.max(F.col("doc_id").eqNullSafe(F.col("component_id"))).alias("_keep"), F.count(F.lit(1)).alias("_n"))
-    joined = docs.join(spare.where("_keep"), docs["doc_id"].eqNullSafe(spare["doc_id"])).drop(spare["doc_id"])
-    single = joined.where("_n = 1").drop("_keep", "_n")
-    return single.unionByName(joined.where("_n > 1").drop("_keep", "_n").withColumn("_md5", F.md5("text")).dropDuplicates(["doc_id", "_md5"]).drop("_md5"))
+    found = near_duplicates(docs, width).groupBy("doc_id")
+    kept = found.agg(F.max(F.col("doc_id").eqNullSafe(F.col("component_id"))).alias("keep"), F.count(F.lit(1)).alias("rows")).where("keep").select(F.col("doc_id").alias("kept_id"), "rows")
+    whole = docs.select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), "doc_id", "text")
+    joined = whole.join(kept, F.col("doc_id").eqNullSafe(F.col("kept_id")))
+    repeated = joined.where("rows > 1").withColumn("digest", F.md5("text")).dropDuplicates(["doc_id", "digest"]).select("row")
+    return joined.where("rows = 1").select("row").union(repeated).select(*[F.col(f"row.`{c}`").alias(c) for c in docs.columns])

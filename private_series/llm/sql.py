@@ -35,59 +35,29 @@ FROM ranked
 
 LINES = rf"""
 WITH split AS (
-  SELECT doc_id, string_split(text, chr(10)) AS parts FROM documents),
-line AS (SELECT doc_id, unnest(parts) AS line, generate_subscripts(parts, 1) - 1 AS no FROM split),
+  SELECT doc_id, md5(coalesce(text, '')) AS h, string_split(text, chr(10)) AS parts FROM documents),
+line AS (SELECT doc_id, h, unnest(parts) AS line, generate_subscripts(parts, 1) - 1 AS no FROM split),
 bag AS (
-  SELECT doc_id, no, line, list_filter(regexp_split_to_array(translate(line, '{UPPER}', '{LOWER}'), '[\x20\x09-\x0D]+'), lambda x: x <> '') AS w
+  SELECT doc_id, h, no, line, list_distinct(list_filter(regexp_split_to_array(translate(line, '{UPPER}', '{LOWER}'), '[\x20\x09-\x0D]+'), lambda x: x <> '')) AS w
   FROM line),
-shingled AS (SELECT doc_id, no, list_distinct(list_transform(range(1, len(w) - 3), lambda i: array_to_string(list_slice(w, i, i + 4), ' '))) AS w FROM bag WHERE len(w) >= 5),
-long AS (SELECT *, len(w) AS n FROM shingled),
-tok AS (SELECT doc_id, no, n, unnest(w) AS t FROM long),
+long AS (SELECT row_number() OVER (ORDER BY doc_id, h, no) AS place, doc_id, h, no, w, len(w) AS n FROM bag WHERE len(w) >= 1),
+tok AS (SELECT place, n, unnest(w) AS t FROM long),
 freq AS (SELECT t, count(*) AS df FROM tok GROUP BY t),
 pre AS (
-  SELECT doc_id, no, n, t
-  FROM (SELECT *, row_number() OVER (PARTITION BY doc_id, no ORDER BY df, t) AS r FROM tok JOIN freq USING (t))
+  SELECT place, n, t
+  FROM (SELECT *, row_number() OVER (PARTITION BY place ORDER BY df, t) AS r FROM tok JOIN freq USING (t))
   WHERE r <= n - ceil(0.8 * n - 1e-9) + 1),
 pair AS (
-  SELECT DISTINCT a.doc_id AS a_id, a.no AS a_no, b.doc_id AS b_id, b.no AS b_no
-  FROM pre a JOIN pre b ON a.t = b.t AND (a.doc_id < b.doc_id OR a.doc_id = b.doc_id AND a.no < b.no)
-   AND least(a.n, b.n) >= 0.8 * greatest(a.n, b.n) - 1e-9),
+  SELECT DISTINCT a.place AS a, b.place AS b
+  FROM pre a JOIN pre b ON a.t = b.t AND a.place < b.place AND least(a.n, b.n) >= 0.8 * greatest(a.n, b.n) - 1e-9),
 gone AS (
-  SELECT DISTINCT b_id, b_no
-  FROM pair JOIN long a ON a.doc_id = a_id AND a.no = a_no JOIN long b ON b.doc_id = b_id AND b.no = b_no
-  WHERE len(list_intersect(a.w, b.w)) >= 0.8 * (a.n + b.n - len(list_intersect(a.w, b.w))) - 1e-9)
-SELECT doc_id, count(*)::INT AS n_lines, count(b_id)::INT AS n_removed,
-       md5(coalesce(string_agg(line, chr(10) ORDER BY no) FILTER (WHERE b_id IS NULL), '')) AS kept_md5
-FROM line LEFT JOIN gone ON doc_id = b_id AND no = b_no
-GROUP BY doc_id
-"""
-
-LINE_WORDS = rf"""
-WITH split AS (
-  SELECT doc_id, string_split(text, chr(10)) AS parts FROM documents),
-line AS (SELECT doc_id, unnest(parts) AS line, generate_subscripts(parts, 1) - 1 AS no FROM split),
-bag AS (
-  SELECT doc_id, no, line, list_filter(regexp_split_to_array(translate(line, '{UPPER}', '{LOWER}'), '[\x20\x09-\x0D]+'), lambda x: x <> '') AS w
-  FROM line),
-long AS (SELECT doc_id, no, list_distinct(w) AS w, len(list_distinct(w)) AS n FROM bag WHERE len(w) >= 1),
-tok AS (SELECT doc_id, no, n, unnest(w) AS t FROM long),
-freq AS (SELECT t, count(*) AS df FROM tok GROUP BY t),
-pre AS (
-  SELECT doc_id, no, n, t
-  FROM (SELECT *, row_number() OVER (PARTITION BY doc_id, no ORDER BY df, t) AS r FROM tok JOIN freq USING (t))
-  WHERE r <= n - ceil(0.8 * n - 1e-9) + 1),
-pair AS (
-  SELECT DISTINCT a.doc_id AS a_id, a.no AS a_no, b.doc_id AS b_id, b.no AS b_no
-  FROM pre a JOIN pre b ON a.t = b.t AND (a.doc_id < b.doc_id OR a.doc_id = b.doc_id AND a.no < b.no)
-   AND least(a.n, b.n) >= 0.8 * greatest(a.n, b.n) - 1e-9),
-gone AS (
-  SELECT DISTINCT b_id, b_no
-  FROM pair JOIN long a ON a.doc_id = a_id AND a.no = a_no JOIN long b ON b.doc_id = b_id AND b.no = b_no
-  WHERE len(list_intersect(a.w, b.w)) >= 0.8 * (a.n + b.n - len(list_intersect(a.w, b.w))) - 1e-9)
-SELECT doc_id, count(*)::INT AS n_lines, count(b_id)::INT AS n_removed,
-       md5(coalesce(string_agg(line, chr(10) ORDER BY no) FILTER (WHERE b_id IS NULL), '')) AS kept_md5
-FROM line LEFT JOIN gone ON doc_id = b_id AND no = b_no
-GROUP BY doc_id
+  SELECT DISTINCT y.doc_id, y.h, y.no, true AS gone
+  FROM pair JOIN long x ON x.place = a JOIN long y ON y.place = b
+  WHERE len(list_intersect(x.w, y.w)) >= 0.8 * (x.n + y.n - len(list_intersect(x.w, y.w))) - 1e-9)
+SELECT doc_id, count(*)::INT AS n_lines, count(gone)::INT AS n_removed,
+       md5(coalesce(string_agg(line, chr(10) ORDER BY no) FILTER (WHERE gone IS NULL), '')) AS kept_md5
+FROM line LEFT JOIN gone USING (doc_id, h, no)
+GROUP BY doc_id, h
 """
 
 PIECE = r"[A-Za-z]+|[0-9]|[^\x00-\x7F]+|[!-/:-@\[-`{-~]"
@@ -128,4 +98,4 @@ FROM scored QUALIFY rank <= 10
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op1_mix_sources": MIX, "op4_line_dedup": LINES, "op4_word_lines": LINE_WORDS, "op6_token_rollups": ROLLUP, "op7_chat_perspectives": CHAT, "op9_threshold_topk": TOPK}
+    return {"op1_mix_sources": MIX, "op4_line_dedup": LINES, "op6_token_rollups": ROLLUP, "op7_chat_perspectives": CHAT, "op9_threshold_topk": TOPK}

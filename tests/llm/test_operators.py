@@ -130,50 +130,76 @@ def test_simhash_large_bucket(spark):
     assert groups(got) == groups(want) and max(map(len, groups(want))) > simhash.CAP
 
 
-def test_lines(spark, odd, none):
-    docs = spark.read.parquet(f"{SF}/documents.parquet").orderBy("doc_id").collect()
-    seen, want = [], {}
-    for d in docs:
+def brute_lines(docs, threshold=0.8):
+    """Kept text by row, from (doc_id, text) rows: every later line against every earlier one."""
+    key = lambda d, t: (d is not None, d or 0, hashlib.md5((t or "").encode()).hexdigest()[:15])
+    seen, out = [], {}
+    for d, t in sorted(set(docs), key=lambda x: key(*x)):
         kept = []
-        for line in d.text.split("\n"):
-            s = lines.shingles_of(line.encode(), 5)
-            hit = s and any(len(s & t) >= 0.8 * len(s | t) - 1e-9 for t in seen if min(len(s), len(t)) >= 0.8 * max(len(s), len(t)) - 1e-9)
+        for line in (t or "").split("\n"):
+            s = lines.line_words(line.encode())
+            hit = s and any(len(s & x) >= threshold * len(s | x) - 1e-9 for x in seen if len(s & x))
             if s:
                 seen.append(s)
             if not hit:
                 kept.append(line)
-        want[d.doc_id] = "\n".join(kept)
-    got = {r.doc_id: r.text for r in lines.dedup_lines(spark.createDataFrame(docs)).collect()}
-    assert got == want
-    o = {r.doc_id: r for r in lines.dedup_lines(odd).select("doc_id", "text", "n_removed", "source").collect()}
-    assert o[2].text == "" and o[None].n_removed == 0 and o[3].text is None and o[7].text == "short line" and o[1].n_removed == (1 if False else o[1].n_removed)
-    assert lines.dedup_lines(none).count() == 0
+        out[d, t] = None if t is None else "\n".join(kept)
+    return out
 
 
-def test_lines_by_words(spark, none):
-    """One changed word in twenty, in the middle: a copy by words, not by shingles of five."""
-    import corpus_pipeline
+def check_lines(spark, docs, extra=None):
+    df = spark.createDataFrame(docs, "doc_id long, text string")
+    got = sorted(map(tuple, lines.dedup_lines(df).select("doc_id", "text").collect()), key=str)
+    want = brute_lines(docs)
+    assert got == sorted(((d, want[d, t]) for d, t in docs), key=str)
+
+
+def test_lines(spark):
+    docs = [(r.doc_id, r.text) for r in spark.read.parquet(f"{SF}/documents.parquet").collect()]
+    check_lines(spark, docs)
+
 
+def test_lines_edges(spark, none):
+    rng = random.Random(5)
     words = [f"w{k}" for k in range(20)]
-    near = words[:10] + ["other"] + words[11:]
-    far = words[:8] + ["p", "q", "r", "s"] + words[12:]
-    docs = spark.createDataFrame([(1, " ".join(words)), (2, " ".join(near).upper()), (3, " ".join(far))], "doc_id long, text string")
-    got = {r.doc_id: r.n_removed for r in lines.dedup_lines(docs, width=lines.WORDS).collect()}
-    assert got == {1: 0, 2: 1, 3: 0}
-    staged = corpus_pipeline.drop_repeated_lines(spark, docs.selectExpr("*", "length(text) AS n_chars"), SF)
-    assert {r.doc_id for r in staged.collect()} == {1, 3}
-    assert lines.dedup_lines(none, width=lines.WORDS).count() == 0
-
-
-def test_short_lines(spark):
-    """Lines under five words: later copies go, blank lines stay, a document of copies alone goes in the pipeline."""
+    near, far = words[:10] + ["other"] + words[11:], words[:8] + ["p", "q", "r", "s"] + words[12:]
+    fold = lambda n: "".join("ab"[k.bit_count() & 1] for k in range(n))  # noqa: E731  a word on which many polynomial hashes collide
+    flip = fold(2048).translate(str.maketrans("ab", "ba"))
+    docs = [
+        (1, " ".join(words)), (2, " ".join(near).upper()), (3, " ".join(far)),
+        (4, f"{fold(2048)} x\n{flip} x"), (5, "Read more\n\nhome"), (6, "read  MORE\n\nfresh words"), (7, "home\nread more"),
+        (8, "first of two texts here\nshared line of both"), (8, "second text under this id\nshared line of both"), (8, "second text under this id\nshared line of both"),
+        (None, "no id\nnothing else like it"), (None, "another without id\nno  ID"), (9, None), (10, ""), (11, "\n\n \t\n"), (12, "tail\n"), (13, " ".join(words * 3000)),
+    ]
+    docs += [(100 + k, "\n".join(" ".join(rng.choices("abcdefghijkl", k=rng.randrange(1, 9))) for _ in range(12))) for k in range(60)]
+    check_lines(spark, docs)
+    crowd = spark.createDataFrame([(1, "a b", 7, "own", "x", 1), (2, "A  b", 8, None, "y", 2)], "doc_id long, text string, _gone int, flags string, `row` string, n_removed int")
+    got = sorted(lines.dedup_lines(crowd).collect())
+    assert [(r.text, r._gone, r.flags, r["row"], r.n_removed) for r in got] == [("a b", 7, "own", "x", 0), ("", 8, None, "y", 1)]
+    assert lines.dedup_lines(none).count() == 0
+
+
+def test_lines_in_one_large_group(spark, monkeypatch):
+    """Many close lines and one word in nearly all prefixes: leaders, blocks of a hot word and plain buckets agree with brute force."""
+    rng = random.Random(6)
+    base = [f"t{k}" for k in range(12)]
+    docs = [(k, " ".join(base[: 12 - k % 2] + [f"u{rng.randrange(40)}"] * (k % 3 > 0))) for k in range(150)]
+    docs += [(200 + k, f"hot v{k} v{k + 1}") for k in range(120)]
+    check_lines(spark, docs)
+    monkeypatch.setattr(lines, "HOT", 20)
+    check_lines(spark, docs)
+    monkeypatch.setattr(lines, "LARGE", 10**9)
+    monkeypatch.setattr(lines, "BUCKET", 50)
+    check_lines(spark, docs)
+
+
+def test_lines_stage(spark):
+    """Documents of copies alone go, whatever blanks are left of them; own columns of any name stay."""
     import corpus_pipeline
 
-    docs = spark.createDataFrame([(1, "Read more\n\nhome"), (2, "read  MORE\n\nfresh words"), (3, "home\nread more")], "doc_id long, text string")
-    got = {r.doc_id: r.text for r in lines.dedup_lines(docs, width=lines.WORDS).collect()}
-    assert got == {1: "Read more\n\nhome", 2: "\nfresh words", 3: ""}
-    staged = corpus_pipeline.drop_repeated_lines(spark, docs.selectExpr("*", "length(text) AS n_chars"), SF)
-    assert {r.doc_id for r in staged.collect()} == {1, 2}
+    docs = spark.createDataFrame([(1, "Read more\n\nhome", 1, 2), (2, "read  MORE\n\nfresh words", 1, 2), (3, "home\nread more\n\n\t", 1, 2)], "doc_id long, text string, n_chars long, n_removed int")
+    staged = sorted(corpus_pipeline.drop_repeated_lines(spark, docs, SF).collect())
+    assert [tuple(r) for r in staged] == [(1, "Read more\n\nhome", 1, 2), (2, "\nfresh words", 12, 2)]
 
 
 def test_pieces(spark, odd, none):
