@@ -10,20 +10,23 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from private_series.llm import lines, mixing, pieces, quality, simhash
-from private_series.llm.common import read_table, store
+from private_series.llm.common import WORD, free_name, read_table, set_aside, store
 from private_series.llm.queries import ACCEPT, PIECES, quality_model
 
 
 def keep_quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents whose quality score is at least ACCEPT."""
-    return quality.score_quality(docs, quality_model(spark, sf_dir), "_score").where(F.col("_score") >= ACCEPT).drop("_score")
+    score = free_name(docs, "score")
+    return quality.score_quality(docs, quality_model(spark, sf_dir), score).where(F.col(score) >= ACCEPT).drop(score)
 
 
 def drop_repeated_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Texts without lines that resemble earlier ones by their words; documents of which nothing is left go."""
-    cut = lines.dedup_lines(docs, width=lines.WORDS)
-    kept = cut.where((F.col("n_removed") == 0) | (F.trim("text") != ""))
-    return kept.withColumn("n_chars", F.when(F.col("n_removed") > 0, F.length("text")).otherwise(F.col("n_chars")).cast("long")).select(*docs.columns)
+    """Texts without lines that resemble earlier ones by their words; documents of which nothing but blanks is left go."""
+    inside, hidden = set_aside(docs, ("n_lines", "n_removed"))
+    cut = lines.dedup_lines(inside)
+    kept = cut.where((F.col("n_removed") == 0) | F.col("text").rlike(WORD))
+    kept = kept.withColumn("n_chars", F.when(F.col("n_removed") > 0, F.length("text")).otherwise(F.col("n_chars")).cast("long"))
+    return kept.select(*[F.col(f"`{hidden.get(c, c)}`").alias(c) for c in docs.columns])
 
 
 def keep_one_near_copy(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
