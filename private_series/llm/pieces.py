@@ -1,14 +1,20 @@
 """SentencePiece encoding and decoding by a streaming Viterbi search.
 
 Encoding takes the segmentation of highest total piece score (ties: as the public library's unigram
-search, the longest last piece first).  Best scores are kept only for the boundaries from which a piece can
-still start, at most as many as the longest piece has characters; when the backpointer paths of all
-of them meet in one boundary, the ids before it are committed and their window is dropped.
+search, the longest last piece first).  The search keeps scores and backpointer paths for the boundaries within reach of the
+longest piece alone.  Where no piece spans a boundary, all surviving paths meet in it and the ids before it
+are committed; where pieces do span, the paths are followed back after about ``longest`` characters and the ids up to the boundary in
+which they all meet are committed.  Paths that lose are forgotten at once; paths that don't meet (a run of one letter falls into pairs in
+two ways) are kept until they do.
 
-Where no piece of the vocabulary has a blank mark after another character, all paths meet in front of
-every run of blanks, so a text is committed word by word; the ids of a word are then remembered
-in a table of bounded size.  Characters without a piece become byte pieces.  A blank mark that stands
-in the text itself becomes bytes too, so decoding always gives the text back.
+The search has no memory at a boundary that no piece spans, so the ids it committed between two such boundaries can be recalled
+when the same characters come again: texts are cut at boundaries that no piece of the vocabulary can span (in front of blank
+marks, and of signs that follow something else), and what the search commits for a stretch is kept in two generations of
+bounded size.  Every id comes from the search; ``searched`` and ``recalled`` count them.
+
+Characters without a piece become byte pieces.  A blank mark that stands in the text itself becomes bytes too, so decoding always
+gives the text back.  The pieces and scores are those of the model file, whatever it was trained for: ids are the library's for a unigram
+model, and for a merge model those of the library's unigram search over the same pieces, not its merges.
 
 Edge cases: null and empty texts have no ids (null stays null when decoded); very long words stream; extra columns pass through;
 repeated rows are equal; control ids decode to nothing; an empty table gives no rows.
@@ -16,7 +22,6 @@ repeated rows are equal; control ids decode to nothing; an empty table gives no
 
 from __future__ import annotations
 
-import math
 import re
 from collections.abc import Iterator
 from dataclasses import dataclass, field
@@ -26,7 +31,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql.types import ArrayType, IntegerType, StringType, StructField, StructType
 
-MARK, UNKNOWN_PENALTY, CACHE, LONG, PART = "▁", 10.0, 300_000, 200, 1_000_000
+MARK, UNKNOWN_PENALTY, CACHE, LONGEST_KEPT, PART = "▁", 10.0, 350_000, 48, 1_000_000
+_LOW = float("-inf")
 
 
 @dataclass
@@ -76,116 +82,124 @@ def load_vocabulary(path: str) -> Vocabulary:
 
 
 class StreamingViterbi:
-    """Feed characters in parts of any length; committed ids gather in ``out``."""
+    """Feed characters in parts of any length; committed ids gather in ``out``.
+
+    ``score`` and ``path`` belong to the next boundary and the ``longest`` ones after it.  A path is a chain of
+    [path before, ids, boundary] back to the last commit; chains that nothing refers to are dead and gone.
+    """
 
     def __init__(self, vocabulary: Vocabulary):
-        self.voc, self.out, self.largest_window = vocabulary, [], 0
-        self._reset("")
-
-    def _reset(self, text: str) -> None:
-        self.text, self.done = text, 0
-        self.score, self.back = [0.0], [(0, ())]
-
-    def feed(self, part: str) -> None:
-        self.text += part
-        ids, score, back, longest = self.voc.ids, self.score, self.back, self.voc.longest
-        while self.done < len(self.text):
-            end = self.done + 1
-            best, link = None, None
-            for start in range(max(0, end - longest), end):
-                piece = ids.get(self.text[start:end])
-                if piece and (best is None or score[start] + piece[1] > best):
-                    best, link = score[start] + piece[1], (start, (piece[0],))
-            # a character without a piece of its own can stand as bytes
-            last = self.text[end - 1]
-            if last not in ids and (best is None or score[end - 1] + self.voc.unknown > best):
-                best, link = score[end - 1] + self.voc.unknown, (end - 1, tuple(self.voc.byte_ids[x] for x in last.encode()))
-            score.append(best)
-            back.append(link)
-            self.done = end
-            if end % LONG == 0:
-                self._commit()
-                score, back = self.score, self.back
-
-    def _commit(self) -> None:
-        """Drop the window in front of the boundary where all live paths meet."""
-        self.largest_window = max(self.largest_window, self.done)
-        live = set(range(max(0, self.done - self.voc.longest + 1), self.done + 1))
+        self.voc, self.out, self.waiting = vocabulary, [], ""
+        self.largest_window = self.commits = 0
+        self._begin()
+
+    def _begin(self) -> None:
+        size = self.voc.longest + 1
+        self.score, self.path = [0.0] + [_LOW] * (size - 1), [None] * size
+        self.at = self.since = self.reach = 0  # boundary, last commit, furthest boundary that a piece reaches
+        self.patience = self.voc.longest
+
+    def feed(self, part: str, last: bool = False) -> list[int]:
+        """last: nothing follows, so all is committed; returns ``out``."""
+        text = self.waiting + part if self.waiting else part
+        voc, score, path, n = self.voc, self.score, self.path, len(text)
+        longest, node, unknown, byte_ids = voc.longest, voc.nodes.get, voc.unknown, voc.byte_ids
+        at, reach = self.at, self.reach
+        # a start is searched once the longest piece from it would be at hand
+        stop = n if last else max(0, n - longest + 1)
+        for start in range(stop):
+            if reach == at:
+                if path[0] is not None:
+                    self._emit(path[0])
+                score[0], path[0], self.since = 0.0, None, at
+            elif at - self.since >= self.patience:
+                self.at = at
+                self._meet()
+            base, here = score.pop(0), path.pop(0)
+            score.append(_LOW)
+            path.append(None)
+            hit, end = node(text[start], 0), start + 1
+            if not hit and base + unknown > score[0]:  # a character without a piece of its own can stand as bytes
+                score[0], path[0] = base + unknown, [here, [byte_ids[x] for x in text[start].encode()], at + 1]
+                reach = max(reach, at + 1)
+            while hit != 0:
+                if hit:
+                    k = end - start - 1
+                    total = base + hit[1]
+                    if total > score[k]:
+                        score[k], path[k] = total, [here, hit[0], at + k + 1]
+                    if at + k + 1 > reach:
+                        reach = at + k + 1
+                if end == n:
+                    break
+                end += 1
+                hit = node(text[start:end], 0)
+            at += 1
+        self.at, self.reach, self.waiting = at, reach, text[stop:]
+        if last:
+            if path[0] is not None:
+                self._emit(path[0])
+            self._begin()
+        return self.out
+
+    def _meet(self) -> None:
+        """Commit up to the boundary in which the paths of all live boundaries meet."""
+        self.largest_window = max(self.largest_window, self.at - self.since)
+        live = {id(p): p for p, s in zip(self.path, self.score, strict=True) if s > _LOW}
         while len(live) > 1:
-            top = max(live)
-            live.remove(top)
-            live.add(self.back[top][0])
-        meet = live.pop()
-        if meet:
-            self._emit(meet)
-            base = self.score[meet]
-            self.text, self.done = self.text[meet:], self.done - meet
-            self.score = [s - base for s in self.score[meet:]]
-            self.back = [(0, ())] + [(b[0] - meet, b[1]) for b in self.back[meet + 1 :]]
-            # paths to boundaries that no live path uses may start before the cut; they are dead
-    def _emit(self, end: int) -> None:
+            far = max((p for p in live.values() if p is not None), key=lambda p: p[2])
+            del live[id(far)]
+            live[id(far[0])] = far[0]
+        (meet,) = live.values()
+        if meet is None:  # look again when the stretch has doubled: following back stays linear in all
+            self.patience = 2 * (self.at - self.since)
+            return
+        self._emit(meet)
+        self.since, meet[0], meet[1] = meet[2], None, []  # what hangs on it begins here
+        self.patience = 2 * self.voc.longest
+
+    def _emit(self, path: list) -> None:
         found = []
-        while end:
-            end, ids = self.back[end]
-            found.append(ids)
+        while path is not None:
+            found.append(path[1])
+            path = path[0]
         for ids in reversed(found):
-            self.out.extend(ids)
-
-    def finish(self) -> list[int]:
-        self._emit(self.done)
-        self._reset("")
-        return self.out
+            if isinstance(ids, int):
+                self.out.append(ids)
+            else:
+                self.out += ids
+        self.commits += 1
 
 
-def best_pieces(text: str, voc: Vocabulary) -> list[int]:
-    """The search for a short text in one window; equal to StreamingViterbi on it."""
-    n, node = len(text), voc.nodes.get
-    score, back = [0.0] + [-math.inf] * n, [(0, 0)] * (n + 1)
-    for start in range(n):
-        base, end = score[start], start + 1
-        hit = node(text[start:end], 0)
-        if not hit and base + voc.unknown > score[end]:
-            score[end], back[end] = base + voc.unknown, (start, text[start])
-        while hit != 0:
-            if hit:
-                total = base + hit[1]
-                if total > score[end]:
-                    score[end], back[end] = total, (start, hit[0])
-            if end == n:
-                break
-            end += 1
-            hit = node(text[start:end], 0)
-    out: list[int] = []
-    while n:
-        n, found = back[n]
-        out += (voc.byte_ids[x] for x in reversed(found.encode())) if isinstance(found, str) else (found,)
-    return out[::-1]
-
-
-class Encoder(dict):
-    """Text to ids (little-endian 32-bit); remembers words, at most CACHE of them."""
+class Encoder:
+    """Text to ids (little-endian 32-bit)."""
 
     def __init__(self, vocabulary: Vocabulary):
-        super().__init__()
-        self.voc = vocabulary
+        self.voc, self.stream = vocabulary, StreamingViterbi(vocabulary)
+        self.young, self.old = {}, {}
+        self.searched = self.recalled = 0
         self.mark = np.array([vocabulary.byte_ids[x] for x in MARK.encode()], "<i4").tobytes()
         signs = "".join(map(re.escape, vocabulary.signs))
         word = f"[^{MARK}{signs}]+"
-        self.chunk = re.compile(f"{MARK}*[{signs}]*{word}|{MARK}*[{signs}]+|{MARK}+")
-
-    def _search(self, chunk: str) -> bytes:
-        if len(chunk) <= LONG:
-            return np.array(best_pieces(chunk, self.voc), "<i4").tobytes()
-        v = StreamingViterbi(self.voc)
-        v.feed(chunk)
-        return np.array(v.finish(), "<i4").tobytes()
-
-    def __missing__(self, chunk: str) -> bytes:
-        found = self._search(chunk)
-        if len(chunk) <= 48:
-            if len(self) >= CACHE:
-                self.clear()
-            self[chunk] = found
+        self.stretch = re.compile(f"{MARK}*[{signs}]*{word}|{MARK}*[{signs}]+|{MARK}+")
+
+    def search(self, stretch: str) -> bytes:
+        """What the search commits for a whole stretch."""
+        self.stream.out = []
+        found = self.stream.feed(stretch, last=True)
+        self.searched += len(found)
+        return np.array(found, "<i4").tobytes()
+
+    def _ids(self, stretch: str) -> bytes:
+        found = self.old.get(stretch)
+        if found is None:
+            found = self.search(stretch)
+        else:
+            self.recalled += len(found) // 4
+        if len(stretch) <= LONGEST_KEPT:
+            if len(self.young) >= CACHE:
+                self.young, self.old = {}, self.young
+            self.young[stretch] = found
         return found
 
     def encode(self, text: str) -> bytes:
@@ -194,8 +208,8 @@ class Encoder(dict):
         parts = [p.replace(" ", MARK) for p in text.split(MARK)]
         parts[0] = MARK * self.voc.prefix + parts[0]
         if not self.voc.by_word:
-            return self.mark.join(self._search(p) for p in parts)
-        return self.mark.join(b"".join(map(self.__getitem__, self.chunk.findall(p))) for p in parts)
+            return self.mark.join(map(self.search, parts))
+        return self.mark.join(b"".join([self.young.get(x) or self._ids(x) for x in self.stretch.findall(p)]) for p in parts)
 
 
 def decode_ids(ids, vocabulary: Vocabulary) -> str:

@@ -202,6 +202,27 @@ def test_lines_stage(spark):
     assert [tuple(r) for r in staged] == [(1, "Read more\n\nhome", 1, 2), (2, "\nfresh words", 12, 2)]
 
 
+def lattice(text, voc):
+    """Best total score over all segmentations, by enumeration from the end."""
+    best = {len(text): 0.0}
+    for k in reversed(range(len(text))):
+        options = [voc.ids[text[k:e]][1] + best[e] for e in range(k + 1, min(len(text), k + voc.longest) + 1) if text[k:e] in voc.ids]
+        best[k] = max([*options, *([voc.unknown + best[k + 1]] if text[k] not in voc.ids else [])])
+    return best[0]
+
+
+def total_score(ids, voc):
+    scores, byte = dict(voc.ids.values()), {b: k for k, b in enumerate(voc.byte_ids)}
+    total, k = 0.0, 0
+    while k < len(ids):
+        if ids[k] in byte:
+            size = next(n for n in (1, 2, 3, 4) if byte[ids[k]] < (0x80, 0xE0, 0xF0, 0xF8)[n - 1])
+            total, k = total + voc.unknown, k + size
+        else:
+            total, k = total + scores[ids[k]], k + 1
+    return total
+
+
 def test_pieces(spark, odd, none):
     voc = pieces.load_vocabulary(MODEL)
     enc = pieces.Encoder(voc)
@@ -212,29 +233,66 @@ def test_pieces(spark, odd, none):
         ids = np.frombuffer(enc.encode(t), "<i4").tolist()
         assert pieces.decode_ids(ids, voc) == t
         plain = pieces.MARK + t.replace("▁", "").replace(" ", pieces.MARK)
-        v = pieces.StreamingViterbi(voc)
-        for k in range(0, len(plain), 7):
-            v.feed(plain[k : k + 7])
-        assert v.finish() == pieces.best_pieces(plain, voc)
-    v = pieces.StreamingViterbi(voc)
-    v.feed("abcdefgh" * 5000)
-    out = v.finish()
-    assert v.largest_window <= pieces.LONG + 8 * voc.longest and pieces.decode_ids(out, voc) == "abcdefgh" * 5000
+        v, at = pieces.StreamingViterbi(voc), 0
+        while at < len(plain):
+            step = rng.randrange(1, 30)
+            v.feed(plain[at : at + step])
+            at += step
+        whole = list(v.feed("", last=True))
+        assert whole == np.frombuffer(enc.encode(t.replace("▁", "")), "<i4").tolist()
+        assert total_score(whole, voc) == pytest.approx(lattice(plain, voc))
     coded = pieces.decode_pieces(pieces.encode_pieces(odd, MODEL), MODEL, name="back").collect()
     assert all(r.back == (r.text or "") for r in coded)
     assert pieces.encode_pieces(none, MODEL).count() == 0
 
 
+def test_pieces_commit_early():
+    """Windows stay near the longest piece, without blanks and where pieces span every boundary; all ids come from the search."""
+    voc = pieces.load_vocabulary(MODEL)
+    rng = random.Random(3)
+    for text in ("abcdefgh" * 5000, "".join(rng.choices("etaoinshr", k=40_000)), "日本" * 3000, "a" * 200_000):
+        v = pieces.StreamingViterbi(voc)
+        for k in range(0, len(text), 997):
+            v.feed(text[k : k + 997])
+            assert len(v.waiting) < voc.longest and len(v.score) == voc.longest + 1
+        seen = len(v.out)
+        out = list(v.feed("", last=True))
+        if text[1] != "a":  # two ways to pair letters never meet
+            assert seen > 0.9 * len(out) and v.commits > 100 and v.largest_window <= 8 * voc.longest
+        assert pieces.decode_ids(out, voc) == text
+    tiny = pieces.Vocabulary({"a": (0, -1.0), "b": (1, -1.0), "ab": (2, -1.5), "ba": (3, -1.5), "aba": (4, -2.4)}, list(range(256)), [])
+    for n in range(8):
+        for letters in itertools.product("ab", repeat=n):
+            text = "".join(letters) * 3
+            assert total_score(pieces.StreamingViterbi(tiny).feed(text, last=True), pieces.Vocabulary(tiny.ids, [-1 - k for k in range(256)], [])) == pytest.approx(lattice(text, tiny) if text else 0.0)
+
+
+def test_pieces_are_searched_or_recalled(monkeypatch):
+    voc = pieces.load_vocabulary(MODEL)
+    texts = ["one two two one\n", "two one three " * 50, "x" * 300]
+    enc = pieces.Encoder(voc)
+    ids = [enc.encode(t) for t in texts]
+    monkeypatch.setattr(pieces, "CACHE", 2)
+    small = pieces.Encoder(voc)
+    assert [small.encode(t) for t in texts] == ids and len(small.young) <= 2 and len(small.old) <= 2 and small.recalled
+    monkeypatch.setattr(pieces, "LONGEST_KEPT", 0)
+    bare = pieces.Encoder(voc)
+    assert [bare.encode(t) for t in texts] == ids and bare.searched == sum(len(x) // 4 for x in ids)
+
+
 def test_pieces_equal_unigram_library():
-    """The best path of the library's own unigram lattice over the same pieces and scores."""
+    """The best path of the library's own unigram lattice over the same pieces and scores, on every word of the smallest table."""
+    import pyarrow.parquet as pq
     import sentencepiece
 
     raw = open(MODEL, "rb").read()
     at = raw.rfind(bytes([0x18, 2]))  # trainer_spec.model_type = BPE
     uni = sentencepiece.SentencePieceProcessor(model_proto=raw[:at] + bytes([0x18, 1]) + raw[at + 2 :])
     enc = pieces.Encoder(pieces.load_vocabulary(MODEL))
-    for t in ("lowering the newest widths", "Hello, world! This is it.", "thndea ereth onble hended", " two  blanks"):
-        assert np.frombuffer(enc.encode(t), "<i4").tolist() == uni.nbest_encode_as_ids(t, 3)[0]
+    texts = pq.read_table(f"{SF}/documents.parquet", columns=["text"]).column(0).to_pylist()
+    words = sorted({w for t in texts for w in t.split()})
+    assert len(words) > 1000
+    assert [np.frombuffer(enc.encode(w), "<i4").tolist() for w in words] == [uni.nbest_encode_as_ids(w, 3)[0] for w in words]
 
 
 def test_rollup(spark, tmp_path, odd):
