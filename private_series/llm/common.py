@@ -18,6 +18,7 @@ CLEAN = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 
 _written: list[tuple[SparkSession, str]] = []
 _own_dir: list[str] = []
+_paths: dict[int, tuple[DataFrame, str]] = {}
 
 
 def shared_dir(spark: SparkSession) -> str:
@@ -62,7 +63,15 @@ def store(df: DataFrame, name: str) -> DataFrame:
     finally:
         spark.conf.set(CLEAN, before)
     _written.append((spark, path))
-    return spark.read.schema(df.schema).parquet(path)
+    back = spark.read.schema(df.schema).parquet(path)
+    _paths[id(back)] = (back, path)
+    return back
+
+
+def discard(df: DataFrame) -> None:
+    """Delete a stored table that nothing reads any more."""
+    _, path = _paths.pop(id(df))
+    delete_path(df.sparkSession, path)
 
 
 def utf8(column: pa.Array) -> list[bytes | None]:

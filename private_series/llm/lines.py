@@ -6,8 +6,8 @@ the order of doc_id (null first), a hash of the text, and line number.
 
 1. Rarity.  Words are counted in 2**RARITY_BITS hashed counters over the corpus (shipped as logarithms, one byte each);
    count, ties by hash, orders all words.  Any order gives the same result; a good one makes prefixes rare.
-2. Classes.  Lines with the same set, by a 128-bit cryptographic digest of their sorted words, are one class, known by
-   its first place.
+2. Classes.  Lines with the same bytes in lower case, by a 128-bit cryptographic digest, are one class, known by its first place.
+   Lines with the same words in other order or spacing are other classes, found and verified like any similar ones.
 3. Leaders.  Classes in large groups with one least word hash (either of two) meet the group's first; those that match it on
    their words are closed: they need no further match, so the pairs within a group of near copies are never made.
 4. Prefixes.  Similar sets of sizes m <= n share a word among the first m - a + 1 and n - a + 1 of each, where a is the
@@ -16,6 +16,8 @@ the order of doc_id (null first), a hash of the text, and line number.
    64-bit parity mark at most).  A word whose rows exceed HOT is cut into blocks; each pair of blocks is a bucket of its own.
 5. Verification of the candidates on the words themselves, read from the documents again.
 
+Sizes and prefixes are those of 64-bit word hashes: a pair could be missed only if two words of one line had equal hashes.
+
 Edge cases: null texts are empty and stay null; blank lines stay; rows that share a doc_id but not a text are documents of their own,
 rows that share both are one document and are cleaned alike; null doc_ids come first; extra columns of any
 name pass through, but for n_lines and n_removed, which are replaced; an empty table gives no rows.
@@ -32,27 +34,16 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from private_series.llm.common import store, utf8
+from private_series.llm.common import discard, store, utf8
 
 THRESHOLD, RARITY_BITS, CHUNK_BITS, PIECE, LARGE, SALTS = 0.8, 22, 14, 2_000_000, 32, 16
-HOT, BUCKET, BLOCK, SLOT_BITS, CACHE = 250_000, 500_000, 2_000_000, 27, 300_000
+HOT, BUCKET, BLOCK, SLOT_BITS, SHORT = 250_000, 500_000, 2_000_000, 27, 64
 ID, CLASS = ["doc_id", "copy", "line"], ["d1", "d2"]
 _ODD = np.uint64(0x9E3779B97F4A7C15)
-
-
-class WordHashes(dict):
-    """Word to 64-bit hash; forgets all when full, so its memory is bounded."""
-
-    def __missing__(self, word: bytes) -> int:
-        if len(self) >= CACHE:
-            self.clear()
-        h = xxhash.xxh3_64_intdigest(word)
-        if len(word) < 64:
-            self[word] = h
-        return h
-
-    def array(self, words: list[bytes]) -> np.ndarray:
-        return np.fromiter(map(self.__getitem__, words), np.uint64, len(words))
+_BYTE = np.random.default_rng(17).integers(0, 1 << 64, 256, np.uint64)
+_BLANK = np.zeros(256, bool)
+_BLANK[[32, 9, 10, 11, 12, 13]] = True
+_tables: list[np.ndarray] = []
 
 
 def mix(h: np.ndarray) -> np.ndarray:
@@ -62,6 +53,43 @@ def mix(h: np.ndarray) -> np.ndarray:
     return h ^ (h >> np.uint64(33))
 
 
+def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
+    """Powers of an odd constant and of its inverse modulo 2**64, at least n of each."""
+    if not _tables or len(_tables[0]) < n:
+        size = max(n, PIECE + (1 << 16))
+        _tables[:] = []
+        for base in (int(_ODD), pow(int(_ODD), -1, 1 << 64)):
+            t = np.full(size, base, np.uint64)
+            t[0] = 1
+            _tables.append(np.multiply.accumulate(t))
+    return _tables[0], _tables[1]
+
+
+def word_hashes(data: bytes) -> tuple[np.ndarray, np.ndarray]:
+    """Hash of each word of lower-cased bytes, and the number of the line it stands in.
+
+    The polynomial hash of a word comes from one running sum over the bytes.  Polynomials modulo 2**64 collide on some long
+    words, so words over SHORT bytes have a hash of their own.
+    """
+    if not data:
+        return np.zeros(0, np.uint64), np.zeros(0, np.int64)
+    raw = np.frombuffer(data, np.uint8)
+    gap = _BLANK[raw]
+    edges = np.flatnonzero(gap[1:] != gap[:-1]) + 1
+    if not gap[0]:
+        edges = np.append(0, edges)
+    if not gap[-1]:
+        edges = np.append(edges, len(raw))
+    starts, ends = edges[::2], edges[1::2]
+    up, down = _powers(len(raw))
+    sums = np.zeros(len(raw) + 1, np.uint64)
+    np.cumsum(np.multiply(_BYTE[raw], up[: len(raw)]), out=sums[1:])
+    h = mix((sums[ends] - sums[starts]) * down[starts] * _ODD + (ends - starts).astype(np.uint64))
+    for k in np.flatnonzero(ends - starts > SHORT).tolist():
+        h[k] = xxhash.xxh3_64_intdigest(data[starts[k] : ends[k]])
+    return h, np.searchsorted(np.flatnonzero(raw == 10), starts)
+
+
 def copy_key(text: bytes | None) -> int:
     """Tells apart texts under one doc_id: 60 bits of the MD5, as ``copy_column`` in the JVM."""
     return int(hashlib.md5(text or b"").hexdigest()[:15], 16)
@@ -177,21 +205,24 @@ def rarity_table(docs: DataFrame) -> np.ndarray:
     """Logarithm (eighths of a power of two) of the occurrences of words, by the low bits of their hashes."""
 
     def hashes(b: pa.RecordBatch) -> Iterator[np.ndarray]:
-        cache, texts = _cache(), utf8(b.column(0))
+        texts = utf8(b.column(0))
         for first, last in _runs(texts):
-            yield cache.array(b"\n".join(x or b"" for x in texts[first:last]).lower().split())
+            yield word_hashes(b"\n".join(x or b"" for x in texts[first:last]).lower())[0]
 
     counts = hashed_counts(docs.select("text"), hashes, RARITY_BITS)
     return np.minimum(255, 8 * np.log2(1.0 + counts)).astype(np.uint8)
 
 
-_caches: list[WordHashes] = []  # of this worker process
-
-
-def _cache() -> WordHashes:
-    if not _caches:
-        _caches.append(WordHashes())
-    return _caches[0]
+def _in_order(line: np.ndarray, rare: np.ndarray, h: np.ndarray) -> np.ndarray:
+    """Order by line, rarity, hash: one sort of packed 64-bit keys, or three where lines are too many or packed keys tie."""
+    room = 56 - int(line[-1]).bit_length()
+    if room >= 24:
+        key = line.astype(np.uint64) << np.uint64(8 + room) | rare.astype(np.uint64) << np.uint64(room) | h >> np.uint64(64 - room)
+        order = np.argsort(key)
+        k, g = key[order], h[order]
+        if not ((k[1:] == k[:-1]) & (g[1:] != g[:-1])).any():
+            return order
+    return np.lexsort((h, rare, line))
 
 
 SETS = "doc_id long, copy long, line int, d1 long, d2 long, mark long, n int, m1 long, m2 long, prefix array<long>"
@@ -204,37 +235,35 @@ def line_sets(docs: DataFrame, rare: np.ndarray, threshold: float) -> DataFrame:
 
     def sets(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         longs = lambda x: pa.array(x.view(np.int64))
-        cache, table = _cache(), shipped.value
+        table = shipped.value
         for b in batches:
             texts = utf8(b.column(1))
             for first, last in _runs(texts):
-                row, copy, line, sizes, digests, flat = [], [], [], [], [], []
-                for k in range(first, last):
-                    key = copy_key(texts[k])
-                    for at, part in enumerate((texts[k] or b"").lower().split(b"\n")):
-                        words = sorted(set(part.split()))
-                        if words:
-                            row.append(k)
-                            copy.append(key)
-                            line.append(at)
-                            sizes.append(len(words))
-                            digests.append(hashlib.blake2b(b" ".join(words), digest_size=16).digest())
-                            flat += words
-                if not row:
+                data = b"\n".join(x or b"" for x in texts[first:last]).lower()
+                h, of = word_hashes(data)
+                if not len(h):
                     continue
-                n = np.array(sizes, np.int64)
-                starts = np.cumsum(n) - n
-                h, of = cache.array(flat), np.repeat(np.arange(len(n)), n)
-                order = np.lexsort((h, table[(h & np.uint64(len(table) - 1)).astype(np.int64)], of))
-                h = h[order]
+                order = _in_order(of, table[(h & np.uint64(len(table) - 1)).astype(np.int64)], h)
+                h, of = h[order], of[order]
+                new = np.append(True, (h[1:] != h[:-1]) | (of[1:] != of[:-1]))
+                h, of = h[new], of[new]
+                starts = np.flatnonzero(np.append(True, of[1:] != of[:-1]))
+                n = np.diff(np.append(starts, len(h)))
                 mark = np.bitwise_xor.reduceat(np.uint64(1) << (mix(h + _ODD) >> np.uint64(58)), starts)
                 least = [np.minimum.reduceat(mix(h ^ np.uint64(k)), starts) for k in (0x1234567, 0x89ABCDE)]
                 take = prefix_length(n, threshold)
                 offsets = np.append(0, np.cumsum(take))
                 at = np.arange(offsets[-1]) - np.repeat(offsets[:-1], take) + np.repeat(starts, take)
-                d = np.frombuffer(b"".join(digests), "<i8").reshape(-1, 2)
+                # from lines of all texts to text and number in it
+                whole = data.split(b"\n")
+                used = of[starts]
+                d = np.frombuffer(b"".join([hashlib.blake2b(whole[k], digest_size=16).digest() for k in used.tolist()]), "<i8").reshape(-1, 2)
+                breaks = np.array([(t or b"").count(b"\n") + 1 for t in texts[first:last]])
+                base = np.cumsum(breaks) - breaks
+                text = np.searchsorted(base, used, side="right") - 1
+                copy = np.array([copy_key(t) for t in texts[first:last]], np.int64)
                 yield pa.RecordBatch.from_arrays(
-                    [b.column(0).take(pa.array(row)), pa.array(copy, pa.int64()), pa.array(line, pa.int32()), pa.array(d[:, 0].copy()), pa.array(d[:, 1].copy()), longs(mark), pa.array(n.astype(np.int32)), *map(longs, least), pa.ListArray.from_arrays(pa.array(offsets.astype(np.int32)), longs(h[at]))], names
+                    [b.column(0).take(pa.array(text + first)), pa.array(copy[text]), pa.array((used - base[text]).astype(np.int32)), pa.array(d[:, 0].copy()), pa.array(d[:, 1].copy()), longs(mark), pa.array(n.astype(np.int32)), *map(longs, least), pa.ListArray.from_arrays(pa.array(offsets.astype(np.int32)), longs(h[at]))], names
                 )
 
     return docs.select("doc_id", "text").mapInArrow(sets, SETS)
@@ -468,23 +497,29 @@ def removed_lines(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     first = F.min(F.struct(*ID, "mark", "n", "m1", "m2", "prefix")).alias("f")
     classes = store(lines.groupBy(*CLASS).agg(first, F.count(F.lit(1)).alias("copies")).select(*CLASS, "copies", "f.*"), "line-classes")
 
+    # of a class, all places but the first go, and the first too if an earlier class matches
+    copied = classes.where("copies > 1").select(*CLASS, *[F.col(c).alias(f"f_{c}") for c in ID])
+    later = store(_salted(lines.select(*ID, *CLASS), copied, CLASS, ["copy", "line"]).where(~_same_place("", "f_")).select(*ID).distinct(), "line-copies")
+    discard(lines)
+
     led = store(leader_pairs(classes, threshold), "line-leaders")
     by_leader = store(verified(led, docs, threshold, SALTS), "line-matches")
     closed = _side(by_leader, "g").withColumn("closed", F.lit(True))
-    open_ = classes.join(closed, _same_place("", "g_"), "left").withColumn("open", F.col("closed").isNull())
-    found = store(prefix_pairs(store(open_.select("d1", "mark", "n", "open", "prefix"), "line-prefixes"), threshold), "line-candidates")
+    marked = classes.join(closed, _same_place("", "g_"), "left").withColumn("open", F.col("closed").isNull())
+    prefixes = store(marked.select(*ID, "d1", "mark", "n", "open", "prefix"), "line-prefixes")
+    discard(classes)
+    found = store(prefix_pairs(prefixes, threshold), "line-candidates")
 
     # from classes to their places, in order; the later one is a class that is still open
-    places = open_.select("d1", "mark", *ID, "open")
+    places = prefixes.select("d1", "mark", *ID, "open")
     placed = found.join(_side(places, "a"), ["a_d1", "a_mark"]).join(_side(places, "b"), ["b_d1", "b_mark"])
     swap = _earlier()
     ordered = placed.select(*[F.when(swap, F.col(f"a_{c}")).otherwise(F.col(f"b_{c}")).alias(f"a_{c}") for c in ID], *[F.when(swap, F.col(f"b_{c}")).otherwise(F.col(f"a_{c}")).alias(f"b_{c}") for c in ID], F.when(swap, F.col("b_open")).otherwise(F.col("a_open")).alias("open"))
     pairs = store(ordered.where("open").drop("open").distinct(), "line-pairs")
+    discard(prefixes)
+    discard(found)
     gone = store(by_leader.union(verified(pairs, docs, threshold, 4)), "line-matches")
-
-    # of a class, all places but the first go, and the first too if an earlier class matches
-    copied = classes.where("copies > 1").select(*CLASS, *[F.col(c).alias(f"f_{c}") for c in ID])
-    later = _salted(lines.select(*ID, *CLASS), copied, CLASS, ["copy", "line"]).where(~_same_place("", "f_")).select(*ID)
+    discard(pairs)
     return gone.union(later).groupBy("doc_id", "copy").agg(F.sort_array(F.collect_set("line")).alias("lines"))
 
 
