@@ -85,13 +85,20 @@ def op9_threshold_topk(spark: SparkSession, sf_dir: str) -> DataFrame:
     return topk.top_k(vectors, vectors.where("vec_id % 100 = 0"), 10)
 
 
+def topk_rows_scored(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """How many of all other rows the threshold search scored for each query."""
+    vectors = store(topk.quantise(read_table(spark, sf_dir, "embeddings")), "vectors")
+    found = topk.top_k(vectors, vectors.where("vec_id % 100 = 0"), 10, scored=True)
+    return found.groupBy("query_id").agg(F.max("scored").alias("scored")).withColumn("rows", F.lit(vectors.count() - 1))
+
+
 def op10_licence_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
     return licences.scan_licences(read_table(spark, sf_dir, "documents").select("doc_id", "text")).select("doc_id", "licence.*")
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     f.__name__: f
-    for f in (op1_mix_sources, op2_quality_fm, op3_simhash_golay, op4_line_dedup, op5_sentencepiece, op6_token_rollups, op7_chat_perspectives, op8_mpeg_audio, op9_threshold_topk, op10_licence_scan)
+    for f in (op1_mix_sources, op2_quality_fm, op3_simhash_golay, op4_line_dedup, op5_sentencepiece, op6_token_rollups, op7_chat_perspectives, op8_mpeg_audio, op9_threshold_topk, op10_licence_scan, topk_rows_scored)
 }
 
 

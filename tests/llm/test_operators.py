@@ -354,22 +354,48 @@ def test_mpeg(spark, odd, none):
     assert mpeg.media_column(none).count() == 0
 
 
-def test_topk(spark):
+def brute_top(vectors, k):
+    ints = {i: np.floor(np.array(v) * 1024).astype(int) for i, v in vectors.items()}
+    return {i: sorted((-int(ints[i] @ ints[j]), j) for j in ints if j != i)[:k] for i in ints if i % 100 == 0}
+
+
+def test_topk(spark, monkeypatch):
     rng = np.random.default_rng(0)
     v = rng.normal(size=(400, 6))
     v[50:90] = v[50]
-    rows = [(i, x.tolist()) for i, x in enumerate(v)] + [(900, None), (901, [1.0, None, 1.0, 1.0, 1.0, 1.0]), (902, [float("nan")] * 6), (903, [1.0]), (904, [1e300] * 6)]
+    v[::7, 1] *= 40
+    good = {i: x for i, x in enumerate(v)}
+    rows = [(i, x.tolist()) for i, x in good.items()] + [(900, None), (901, [1.0, None, 1.0, 1.0, 1.0, 1.0]), (902, [float("nan")] * 6), (903, [1.0]), (904, [1e300] * 6)]
     q = topk.quantise(spark.createDataFrame(rows, "vec_id long, embedding array<double>"))
-    got = topk.top_k(q.where("vec_id < 904"), q.where("vec_id % 100 = 0 and vec_id < 900"), 5).collect()
-    ints = np.floor(v * 1024).astype(int)
-    for i in range(0, 400, 100):
-        want = sorted((-int(ints[i] @ ints[j]), j) for j in range(400) if j != i)[:5]
-        assert [(-r.score, r.vec_id) for r in sorted((r for r in got if r.query_id == i), key=lambda r: r["rank"])] == want
+    want = brute_top(good, 5)
+    for block in (4096, 60):
+        monkeypatch.setattr(topk, "BLOCK", block)
+        got = topk.top_k(q.where("vec_id < 904"), q.where("vec_id % 100 = 0 and vec_id < 900"), 5, scored=True).collect()
+        for i, best in want.items():
+            assert [(-r.score, r.vec_id) for r in sorted((r for r in got if r.query_id == i), key=lambda r: r["rank"])] == best
+        assert all(r.scored <= 399 for r in got)
     assert topk.top_k(q.where("false"), q.where("false")).count() == 0
-    ids, x = np.arange(5000), rng.normal(size=(5000, 2))
-    x = np.floor(x * 1024).astype(np.int64)
-    _, _, depth = topk.threshold_top(ids, x, np.argsort(x, axis=0, kind="stable"), x[7], 7, 10)
-    assert depth < 5000  # the bound stops the reading
+
+
+def test_topk_stops(spark, monkeypatch):
+    """Where few components stand out, few rows are scored, in one block and, by the floor of the first, in all others."""
+    rng = np.random.default_rng(1)
+    x = np.floor(rng.normal(size=(5000, 2)) * 1024)
+    ids, order = np.arange(5000), np.argsort(x, axis=0, kind="stable")
+    best, scores, depth, scored = topk.threshold_top(ids, x, order, x[7], 7, 10)
+    full = sorted(((-float(x[7] @ x[j]), j) for j in range(5000) if j != 7))[:10]
+    assert [(-s, i) for s, i in zip(scores, best, strict=True)] == full and scored < 2500 and depth < 5000
+    none, _, _, least = topk.threshold_top(ids, x, order, x[7], 7, 10, float(np.abs(x).max() ** 2 * 4))
+    assert not len(none) and least <= 4
+    monkeypatch.setattr(topk, "BLOCK", 300)
+    heavy = rng.normal(size=(3000, 8)) * 0.02
+    heavy[np.arange(3000), rng.integers(0, 8, 3000)] += rng.pareto(2.0, 3000)
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(heavy)], "vec_id long, embedding array<double>")
+    q = topk.quantise(df)
+    got = topk.top_k(q, q.where("vec_id % 100 = 0"), 10, scored=True).toPandas()
+    want = brute_top(dict(enumerate(heavy)), 10)
+    assert {(r.query_id, r["rank"]): (-r.score, r.vec_id) for _, r in got.iterrows()} == {(i, n + 1): x for i, best in want.items() for n, x in enumerate(best)}
+    assert got.groupby("query_id").scored.first().median() < 1500
 
 
 def test_licences(spark, odd, none):
