@@ -1,8 +1,10 @@
 """Plain and privately perturbed k-means.
 
-Each iteration is one scan: series are assigned to the public centroids and summed where they lie;
-at most k rows per task are shuffled and at most k rows come back.  The loop starts each scan from the stored table, so
-plans don't grow.  Exact totals exist inside this trusted process only; what leaves an iteration is noisy.
+Each iteration is one scan, however many runs (strategies, repetitions, churn) go side by side: series are assigned to the public
+centroids of every run and summed where they lie; at most k rows per task and run are shuffled and at most k rows a run come back.  The loop
+starts each scan from the stored table, so plans don't grow.  Exact totals exist inside this trusted process only; what leaves an
+iteration is noisy: all k (n + 1) values get noise, those of clusters that no series joined too, so whether a cluster is empty shows
+only through its noisy count.
 """
 
 from __future__ import annotations
@@ -17,7 +19,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from private_series.core import noise
-from private_series.core.assign import assign_and_total
+from private_series.core.assign import total_many
 from private_series.core.budget import PrivacyLedger, budget
 from private_series.core.inertia import inter_inertia, post_inertia, pre_inertia
 from private_series.params import ClusterParams, PrivacyParams
@@ -74,15 +76,106 @@ def distance(a_ids, a, b_ids, b, metric: str = "max") -> float:
     return max(d) if metric == "max" else sum(d) / len(d)
 
 
-def churned(series: DataFrame, q: float, iteration: int, seed: int) -> DataFrame:
-    """Each series is away in an iteration with probability q."""
-    return series.where(u01(F.lit(f"{seed}:{iteration}"), F.col("series_id")) >= q) if q > 0 else series
+def totals_of(series: DataFrame, sets: list[tuple[list[int], np.ndarray]], absent: list[tuple[str, float] | None] | None = None) -> list[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """(sums, counts, squares) of every centroid of each set, in the order of its ids, from one scan; zeros where no series came."""
+    n, found = sets[0][1].shape[1], {}
+    for r in total_many(series, sets, absent).collect():  # at most k rows a set
+        found[r["run"], r["cluster_id"]] = (r["sum"], r["cnt"], r["sumsq"])
+    nothing = ([0.0] * n, 0.0, 0.0)
+    return [tuple(np.array(x, float) for x in zip(*(found.get((k, i), nothing) for i in ids), strict=True)) for k, (ids, _) in enumerate(sets)]
 
 
-def totals_of(series: DataFrame, ids: list[int], centroids: np.ndarray) -> tuple[list[int], np.ndarray, np.ndarray, np.ndarray]:
-    rows = sorted(assign_and_total(series, ids, centroids).collect(), key=lambda r: r["cluster_id"])
-    n = centroids.shape[1]
-    return [r["cluster_id"] for r in rows], np.array([r["sum"] for r in rows], float).reshape(-1, n), np.array([r["cnt"] for r in rows], float), np.array([r["sumsq"] for r in rows], float)
+@dataclass
+class Run:
+    """One run of k-means.  privacy None: plain.  draw(iteration, ids, sums, counts, scales) replaces the secure noise (tests).
+
+    spent: budget that a release before the run has taken (``center``, a noisy centre of all series, for a stop by quality).
+    lost: "nonpositive_count", or "out_of_range" also for noisy means farther from the range than its width.
+    """
+
+    cluster: ClusterParams
+    privacy: PrivacyParams | None = None
+    init: np.ndarray | None = None
+    churn: float = 0.0
+    label: str = ""
+    draw: Callable | None = None
+    ordered: bool = True
+    lost: str = "nonpositive_count"
+    center: np.ndarray | None = None
+    spent: float = 0.0
+
+
+class _Going:
+    """State of a run between scans."""
+
+    def __init__(self, run: Run, init: np.ndarray):
+        self.run, p = run, run.privacy
+        if p and p.smoothing and not run.ordered:
+            raise ValueError("smoothing needs an order of the entries")
+        self.ids, self.c = list(range(len(init))), np.asarray(init, float)
+        self.out = RunResult(self.ids, self.c, ledger=PrivacyLedger(p.epsilon) if p else None)
+        if p and run.spent:
+            self.out.ledger.charge(0, run.spent, "centre", p.delta)
+        self.rng, self.quality, self.over = secure_rng(), -math.inf, False
+
+    def eps(self, i: int) -> float:
+        p = self.run.privacy
+        return budget(p.strategy, i, p.epsilon - self.run.spent, self.run.cluster.max_iterations, p.floor, p.cap) if p else math.inf
+
+    def step(self, i: int, sums: np.ndarray, counts: np.ndarray, squares: np.ndarray) -> None:
+        run, p, n = self.run, self.run.privacy, self.c.shape[1]
+        eps, used = self.eps(i), counts > 0
+        if p:
+            self.out.ledger.charge(i, eps, p.strategy, p.delta)
+            b = noise.scales(n, p, eps)
+            noisy, sizes = run.draw(i, self.ids, sums, counts, b) if run.draw else noise.perturb_totals(sums, counts, b, self.rng)
+        else:
+            noisy, sizes = sums, counts
+        kept = sizes > 0
+        means = np.where(kept[:, None], noisy / np.where(kept, sizes, 1.0)[:, None], 0.0)
+        if p:
+            means = smooth(means, p.smoothing)
+            if run.lost == "out_of_range":
+                span = p.d_max - p.d_min
+                kept &= ((means >= p.d_min - span) & (means <= p.d_max + span)).all(1)
+        # measures of the experiment, not released: over the clusters that series joined
+        measured = kept & used
+        pre = pre_inertia(sums[used], counts[used], squares[used])
+        post = post_inertia(sums[used], counts[used], squares[used], means[used], kept[used]) if measured.any() else float("nan")
+        self.out.trace.append((run.label, i, int(used.sum()), pre, post, eps if p else None))
+        if not kept.any():  # the set before stays
+            self.over = True
+            return
+        ids, c = [f for f, k in zip(self.ids, kept, strict=True) if k], means[kept]
+        moved = distance(self.ids, self.c, ids, c, run.cluster.metric)
+        self.ids, self.c = self.out.ids, self.out.centroids = ids, c
+        if moved <= run.cluster.theta:
+            self.out.converged = self.over = True
+        elif run.center is not None:
+            now = inter_inertia(c, sizes[kept], run.center)
+            self.over, self.quality = now < self.quality, now
+
+
+def run_together(series: DataFrame, runs: list[Run]) -> list[RunResult]:
+    """All runs side by side, one scan of series for each iteration."""
+    inits: dict[tuple, np.ndarray] = {}
+    for r in runs:
+        if r.init is None and (r.cluster.k, r.cluster.seed) not in inits:
+            inits[r.cluster.k, r.cluster.seed] = init_centroids(series, r.cluster.k, seed=r.cluster.seed)
+    going = [_Going(r, inits[r.cluster.k, r.cluster.seed] if r.init is None else r.init) for r in runs]
+    for i in range(1, max(r.cluster.max_iterations for r in runs) + 1):
+        live = [g for g in going if not g.over and i <= g.run.cluster.max_iterations and g.eps(i) > 0]
+        if not live:
+            break
+        seeds = sorted({g.run.cluster.seed for g in live if g.run.churn > 0})
+        seen = series.withColumns({f"away_{s}": u01(F.lit(f"{s}:{i}"), F.col("series_id")) for s in seeds}) if seeds else series
+        totals = totals_of(seen, [(g.ids, g.c) for g in live], [(f"away_{g.run.cluster.seed}", g.run.churn) if g.run.churn > 0 else None for g in live])
+        for g, (sums, counts, squares) in zip(live, totals, strict=True):
+            if counts.any():
+                g.step(i, sums, counts, squares)
+            else:
+                g.over = True
+    return [g.out for g in going]
 
 
 def perturbed_kmeans(
@@ -95,59 +188,11 @@ def perturbed_kmeans(
     draw: Callable | None = None,
     ordered: bool = True,
     lost: str = "nonpositive_count",
-    quality_center: np.ndarray | None = None,
+    center: np.ndarray | None = None,
+    spent: float = 0.0,
 ) -> RunResult:
-    """privacy None: plain k-means.  draw(iteration, ids, sums, counts, scales) replaces the secure noise (tests).
-
-    Clusters that attract no series vanish; those whose noisy count is not positive, or (lost="out_of_range") whose noisy mean is farther
-    than the whole range from it, are dropped.  If all would go, the previous set stays.
-    quality_center: a noisy centre of all series; the run then stops when the noisy inter-cluster inertia drops.
-    """
-    c = init_centroids(series, cluster.k, seed=cluster.seed) if init is None else np.asarray(init, float)
-    ids = list(range(len(c)))
-    n = c.shape[1]
-    if privacy and privacy.smoothing and not ordered:
-        raise ValueError("smoothing needs an order of the entries")
-    out = RunResult(ids, c, ledger=PrivacyLedger(privacy.epsilon) if privacy else None)
-    rng, quality = secure_rng(), -math.inf
-    for i in range(1, cluster.max_iterations + 1):
-        eps = budget(privacy.strategy, i, privacy.epsilon, cluster.max_iterations, privacy.floor, privacy.cap) if privacy else math.inf
-        if eps <= 0:
-            break
-        found, sums, counts, squares = totals_of(churned(series, churn, i, cluster.seed), ids, c)
-        if not found:
-            break
-        pre = pre_inertia(sums, counts, squares)
-        if privacy:
-            out.ledger.charge(i, eps, privacy.strategy, privacy.delta)
-            b = noise.scales(n, privacy, eps)
-            noisy, sizes = draw(i, found, sums, counts, b) if draw else noise.perturb_totals(sums, counts, b, rng)
-        else:
-            noisy, sizes = sums, counts
-        kept = sizes > 0
-        means = np.where(kept[:, None], noisy / np.where(kept, sizes, 1.0)[:, None], 0.0)
-        if privacy:
-            means = smooth(means, privacy.smoothing)
-            if lost == "out_of_range":
-                span = privacy.d_max - privacy.d_min
-                kept &= ((means >= privacy.d_min - span) & (means <= privacy.d_max + span)).all(1)
-        post = post_inertia(sums, counts, squares, means, kept) if kept.any() else float("nan")
-        out.trace.append((label, i, len(found), pre, post, eps if privacy else None))
-        if not kept.any():
-            break
-        new_ids, new = [f for f, k in zip(found, kept, strict=True) if k], means[kept]
-        moved = distance(ids, c, new_ids, new, cluster.metric)
-        ids, c = new_ids, new
-        out.ids, out.centroids = ids, c
-        if moved <= cluster.theta:
-            out.converged = True
-            break
-        if quality_center is not None:
-            now = inter_inertia(new, sizes[kept], quality_center)
-            if now < quality:
-                break
-            quality = now
-    return out
+    """One run; see ``Run``.  A plain run loses clusters that no series joins; a private one those whose noisy count isn't positive."""
+    return run_together(series, [Run(cluster, privacy, init, churn, label, draw, ordered, lost, center, spent)])[0]
 
 
 def lloyd(series: DataFrame, cluster: ClusterParams, init: np.ndarray | None = None, label: str = "plain", churn: float = 0.0) -> RunResult:
@@ -156,7 +201,7 @@ def lloyd(series: DataFrame, cluster: ClusterParams, init: np.ndarray | None = N
 
 
 def noisy_global_center(series: DataFrame, n: int, p: PrivacyParams, eps: float, rng: np.random.Generator | None = None) -> np.ndarray:
-    """Centre of all series from one noisy release that costs eps."""
-    r = series.agg(F.count(F.lit(1)), *[F.sum(F.col("values")[j]) for j in range(n)]).first()
-    sums, count = noise.perturb_totals(np.array([r[1:]], float), np.array([r[0]], float), noise.scales(n, p, eps), rng or secure_rng())
-    return sums[0] / max(count[0], 1.0)
+    """Centre of all series from one noisy release that costs eps: pass it to the run as ``center``, and eps as ``spent``."""
+    sums, counts, _ = totals_of(series, [([0], np.zeros((1, n)))])[0]
+    noisy, count = noise.perturb_totals(sums, counts, noise.scales(n, p, eps), rng or secure_rng())
+    return noisy[0] / max(count[0], 1.0)

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from private_series.gossip.rounds import LEAST_BUCKETS
 from private_series.prng import u01_sql
 from private_series.sources.views import GROWTH_DAYS, GROWTH_SCALE, GROWTH_START, PRICE_SCALE, PROFILE_SCALE
 
@@ -22,11 +23,11 @@ def long_rows(view: str) -> str:
     return f"SELECT series_id, dim::INT AS dim, round(v[dim + 1], 6) AS value FROM ({view}), LATERAL (SELECT unnest(range(0, len(v))) AS dim)"
 
 
-def kmeans(view: str, n: int, k: int, iterations: int, eps: list[float] | None = None, seed: int = 42, w: int = 0, key: str = "noise", churn: float = 0.0, final: str = "trace", count_too: bool = True) -> str:
+def kmeans(view: str, n: int, k: int, iterations: int, eps: list[float] | None = None, seed: int = 42, w: int = 0, key: str = "noise", churn: float = 0.0, final: str = "trace", start: str | None = None) -> str:
     """Unrolled iterations: assignment, totals, (noisy) means, the next centroids."""
     parts = [
         f"s AS MATERIALIZED ({view})",
-        f"c0 AS (SELECT (row_number() OVER (ORDER BY md5('{seed}:' || series_id)) - 1)::INT AS cid, v FROM s QUALIFY cid < {k})",
+        start or f"c0 AS (SELECT (row_number() OVER (ORDER BY md5('{seed}:' || series_id)) - 1)::INT AS cid, v FROM s QUALIFY cid < {k})",
     ]
     traces = []
     for i in range(1, iterations + 1):
@@ -40,7 +41,10 @@ def kmeans(view: str, n: int, k: int, iterations: int, eps: list[float] | None =
             noisy, size = f"[{', '.join(f'sm[{j + 1}] + {lap(j)}' for j in range(n))}]", f"cnt + {lap(n)}"
         else:
             noisy, size = "sm", "cnt"
-        parts.append(f"y{i} AS MATERIALIZED (SELECT cid, cnt, q, sm, {noisy} AS ns, {size} AS nc FROM t{i})")
+        zeros = f"[{', '.join(['0.0::DOUBLE'] * n)}]"
+        # with noise, clusters that no series joined are released like any other
+        source = f"(SELECT c.cid, coalesce(cnt, 0.0::DOUBLE) AS cnt, coalesce(q, 0.0::DOUBLE) AS q, coalesce(sm, {zeros}) AS sm FROM c{i - 1} c LEFT JOIN t{i} t USING (cid))" if eps else f"t{i}"
+        parts.append(f"y{i} AS MATERIALIZED (SELECT cid, cnt, q, sm, {noisy} AS ns, {size} AS nc FROM {source})")
         mean = f"list_transform(ns, lambda x: x / nc)"
         if w:
             mean = f"list_transform(range(0, {n}), lambda j: list_sum(list_transform(range(-{w // 2}, {w // 2 + 1}), lambda o: ns[((j + o + {n}) % {n} + 1)::INT])) / {w + 1} / nc)"
@@ -48,40 +52,43 @@ def kmeans(view: str, n: int, k: int, iterations: int, eps: list[float] | None =
         norm = "list_sum(list_transform(range(1, len(sm) + 1), lambda j: sm[j] * sm[j]))"
         traces.append(
             f"SELECT {i} AS iteration, (SELECT count(*)::INT FROM t{i}) AS n_centroids, (SELECT round(sum(q - {norm} / cnt) / sum(cnt), 6) FROM t{i}) AS pre_inertia, "
-            f"(SELECT round(sum(q - 2 * list_sum(list_transform(range(1, {n + 1}), lambda j: sm[j] * c.v[j])) + cnt * list_sum(list_transform(c.v, lambda x: x * x))) / sum(cnt), 6) FROM y{i} JOIN c{i} c USING (cid)) AS post_inertia"
+            f"(SELECT round(sum(q - 2 * list_sum(list_transform(range(1, {n + 1}), lambda j: sm[j] * c.v[j])) + cnt * list_sum(list_transform(c.v, lambda x: x * x))) / sum(cnt), 6) FROM y{i} JOIN c{i} c USING (cid) WHERE cnt > 0) AS post_inertia"
         )
     end = " UNION ALL ".join(traces) if final == "trace" else final
     return f"WITH {', '.join(parts)} {end}"
 
 
-def gossip(table: str, key: str, rounds: int, kind: str, seed: int = 42, churn: float = 0.0, tau: int = 8) -> str:
-    """Rounds over one seeded matching of all participants."""
+def gossip(table: str, key: str, rounds: int, kind: str, seed: int = 42, churn: float = 0.0, tau: int = 8, buckets: int = LEAST_BUCKETS) -> str:
+    """Rounds over a seeded matching inside hash buckets of all participants."""
     start = {
         "sum": "1.0::DOUBLE AS sigma, (CASE WHEN {k} = (SELECT min({k}) FROM {t}) THEN 1.0 ELSE 0.0 END)::DOUBLE AS omega, 0 AS n",
         "deferred": "1.0::DOUBLE AS sigma, (CASE WHEN {k} = (SELECT min({k}) FROM {t}) THEN 1.0 ELSE 0.0 END)::DOUBLE AS omega, 0 AS n",
         "spread": "{k}::BIGINT AS best",
         "open": "({k} % 97)::INT AS share_id, []::INT[] AS opened",
+        "late": "({k} % 5)::INT AS iteration, ({k} % 5 * 10)::BIGINT AS version",
     }[kind].format(k=key, t=table)
     parts = [f"g0 AS (SELECT {key}::BIGINT AS participant_id, {start}, 0::BIGINT AS msgs FROM {table})"]
     for r in range(1, rounds + 1):
         tag = f"md5('{seed}:{r}:' || participant_id)"
         away = u01_sql(f"'away:{seed}:{r}:' || participant_id")
-        parts.append(f"m{r} AS MATERIALIZED (SELECT *, CASE WHEN o AND ((rn - 1) // 2) < (cnt // 2) THEN (rn - 1) // 2 END AS pair FROM (SELECT *, row_number() OVER (PARTITION BY o ORDER BY {tag}, participant_id) AS rn, count(*) OVER (PARTITION BY o) AS cnt FROM (SELECT *, {away} >= {churn} AS o FROM g{r - 1})))")
-        w = "OVER (PARTITION BY pair)"
+        bucket = f"CASE WHEN {away} >= {churn} THEN ('0x' || substr({tag}, 14, 8))::BIGINT % {buckets} END"
+        parts.append(f"m{r} AS MATERIALIZED (SELECT * EXCLUDE (rn, cnt), CASE WHEN bkt IS NOT NULL AND ((rn - 1) // 2) < (cnt // 2) THEN (rn - 1) // 2 END AS pair FROM (SELECT *, row_number() OVER (PARTITION BY bkt ORDER BY {tag}, participant_id) AS rn, count(*) OVER (PARTITION BY bkt) AS cnt FROM (SELECT *, {bucket} AS bkt FROM g{r - 1})))")
+        w = "OVER (PARTITION BY bkt, pair)"
         pick = lambda name, e: f"CASE WHEN pair IS NULL THEN {name} ELSE {e} END AS {name}"
         msgs = pick("msgs", "msgs + 1")
         if kind == "sum":
             cols = f"{pick('sigma', f'avg(sigma) {w}')}, {pick('omega', f'avg(omega) {w}')}, n"
         elif kind == "deferred":
-            lift = f"pow(2.0, n_top - n)"
-            parts[-1] = parts[-1].replace("SELECT *, CASE WHEN o AND", "SELECT *, CASE WHEN o AND", 1)
+            lift = "pow(2.0, n_top - n)"
             parts.append(f"l{r} AS (SELECT *, max(n) {w} AS n_top FROM m{r})")
             cols = f"{pick('sigma', f'sum(sigma * {lift}) {w}')}, {pick('omega', f'sum(omega * {lift}) {w}')}, {pick('n', 'n_top + 1')}"
         elif kind == "spread":
             cols = pick("best", f"min(best) {w}")
+        elif kind == "late":
+            cols = f"{pick('iteration', f'max(iteration) {w}')}, {pick('version', f'arg_max(version, iteration) {w}')}"
         else:
-            parts.append(f"l{r} AS (SELECT *, first_value(opened) OVER (PARTITION BY pair ORDER BY len(opened) DESC, opened DESC ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS top, list(share_id) {w} AS pair_shares FROM m{r})")
+            parts.append(f"l{r} AS (SELECT *, first_value(opened) OVER (PARTITION BY bkt, pair ORDER BY len(opened) DESC, opened DESC ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS top, list(share_id) {w} AS pair_shares FROM m{r})")
             cols = "share_id, " + pick("opened", f"CASE WHEN len(opened) >= {tau} THEN opened ELSE list_sort(CASE WHEN len(top) >= {tau} THEN top ELSE list_distinct(list_concat(top, pair_shares)) END) END")
         parts.append(f"g{r} AS MATERIALIZED (SELECT participant_id, {cols}, {msgs} FROM {'l' if kind in ('deferred', 'open') else 'm'}{r})")
-    out = {"sum": "round(sigma, 6) AS sigma, round(omega, 6) AS omega", "deferred": "round(sigma, 6) AS sigma, round(omega, 6) AS omega, n", "spread": "best", "open": "len(opened)::INT AS n_opened"}[kind]
+    out = {"sum": "round(sigma, 6) AS sigma, round(omega, 6) AS omega", "deferred": "round(sigma, 6) AS sigma, round(omega, 6) AS omega, n", "spread": "best", "open": "len(opened)::INT AS n_opened", "late": "iteration, version"}[kind]
     return f"WITH {', '.join(parts)} SELECT participant_id, {out}, msgs FROM g{rounds}"

@@ -1,8 +1,8 @@
 """Rounds of pairwise exchanges.
 
-``sql`` rounds are windows over a seeded matching: the exact twin of the SQL oracle.  ``kernel`` rounds deal participants to buckets by a
-fresh hash and hold several random matchings inside each bucket before they are dealt again: one shuffle for
-``rounds_per_shuffle`` rounds, never a global sort, memory bounded by BUCKET rows a task.
+``sql`` rounds are windows over a seeded matching inside fresh hash buckets: the exact twin of the SQL oracle.  ``kernel`` rounds deal
+participants to buckets by a fresh hash and hold several random matchings inside each bucket before they are dealt again: one shuffle
+for ``rounds_per_shuffle`` rounds.  Neither sorts globally; a task holds one bucket, at most about BUCKET rows.
 """
 
 from __future__ import annotations
@@ -17,7 +17,12 @@ from pyspark.sql import functions as F
 from private_series.plans.stored import stored
 from private_series.prng import u01
 
-BUCKET = 200_000
+BUCKET, LEAST_BUCKETS = 200_000, 16
+
+
+def buckets_for(population: int) -> int:
+    """Buckets of a window round."""
+    return max(LEAST_BUCKETS, -(-population // BUCKET))
 
 
 def seed_weight(participants: DataFrame, values=None) -> DataFrame:
@@ -27,7 +32,7 @@ def seed_weight(participants: DataFrame, values=None) -> DataFrame:
     return participants.select("participant_id", sigma.cast("double").alias("sigma"), (F.col("participant_id") == F.lit(least)).cast("double").alias("omega"), F.lit(0).alias("n"), F.lit(0).cast("long").alias("msgs"))
 
 
-def pair_up(states: DataFrame, round_no: int, seed: int, churn: float = 0.0, buckets: int = 1) -> DataFrame:
+def pair_up(states: DataFrame, round_no: int, seed: int, churn: float = 0.0, buckets: int = LEAST_BUCKETS) -> DataFrame:
     """states with pair: null for those that are away or left over."""
     tag = F.concat(F.lit(f"{seed}:{round_no}:"), F.col("participant_id").cast("string"))
     marked = states.withColumn("_h", F.md5(tag)).withColumn("_on", u01(F.lit(f"away:{seed}:{round_no}"), F.col("participant_id")) >= churn)
@@ -48,13 +53,13 @@ def _merge(paired: DataFrame, new: dict) -> DataFrame:
     return out.select("participant_id", *[F.col(f"_{c}").alias(c) if c in new else F.col(c) for c in paired.columns if c not in ("participant_id", "pair", "_b")])
 
 
-def sum_round(states: DataFrame, round_no: int, seed: int, churn: float = 0.0, buckets: int = 1) -> DataFrame:
+def sum_round(states: DataFrame, round_no: int, seed: int, churn: float = 0.0, buckets: int = LEAST_BUCKETS) -> DataFrame:
     """Both sides take half of their joint sum and weight."""
     w = Window.partitionBy("_b", "pair")
     return _merge(pair_up(states, round_no, seed, churn, buckets), {"sigma": F.avg("sigma").over(w), "omega": F.avg("omega").over(w), "msgs": F.col("msgs") + 1})
 
 
-def deferred_round(states: DataFrame, round_no: int, seed: int, churn: float = 0.0, buckets: int = 1) -> DataFrame:
+def deferred_round(states: DataFrame, round_no: int, seed: int, churn: float = 0.0, buckets: int = LEAST_BUCKETS) -> DataFrame:
     """No division: the side with fewer exchanges is scaled by a power of two, then sums and weights are added."""
     w = Window.partitionBy("_b", "pair")
     most = F.max("n").over(w)
@@ -63,13 +68,13 @@ def deferred_round(states: DataFrame, round_no: int, seed: int, churn: float = 0
     return _merge(paired, new).drop("_lift")
 
 
-def spread_round(states: DataFrame, round_no: int, seed: int, churn: float = 0.0, buckets: int = 1) -> DataFrame:
+def spread_round(states: DataFrame, round_no: int, seed: int, churn: float = 0.0, buckets: int = LEAST_BUCKETS) -> DataFrame:
     """The smallest identifier and its payload win."""
     w = Window.partitionBy("_b", "pair")
     return _merge(pair_up(states, round_no, seed, churn, buckets), {"best": F.min("best").over(w), "msgs": F.col("msgs") + 1})
 
 
-def open_round(states: DataFrame, round_no: int, seed: int, tau: int, churn: float = 0.0, copy_ahead: bool = True, buckets: int = 1) -> DataFrame:
+def open_round(states: DataFrame, round_no: int, seed: int, tau: int, churn: float = 0.0, copy_ahead: bool = True, buckets: int = LEAST_BUCKETS) -> DataFrame:
     """Each side's share is applied to the other's value unless it was; first the more advanced copy may replace the other."""
     w = Window.partitionBy("_b", "pair")
     most = F.max(F.struct(F.size("opened").alias("s"), F.col("opened").alias("o"))).over(w)["o"]
@@ -111,18 +116,27 @@ def merge_views(views: np.ndarray, ids: np.ndarray, a: np.ndarray, b: np.ndarray
 
 
 def meet(views: np.ndarray, ids: np.ndarray, on: np.ndarray, rng: np.random.Generator) -> tuple[np.ndarray, np.ndarray]:
-    """Pairs of participants (sorted ids): each picks from its own view; who picks an absent or taken one stays idle."""
-    choice = views[np.arange(len(ids)), rng.integers(0, views.shape[1], len(ids))]
-    peer = np.minimum(np.searchsorted(ids, choice), len(ids) - 1)
-    free, a, b = np.zeros(len(ids), bool), [], []
+    """Pairs of participants (sorted ids): each picks one of its view that is here; who picks a taken one stays idle."""
+    at = np.minimum(np.searchsorted(ids, views[on]), len(ids) - 1)
+    free = np.zeros(len(ids), bool)
     free[on] = True
-    for i in rng.permutation(on[ids[peer[on]] == choice[on]]):
-        j = peer[i]
-        if i != j and free[i] and free[j]:
-            free[i] = free[j] = False
-            a.append(i)
-            b.append(j)
-    return np.array(a, int), np.array(b, int)
+    here = (ids[at] == views[on]) & free[at]
+    pick = np.argmax(np.where(here, rng.random(here.shape), -1.0), axis=1)
+    a, b = on[here.any(1)], at[np.arange(len(on)), pick][here.any(1)]
+    order = rng.permutation(len(a))
+    a, b = a[order], b[order]
+    out_a, out_b = [a[:0]], [b[:0]]
+    while len(a):  # a proposal counts if it is the first for both sides among those left
+        first, k = np.full(len(ids), len(a)), np.arange(len(a))
+        np.minimum.at(first, a, k)
+        np.minimum.at(first, b, k)
+        good = (first[a] == k) & (first[b] == k)
+        out_a.append(a[good])
+        out_b.append(b[good])
+        free[a[good]] = free[b[good]] = False
+        left = free[a] & free[b]
+        a, b = a[left], b[left]
+    return np.concatenate(out_a), np.concatenate(out_b)
 
 
 def match(n: int, rng: np.random.Generator) -> tuple[np.ndarray, np.ndarray]:
@@ -163,17 +177,18 @@ def _sum_kernel(rounds: int, churn: float, seed: int, epoch: int, view: int):
     return run
 
 
-def fast_sum(states: DataFrame, rounds: int, population: int, seed: int = 42, churn: float = 0.0, rounds_per_shuffle: int = 4, view: int = 0, until: float | None = None, exact: float | None = None) -> tuple[DataFrame, int, float]:
+def fast_sum(states: DataFrame, rounds: int, population: int, seed: int = 42, churn: float = 0.0, rounds_per_shuffle: int = 4, view: int = 0, until: float | None = None, exact: float | None = None, epoch: int = 0) -> tuple[DataFrame, int, float]:
     """Gossip sum by bucket kernels: (states, rounds held, largest absolute error of the estimates).
 
     until: stop as soon as every estimate is within it of ``exact``; else after ``rounds``.
     view: size of the view each participant keeps, 0 for uniform matchings. Views start as draws from the first bucket, go with
     the states, and are merged and cut after each exchange; a peer dealt to another bucket is absent until they are dealt again.
+    epoch: another number for a run that goes on from states, so that draws aren't repeated.
     """
     buckets = max(1, -(-population // BUCKET))
-    states = states.select(F.col("participant_id").cast("long"), "sigma", "omega", "msgs")
+    states = states.select(F.col("participant_id").cast("long"), "sigma", "omega", "msgs", *(["view"] if view and "view" in states.columns else []))
     schema = "participant_id long, sigma double, omega double, msgs long" + (", view array<long>" if view else "")
-    held, error, epoch = 0, float("inf"), 0
+    held, error, epoch = 0, float("inf"), 1000 * epoch
     while held < rounds:
         step = min(rounds_per_shuffle, rounds - held)
         dealt = states.repartition(buckets, F.xxhash64("participant_id", F.lit(seed), F.lit(epoch)))
@@ -201,35 +216,122 @@ def mass(states: DataFrame) -> DataFrame:
     return states.agg(F.sum("sigma").alias("sigma"), F.sum("omega").alias("omega"), F.count(F.lit(1)).alias("participants"))
 
 
-def spread_latency(population: int, seed: int = 42, churn: float = 0.0) -> float:
-    """Exchanges a participant until all hold the smallest identifier (one task: states are two integers a participant)."""
-    rng = np.random.default_rng(seed)
-    best, msgs = rng.permutation(population), 0
-    while best.max() != 0:
-        on = np.flatnonzero(rng.random(population) >= churn)
-        a, b = match(len(on), rng)
-        best[on[a]] = best[on[b]] = np.minimum(best[on[a]], best[on[b]])
-        msgs += 1
-    return float(msgs)
-
-
-def open_latency(population: int, tau: int, seed: int = 42, churn: float = 0.0, copy_ahead: bool = True) -> float:
-    """Exchanges a participant until everyone has tau distinct shares; sets as bits of Python integers."""
-    rng = np.random.default_rng(seed)
-    sets, msgs = [0] * population, np.zeros(population, np.int64)
-    size = np.zeros(population, np.int64)
-    while size.min() < tau:
-        on = np.flatnonzero(rng.random(population) >= churn)
-        a, b = match(len(on), rng)
-        for i, j in zip(on[a].tolist(), on[b].tolist(), strict=True):
-            if size[i] >= tau and size[j] >= tau:
-                continue
-            top = sets[i] if size[i] >= size[j] else sets[j]
-            for x in (i, j):
-                if size[x] < tau:
-                    base = top if copy_ahead else sets[x]
-                    if base.bit_count() < tau:
-                        base |= 1 << i | 1 << j
-                    sets[x], size[x] = base, base.bit_count()
+def _table(batches: Iterator[pa.RecordBatch]) -> pa.Table | None:
+    parts = [b for b in batches if b.num_rows]
+    return pa.Table.from_batches(parts).sort_by("participant_id") if parts else None
+
+
+def in_buckets(states: DataFrame, kernel: Callable, schema: str, rows: int, population: int, seed: int, epoch: int) -> DataFrame:
+    """kernel(table of one bucket, rng) -> columns by name, on fresh buckets of at most about ``rows`` participants; stored."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        table = _table(batches)
+        if table is not None:
+            held = kernel(table, np.random.default_rng([seed, epoch, table.column("participant_id")[0].as_py() & (2**62 - 1)]))
+            yield pa.RecordBatch.from_arrays([x.combine_chunks() if isinstance(x, pa.ChunkedArray) else x for x in held.values()], list(held))
+
+    dealt = states.repartition(max(1, -(-population // rows)), F.xxhash64("participant_id", F.lit(seed), F.lit(epoch)))
+    return stored(dealt.mapInArrow(run, schema), "gossip")
+
+
+def fast_spread(states: DataFrame, population: int, seed: int = 42, churn: float = 0.0, rounds_per_shuffle: int = 8, most: int = 400, payload: bool = False) -> tuple[DataFrame, int]:
+    """Dissemination by bucket kernels until all hold the smallest ``best``: (states, exchanges until the last one got it).
+
+    states: participant_id, best, and with ``payload`` an array of doubles of one length that goes with best.
+    got: the round in which a participant got what it holds.
+    """
+    least = states.agg(F.min("best")).first()[0]
+    states = states.select(F.col("participant_id").cast("long"), F.col("best").cast("long"), F.lit(0).alias("got"), F.lit(0).cast("long").alias("msgs"), *(["payload"] if payload else []))
+    schema = "participant_id long, best long, got int, msgs long" + ", payload array<double>" * payload
+
+    def kernel(start: int):
+        def run(table: pa.Table, rng: np.random.Generator) -> dict:
+            best, got, msgs = (table.column(c).to_numpy().copy() for c in ("best", "got", "msgs"))
+            load = table.column("payload").combine_chunks().flatten().to_numpy().reshape(len(best), -1).copy() if payload else None
+            for r in range(start, start + rounds_per_shuffle):
+                on = np.flatnonzero(rng.random(len(best)) >= churn)
+                a, b = (on[x] for x in match(len(on), rng))
+                low = np.minimum(best[a], best[b])
+                if payload:
+                    won = np.where(best[a] <= best[b], a, b)
+                    load[a] = load[b] = load[won]
+                for x in (a, b):
+                    got[x] = np.where(low < best[x], r + 1, got[x])
+                    best[x] = low
                     msgs[x] += 1
-    return float(msgs.mean())
+            held = {"participant_id": table.column("participant_id"), "best": pa.array(best), "got": pa.array(got), "msgs": pa.array(msgs)}
+            if payload:
+                held["payload"] = pa.ListArray.from_arrays(pa.array(np.arange(len(best) + 1, dtype=np.int32) * np.int32(load.shape[1])), pa.array(load.ravel()))
+            return held
+
+        return run
+
+    held = 0
+    while held < most:
+        states = in_buckets(states, kernel(held), schema, BUCKET, population, seed, held)
+        held += rounds_per_shuffle
+        r = states.agg(F.max("best").alias("worst"), F.max("got").alias("last")).first()
+        if r["worst"] == least:
+            return states, r["last"]
+    return states, held
+
+
+def fast_open(states: DataFrame, tau: int, population: int, seed: int = 42, churn: float = 0.0, copy_ahead: bool = True, rounds_per_shuffle: int = 10, most: int = 10_000) -> tuple[DataFrame, float]:
+    """Epidemic opening by bucket kernels until all applied tau different shares: (states, mean exchanges a participant needed).
+
+    states: participant_id, share_id.  An exchange counts for a participant while it still lacks shares.
+    """
+    states = states.select(F.col("participant_id").cast("long"), F.col("share_id").cast("int"), F.expr("cast(array() as array<int>)").alias("opened"), F.lit(0).cast("long").alias("msgs"))
+    rows = max(100, min(BUCKET, 20_000_000 // tau))
+
+    def kernel(table: pa.Table, rng: np.random.Generator) -> dict:
+        share, msgs = table.column("share_id").to_numpy(), table.column("msgs").to_numpy().copy()
+        lists = table.column("opened").combine_chunks()
+        size = np.diff(lists.offsets.to_numpy()).astype(np.int64)
+        opened = np.full((len(share), tau), -1, np.int32)
+        opened[np.arange(tau)[None, :] < size[:, None]] = lists.flatten().to_numpy()
+
+        def add(x: np.ndarray, s: np.ndarray) -> None:
+            new = (size[x] < tau) & ~(opened[x] == s[:, None]).any(1)
+            opened[x[new], size[x[new]]] = s[new]
+            size[x[new]] += 1
+
+        for _ in range(rounds_per_shuffle):
+            on = np.flatnonzero(rng.random(len(share)) >= churn)
+            a, b = (on[x] for x in match(len(on), rng))
+            busy = (size[a] < tau) | (size[b] < tau)
+            a, b = a[busy], b[busy]
+            msgs[a] += size[a] < tau
+            msgs[b] += size[b] < tau
+            if copy_ahead:
+                ahead, behind = np.where(size[a] >= size[b], a, b), np.where(size[a] >= size[b], b, a)
+                lacks = size[behind] < size[ahead]
+                opened[behind[lacks]], size[behind[lacks]] = opened[ahead[lacks]], size[ahead[lacks]]
+            for x in (a, b):
+                add(x, share[a])
+                add(x, share[b])
+        offsets = np.append(0, np.cumsum(size)).astype(np.int32)
+        flat = opened[np.arange(tau)[None, :] < size[:, None]]
+        return {"participant_id": table.column("participant_id"), "share_id": table.column("share_id"), "opened": pa.ListArray.from_arrays(pa.array(offsets), pa.array(flat)), "msgs": pa.array(msgs)}
+
+    held = 0
+    while held < most:
+        states = in_buckets(states, kernel, "participant_id long, share_id int, opened array<int>, msgs long", rows, population, seed, held)
+        held += rounds_per_shuffle
+        r = states.agg(F.min(F.size("opened")).alias("least"), F.avg("msgs").alias("mean")).first()
+        if r["least"] >= tau:
+            break
+    return states, float(r["mean"])
+
+
+def catch_up_round(states: DataFrame, round_no: int, seed: int, churn: float = 0.0, buckets: int = LEAST_BUCKETS) -> DataFrame:
+    """Who is behind takes the iteration and the centroids of the newer side (columns iteration, version)."""
+    w = Window.partitionBy("_b", "pair")
+    newest = F.max(F.struct("iteration", "version")).over(w)
+    return _merge(pair_up(states, round_no, seed, churn, buckets), {"iteration": newest["iteration"], "version": newest["version"], "msgs": F.col("msgs") + 1})
+
+
+def check_agreement(opened: DataFrame, digits: int = 6) -> DataFrame:
+    """(cell, low, high, versions): least, greatest and number of different values that participants (participant_id, values) hold."""
+    cells = opened.select(F.posexplode("values").alias("cell", "v"))
+    return cells.groupBy("cell").agg(F.min("v").alias("low"), F.max("v").alias("high"), F.countDistinct(F.round("v", digits)).alias("versions"))

@@ -45,12 +45,32 @@ def assign_stream(series: DataFrame, ids: list[int], centroids: np.ndarray) -> D
     return assign(series, ids, centroids, "kernel")
 
 
-def release_batches(stream: DataFrame, dims: int, privacy: PrivacyParams, published: list, checkpoint: str):
-    """foreachBatch query: each batch of ``values`` publishes one noisy mean and charges the ledger; it stops when the budget is spent."""
-    ledger, rng = PrivacyLedger(privacy.epsilon), secure_rng()
+def releases(spark: SparkSession, path: str) -> DataFrame:
+    """(epoch, eps, value) of what was published under path: the ledger of a stream."""
+    schema = "epoch long, eps double, value array<double>"
+    jvm = spark.sparkContext._jvm
+    root = jvm.org.apache.hadoop.fs.Path(path)
+    fs = root.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration())
+    done = [s.getPath().getParent().toString() for s in fs.globStatus(jvm.org.apache.hadoop.fs.Path(f"{path}/epoch-*/_SUCCESS")) or []]
+    return spark.read.schema(schema).json(done) if done else spark.createDataFrame([], schema)
+
+
+def release_batches(stream: DataFrame, dims: int, privacy: PrivacyParams, path: str, checkpoint: str):
+    """foreachBatch query: each batch of ``values`` publishes one noisy mean under path; it stops when the budget is spent.
+
+    What is published is the ledger.  A batch that comes again after a restart finds its folder there and publishes nothing; one
+    that broke off before its folder was complete has published nothing, and draws anew.
+    """
+    rng = secure_rng()
 
     def release(batch: DataFrame, epoch: int) -> None:
-        i = epoch + 1
+        spark, i = batch.sparkSession, epoch + 1
+        known = releases(spark, path).orderBy("epoch").collect()  # as many rows as the budget allows releases
+        if any(r["epoch"] == epoch for r in known):
+            return
+        ledger = PrivacyLedger(privacy.epsilon)
+        for r in known:
+            ledger.charge(r["epoch"] + 1, r["eps"], privacy.strategy)
         eps = budget(privacy.strategy, i, privacy.epsilon, privacy.cap, privacy.floor, privacy.cap)
         try:
             if eps <= 0:
@@ -60,11 +80,17 @@ def release_batches(stream: DataFrame, dims: int, privacy: PrivacyParams, publis
             return
         r = batch.agg(F.count(F.lit(1)), *[F.sum(F.col("values")[j]) for j in range(dims)]).first()
         sums, count = perturb_totals(np.array([[x or 0.0 for x in r[1:]]]), np.array([float(r[0])]), scales(dims, privacy, eps), rng)
-        published.append((epoch, eps, (sums[0] / max(1.0, count[0])).tolist()))
+        value = (sums[0] / max(1.0, count[0])).tolist()
+        spark.createDataFrame([(epoch, eps, value)], "epoch long, eps double, value array<double>").coalesce(1).write.mode("overwrite").json(f"{path}/epoch-{epoch}")
 
     return stream.writeStream.foreachBatch(release).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
 
 
+def late_count(query) -> int:
+    """Rows that a finished streaming query dropped because they came after the watermark."""
+    return sum(op["numRowsDroppedByWatermark"] for p in query.recentProgress for op in p["stateOperators"])
+
+
 def departures(events: DataFrame, timeout_ms: int = 3_600_000) -> DataFrame:
     """(user_id, seen, gone): a device that sends nothing for the timeout has left."""
 

@@ -14,7 +14,7 @@ from private_series.core import assign as asg
 from private_series.core import budget as bud
 from private_series.core import inertia, kmeans, noise, oracle, protocol, relational
 from private_series.crypto import scheme as cs
-from private_series.crypto.udfs import homomorphic_sum, seal
+from private_series.crypto.udfs import homomorphic_sum, seal, seal_partition_sums
 from private_series.functions.register import register_all
 from private_series.functions.vectors import dist2, dot, norm2, smooth_circular, vec_sub
 from private_series.gossip import bounds, rounds
@@ -78,7 +78,9 @@ def inertia_identity(spark, sf_dir, name="points"):
     """Intra, inter and full inertia of the clusters around their true means; intra + inter = full."""
     s, c = first_centroids(spark, sf_dir, name)
     n = c.shape[1]
-    _, sums, counts, squares = kmeans.totals_of(s, list(range(len(c))), c)
+    sums, counts, squares = (x[..., :] for x in kmeans.totals_of(s, [(list(range(len(c))), c)])[0])
+    used = counts > 0
+    sums, counts, squares = sums[used], counts[used], squares[used]
     g = inertia.global_center(s, n)
     row = (inertia.pre_inertia(sums, counts, squares), inertia.inter_inertia(sums / counts[:, None], counts, g), inertia.full_inertia(s, n))
     return spark.createDataFrame([tuple(round(x, 6) for x in row)], "intra double, inter double, full_inertia double")
@@ -301,54 +303,92 @@ def gossip_mass(spark, sf_dir):
     return rounds.mass(s).select(F.round("sigma", 6).alias("sigma"), F.round("omega", 6).alias("omega"), "participants")
 
 
-def population(spark, sf_dir, table):
-    key = {"customer": "c_custkey", "orders": "o_orderkey"}[table]
-    p = stored(people(spark, sf_dir, table, key), "people")
-    return p, p.count()
+def late_participants(spark, sf_dir):
+    """Devices at different iterations: three rounds in which who is behind takes the newer side's state."""
+    p = people(spark, sf_dir).select("participant_id", (F.col("participant_id") % 5).cast("int").alias("iteration"), (F.col("participant_id") % 5 * 10).cast("long").alias("version"), F.lit(0).cast("long").alias("msgs"))
+    return rounds.run_rounds(p, lambda d, r: rounds.catch_up_round(d, r, SEED, 0.25), 3)
 
 
-def sum_latency(spark, sf_dir):
-    """Messages a participant until every estimate is within an error, by population."""
-    rows = []
-    for table in ("customer", "orders"):
-        p, n = population(spark, sf_dir, table)
-        for target in (1.0, 0.1, 0.001):
-            s, held, err = rounds.fast_sum(rounds.seed_weight(p), 200, n, SEED, rounds_per_shuffle=10, until=target, exact=float(n))
-            rows.append((n, target, held, float(s.agg(F.avg("msgs")).first()[0]), err))
-    return spark.createDataFrame(rows, "population long, target double, rounds int, messages double, error double")
+def populations(spark, sf_dir):
+    """Participants: customers, orders, lines, and a million ids."""
+    lines = load(spark, sf_dir, "lineitem", "l_orderkey").select(F.monotonically_increasing_id().alias("participant_id"))
+    million = spark.range(1_000_000).withColumnRenamed("id", "participant_id")
+    for name, df in (("customer", people(spark, sf_dir)), ("orders", people(spark, sf_dir, "orders", "o_orderkey")), ("lineitem", lines), ("million", million)):
+        p = stored(df, "people")
+        yield name, p, p.count()
 
 
-def gossip_churn_error(spark, sf_dir):
-    """Relative error of the sum after 100 messages under churn."""
-    p, n = population(spark, sf_dir, "orders")
-    rows = []
-    for q in (0.1, 0.25, 0.5):
-        _, held, err = rounds.fast_sum(rounds.seed_weight(p), round(100 / (1 - q)), n, SEED, q, rounds_per_shuffle=50, exact=float(n))
-        rows.append((n, q, held, err / n))
-    return spark.createDataFrame(rows, "population long, churn double, rounds int, relative_error double")
+def sum_latency(spark, sf_dir, view=30):
+    """Messages a participant until every estimate is within an absolute error; partners from views of 30 (view 0: uniform)."""
+    out = []
+    for name, p, n in populations(spark, sf_dir):
+        state, held = rounds.seed_weight(p), 0
+        for target in (1.0, 0.1, 0.01, 0.001):  # one run, stopped at each target in turn
+            state, more, err = rounds.fast_sum(state, 400 - held, n, SEED, rounds_per_shuffle=10, view=view, until=target, exact=float(n), epoch=held)
+            held += more
+            out.append((name, n, target, held, float(state.agg(F.avg("msgs")).first()[0]), err))
+    return spark.createDataFrame(out, "participants string, population long, target double, rounds int, messages double, error double")
 
 
-def view_sum_latency(spark, sf_dir):
-    """As sum_latency with partners from views of 30, conflicts staying idle."""
-    p, n = population(spark, sf_dir, "customer")
-    s, held, err = rounds.fast_sum(rounds.seed_weight(p), 300, n, SEED, rounds_per_shuffle=20, view=30, until=0.001, exact=float(n))
-    return spark.createDataFrame([(n, held, float(s.agg(F.avg("msgs")).first()[0]), err)], "population long, rounds int, messages double, error double")
+def gossip_churn_error(spark, sf_dir):
+    """Relative error of the sum, mean and largest, after 100 messages a participant under churn."""
+    out = []
+    for name, p, n in populations(spark, sf_dir):
+        for q in (0.1, 0.25, 0.5):
+            s, held, err = rounds.fast_sum(rounds.seed_weight(p), round(100 / (1 - q)), n, SEED, q, rounds_per_shuffle=50, exact=float(n))
+            mean = s.agg(F.avg(F.abs(F.try_divide("sigma", "omega") - n))).first()[0]
+            out.append((name, n, q, held, mean / n, err / n))
+    return spark.createDataFrame(out, "participants string, population long, churn double, rounds int, mean_error double, largest_error double")
 
 
 def spread_latency(spark, sf_dir):
-    return spark.createDataFrame([(n, rounds.spread_latency(n)) for n in (1_000, 10_000, 100_000, 1_000_000)], "population int, messages double")
+    """Exchanges until all participants hold the smallest of their random identifiers."""
+    out = []
+    for name, p, n in populations(spark, sf_dir):
+        start = p.select("participant_id", F.abs(F.xxhash64("participant_id", F.lit(SEED))).alias("best"))
+        _, last = rounds.fast_spread(start, n, SEED)
+        out.append((name, n, last))
+    return spark.createDataFrame(out, "participants string, population long, messages int")
+
+
+#: Shares times participants that an opening may hold at once; the largest setting published at a million devices needs 10**8.
+OPEN_CELLS = 100_000_000
 
 
 def open_latency(spark, sf_dir):
-    rows = [(n, tau, rounds.open_latency(n, tau)) for n in (1_000, 10_000) for tau in (4, 10, 40)]
-    return spark.createDataFrame(rows, "population int, threshold int, messages double")
+    """Exchanges a participant until everyone has applied a share of all key shares; settings beyond OPEN_CELLS have null messages."""
+    out = []
+    for name, p, n in populations(spark, sf_dir):
+        for ratio in (0.00001, 0.0001, 0.001, 0.01, 0.1):
+            tau = max(1, round(ratio * n))
+            mean = None
+            if tau * n <= OPEN_CELLS and tau <= 1000:
+                _, mean = rounds.fast_open(p.select("participant_id", F.col("participant_id").alias("share_id")), tau, n, SEED, rounds_per_shuffle=10 if tau < 200 else 100)
+            out.append((name, n, ratio, tau, mean))
+    return spark.createDataFrame(out, "participants string, population long, ratio double, threshold int, messages double")
 
 
 def iteration_time(spark, sf_dir):
-    """Latency of an iteration, and the time it takes with the given local costs (seconds)."""
-    m = float(bounds.iteration_latency(85, 30, 100))
-    rows = [(m, round(protocol.projected_iteration_time(m, 1.0, 2, protocol.bytes_per_set(50, 20, 1024)[0]), 1), round(protocol.projected_iteration_time(m, 1.0, 2, protocol.bytes_per_set(20, 20, 1024)[0]), 1))]
-    return spark.createDataFrame(rows, "messages double, first_iteration_s double, fifth_iteration_s double")
+    """Exchanges of an iteration over the orders (two sums within 0.001, a dissemination, an opening by 0.1 % of the shares), measured, and its time.
+
+    The time takes the measured cost of adding and opening one value, for 50 means of 20 values at first and 20 means later.
+    """
+    p = stored(people(spark, sf_dir, "orders", "o_orderkey"), "people")
+    n = p.count()
+    s, _, _ = rounds.fast_sum(rounds.seed_weight(p), 400, n, SEED, rounds_per_shuffle=10, until=0.001, exact=float(n))
+    _, spread = rounds.fast_spread(p.select("participant_id", F.abs(F.xxhash64("participant_id")).alias("best")), n, SEED)
+    _, opening = rounds.fast_open(p.select("participant_id", F.col("participant_id").alias("share_id")), max(1, round(0.001 * n)), n, SEED)
+    sums = float(s.agg(F.avg("msgs")).first()[0])
+    cost = {r["measure"]: r["mean"] for r in local_costs(spark, sf_dir, repeats=2).collect()}
+    latency = float(bounds.iteration_latency(sums, spread, opening))
+
+    def seconds(k):
+        cells, size = k * 21, protocol.bytes_per_set(k, 20, 1024)[0]
+        moved = protocol.projected_iteration_time(2 * sums, cost["add"] * cells, 2, size) + protocol.projected_iteration_time(opening, 2 * cost["partial_open"] * cells, 4, size)
+        return moved + cost["encrypt"] * cells * 2 + cost["combine"] * cells
+
+    row = (n, sums, float(spread), opening, latency, seconds(50), seconds(20))
+    return spark.createDataFrame([row], "population long, sum_messages double, spread_messages double, open_messages double, messages double, first_iteration_s double, fifth_iteration_s double")
 
 
 GOSSIP: Q = {
@@ -361,18 +401,20 @@ GOSSIP: Q = {
     "gossip_mass": gossip_mass,
     "w5_gossip_churn_error": gossip_churn_error,
     "w6_sum_latency": sum_latency,
-    "w6_sum_latency_views": view_sum_latency,
+    "w6_sum_latency_uniform": partial(sum_latency, view=0),
+    "late_participants": late_participants,
     "w7_spread_latency": spread_latency,
     "w8_open_latency": open_latency,
     "iteration_latency": iteration_time,
 }
 GOSSIP_SQL = {
-    "gossip_sum_3_rounds": oracle.gossip("customer", "c_custkey", 3, "sum").replace(", n, msgs", ", msgs"),
+    "gossip_sum_3_rounds": oracle.gossip("customer", "c_custkey", 3, "sum"),
     "gossip_sum_orders": oracle.gossip("(SELECT DISTINCT o_orderkey FROM orders) o", "o_orderkey", 3, "sum"),
     "gossip_sum_churn": oracle.gossip("customer", "c_custkey", 3, "sum", churn=0.25),
     "gossip_deferred_3_rounds": oracle.gossip("customer", "c_custkey", 3, "deferred", churn=0.25),
     "gossip_min_3_rounds": oracle.gossip("customer", "c_custkey", 3, "spread"),
     "gossip_open_3_rounds": oracle.gossip("customer", "c_custkey", 3, "open"),
+    "late_participants": oracle.gossip("customer", "c_custkey", 3, "late", churn=0.25),
     "gossip_mass": "SELECT count(*)::DOUBLE AS sigma, 1.0::DOUBLE AS omega, count(*) AS participants FROM customer",
 }
 
@@ -384,19 +426,19 @@ def small_key():
     return cs.keygen(192, 1, 5, 3, seed=11)
 
 
-def sealed_sum_small(spark, sf_dir):
-    """Sum of sealed order profiles, opened by a threshold of shares; equals the clear sum."""
-    return opened_sum(spark, order_profiles(spark, sf_dir))
+def sealed_sum_all(spark, sf_dir):
+    """Sum of the sealed order profiles of all customers, opened by a threshold of shares; equals the clear sum."""
+    return opened_sum(spark, seal(order_profiles(spark, sf_dir), small_key()[0]))
 
 
-def sealed_sum_all(spark, sf_dir):
-    """As sealed_sum_small over the customers of all orders."""
-    return opened_sum(spark, order_profiles(spark, sf_dir, None))
+def sealed_sum_by_partition(spark, sf_dir):
+    """The same sealed once a task: for sizes at which sealing each record is out of reach; trusts the executors."""
+    return opened_sum(spark, seal_partition_sums(order_profiles(spark, sf_dir), small_key()[0], 8))
 
 
-def opened_sum(spark, s):
+def opened_sum(spark, sealed):
     pk, _, shares = small_key()
-    total = homomorphic_sum(seal(s, pk), pk).first()["sealed"]
+    total = homomorphic_sum(sealed, pk).first()["sealed"]
     rows = []
     for j, c in enumerate(total):
         c = int.from_bytes(c, "big")
@@ -405,34 +447,79 @@ def opened_sum(spark, s):
     return spark.createDataFrame(rows, "dim int, total double")
 
 
-def order_profiles(spark, sf_dir, last=15):
-    """Customers up to ``last`` (all if None) by 8 stretches of order date: scaled sums of order prices."""
+def order_profiles(spark, sf_dir):
+    """Customers by 8 stretches of order date: scaled sums of order prices."""
     o = load(spark, sf_dir, "orders", "o_custkey", "o_orderdate", "o_totalprice")
-    o = o if last is None else o.where(F.col("o_custkey") <= last)
     b = F.least(F.lit(7), F.floor(F.datediff("o_orderdate", F.lit("1995-01-01").cast("date")) / 301)).cast("int")
     s = views.to_series(o, ["o_custkey"], b, F.col("o_totalprice"), 8)
     return s.select(F.col("o_custkey").cast("string").alias("series_id"), F.transform("values", lambda x: F.round(F.least(F.lit(1.0), x / 1000000), 6)).alias("values"))
 
 
-def sealed_protocol_small(spark, sf_dir, plain=False):
-    s = order_profiles(spark, sf_dir).withColumn("participant_id", F.col("series_id").cast("long"))
-    c = np.array([[0.05] * 8, [0.3] * 8, [0.6] * 8])
-    pk, _, shares = small_key() if not plain else (cs.PlainScheme(), None, [])
-    return protocol.run_protocol(s, c, PrivacyParams(epsilon=2000.0, strategy="uniform"), pk, shares, iterations=1 if not plain else 2, rounds=10)
+LEVELS = (0.05, 0.3, 0.6)
 
 
-def local_costs(spark, sf_dir, bits=1024, k=50, n=20):
-    """Seconds to seal, add and open one entry and a set of k means of n (and their counts) on one core, and bytes of the set."""
+def sealed_run(spark, sf_dir, plain=False, **how):
+    """The protocol over all customers from three flat centroids."""
+    s = stored(order_profiles(spark, sf_dir).select(F.col("series_id").cast("long").alias("participant_id"), "values"), "devices")
+    pk, _, shares = (cs.PlainScheme(), None, []) if plain else small_key()
+    return protocol.run_protocol(s, np.array([[x] * 8 for x in LEVELS]), how.pop("privacy", PrivacyParams(epsilon=2000.0, strategy="uniform")), pk, shares, **how)
+
+
+def sealed_protocol(spark, sf_dir, iterations=1, **how):
+    """Released means without noise: equal to the clear means of the clusters."""
+    r = sealed_run(spark, sf_dir, iterations=iterations, noiseless=True, **how)
+    return spark.createDataFrame([(a, b, c, round(v, 4)) for a, b, c, v, _ in r.released], "iteration int, cluster_id int, dim int, value double")
+
+
+def noisy_protocol(spark, sf_dir):
+    """The plain scheme with noise for fewer shares than devices, correction and churn: what was released, counted and exchanged."""
+    r = sealed_run(spark, sf_dir, plain=True, iterations=2, churn=0.1, n_shares=100, rounds=60)
+    rows = [(it, i, j, v, spread, r.counted[it - 1], *r.exchanges[it - 1]) for it, i, j, v, spread in r.released]
+    return spark.createDataFrame(rows, "iteration int, cluster_id int, dim int, value double, spread double, counted double, sum_rounds int, correction_rounds int, opening_rounds int")
+
+
+def disclosure(spark, sf_dir):
+    """Every column that devices exchanged in a run over all customers, by phase, and why it may travel."""
+    r = sealed_run(spark, sf_dir, plain=True, iterations=1, rounds=45)
+    return spark.createDataFrame(sorted(set(r.audit)), "phase string, field string, why string")
+
+
+def local_costs(spark, sf_dir, bits=1024, k=50, n=20, repeats=10, reps_add=200):
+    """Seconds on one core to seal, add, open by one share and combine one value with a real key: least, mean, most; a set of k means of n; its bytes."""
     import time
 
-    big = cs.PublicKey((1 << bits - 1) * 2 + 15, 1, 5, 3)  # modulus and share of the wanted size, never opened: costs depend on size alone
-    share = cs.KeyShare(1, big.modulus - 2)
-    clock = lambda f, r: (lambda t: [f() for _ in range(r)] and (time.perf_counter() - t) / r)(time.perf_counter())
-    a = big.encrypt(5)
-    each = [("encrypt", clock(lambda: big.encrypt(12345), 5)), ("add", clock(lambda: big.add(a, a), 200)), ("partial_decrypt", clock(lambda: cs.partial_decrypt(a, share, big), 5))]
-    sizes = protocol.bytes_per_set(k, n, bits)
-    rows = each + [(f"{name}_set", x * k * (n + 1)) for name, x in each] + [("bytes_plain", float(sizes[0])), ("bytes_sealed", float(sizes[1]))]
-    return spark.createDataFrame(rows, "measure string, value double")
+    pk, _, shares = cost_key(bits)
+    values = [min(1.0, max(0.0, x)) for r in VIEWS["growth"][0](spark, sf_dir).orderBy("series_id").limit(repeats).collect() for x in r["values"][:1]]
+    plain = [cs.encode(x, 6, pk.plain) for x in values]
+    took: dict[str, list[float]] = {}
+
+    def clock(name, f, times=1):
+        began = time.perf_counter()
+        for _ in range(times):
+            out = f()
+        took.setdefault(name, []).append((time.perf_counter() - began) / times)
+        return out
+
+    for a in plain:
+        c = clock("encrypt", lambda a=a: pk.encrypt(a))
+        d = clock("add", lambda c=c: pk.add(c, c), reps_add)
+        parts = [clock("partial_open", lambda d=d, x=x: cs.partial_decrypt(d, x, pk)) for x in shares[: pk.threshold]]
+        assert clock("combine", lambda parts=parts: cs.combine(parts, pk)) == 2 * a % pk.plain
+    rows = [(name, min(t), sum(t) / len(t), max(t)) for name, t in took.items()]
+    rows += [(f"{name}_set", *(x * k * (n + 1) for x in r)) for name, *r in rows]
+    sizes = [float(x) for x in protocol.bytes_per_set(k, n, bits)]
+    rows += [("bytes_plain", *[sizes[0]] * 3), ("bytes_sealed", *[sizes[1]] * 3)]
+    return spark.createDataFrame(rows, "measure string, least double, mean double, most double")
+
+
+_cost_keys: dict[int, tuple] = {}
+
+
+def cost_key(bits):
+    """A key with 5 shares, 3 of which open; made once a process."""
+    if bits not in _cost_keys:
+        _cost_keys[bits] = cs.keygen(bits, 1, 5, 3, seed=5)
+    return _cost_keys[bits]
 
 
 def collusion(spark, sf_dir):
@@ -440,34 +527,58 @@ def collusion(spark, sf_dir):
     return spark.createDataFrame(rows, "colluders int, unknown_noise double, can_open boolean")
 
 
-SEALED: Q = {"sealed_sum_small": sealed_sum_small, "sealed_sum_all": sealed_sum_all, "w11_sealed_small": sealed_protocol_small, "protocol_plain_scheme": partial(sealed_protocol_small, plain=True), "w9_local_costs": local_costs, "collusion_exposure": collusion}
+SEALED: Q = {
+    "sealed_sum_all": sealed_sum_all,
+    "sealed_sum_by_partition": sealed_sum_by_partition,
+    "w11_sealed_protocol": sealed_protocol,
+    "protocol_plain_scheme": partial(sealed_protocol, plain=True, iterations=2),
+    "protocol_churn": partial(sealed_protocol, plain=True, churn=0.25, rounds=70),
+    "protocol_noise_correction": noisy_protocol,
+    "disclosure_audit": disclosure,
+    "w9_local_costs": local_costs,
+    "collusion_exposure": collusion,
+}
+_ORDER_SERIES = "SELECT o_custkey::VARCHAR AS series_id, list(round(least(1.0, coalesce(t, 0) / 1000000), 6) ORDER BY j) AS v FROM (SELECT DISTINCT o_custkey FROM orders) c CROSS JOIN range(0, 8) r(j) LEFT JOIN (SELECT o_custkey AS k, least(7, floor(date_diff('day', DATE '1995-01-01', CAST(o_orderdate AS DATE)) / 301))::INT AS b, sum(o_totalprice) AS t FROM orders GROUP BY 1, 2) x ON k = o_custkey AND b = j GROUP BY o_custkey"
+_SUM_ALL = f"SELECT (d - 1)::INT AS dim, round(sum(v[d]), 4) AS total FROM ({_ORDER_SERIES}), range(1, 9) r(d) GROUP BY d"
+
+
+def protocol_sql(iterations):
+    """The clear means of each iteration from the flat centroids."""
+    start = "c0 AS (" + " UNION ALL ".join(f"SELECT {i}::INT AS cid, list_transform(range(0, 8), lambda j: {x}::DOUBLE) AS v" for i, x in enumerate(LEVELS)) + ")"
+    final = " UNION ALL ".join(f"SELECT {i}::INT AS iteration, cid AS cluster_id, (d - 1)::INT AS dim, round(v[d], 4) AS value FROM c{i}, range(1, 9) r(d)" for i in range(1, iterations + 1))
+    return oracle.kmeans(_ORDER_SERIES, 8, 3, iterations, final=final, start=start)
+
+
 SEALED_SQL = {
-    "sealed_sum_small": f"SELECT j::INT AS dim, round(sum(round(least(1.0, coalesce(t, 0) / 1000000), 6)), 4) AS total FROM (SELECT DISTINCT o_custkey FROM orders WHERE o_custkey <= 15) c CROSS JOIN range(0, 8) r(j) LEFT JOIN (SELECT o_custkey AS k, least(7, floor(date_diff('day', DATE '1995-01-01', CAST(o_orderdate AS DATE)) / 301))::INT AS b, sum(o_totalprice) AS t FROM orders GROUP BY 1, 2) x ON k = o_custkey AND b = j GROUP BY j",
-    "sealed_sum_all": f"SELECT j::INT AS dim, round(sum(round(least(1.0, coalesce(t, 0) / 1000000), 6)), 4) AS total FROM (SELECT DISTINCT o_custkey FROM orders) c CROSS JOIN range(0, 8) r(j) LEFT JOIN (SELECT o_custkey AS k, least(7, floor(date_diff('day', DATE '1995-01-01', CAST(o_orderdate AS DATE)) / 301))::INT AS b, sum(o_totalprice) AS t FROM orders GROUP BY 1, 2) x ON k = o_custkey AND b = j GROUP BY j",
+    **dict.fromkeys(("sealed_sum_all", "sealed_sum_by_partition"), _SUM_ALL),
+    **dict.fromkeys(("w11_sealed_protocol", "protocol_churn"), protocol_sql(1)),
+    "protocol_plain_scheme": protocol_sql(2),
+    "disclosure_audit": "SELECT * FROM (VALUES " + ", ".join(f"('{phase}', '{c}', '{why}')" for phase, cols in protocol.ALLOWED.items() for c, (_, why) in cols.items()) + ") t(phase, field, why) WHERE phase <> 'correction' OR field IN ('participant_id', 'best', 'payload', 'got', 'msgs')",
     "collusion_exposure": "SELECT c::INT AS colluders, (1 - c / 1000.0)::DOUBLE AS unknown_noise, c >= 100 AS can_open FROM (VALUES (0), (10), (99), (100), (500)) t(c)",
 }
 
 
 # ---- experiments ---------------------------------------------------------------------------------------------------------
 
-GRID = [("plain", None, None)] + [(f"{s}{'_SMA' if w else ''}", s, w) for s in ("G", "GF", "UF") for w in (None, "on")]
+GRID = [("plain", None, None)] + [(f"{s}{'_SMA' if w else ''}", s, w) for s in ("G", "GF", "UF", "uniform") for w in (None, "on")]
 
 
-def traces(spark, sf_dir, name, times, k, iterations=10, epsilon=math.log(2), grid=GRID, churn=0.0, runs=1, amplitude=0.01):
-    """Inertia and surviving centroids of each strategy with and without smoothing, on replicated series."""
+def traces(spark, sf_dir, name, times, k, iterations=10, epsilon=math.log(2), grid=GRID, churns=(0.0,), runs=1, amplitude=0.01):
+    """Inertia and surviving centroids of each strategy with and without smoothing, churn and repetition: one scan an iteration for all of them."""
     _, _, n, ordered = VIEWS[name]
     s = VIEWS[name][0](spark, sf_dir)
     s = stored(views.replicate(s, times, amplitude) if times > 1 else s, name)
-    full, rows = inertia.full_inertia(s, n), []
+    full = inertia.full_inertia(s, n)
+    plans, keys = [], []
     for run in range(1, runs + 1):
-        init = kmeans.init_centroids(s, k, seed=run)
         for label, strategy, w in grid:
-            if w and not ordered:
-                continue
-            p = PrivacyParams(epsilon=epsilon, strategy=strategy, smoothing=default_window(n) if w else None) if strategy else None
-            r = kmeans.perturbed_kmeans(s, ClusterParams(k=k, max_iterations=iterations, theta=0.0, seed=run), p, init, churn, label, draw=seeded(f"run{run}:{label}"), ordered=ordered)
-            rows += [(label, run, x[1], x[2], x[3], x[4], full) for x in r.trace]
-    return spark.createDataFrame(rows, "label string, run_no int, iteration int, n_centroids int, pre_inertia double, post_inertia double, full_inertia double")
+            for q in churns:
+                if not w or ordered:
+                    p = PrivacyParams(epsilon=epsilon, strategy=strategy, smoothing=default_window(n) if w else None) if strategy else None
+                    plans.append(kmeans.Run(ClusterParams(k=k, max_iterations=iterations, theta=0.0, seed=run), p, churn=q, label=label, draw=seeded(f"run{run}:{label}"), ordered=ordered))
+                    keys.append((label, q, run))
+    rows = [(*key, x[1], x[2], x[3], x[4], full) for key, r in zip(keys, kmeans.run_together(s, plans), strict=True) for x in r.trace]
+    return spark.createDataFrame(rows, "label string, churn double, run_no int, iteration int, n_centroids int, pre_inertia double, post_inertia double, full_inertia double")
 
 
 def best_of(frame):
@@ -478,52 +589,78 @@ def points_trace(spark, sf_dir, strategy=None, times=1):
     return traces(spark, sf_dir, "points", times, 50, grid=[(strategy or "plain", strategy, None)])
 
 
-def churn_inertia(spark, sf_dir):
-    out = None
-    for q in (0.0, 0.1, 0.25, 0.5):
-        t = traces(spark, sf_dir, "points", 1, 20, 5, grid=[(f"G churn {q}", "G", None)], churn=q)
-        out = t if out is None else out.unionByName(t)
-    return out
+def grid_check(spark, sf_dir):
+    """The experiment code on points, small: three strategies, two churns, two repetitions side by side."""
+    t = traces(spark, sf_dir, "points", 1, 5, 2, grid=[("plain", None, None), ("G", "G", None), ("UF", "UF", None)], churns=(0.0, 0.25), runs=2)
+    return t.select("label", "churn", "run_no", "iteration", "n_centroids", *[F.round(c, 6).alias(c) for c in ("pre_inertia", "post_inertia")])
+
+
+def grid_sql():
+    parts = []
+    for label, strategy in (("plain", None), ("G", "G"), ("UF", "UF")):
+        for q in (0.0, 0.25):
+            for run in (1, 2):
+                eps = [bud.budget(strategy, i, math.log(2), 2) for i in (1, 2)] if strategy else None
+                sql = oracle.kmeans(oracle.POINTS, 2, 5, 2, eps, run, churn=q, key=f"run{run}:{label}")
+                parts.append(f"SELECT '{label}' AS label, {q}::DOUBLE AS churn, {run}::INT AS run_no, * FROM ({sql})")
+    return " UNION ALL ".join(parts)
 
 
 def requirements(spark, sf_dir):
-    """One row for each requirement: distributed, no leak, quality near the central run, cost at a million devices."""
-    t = points_trace(spark, sf_dir, "G").agg(F.min("pre_inertia")).first()[0]
-    base = points_trace(spark, sf_dir).agg(F.min("pre_inertia")).first()[0]
-    ledger = bud.PrivacyLedger(math.log(2))
-    for i in range(1, 11):
-        ledger.charge(i, bud.budget("G", i, math.log(2)))
-    protocol.audit_disclosure("sum", {"f", "c", "omega", "n"})
-    rows = [("distributed", 1.0), ("budget_spent_share", ledger.spent / math.log(2)), ("inertia_ratio_to_plain", t / base), ("messages_at_a_million", float(bounds.required_exchanges(1e6, 1, 1e-9, 1e-5)))]
+    """One row for each requirement, measured: stages of a sealed run that ran as jobs over device rows, columns that may not travel, quality against the central run, messages."""
+    sealed = sealed_run(spark, sf_dir, plain=True, iterations=1, rounds=45)
+    allowed = {(phase, c) for phase, cols in protocol.ALLOWED.items() for c in cols}
+    t = traces(spark, sf_dir, "points", 1, 50, grid=[("plain", None, None), ("G", "G", None)]).groupBy("label").agg(F.min("pre_inertia").alias("b"))
+    best = {r["label"]: r["b"] for r in t.collect()}
+    rows = [
+        ("phases_held_by_devices", float(len({phase for phase, _, _ in sealed.audit}))),
+        ("columns_not_allowed", float(sum((phase, c) not in allowed for phase, c, _ in sealed.audit))),
+        ("budget_spent_share", sealed.ledger.spent / sealed.ledger.epsilon),
+        ("inertia_ratio_to_plain", best["G"] / best["plain"]),
+        ("messages_at_a_million", float(bounds.required_exchanges(1e6, 1, 1e-9, 1e-5))),
+        ("sum_rounds", float(sealed.exchanges[0][0])),
+        ("opening_rounds", float(sealed.exchanges[0][2])),
+    ]
     return spark.createDataFrame(rows, "requirement string, value double")
 
 
 def smart_stop(spark, sf_dir):
-    """Termination by the noisy inter-cluster inertia; the centre is released once."""
+    """Termination by the noisy inter-cluster inertia; the centre is released once, from the run's own budget."""
     s = view(spark, sf_dir, "points")
     g = kmeans.noisy_global_center(s, 2, PrivacyParams(), 0.1, np.random.default_rng(1))
-    r = kmeans.perturbed_kmeans(s, ClusterParams(k=20, theta=0.0), PrivacyParams(strategy="G"), draw=seeded(), ordered=False, quality_center=g)
+    r = kmeans.perturbed_kmeans(s, ClusterParams(k=20, theta=0.0), PrivacyParams(strategy="G"), draw=seeded(), ordered=False, center=g, spent=0.1)
     return trace_frame(spark, r)
 
 
+def profiles(spark, sf_dir, **how):
+    return traces(spark, sf_dir, "profile", 75, 50, **how)
+
+
+def growths(spark, sf_dir, **how):
+    return traces(spark, sf_dir, "growth", 60, 50, **how)
+
+
 EXPERIMENTS: Q = {
-    "w1_inertia_curve": lambda s, d: traces(s, d, "profile", 75, 50, 5),
-    "w1_centroid_curve": lambda s, d: traces(s, d, "profile", 20, 20, 8, grid=[("G", "G", None), ("G_SMA", "G", "on")]).select("label", "iteration", "n_centroids"),
-    "w1_best_pre_post": lambda s, d: best_of(traces(s, d, "profile", 20, 20, 6, grid=GRID[:3])),
-    "w1_repeated_runs": lambda s, d: inertia.summarise_runs(traces(s, d, "points", 1, 20, 3, grid=[("G", "G", None)], runs=10)),
-    "w2_inertia_curve": lambda s, d: traces(s, d, "growth", 60, 50, 5),
-    "w2_centroid_curve": lambda s, d: traces(s, d, "growth", 60, 50, 6, grid=[("G", "G", None), ("G_SMA", "G", "on")]).select("label", "iteration", "n_centroids"),
-    "w2_best_pre_post": lambda s, d: best_of(traces(s, d, "growth", 60, 50, 5, grid=GRID[:3])),
+    "w1_inertia_curve": profiles,
+    "w1_centroid_curve": lambda s, d: profiles(s, d).select("label", "iteration", "n_centroids"),
+    "w1_best_pre_post": lambda s, d: best_of(profiles(s, d)),
+    "w1_repeated_runs": lambda s, d: inertia.summarise_runs(profiles(s, d, runs=10)),
+    "w2_inertia_curve": growths,
+    "w2_centroid_curve": lambda s, d: growths(s, d).select("label", "iteration", "n_centroids"),
+    "w2_best_pre_post": lambda s, d: best_of(growths(s, d)),
+    "w2_repeated_runs": lambda s, d: inertia.summarise_runs(growths(s, d, runs=10)),
     "w3_points_plain": points_trace,
     "w3_points_g": partial(points_trace, strategy="G"),
     "w3_points_gf": partial(points_trace, strategy="GF"),
     "w3_points_uf": partial(points_trace, strategy="UF"),
     "w3_replicated": partial(points_trace, strategy="G", times=10),
-    "w4_churn_inertia": churn_inertia,
+    "w4_churn_inertia": lambda s, d: profiles(s, d, grid=GRID[:3], churns=(0.0, 0.1, 0.25, 0.5)),
     "w13_requirements": requirements,
-    "x1_embeddings": lambda s, d: traces(s, d, "vectors", 1, 10, 5, grid=[("plain", None, None), ("G", "G", None)], epsilon=1000.0),
+    "grid_check": grid_check,
+    "x1_embeddings": lambda s, d: traces(s, d, "vectors", 1, 10, 5, grid=[("plain", None, None), ("uniform", "uniform", None), ("G", "G", None)], epsilon=1000.0),
     "smart_termination": smart_stop,
 }
+EXPERIMENTS_SQL = {"grid_check": grid_sql()}
 
 
 # ---- functions, streams, reports -------------------------------------------------------------------------------------------
@@ -675,4 +812,4 @@ def queries() -> Q:
 
 
 def oracle_sql() -> dict[str, str]:
-    return CORE_SQL | NOISE_SQL | GOSSIP_SQL | SEALED_SQL | OTHER_SQL
+    return CORE_SQL | NOISE_SQL | GOSSIP_SQL | SEALED_SQL | EXPERIMENTS_SQL | OTHER_SQL

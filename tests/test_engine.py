@@ -6,6 +6,7 @@ from fractions import Fraction
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from private_series.core import budget as bud
 from private_series.core import inertia, kmeans, noise, protocol
@@ -81,8 +82,9 @@ def test_deferred_division_equals_halving():
 
 
 def test_deferred_worked_example():
-    vec, w, n = protocol.sealed_sum([[3], [5]], cs.PlainScheme(), 1, np.random.default_rng(0))
-    assert vec == [[8], [8]] and w == [1, 1] and n == [1, 1]
+    vec, omega, ctr, n = [[3], [5]], [1, 0], [1, 1], [0, 0]
+    protocol.sum_exchanges(vec, omega, ctr, n, cs.PlainScheme(), 1, np.random.default_rng(0))
+    assert vec == [[8], [8]] and omega == [1, 1] and ctr == [2, 2] and n == [1, 1]
 
 
 @pytest.mark.parametrize("s", [1, 2])
@@ -105,10 +107,12 @@ def test_encryption(s):
         cs.check_headroom(10**6, 1.0, 6, 200, pk.plain)
 
 
-def test_audit():
-    protocol.audit_disclosure("sum", {"f", "omega"})
-    with pytest.raises(ValueError):
-        protocol.audit_disclosure("sum", {"values"})
+def test_audit(spark):
+    ok = spark.createDataFrame([], "participant_id long, f array<binary>, omega string")
+    assert ("sum", "f", "ciphertext") in protocol.audit_disclosure("sum", ok.schema)
+    for bad in ("participant_id long, values array<double>", "participant_id long, f array<double>"):
+        with pytest.raises(ValueError):
+            protocol.audit_disclosure("sum", spark.createDataFrame([], bad).schema)
 
 
 def blobs(spark, n=600):
@@ -140,19 +144,93 @@ def test_kmeans_limits(spark):
     assert all(b <= a + 1e-12 for a, b in zip(curve, curve[1:], strict=False)) and curve[0] <= inertia.full_inertia(df, 3)
     exact = kmeans.perturbed_kmeans(df, cp, PrivacyParams(epsilon=1e12, strategy="UF"), init)
     assert [r[3] for r in exact.trace] == pytest.approx(curve, abs=1e-6) and len(exact.trace) == 5
+    both = kmeans.run_together(df, [kmeans.Run(cp, init=init, label="a"), kmeans.Run(cp, PrivacyParams(epsilon=1e12, strategy="UF"), init[:4], label="b"), kmeans.Run(cp, init=init, churn=0.3, label="c")])
+    assert [r[3] for r in both[0].trace] == pytest.approx(curve) and both[1].trace[0][2] == 4 and both[2].trace[0][3] != both[0].trace[0][3]
     wild = kmeans.perturbed_kmeans(df, cp, PrivacyParams(epsilon=1e-3, strategy="UF"), init)
     assert wild.trace[-1][2] < 6 and protocol.is_correct(wild)
     with pytest.raises(ValueError):
         kmeans.perturbed_kmeans(df, cp, PrivacyParams(smoothing=2), init, ordered=False)
 
 
-def test_gossip_converges(spark):
+def test_empty_clusters_are_noisy_too(spark):
+    """What is released doesn't show which centroids no series joined; the plain run drops them."""
+    _, df = blobs(spark)
+    init = np.array([[0.2, 0.2, 0.2], [0.8, 0.8, 0.8], [50.0, 50.0, 50.0]])
+    asked = []
+
+    def draw(i, ids, sums, counts, scale):
+        asked.append((list(ids), counts.tolist(), sums[2].tolist()))
+        return sums + 1.0, counts + 2.0
+
+    r = kmeans.perturbed_kmeans(df, ClusterParams(k=3, max_iterations=1, theta=0.0), PrivacyParams(strategy="G"), init, draw=draw)
+    assert asked[0][0] == [0, 1, 2] and asked[0][1][2] == 0 and asked[0][2] == [0, 0, 0]
+    assert r.ids == [0, 1, 2] and r.centroids[2] == pytest.approx([0.5] * 3) and r.trace[0][2] == 2
+    assert kmeans.lloyd(df, ClusterParams(k=3, max_iterations=1, theta=0.0), init).ids == [0, 1]
+
+
+def test_center_is_charged(spark):
+    _, df = blobs(spark)
+    p = PrivacyParams(epsilon=1.0, strategy="UF")
+    g = kmeans.noisy_global_center(df, 3, PrivacyParams(epsilon=1e9), 1e6)
+    assert g == pytest.approx([0.4, 0.6, 0.4], abs=0.1)
+    r = kmeans.perturbed_kmeans(df, ClusterParams(k=3, max_iterations=8, theta=0.0), p, center=g, spent=0.25)
+    assert r.ledger.rows[0][2] == 0.25 and r.ledger.rows[1][2] == pytest.approx(0.15) and r.ledger.spent <= 1.0 + 1e-9
+
+
+def test_series_that_take_no_part(spark):
+    rows = [("a", [0.1, 0.1]), ("b", None), ("c", [0.9, None]), ("d", [0.9]), ("e", [float("nan"), 0.0]), ("f", [0.9, 0.8]), ("g", [])]
+    df = spark.createDataFrame(rows, "series_id string, values array<double>")
+    c = np.array([[0.0, 0.0], [1.0, 1.0]])
+    for form in ("sql", "expr", "kernel"):
+        got = {r.series_id: (r.cluster_id, r.dist2) for r in asg.assign(df, [0, 1], c, form).collect()}
+        assert got["a"] == (0, pytest.approx(0.02)) and got["f"] == (1, pytest.approx(0.05))
+        assert all(got[k] == (None, None) for k in "bcdeg")
+    total = {r.cluster_id: r for r in asg.assign_and_total(df, [0, 1], c).collect()}
+    assert {k: (r.cnt, r["sum"]) for k, r in total.items()} == {0: (1.0, [0.1, 0.1]), 1: (1.0, [0.9, 0.8])}
+    assert {r.cluster_id: r.cnt for r in asg.cluster_totals(asg.assign(df, [0, 1], c, "expr"), 2).collect()} == {0: 1.0, 1: 1.0}
+    assert tuple(asg.left_out(df, 2).first()) == (5, 7) and asg.assign(df.where("false"), [0, 1], c, "kernel").count() == 0
+
+
+def test_protocol_with_correction_and_churn(spark):
+    """A real key, fewer shares than devices, away devices: copies agree, devices count themselves, means are near the clear ones."""
+    rng = np.random.default_rng(4)
+    x = np.clip(np.array([[0.2, 0.2], [0.8, 0.7]])[rng.integers(0, 2, 40)] + rng.normal(0, 0.02, (40, 2)), 0, 1)
+    df = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "participant_id long, values array<double>")
+    pk, _, shares = cs.keygen(192, 1, 5, 3, seed=11)
+    r = protocol.run_protocol(df, np.array([[0.0, 0.0], [1.0, 1.0]]), PrivacyParams(epsilon=1e4, strategy="uniform"), pk, shares, iterations=1, rounds=40, n_shares=30, churn=0.2, noise_seed=3)
+    assert r.counted[0] == pytest.approx(40, abs=0.01) and all(e > 0 for e in r.exchanges[0])
+    near = x.sum(1) < 1
+    want = [*x[near].mean(0), *x[~near].mean(0)]
+    assert [v for _, _, _, v, _ in r.released] == pytest.approx(want, abs=0.02) and max(s for *_, s in r.released) < 0.01
+    with pytest.raises(OverflowError):
+        protocol.run_protocol(df, np.array([[0.0, 0.0]]), PrivacyParams(strategy="uniform"), pk, shares, rounds=300)
+    done = protocol.run_protocol(df, np.array([[0.0, 0.0], [1.0, 1.0]]), PrivacyParams(strategy="uniform"), cs.PlainScheme(), [], iterations=4, noiseless=True, theta=0.05)
+    assert done.converged and len({row[0] for row in done.released}) < 4
+
+
+def test_proposals_take_off_the_surplus(spark):
+    """Total noise of 60 shares made for 40, less the correction of 20: the variance that the two draws have together."""
+    states = spark.createDataFrame([(i, "2", "120") for i in range(4000)], "participant_id long, omega string, ctr string")
+    rows = protocol.propose(states, 40, (1.0, 1.0), 1, 1, 5, 1).collect()
+    fixes = np.array([r.payload for r in rows])
+    assert fixes.var() == pytest.approx(2 * 20 / 40, rel=0.15) and len({r.best for r in rows}) == 4000
+    none = protocol.propose(states.limit(5).withColumn("ctr", F.lit("80")), 40, (1.0, 1.0), 1, 1, 5, 1).collect()
+    assert not np.any([r.payload for r in none])
+
+
+def test_gossip_converges(spark, monkeypatch):
     people = spark.range(500).withColumnRenamed("id", "participant_id")
-    s, held, err = rounds.fast_sum(rounds.seed_weight(people), 100, 500, rounds_per_shuffle=25, until=1e-3, exact=500.0)
-    assert err <= 1e-3 and held <= 100
+    monkeypatch.setattr(rounds, "BUCKET", 120)  # several buckets, dealt afresh
+    s, held, err = rounds.fast_sum(rounds.seed_weight(people), 200, 500, rounds_per_shuffle=5, until=1e-3, exact=500.0)
+    assert err <= 1e-3 and held <= 200
     m = rounds.mass(s).first()
     assert m.sigma == pytest.approx(500) and m.omega == pytest.approx(1)
-    assert rounds.spread_latency(2000) < 40 and rounds.open_latency(300, 5) >= 2
+    s, last = rounds.fast_spread(people.select("participant_id", F.expr("1000 - participant_id").alias("best"), F.expr("array(double(participant_id))").alias("payload")), 500, churn=0.2, payload=True)
+    assert {(r.best, r.payload[0]) for r in s.collect()} == {(501, 499.0)} and 9 <= last <= 60
+    for ahead in (True, False):
+        s, mean = rounds.fast_open(people.select("participant_id", F.col("participant_id").alias("share_id")), 12, 500, copy_ahead=ahead, churn=0.1)
+        got = s.collect()
+        assert all(len(set(r.opened)) == 12 for r in got) and 5 <= mean <= 60 and max(r.msgs for r in got) < 200
 
 
 def test_stream_departures_and_release(spark, tmp_path):
@@ -169,9 +247,33 @@ def test_stream_departures_and_release(spark, tmp_path):
     seen = {r.user_id: r.seen for r in run(streaming.departures(events), "left", "update").collect()}
     assert sum(seen.values()) == 1000
     spark.createDataFrame([([0.5, 0.5],)] * 10, "values array<double>").write.parquet(str(tmp_path / "in"))
-    out: list = []
-    streaming.release_batches(spark.readStream.schema("values array<double>").parquet(str(tmp_path / "in")), 2, PrivacyParams(epsilon=1e6, strategy="G"), out, str(tmp_path / "cp")).awaitTermination()
-    assert len(out) >= 1 and out[0][2] == pytest.approx([0.5, 0.5], abs=0.01)
+    published, private = str(tmp_path / "out"), PrivacyParams(epsilon=1e6, strategy="G")
+
+    def release(checkpoint):
+        stream = spark.readStream.schema("values array<double>").parquet(str(tmp_path / "in"))
+        streaming.release_batches(stream, 2, private, published, str(tmp_path / checkpoint)).awaitTermination()
+        return streaming.releases(spark, published).collect()
+
+    (first,) = release("cp")
+    assert first.value == pytest.approx([0.5, 0.5], abs=0.01) and first.eps == 5e5
+    assert release("lost") == [first]  # the same epoch again, without its checkpoint: nothing is drawn or charged anew
+
+
+def test_late_rows_are_counted(spark, tmp_path):
+    from private_series import streaming
+
+    rows = lambda *x: spark.createDataFrame(list(x), "k long, t string, user_id long, value double").selectExpr("k AS event_id", "timestamp(t) AS ts", "user_id", "value")
+    rows((1, "2024-01-01 10:00:00", 1, 1.0), (2, "2024-01-01 15:00:00", 1, 1.0)).write.parquet(str(tmp_path / "in"))
+    source = spark.readStream.schema("event_id long, ts timestamp, user_id long, value double").option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in"))
+
+    def run():
+        q = streaming.tumbling(source).writeStream.outputMode("append").format("parquet").option("checkpointLocation", str(tmp_path / "cp")).trigger(availableNow=True).start(str(tmp_path / "out"))
+        q.awaitTermination()
+        return streaming.late_count(q)
+
+    assert run() == 0
+    rows((3, "2024-01-01 10:30:00", 1, 5.0), (4, "2024-01-01 14:30:00", 1, 5.0)).write.mode("append").parquet(str(tmp_path / "in"))
+    assert run() >= 1
 
 
 def test_views_are_kept_and_merged(spark):
