@@ -1,17 +1,21 @@
 """Licence scans: an Aho-Corasick automaton finds tags and notice phrases, a shunting-yard parser evaluates expressions.
 
 Texts are lower-cased (A to Z) and taken as words of ASCII letters and digits and all other
-non-ASCII characters.  One pass of the automaton over the words, joined by blanks, finds every place of every phrase.
-Identifier tags ("SPDX-License-Identifier: ...") are followed in the text itself to the end of their line;
-the expression after them (identifiers, and, or, with, parentheses) is parsed to operators in postfix order and evaluated:
-"and" asks for all parts (least score), "or" leaves the choice (greatest), "with" lifts a licence half-way to 1.
+non-ASCII characters.  One pass of the automaton over the words, joined by blanks, finds every place of every phrase: the base phrases,
+the notice phrases and the identifier tag ("SPDX-License-Identifier", however its words are joined).
+Behind a tag the text itself is read to the end of the line; the expression there (identifiers, and, or, with, parentheses) is parsed to
+operators in postfix order and evaluated: "and" asks for all parts (least score), "or" leaves the choice (greatest), "with" lifts a licence
+half-way to 1.  Identifiers count whole, with a version where the licence has one, and "+", "-only" or "-or-later" behind it.
+
+Base phrases give their label and places wherever they stand.  For the method's own labels and the score, of phrases inside one another the
+longest counts ("cc by nc" is not "cc by"), and a phrase behind one of DENIALS within DENIED_WITHIN words ("not in the public domain") gives none.
 
 The score is how freely a text may be reused: 1 permissive, 0 all rights reserved; without any sign
 NEUTRAL.  It is the least over expressions and phrases found.
 
 Edge cases: null and empty texts have no words, no places and the neutral score; an expression that doesn't parse gives the label
-"unparsed" and the neutral score; an unknown identifier gives its own name as label; repeated rows are equal; very long texts are taken whole; extra columns
-pass through; an empty table gives no rows.
+"unparsed" and the neutral score; an unknown identifier gives its own name as label and the neutral score; repeated rows are equal; very long
+texts are taken whole; extra columns pass through, but for one named as the result, which is replaced; an empty table gives no rows.
 """
 
 from __future__ import annotations
@@ -24,40 +28,73 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-NEUTRAL = 0.5
+NEUTRAL, DENIED_WITHIN = 0.5, 3
+DENIALS = frozenset(("not", "no", "never", "non", "without"))
 #: Base phrases and their labels.
 BASE = {"cc by": "cc-by", "general public license": "gpl", "all rights reserved": "reserved"}
-#: Further notice phrases: label and score.
-NOTICES = {
+#: Label, score, identifiers (a pattern for the whole of one), names that stand before "license" or "licence".
+LICENCES = (
+    ("mit", 1.0, r"mit(-0)?", ("mit", "expat")),
+    ("apache", 0.95, r"apache-\d\.\d", ("apache", "apache software")),
+    ("bsd", 1.0, r"0bsd|bsd-[1-4]-clause(-[a-z0-9-]+)?", ("bsd", "2 clause bsd", "3 clause bsd", "bsd 2 clause", "bsd 3 clause")),
+    ("isc", 1.0, r"isc", ("isc",)),
+    ("zlib", 1.0, r"zlib", ("zlib",)),
+    ("boost", 1.0, r"bsl-1\.0", ("boost software",)),
+    ("public-domain", 1.0, r"cc0-1\.0|unlicense|pddl-1\.0", ("public domain dedication and",)),
+    ("ofl", 0.9, r"ofl-\d\.\d", ("open font", "sil open font")),
+    ("artistic", 0.8, r"artistic-\d\.\d(-[a-z0-9]+)?", ("artistic",)),
+    ("mpl", 0.7, r"mpl-\d\.\d(-no-copyleft-exception)?", ("mozilla public",)),
+    ("epl", 0.6, r"epl-\d\.\d", ("eclipse public",)),
+    ("cddl", 0.6, r"cddl-\d\.\d", ("common development and distribution",)),
+    ("eupl", 0.5, r"eupl-\d\.\d", ("european union public",)),
+    ("lgpl", 0.6, r"lgpl-\d\.\d", ("lesser general public", "library general public", "gnu lesser general public", "gnu library general public")),
+    ("gpl", 0.4, r"gpl-\d\.\d", ("general public", "gnu general public")),
+    ("agpl", 0.3, r"agpl-\d\.\d", ("affero general public", "gnu affero general public")),
+    ("reserved", 0.0, r"proprietary|licenseref-proprietary", ("proprietary",)),
+)
+#: Terms of the attribution family by the short form of what is added to "by".
+ATTRIBUTION = {"": ("cc-by", 0.9), "sa": ("cc-by-sa", 0.7), "nd": ("cc-by-nd", 0.5), "nc": ("cc-by-nc", 0.3), "nc sa": ("cc-by-nc-sa", 0.3), "nc nd": ("cc-by-nc-nd", 0.2)}
+LONG_FORMS = {"sa": ("sharealike", "share alike"), "nd": ("noderivatives", "noderivs", "no derivatives"), "nc": ("noncommercial", "non commercial")}
+#: Notice phrases that no rule makes: label and score.
+SENTENCES = {
     "permission is hereby granted free of charge": ("mit", 1.0),
-    "mit license": ("mit", 1.0),
-    "apache license": ("apache", 0.95),
     "redistribution and use in source and binary forms": ("bsd", 1.0),
-    "bsd license": ("bsd", 1.0),
-    "mozilla public license": ("mpl", 0.7),
-    "creative commons attribution": ("cc-by", 0.9),
     "creative commons": ("cc", 0.7),
     "public domain": ("public-domain", 1.0),
-    "gnu general public license": ("gpl", 0.4),
-    "lesser general public license": ("lgpl", 0.6),
-    "affero general public license": ("agpl", 0.3),
     "licensed under": ("licensed", 0.6),
+    "all rights reserved": ("reserved", 0.0),
 }
-SCORES = {"cc-by": 0.9, "gpl": 0.4, "reserved": 0.0}
-#: Families of identifiers by their start, longest first: label and score.
-FAMILIES = (
-    ("cc-by-nc", "cc-by-nc", 0.3), ("cc-by-sa", "cc-by-sa", 0.7), ("cc-by", "cc-by", 0.9), ("cc0", "public-domain", 1.0), ("unlicense", "public-domain", 1.0), ("agpl", "agpl", 0.3),
-    ("lgpl", "lgpl", 0.6), ("gpl", "gpl", 0.4), ("mit", "mit", 1.0), ("apache", "apache", 0.95), ("bsd", "bsd", 1.0), ("isc", "isc", 1.0), ("mpl", "mpl", 0.7), ("proprietary", "reserved", 0.0),
-)
-TAG = b"spdx-license-identifier:"
+TAG = "spdx license identifier"
 TOKEN = re.compile(rb"[()]|[a-z0-9.+\-]+")
 BINDS = {b"or": 1, b"and": 2, b"with": 3}
 _WORD_BYTES = bytes(x if chr(x) in "0123456789abcdefghijklmnopqrstuvwxyz" or x > 127 else x + 32 if chr(x) in "ABCDEFGHIJKLMNOPQRSTUVWXYZ" else 32 for x in range(256))
+_WORD = re.compile(rb"[0-9a-z\x80-\xff]+")
+
+
+def notices() -> dict[str, tuple[str, float]]:
+    """Notice phrases by rule: label and score."""
+    out = dict(SENTENCES)
+    for label, score, _, names in LICENCES:
+        out |= {f"{name} {word}": (label, score) for name in names for word in ("license", "licence")}
+    for terms, found in ATTRIBUTION.items():
+        out[f"cc by {terms}".strip()] = found
+        forms = [""]
+        for term in terms.split():
+            forms = [f"{a} {b}" for a in forms for b in LONG_FORMS[term]]
+        out |= {f"creative commons attribution{form}": found for form in forms}
+    return out
+
+
+NOTICES = notices()
+_IDENTIFIERS = [(re.compile(pattern), label, score) for label, score, pattern, _ in LICENCES]
+_IDENTIFIERS += [(re.compile("-".join(["cc-by", *terms.split(), r"\d\.\d"])), label, score) for terms, (label, score) in ATTRIBUTION.items()]
 
 
 def licence_of(identifier: str) -> tuple[str, float]:
-    for start, label, score in FAMILIES:
-        if identifier.startswith(start):
+    """Label and score of an identifier taken whole; of one unknown, its own name and the neutral score."""
+    base = identifier.removesuffix("+").removesuffix("-only").removesuffix("-or-later")
+    for pattern, label, score in _IDENTIFIERS:
+        if pattern.fullmatch(base):
             return label, score
     return identifier, NEUTRAL
 
@@ -121,30 +158,24 @@ def automaton():
     import ahocorasick
 
     found = ahocorasick.Automaton()
-    for phrase in {*BASE, *NOTICES}:
+    for phrase in {TAG, *BASE, *NOTICES}:
         found.add_word(f" {phrase} ", phrase)
     found.make_automaton()
     return found
 
 
-def tagged(text: bytes) -> list[bytes]:
-    """Expressions after identifier tags: to the end of the line, or where no token of an expression follows."""
-    out, at = [], text.find(TAG)
-    while at >= 0:
-        at += len(TAG)
-        end = text.find(b"\n", at)
-        line = text[at : end if end >= 0 else len(text)]
-        part, depth, operand = [], 0, True
-        for m in TOKEN.finditer(line):
-            t = m[0]
-            if not operand and t not in BINDS and t != b")" or t == b")" and not depth:
-                break
-            depth += (t == b"(") - (t == b")")
-            operand = t in BINDS or t == b"("
-            part.append(t)
-        out.append(b" ".join(part))
-        at = text.find(TAG, at)
-    return out
+def tagged(lower: bytes, at: int) -> bytes:
+    """The expression behind a tag that ends at ``at``: to the end of the line, or where no token of an expression follows."""
+    end = lower.find(b"\n", at)
+    part, depth, operand = [], 0, True
+    for m in TOKEN.finditer(lower, at, end if end >= 0 else len(lower)):
+        t = m[0]
+        if not operand and t not in BINDS and t != b")" or t == b")" and not depth:
+            break
+        depth += (t == b"(") - (t == b")")
+        operand = t in BINDS or t == b"("
+        part.append(t)
+    return b" ".join(part)
 
 
 def scan(text: bytes | None, found) -> tuple[int, int, int | None, int | None, str, str, float]:
@@ -152,26 +183,29 @@ def scan(text: bytes | None, found) -> tuple[int, int, int | None, int | None, s
     text = text or b""
     words = text.translate(_WORD_BYTES).split()
     joined = b" " + b" ".join(words) + b" " if words else b""
-    base, labels, score, n = set(), set(), None, 0
-    first = last = None
-    at = number = 0
-    marks = sorted((end - len(p) - 1, p) for end, p in found.iter(joined.decode("latin-1")))
-    for start, phrase in marks:
+    marks, at, number = [], 0, 0
+    for start, phrase in sorted((end - len(p) - 1, p) for end, p in found.iter(joined.decode("latin-1"))):
         number += joined.count(b" ", at, start)
         at = start
-        if phrase in BASE:
-            n += 1
-            first, last = number if first is None else first, number
-            base.add(BASE[phrase])
-        label, value = NOTICES.get(phrase) or (BASE[phrase], SCORES[BASE[phrase]])
-        labels.add(label)
-        score = value if score is None else min(score, value)
-    lower = text.lower()
-    for expression in tagged(lower) if TAG in lower else ():
-        more, value = evaluate(expression)
+        marks.append((number, number + phrase.count(" ") + 1, phrase))
+    places = [a for a, _, p in marks if p in BASE]
+    base, labels, scores, reach = {BASE[p] for _, _, p in marks if p in BASE}, set(), [], -1
+    for first, last, phrase in sorted(marks, key=lambda m: (m[0], -m[1])):
+        if last <= reach:  # inside a longer one
+            continue
+        reach = last
+        if phrase == TAG:
+            lower = text.lower()
+            ends = [m.end() for m in _WORD.finditer(lower)]
+            more, value = evaluate(tagged(lower, ends[last - 1]))
+        elif DENIALS.isdisjoint(w.decode("latin-1") for w in words[max(0, first - DENIED_WITHIN) : first]):
+            label, value = NOTICES[phrase]
+            more = {label}
+        else:
+            continue
         labels |= more
-        score = value if score is None else min(score, value)
-    return len(words), n, first, last, ",".join(sorted(base)), ",".join(sorted(labels | base)), NEUTRAL if score is None else score
+        scores.append(value)
+    return len(words), len(places), min(places, default=None), max(places, default=None), ",".join(sorted(base)), ",".join(sorted(labels | base)), min(scores, default=NEUTRAL)
 
 
 COLUMNS = "n_words long, n_base long, first_word long, last_word long, base_labels string, labels string, score double"

@@ -3,6 +3,7 @@
 import hashlib
 import itertools
 import random
+import re
 
 import numpy as np
 import pytest
@@ -398,22 +399,99 @@ def test_topk_stops(spark, monkeypatch):
     assert got.groupby("query_id").scored.first().median() < 1500
 
 
+def plain_value(tokens):
+    """Value and labels of a licence expression by recursive descent; None if it isn't one."""
+    at = 0
+
+    def peek():
+        return tokens[at] if at < len(tokens) else None
+
+    def atom():
+        nonlocal at
+        t = peek()
+        at += 1
+        if t == "(":
+            inner = either()
+            assert peek() == ")"
+            at += 1
+            return inner
+        assert t not in (None, ")", "and", "or", "with")
+        return (*reversed(licences.licence_of(t)), t)
+
+    def lifted():
+        nonlocal at
+        value, labels, *_ = one = atom()
+        one = (value, {labels} if isinstance(labels, str) else labels)
+        while peek() == "with":
+            at += 1
+            atom()
+            one = ((1 + one[0]) / 2, one[1])
+        return one
+
+    def joined(word, part, choose):
+        nonlocal at
+        value, labels = part()
+        while peek() == word:
+            at += 1
+            v, more = part()
+            value, labels = choose(value, v), labels | more
+        return value, labels
+
+    def either():
+        return joined("or", lambda: joined("and", lifted, min), max)
+
+    try:
+        out = either()
+        assert at == len(tokens)
+        return out
+    except AssertionError:
+        return None
+
+
+def brute_licence(text):
+    low = text.translate({65 + k: 97 + k for k in range(26)})
+    found = list(re.finditer(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", low))
+    words = [m[0] for m in found]
+    spans = [(i, i + len(p), " ".join(p)) for p in (p.split() for p in {licences.TAG, *licences.BASE, *licences.NOTICES}) for i in range(len(words)) if words[i : i + len(p)] == p]
+    hits = [i for i, _, p in spans if p in licences.BASE]
+    labels, scores = {licences.BASE[p] for _, _, p in spans if p in licences.BASE}, []
+    base = ",".join(sorted(labels))
+    for a, b, p in spans:
+        if any(c <= a and b <= d and (c, d) != (a, b) for c, d, _ in spans):
+            continue
+        if p == licences.TAG:
+            tokens = re.findall(r"[()]|[a-z0-9.+-]+", low[found[b - 1].end() :].split("\n")[0])
+            stop = next((k for k in range(1, len(tokens)) if tokens[k] not in ("and", "or", "with", ")") and tokens[k - 1] not in ("and", "or", "with", "(") or tokens[k] == ")" and tokens[:k].count("(") <= tokens[:k].count(")")), len(tokens))
+            best = plain_value(tokens[:stop]) if tokens[:1] != [")"] else None
+            labels, scores = labels | (best[1] if best else {"unparsed"}), [*scores, best[0] if best else licences.NEUTRAL]
+        elif not set(words[max(0, a - 3) : a]) & licences.DENIALS:
+            labels, scores = labels | {licences.NOTICES[p][0]}, [*scores, licences.NOTICES[p][1]]
+    return len(words), len(hits), min(hits, default=None), max(hits, default=None), base, ",".join(sorted(labels)), min(scores, default=licences.NEUTRAL)
+
+
 def test_licences(spark, odd, none):
     m = licences.automaton()
     assert licences.scan(b"CC BY cc by, All rights  reserved!", m)[:6] == (7, 3, 0, 4, "cc-by,reserved", "cc-by,reserved")
     assert licences.evaluate(b"MIT OR (GPL-2.0 WITH classpath-exception AND Proprietary)") == ({"mit", "gpl", "reserved"}, 1.0)
     assert licences.evaluate(b"mit and gpl-3.0")[1] == 0.4 and licences.evaluate(b"(mit")[0] == {"unparsed"}
     assert licences.to_postfix(b"a or b and c with d".split()) == [b"a", b"b", b"c", b"d", b"with", b"and", b"or"]
-    assert "apache" in licences.scan(b"x\n// SPDX-License-Identifier: Apache-2.0 */\n", m)[5]
+    assert [licences.licence_of(x) for x in ("mitre", "iscdhcp", "gpl-3.0-or-later", "lgpl-2.1+", "cc-by-nc-4.0", "bsd-3-clause", "apache")] == [("mitre", 0.5), ("iscdhcp", 0.5), ("gpl", 0.4), ("lgpl", 0.6), ("cc-by-nc", 0.3), ("bsd", 1.0), ("apache", 0.5)]
+    for text, labels, score in (
+        ("x\n// SPDX-License-Identifier: Apache-2.0 */\n", "apache", 0.95),
+        ("spdx license-identifier : MIT", "mit", 1.0),
+        ("this is not in the public domain", "", 0.5),
+        ("CC BY-NC 4.0", "cc-by,cc-by-nc", 0.3),
+        ("under the GNU Lesser General Public License", "gpl,lgpl", 0.6),
+        ("Creative Commons Attribution-ShareAlike", "cc-by-sa", 0.7),
+    ):
+        assert licences.scan(text.encode(), m)[5:] == (labels, score)
     got = licences.scan_licences(odd).select("doc_id", "licence.*").collect()
     assert len(got) == 10 and all(0 <= r.score <= 1 for r in got) and licences.scan_licences(none).count() == 0
-    for r in spark.read.parquet(f"{SF}/documents.parquet").limit(60).collect():
-        import re
-
-        words = re.findall(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+", r.text.translate({65 + k: 97 + k for k in range(26)}))
-        hits = [i for p in licences.BASE for i in range(len(words)) if words[i : i + len(p.split())] == p.split()]
-        s = licences.scan(r.text.encode(), m)
-        assert s[:4] == (len(words), len(hits), min(hits, default=None), max(hits, default=None))
+    rng = random.Random(8)
+    bits = ["MIT", "GPL-2.0", "and", "OR", "with", "(", ")", "Apache-2.0", "odd-1", "SPDX-License-Identifier:", "\n", "not", "public domain", "cc by", "nc", "general public license", "lesser", "creative commons attribution", "share alike", "All rights reserved", "é", "mit license"]
+    texts = [r.text for r in spark.read.parquet(f"{SF}/documents.parquet").collect()] + [" ".join(rng.choices(bits, k=rng.randrange(14))) for _ in range(1500)]
+    for t in texts:
+        assert licences.scan(t.encode(), m) == brute_licence(t), t
 
 
 def test_pipeline(spark):
