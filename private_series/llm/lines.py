@@ -8,13 +8,14 @@ the order of doc_id (null first), a hash of the text, and line number.
    count, ties by hash, orders all words.  Any order gives the same result; a good one makes prefixes rare.
 2. Classes.  Lines with the same bytes in lower case, by a 128-bit cryptographic digest, are one class, known by its first place.
    Lines with the same words in other order or spacing are other classes, found and verified like any similar ones.
-3. Leaders.  Classes in large groups with one least word hash (either of two) meet the group's first; those that match it on
-   their words are closed: they need no further match, so the pairs within a group of near copies are never made.
+3. Leaders.  Classes in groups with the same three least word hashes (any of three such keys) meet the group's first; those that match
+   it on their words are closed: they need no further match, so the pairs within a group of near copies are never made.
 4. Prefixes.  Similar sets of sizes m <= n share a word among the first m - a + 1 and n - a + 1 of each, where a is the
    overlap they need.  Each class sends its prefix to buckets of words.  Inside a bucket a sorted merge applies the
    length filter, then the prefix, positional and parity-mark filters (the words in which two sets differ change as many bits of a
    64-bit parity mark at most).  A word whose rows exceed HOT is cut into blocks; each pair of blocks is a bucket of its own.
-5. Verification of the candidates on the words themselves, read from the documents again.
+5. Verification on the words themselves, read from the documents again: first of each later class with its closest candidate by
+   mark, then of those that found no match with all others.
 
 Sizes and prefixes are those of 64-bit word hashes: a pair could be missed only if two words of one line had equal hashes.
 
@@ -36,7 +37,7 @@ from pyspark.sql import functions as F
 
 from private_series.llm.common import discard, store, utf8
 
-THRESHOLD, RARITY_BITS, CHUNK_BITS, PIECE, LARGE, SALTS = 0.8, 22, 14, 2_000_000, 32, 16
+THRESHOLD, RARITY_BITS, CHUNK_BITS, PIECE, LARGE, SALTS = 0.8, 22, 14, 2_000_000, 8, 8
 HOT, BUCKET, BLOCK, SLOT_BITS, SHORT = 250_000, 500_000, 2_000_000, 27, 64
 ID, CLASS = ["doc_id", "copy", "line"], ["d1", "d2"]
 _ODD = np.uint64(0x9E3779B97F4A7C15)
@@ -130,8 +131,7 @@ def hashed_counts(df: DataFrame, hashes: Callable[[pa.RecordBatch], Iterator[np.
         table = np.zeros(1 << bits, np.int64)
         for b in batches:
             for h in hashes(b):
-                at, n = np.unique((h & np.uint64(len(table) - 1)).astype(np.int64), return_counts=True)
-                table[at] += n
+                np.add.at(table, (h & np.uint64(len(table) - 1)).astype(np.int64), 1)
         chunks = table.reshape(-1, width)
         used = [(k, np.flatnonzero(c)) for k, c in enumerate(chunks) if c.any()]
         yield pa.RecordBatch.from_arrays(
@@ -225,11 +225,12 @@ def _in_order(line: np.ndarray, rare: np.ndarray, h: np.ndarray) -> np.ndarray:
     return np.lexsort((h, rare, line))
 
 
-SETS = "doc_id long, copy long, line int, d1 long, d2 long, mark long, n int, m1 long, m2 long, prefix array<long>"
+SETS = "doc_id long, copy long, line int, d1 long, d2 long, mark long, n int, m1 long, m2 long, m3 long, prefix array<long>"
+KEYS = ["m1", "m2", "m3"]
 
 
 def line_sets(docs: DataFrame, rare: np.ndarray, threshold: float) -> DataFrame:
-    """A row of SETS for each line with a word: place, digest, parity mark, size, two least hashes, prefix by rarity."""
+    """A row of SETS for each line with a word: place, digest, parity mark, size, keys of three least hashes each, prefix by rarity."""
     shipped = docs.sparkSession.sparkContext.broadcast(rare)
     names = [c.split()[0] for c in SETS.split(", ")]
 
@@ -250,7 +251,12 @@ def line_sets(docs: DataFrame, rare: np.ndarray, threshold: float) -> DataFrame:
                 starts = np.flatnonzero(np.append(True, of[1:] != of[:-1]))
                 n = np.diff(np.append(starts, len(h)))
                 mark = np.bitwise_xor.reduceat(np.uint64(1) << (mix(h + _ODD) >> np.uint64(58)), starts)
-                least = [np.minimum.reduceat(mix(h ^ np.uint64(k)), starts) for k in (0x1234567, 0x89ABCDE)]
+                least = []
+                for k in range(len(KEYS)):
+                    key = np.zeros(len(starts), np.uint64)
+                    for j in range(3):
+                        key = mix(key + np.minimum.reduceat(mix(h ^ np.uint64(0x1234567 * (3 * k + j + 1))), starts))
+                    least.append(key)
                 take = prefix_length(n, threshold)
                 offsets = np.append(0, np.cumsum(take))
                 at = np.arange(offsets[-1]) - np.repeat(offsets[:-1], take) + np.repeat(starts, take)
@@ -298,7 +304,7 @@ PLACES = [f"{s}_{c}" for s in "ab" for c in ID]
 
 def leader_pairs(classes: DataFrame, threshold: float) -> DataFrame:
     """(a place, b place) of classes in large groups with the first class of their group, if the filters allow."""
-    least = F.explode(F.array("m1", "m2")).alias("key")
+    least = F.explode(F.array_distinct(F.array(*KEYS))).alias("key")
     large = classes.select(least).groupBy("key").agg(F.count(F.lit(1)).alias("c")).where(F.col("c") > LARGE).select("key")
     keyed = store(_salted(classes.select(*ID, "n", "mark", least), large, ["key"], ["copy", "line"]), "line-groups")
     first = F.min(F.struct(*ID, "n", "mark")).alias("a")
@@ -494,7 +500,7 @@ def verified(pairs: DataFrame, docs: DataFrame, threshold: float, salts: int) ->
 def removed_lines(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     """(doc_id, copy, lines): numbers (from 0) of the lines that go, for documents that lose any."""
     lines = store(line_sets(docs, rarity_table(docs), threshold), "lines")
-    first = F.min(F.struct(*ID, "mark", "n", "m1", "m2", "prefix")).alias("f")
+    first = F.min(F.struct(*ID, "mark", "n", *KEYS, "prefix")).alias("f")
     classes = store(lines.groupBy(*CLASS).agg(first, F.count(F.lit(1)).alias("copies")).select(*CLASS, "copies", "f.*"), "line-classes")
 
     # of a class, all places but the first go, and the first too if an earlier class matches
@@ -514,12 +520,16 @@ def removed_lines(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     places = prefixes.select("d1", "mark", *ID, "open")
     placed = found.join(_side(places, "a"), ["a_d1", "a_mark"]).join(_side(places, "b"), ["b_d1", "b_mark"])
     swap = _earlier()
-    ordered = placed.select(*[F.when(swap, F.col(f"a_{c}")).otherwise(F.col(f"b_{c}")).alias(f"a_{c}") for c in ID], *[F.when(swap, F.col(f"b_{c}")).otherwise(F.col(f"a_{c}")).alias(f"b_{c}") for c in ID], F.when(swap, F.col("b_open")).otherwise(F.col("a_open")).alias("open"))
-    pairs = store(ordered.where("open").drop("open").distinct(), "line-pairs")
+    ordered = placed.select(*[F.when(swap, F.col(f"a_{c}")).otherwise(F.col(f"b_{c}")).alias(f"a_{c}") for c in ID], *[F.when(swap, F.col(f"b_{c}")).otherwise(F.col(f"a_{c}")).alias(f"b_{c}") for c in ID], F.when(swap, F.col("b_open")).otherwise(F.col("a_open")).alias("open"), F.expr("bit_count(a_mark ^ b_mark)").alias("apart"))
+    pairs = store(ordered.where("open").groupBy(*PLACES).agg(F.min("apart").alias("apart")), "line-pairs")
     discard(prefixes)
     discard(found)
-    gone = store(by_leader.union(verified(pairs, docs, threshold, 4)), "line-matches")
-    discard(pairs)
+    b_place = [f"b_{c}" for c in ID]
+    closest = pairs.groupBy(*b_place).agg(F.min(F.struct("apart", *[f"a_{c}" for c in ID])).alias("a")).select(*[F.col(f"a.a_{c}").alias(f"a_{c}") for c in ID], *b_place)
+    by_closest = store(verified(store(closest, "line-closest"), docs, threshold, 4), "line-matches")
+    left = pairs.join(_side(by_closest, "g"), _same_place("b_", "g_"), "left_anti").select(*PLACES)
+    others = store(left.exceptAll(closest.select(*PLACES)), "line-others")
+    gone = by_leader.union(by_closest).union(verified(others, docs, threshold, 4))
     return gone.union(later).groupBy("doc_id", "copy").agg(F.sort_array(F.collect_set("line")).alias("lines"))
 
 
