@@ -37,6 +37,11 @@ def delete_path(spark: SparkSession, path: str) -> None:
     target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(target, True)
 
 
+def forget_later(spark: SparkSession, path: str) -> None:
+    """Delete a folder when the process ends."""
+    _written.append((spark, path))
+
+
 def _clean_up() -> None:
     for spark, path in _written:
         try:

@@ -1,11 +1,10 @@
 """SentencePiece encoding and decoding by a streaming Viterbi search.
 
 Encoding takes the segmentation of highest total piece score (ties: as the public library's unigram
-search, the longest last piece first).  The search keeps scores and backpointer paths for the boundaries within reach of the
-longest piece alone.  Where no piece spans a boundary, all surviving paths meet in it and the ids before it
-are committed; where pieces do span, the paths are followed back after about ``longest`` characters and the ids up to the boundary in
-which they all meet are committed.  Paths that lose are forgotten at once; paths that don't meet (a run of one letter falls into pairs in
-two ways) are kept until they do.
+search, the longest last piece first).  After every 2 x ``longest`` characters the best paths of all boundaries that the next pieces can
+start from or end in (no more than the longest piece has characters) are followed back; the ids up to the boundary in which they all
+meet are committed and their window is dropped.  Paths that don't meet (a run of one letter falls into pairs in two ways) are kept until
+they do, and followed back each time the window has doubled, so the work stays linear.
 
 The search has no memory at a boundary that no piece spans, so the ids it committed between two such boundaries can be recalled
 when the same characters come again: texts are cut at boundaries that no piece of the vocabulary can span (in front of blank
@@ -23,6 +22,7 @@ repeated rows are equal; control ids decode to nothing; an empty table gives no
 from __future__ import annotations
 
 import re
+from array import array
 from collections.abc import Iterator
 from dataclasses import dataclass, field
 
@@ -31,7 +31,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql.types import ArrayType, IntegerType, StringType, StructField, StructType
 
-MARK, UNKNOWN_PENALTY, CACHE, LONGEST_KEPT, PART = "▁", 10.0, 350_000, 48, 1_000_000
+MARK, UNKNOWN_PENALTY, CACHE, LONGEST_KEPT, PART, WINDOW = "▁", 10.0, 350_000, 48, 1_000_000, 256
 _LOW = float("-inf")
 
 
@@ -84,90 +84,89 @@ def load_vocabulary(path: str) -> Vocabulary:
 class StreamingViterbi:
     """Feed characters in parts of any length; committed ids gather in ``out``.
 
-    ``score`` and ``path`` belong to the next boundary and the ``longest`` ones after it.  A path is a chain of
-    [path before, ids, boundary] back to the last commit; chains that nothing refers to are dead and gone.
+    ``text`` begins at the last commit.  ``score``, ``prev`` and ``piece`` belong to its boundaries: best total, where the last piece
+    of the best path begins, and its id (-1: the bytes of one character).  ``at`` is the next boundary to search from.
     """
 
     def __init__(self, vocabulary: Vocabulary):
-        self.voc, self.out, self.waiting = vocabulary, [], ""
+        self.voc, self.out = vocabulary, []
         self.largest_window = self.commits = 0
         self._begin()
 
     def _begin(self) -> None:
-        size = self.voc.longest + 1
-        self.score, self.path = [0.0] + [_LOW] * (size - 1), [None] * size
-        self.at = self.since = self.reach = 0  # boundary, last commit, furthest boundary that a piece reaches
-        self.patience = self.voc.longest
+        self.text, self.at, self.patience = "", 0, 2 * self.voc.longest
+        self.score, self.prev, self.piece = [0.0], [0], [0]
 
     def feed(self, part: str, last: bool = False) -> list[int]:
         """last: nothing follows, so all is committed; returns ``out``."""
-        text = self.waiting + part if self.waiting else part
-        voc, score, path, n = self.voc, self.score, self.path, len(text)
-        longest, node, unknown, byte_ids = voc.longest, voc.nodes.get, voc.unknown, voc.byte_ids
-        at, reach = self.at, self.reach
-        # a start is searched once the longest piece from it would be at hand
-        stop = n if last else max(0, n - longest + 1)
-        for start in range(stop):
-            if reach == at:
-                if path[0] is not None:
-                    self._emit(path[0])
-                score[0], path[0], self.since = 0.0, None, at
-            elif at - self.since >= self.patience:
-                self.at = at
-                self._meet()
-            base, here = score.pop(0), path.pop(0)
-            score.append(_LOW)
-            path.append(None)
-            hit, end = node(text[start], 0), start + 1
-            if not hit and base + unknown > score[0]:  # a character without a piece of its own can stand as bytes
-                score[0], path[0] = base + unknown, [here, [byte_ids[x] for x in text[start].encode()], at + 1]
-                reach = max(reach, at + 1)
+        for k in range(0, len(part), WINDOW):
+            self._search(part[k : k + WINDOW], last and k + WINDOW >= len(part))
+        if last:
+            if self.text:
+                self._search("", True)
+            self._begin()
+        return self.out
+
+    def _search(self, part: str, last: bool) -> None:
+        text = self.text = self.text + part
+        score, prev, piece, n = self.score, self.prev, self.piece, len(self.text)
+        score += [_LOW] * len(part)
+        prev += [0] * len(part)
+        piece += [0] * len(part)
+        node, unknown = self.voc.nodes.get, self.voc.unknown
+        start, stop = self.at, n if last else n - self.voc.longest + 1  # the longest piece from a start must be at hand
+        while start < stop:
+            if start >= self.patience and (cut := self._meet(start)):
+                start, stop, n, text = start - cut, stop - cut, n - cut, self.text
+                score, prev, piece = self.score, self.prev, self.piece
+            base, end = score[start], start + 1
+            hit = node(text[start], 0)
+            if not hit and base + unknown > score[end]:  # a character without a piece of its own can stand as bytes
+                score[end], prev[end], piece[end] = base + unknown, start, -1
             while hit != 0:
                 if hit:
-                    k = end - start - 1
                     total = base + hit[1]
-                    if total > score[k]:
-                        score[k], path[k] = total, [here, hit[0], at + k + 1]
-                    if at + k + 1 > reach:
-                        reach = at + k + 1
+                    if total > score[end]:
+                        score[end], prev[end], piece[end] = total, start, hit[0]
                 if end == n:
                     break
                 end += 1
                 hit = node(text[start:end], 0)
-            at += 1
-        self.at, self.reach, self.waiting = at, reach, text[stop:]
+            start += 1
+        self.at = max(0, start)
         if last:
-            if path[0] is not None:
-                self._emit(path[0])
+            self._emit(n)
             self._begin()
-        return self.out
 
-    def _meet(self) -> None:
-        """Commit up to the boundary in which the paths of all live boundaries meet."""
-        self.largest_window = max(self.largest_window, self.at - self.since)
-        live = {id(p): p for p, s in zip(self.path, self.score, strict=True) if s > _LOW}
+    def _meet(self, at: int) -> int:
+        """Commit up to the boundary in which the best paths of all boundaries within reach meet; that boundary (0: none)."""
+        self.largest_window = max(self.largest_window, at)
+        live = {k for k in range(at, min(len(self.score), at + self.voc.longest + 1)) if self.score[k] > _LOW}
         while len(live) > 1:
-            far = max((p for p in live.values() if p is not None), key=lambda p: p[2])
-            del live[id(far)]
-            live[id(far[0])] = far[0]
-        (meet,) = live.values()
-        if meet is None:  # look again when the stretch has doubled: following back stays linear in all
-            self.patience = 2 * (self.at - self.since)
-            return
+            far = max(live)
+            live.remove(far)
+            live.add(self.prev[far])
+        (meet,) = live
+        if not meet:  # look again when the stretch has doubled: following back stays linear in all
+            self.patience = 2 * at
+            return 0
         self._emit(meet)
-        self.since, meet[0], meet[1] = meet[2], None, []  # what hangs on it begins here
-        self.patience = 2 * self.voc.longest
+        base = self.score[meet]
+        self.text, self.piece = self.text[meet:], self.piece[meet:]
+        self.score, self.prev = [x - base for x in self.score[meet:]], [x - meet for x in self.prev[meet:]]
+        self.patience = at - meet + 2 * self.voc.longest
+        return meet
 
-    def _emit(self, path: list) -> None:
+    def _emit(self, end: int) -> None:
         found = []
-        while path is not None:
-            found.append(path[1])
-            path = path[0]
-        for ids in reversed(found):
-            if isinstance(ids, int):
-                self.out.append(ids)
+        while end:
+            first = self.prev[end]
+            if self.piece[end] < 0:
+                found += [self.voc.byte_ids[x] for x in reversed(self.text[first].encode())]
             else:
-                self.out += ids
+                found.append(self.piece[end])
+            end = first
+        self.out += reversed(found)
         self.commits += 1
 
 
@@ -188,7 +187,7 @@ class Encoder:
         self.stream.out = []
         found = self.stream.feed(stretch, last=True)
         self.searched += len(found)
-        return np.array(found, "<i4").tobytes()
+        return array("i", found).tobytes()
 
     def _ids(self, stretch: str) -> bytes:
         found = self.old.get(stretch)

@@ -52,25 +52,43 @@ def op5_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
     return coded.select("doc_id", F.size("ids").cast("long").alias("n_ids"), F.xxhash64("ids").alias("ids_hash"), (F.col("decoded") == F.coalesce("text", F.lit(""))).alias("round_trip"))
 
 
-def op6_token_rollups(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Four batches: both tokenizer versions come in, digits are redacted under the second, later exact copies go."""
-    docs = read_table(spark, sf_dir, "documents")
-    count = lambda v, t: F.coalesce(F.regexp_count(t, F.lit(rollups.TOKENIZERS[v])), F.lit(0)).cast("long")
-    redacted = F.regexp_replace("text", "[0-9]+", "")
-    facts = store(docs.select("doc_id", "source", "lang", F.md5("text").alias("m"), count("words-1", F.col("text")).alias("w"), count("pieces-2", F.col("text")).alias("p"), count("pieces-2", redacted).alias("r")), "token-facts")
+def rolled_up(spark: SparkSession, facts: DataFrame, first: str, second: str) -> DataFrame:
+    """Four batches: two versions come in (w, p), digits are redacted under the second (r), later exact copies (m) go.
+
+    That copies go is written as: all images go, the first of each text comes back; so no group of copies is ever gathered.
+    """
     image = lambda df, v, c: df.select("source", "lang", F.lit(v).alias("version"), F.col(c).alias("tokens"))
-    firsts = facts.where("m is not null").groupBy("m").agg(F.min("doc_id").alias("first"), F.count(F.lit(1)).alias("c")).where("c > 1")
-    copies = facts.join(firsts, "m").where("doc_id <> first")
+    texts = facts.where("m is not null")
+    firsts = texts.groupBy("m").agg(F.min(F.struct("doc_id", "source", "lang", "w", "r")).alias("f")).select("f.*")
     changed = facts.where("p <> r")
     rollup = rollups.Rollup(spark)
-    rollup.commit("insert-words", rollups.signed(after=image(facts, "words-1", "w")))
-    rollup.commit("insert-pieces", rollups.signed(after=image(facts, "pieces-2", "p")))
-    rollup.commit("redact", rollups.signed(after=image(changed, "pieces-2", "r"), before=image(changed, "pieces-2", "p")))
-    rollup.commit("insert-pieces", rollups.signed(after=image(facts, "pieces-2", "p")))  # a repeated batch has no effect
-    rollup.commit("copies", rollups.signed(before=image(copies, "words-1", "w").unionByName(image(copies, "pieces-2", "r"))))
+    rollup.commit("insert first", rollups.signed(after=image(facts, first, "w")))
+    insert = rollups.signed(after=image(facts, second, "p"))
+    rollup.commit("insert second", insert)
+    rollup.commit("redact", rollups.signed(after=image(changed, second, "r"), before=image(changed, second, "p")))
+    rollup.commit("insert second", insert)  # a repeated batch has no effect
+    both = lambda df: image(df, first, "w").unionByName(image(df, second, "r"))
+    rollup.commit("copies", rollups.signed(after=both(firsts), before=both(texts)))
     return rollup.totals()
 
 
+def op6_token_rollups(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Token counts under two byte-pair vocabularies."""
+    docs = read_table(spark, sf_dir, "documents").select("doc_id", "source", "lang", F.md5("text").alias("m"), "text", F.regexp_replace("text", "[0-9]+", "").alias("redacted"))
+    first, second = "bytes-50k", "bytes-multi-50k"
+    facts = store(rollups.token_counts(docs, {"w": (first, "text"), "p": (second, "text"), "r": (second, "redacted")}), "token-facts")
+    return rolled_up(spark, facts, first, second)
+
+
+def pattern_rollups(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same batches under two pattern tokenizers, which SQL can check."""
+    docs = read_table(spark, sf_dir, "documents")
+    first, second = "words-1", "pieces-2"
+    count = lambda v, t: F.coalesce(F.regexp_count(t, F.lit(rollups.PATTERNS[v])), F.lit(0)).cast("long")
+    facts = docs.select("doc_id", "source", "lang", F.md5("text").alias("m"), count(first, F.col("text")).alias("w"), count(second, F.col("text")).alias("p"), count(second, F.regexp_replace("text", "[0-9]+", "")).alias("r"))
+    return rolled_up(spark, store(facts, "token-facts"), first, second)
+
+
 def op7_chat_perspectives(spark: SparkSession, sf_dir: str) -> DataFrame:
     return chat.rotate_perspectives(read_table(spark, sf_dir, "conversations"))
 
@@ -98,7 +116,7 @@ def op10_licence_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     f.__name__: f
-    for f in (op1_mix_sources, op2_quality_fm, op3_simhash_golay, op4_line_dedup, op5_sentencepiece, op6_token_rollups, op7_chat_perspectives, op8_mpeg_audio, op9_threshold_topk, op10_licence_scan, topk_rows_scored)
+    for f in (op1_mix_sources, op2_quality_fm, op3_simhash_golay, op4_line_dedup, op5_sentencepiece, op6_token_rollups, op7_chat_perspectives, op8_mpeg_audio, op9_threshold_topk, op10_licence_scan, topk_rows_scored, pattern_rollups)
 }
 
 

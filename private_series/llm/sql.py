@@ -98,4 +98,4 @@ FROM scored QUALIFY rank <= 10
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op1_mix_sources": MIX, "op4_line_dedup": LINES, "op6_token_rollups": ROLLUP, "op7_chat_perspectives": CHAT, "op9_threshold_topk": TOPK}
+    return {"op1_mix_sources": MIX, "op4_line_dedup": LINES, "pattern_rollups": ROLLUP, "op7_chat_perspectives": CHAT, "op9_threshold_topk": TOPK}

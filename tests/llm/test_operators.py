@@ -255,7 +255,7 @@ def test_pieces_commit_early():
         v = pieces.StreamingViterbi(voc)
         for k in range(0, len(text), 997):
             v.feed(text[k : k + 997])
-            assert len(v.waiting) < voc.longest and len(v.score) == voc.longest + 1
+            assert len(v.score) == len(v.text) + 1 and (text[1] == "a" or len(v.text) <= pieces.WINDOW + 8 * voc.longest)
         seen = len(v.out)
         out = list(v.feed("", last=True))
         if text[1] != "a":  # two ways to pair letters never meet
@@ -296,10 +296,12 @@ def test_pieces_equal_unigram_library():
     assert [np.frombuffer(enc.encode(w), "<i4").tolist() for w in words] == [uni.nbest_encode_as_ids(w, 3)[0] for w in words]
 
 
-def test_rollup(spark, tmp_path, odd):
+def test_rollup(spark, tmp_path, odd, none):
     r = rollups.Rollup(spark, str(tmp_path / "r"))
     after = rollups.counted(odd, "words-1")
-    assert r.commit("a", rollups.signed(after=after)) and not r.commit("a", rollups.signed(after=after))
+    assert r.commit("a/../b = ä", rollups.signed(after=after)) and not r.commit("a/../b = ä", rollups.signed(after=after))
+    with pytest.raises(ValueError):
+        r.commit("a/../b = ä", rollups.signed(after=after.where("doc_id = 6")))
     total = lambda: {(x.source, x.lang): (x.documents, x.tokens) for x in r.totals().collect()}
     first = total()
     assert sum(d for d, _ in first.values()) == 10
@@ -307,9 +309,52 @@ def test_rollup(spark, tmp_path, odd):
     r.commit("b", rollups.signed(before=gone))
     assert ("c", "de") not in total()
     r.compact()
-    assert r.committed() == {"a", "b"} and not r.commit("b", rollups.signed(before=gone)) and ("c", "de") not in total()
+    assert r.committed() == {"a/../b = ä", "b"} and not r.commit("b", rollups.signed(before=gone)) and ("c", "de") not in total()
     r.commit("c", rollups.signed(after=gone))
-    assert total() == first
+    assert r.commit("none", rollups.signed(after=rollups.counted(none, "words-1"))) and total() == first
+
+
+def test_rollup_of_two_writers(spark, tmp_path, odd):
+    """Two writers that both saw the batch missing: one folder is published, once."""
+    changes = rollups.signed(after=rollups.counted(odd, "words-1"))
+    a, b = (rollups.Rollup(spark, str(tmp_path / "r")) for _ in range(2))
+    late = b._publish
+
+    def publish(staged, name):
+        a.commit("x", changes)
+        return late(staged, name)
+
+    b._publish = publish
+    assert not b.commit("x", changes) and sum(r.documents for r in a.totals().collect()) == 10
+    cut = rollups.Rollup(spark, str(tmp_path / "s"))
+    changes.write.parquet(str(tmp_path / "s" / "_staged-broken"))  # a writer that died before the rename
+    assert cut.committed() == set() and cut.commit("x", changes)
+
+
+def test_rollup_of_real_tokens(spark, odd):
+    import base64
+
+    import tiktoken
+
+    def library(file):
+        ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, open(f"/opt/tokenizers/{file}", "rb"))}
+        return tiktoken.Encoding("x", pat_str=rollups.CUTS, mergeable_ranks=ranks, special_tokens={}).encode_ordinary
+
+    one, two = library("byte_bpe_50k.tiktoken"), library("byte_bpe_multi_50k.tiktoken")
+    docs = spark.read.parquet(f"{SF}/documents.parquet").orderBy("doc_id").collect()
+    want, seen = {}, set()
+    for d in docs:
+        if d.text in seen:
+            continue
+        seen.add(d.text)
+        for version, n in (("bytes-50k", len(one(d.text))), ("bytes-multi-50k", len(two(re.sub("[0-9]+", "", d.text))))):
+            was = want.get((d.source, d.lang, version), (0, 0))
+            want[d.source, d.lang, version] = (was[0] + 1, was[1] + n)
+    got = {(r.source, r.lang, r.version): (r.documents, r.tokens) for r in queries.op6_token_rollups(spark, SF).collect()}
+    assert got == want
+    counts = rollups.token_counts(odd.select("doc_id", "text"), {"n": ("pieces-32k", "text")}).collect()
+    enc = pieces.Encoder(pieces.load_vocabulary(MODEL))
+    assert sorted(r.n for r in counts) == sorted(len(enc.encode(r.text or "")) // 4 for r in odd.collect())
 
 
 def test_chat(spark):
