@@ -90,6 +90,13 @@ def pattern_rollups(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op7_chat_perspectives(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every dialogue rendered from each perspective, in parts."""
+    rows = store(chat.rotate_perspectives(read_table(spark, sf_dir, "conversations")), "perspectives")
+    return chat.render(rows).select("conv_id", "perspective", "part", "slice", "start", "text", "spans")
+
+
+def chat_turns(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same as rows of turns."""
     return chat.rotate_perspectives(read_table(spark, sf_dir, "conversations"))
 
 
@@ -116,7 +123,7 @@ def op10_licence_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     f.__name__: f
-    for f in (op1_mix_sources, op2_quality_fm, op3_simhash_golay, op4_line_dedup, op5_sentencepiece, op6_token_rollups, op7_chat_perspectives, op8_mpeg_audio, op9_threshold_topk, op10_licence_scan, topk_rows_scored, pattern_rollups)
+    for f in (op1_mix_sources, op2_quality_fm, op3_simhash_golay, op4_line_dedup, op5_sentencepiece, op6_token_rollups, op7_chat_perspectives, op8_mpeg_audio, op9_threshold_topk, op10_licence_scan, topk_rows_scored, pattern_rollups, chat_turns)
 }
 
 

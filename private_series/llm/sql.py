@@ -73,16 +73,35 @@ images AS (
 SELECT source, lang, version, count(*)::BIGINT AS documents, sum(tokens)::BIGINT AS tokens FROM images GROUP BY ALL
 """
 
-CHAT = """
-WITH said AS (SELECT conv_id, turn, coalesce(role, 'unknown') AS speaker, coalesce(text, '') AS content FROM conversations),
-people AS (SELECT DISTINCT conv_id, speaker AS perspective FROM said),
-heads AS (
-  SELECT said.*, perspective, CASE WHEN speaker = perspective THEN 'assistant' ELSE 'user' END AS role,
-         '<|im_start|>' || CASE WHEN speaker = perspective THEN 'assistant' ELSE 'user name=' || speaker END || chr(10) AS head
-  FROM said JOIN people ON said.conv_id IS NOT DISTINCT FROM people.conv_id)
-SELECT conv_id, perspective, turn, role, speaker AS name, content, head || content || '<|im_end|>' || chr(10) AS segment,
-       length(head)::INT AS mask_start, (length(head) + CASE WHEN role = 'assistant' THEN length(content) + 10 ELSE 0 END)::INT AS mask_end
-FROM heads
+TURNS = r"""
+WITH said AS (
+  SELECT conv_id, turn, coalesce(role, 'unknown') AS speaker,
+         replace(replace(regexp_replace(coalesce(role, 'unknown'), '<(\\*)\|', '<\\\1|', 'g'), chr(10), '\n'), chr(13), '\r') AS name,
+         regexp_replace(coalesce(text, ''), '<(\\*)\|', '<\\\1|', 'g') AS content
+  FROM conversations),
+people AS (SELECT DISTINCT conv_id, speaker AS perspective FROM said WHERE speaker <> 'system'),
+roles AS (
+  SELECT said.*, perspective, CASE WHEN speaker = 'system' THEN 'system' WHEN speaker = perspective THEN 'assistant' ELSE 'user' END AS role
+  FROM said JOIN people ON said.conv_id IS NOT DISTINCT FROM people.conv_id),
+heads AS (SELECT *, '<|im_start|>' || role || CASE WHEN role = 'user' THEN ' name=' || name ELSE '' END || chr(10) AS head FROM roles),
+turns AS (
+  SELECT conv_id, perspective, turn, role, name, content, head || content || '<|im_end|>' || chr(10) AS segment,
+         length(head)::INT AS mask_start, (length(head) + CASE WHEN role = 'assistant' THEN length(content) + 10 ELSE 0 END)::INT AS mask_end
+  FROM heads)
+"""
+CHAT_TURNS = TURNS + "SELECT * FROM turns"
+CHAT = TURNS + """,
+placed AS (
+  SELECT *, (turn // 64)::BIGINT AS part,
+         coalesce(sum(length(segment)) OVER (PARTITION BY conv_id, perspective, turn // 64 ORDER BY turn, name, content ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0)::BIGINT AS off
+  FROM turns),
+parts AS (
+  SELECT conv_id, perspective, part, string_agg(segment, '' ORDER BY turn, name, content) AS text,
+         coalesce(string_agg((off + mask_start) || '-' || (off + mask_end), ',' ORDER BY turn, name, content) FILTER (WHERE mask_end > mask_start), '') AS spans
+  FROM placed GROUP BY ALL)
+SELECT conv_id, perspective, part, 0 AS slice,
+       coalesce(sum(length(text)) OVER (PARTITION BY conv_id, perspective ORDER BY part ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0)::BIGINT AS start, text, spans
+FROM parts
 """
 
 TOPK = """
@@ -98,4 +117,4 @@ FROM scored QUALIFY rank <= 10
 
 
 def oracle_sql() -> dict[str, str]:
-    return {"op1_mix_sources": MIX, "op4_line_dedup": LINES, "pattern_rollups": ROLLUP, "op7_chat_perspectives": CHAT, "op9_threshold_topk": TOPK}
+    return {"op1_mix_sources": MIX, "op4_line_dedup": LINES, "pattern_rollups": ROLLUP, "op7_chat_perspectives": CHAT, "chat_turns": CHAT_TURNS, "op9_threshold_topk": TOPK}
