@@ -1,9 +1,10 @@
 """MPEG audio in binary columns: parsing, and a container of frames for any payload.
 
-``parse_mpeg`` reads a stream as players must: it skips an ID3v2 tag, looks for frame headers, accepts one
-only if its length leads to another header of the same kind or to the end, resynchronises after
-damage, verifies the checksum of protected layer III frames, reads the table of a variable-bitrate header (either kind), and gives exact
-durations (samples and sample rate, not rounded seconds) and the byte offset of every frame for seeking.
+``parse_mpeg`` reads a stream as players must: it reads an ID3v2 tag (2.2 to 2.4) at the start and an ID3v1 tag at the end, looks for frame
+headers, accepts one only if its length leads to another header of the same kind or to the end, resynchronises after
+damage, verifies the checksum of protected frames of all three layers, reads the table of a variable-bitrate header (either kind, with encoder
+delay and padding where given), and gives exact durations (samples and sample rate, not rounded seconds) and the byte offset of every frame for
+seeking.
 
 ``store_payload`` puts bytes, 576 a frame, into the main data of MPEG-2 layer III frames, so any column
 of texts can be carried, checked and read back without loss.
@@ -20,12 +21,13 @@ from collections.abc import Iterator
 from dataclasses import dataclass, field
 from functools import cache
 
-import numpy as np
-import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
+from pyspark.sql.types import StructType
 
-UNIT = 576
+from private_series.llm.common import utf8
+
+UNIT, ROWS = 576, 500
 #: Fixed values of the format: kilobits a second by (MPEG-1?, layer) and index 1 to 14; hertz by version bits and index.
 BITRATES = {
     (True, 1): (32, 64, 96, 128, 160, 192, 224, 256, 288, 320, 352, 384, 416, 448),
@@ -49,11 +51,14 @@ def _crc_table() -> tuple[int, ...]:
     return tuple(out)
 
 
-def crc16(data: bytes, r: int = 0xFFFF) -> int:
-    """The format's checksum: polynomial x^16 + x^15 + x^2 + 1, all ones at first."""
-    table = _crc_table()
-    for x in data:
+def crc16(data: bytes, r: int = 0xFFFF, bits: int | None = None) -> int:
+    """The format's checksum: polynomial x^16 + x^15 + x^2 + 1, all ones at first; of the first ``bits`` bits of data."""
+    table, whole = _crc_table(), len(data) if bits is None else bits // 8
+    for x in data[:whole]:
         r = (r << 8 & 0xFFFF) ^ table[r >> 8 ^ x]
+    for k in range(0 if bits is None else bits % 8):
+        top = (r >> 15) ^ (data[whole] >> (7 - k) & 1)
+        r = (r << 1 & 0xFFFF) ^ (0x8005 if top else 0)
     return r
 
 
@@ -67,6 +72,36 @@ class Header:
     mono: bool
     length: int
     samples: int
+    joint: int = 32  # first subband that both channels share (layers I and II)
+
+    @property
+    def bands(self) -> tuple[int, ...]:
+        """Bits of the allocation of each subband (layers I and II)."""
+        if self.layer == 1:
+            return (4,) * 32
+        if self.version != 3:
+            return (4,) * 4 + (3,) * 7 + (2,) * 19
+        each = self.kbps if self.mono else self.kbps // 2
+        if each < 56:
+            return (4,) * 2 + (3,) * (10 if self.rate == 32000 else 6)
+        return (4,) * 11 + (3,) * 12 + (2,) * (7 if each >= 96 and self.rate != 48000 else 4)
+
+    def guarded(self, body: bytes) -> int:
+        """Bits behind the checksum that it covers."""
+        if self.layer == 3:
+            return 8 * self.side
+        channels = [1 if self.mono or k >= self.joint else 2 for k in range(len(self.bands))]
+        bits = sum(n * c for n, c in zip(self.bands, channels, strict=True))
+        if self.layer == 1:
+            return bits
+        # layer II: two more bits for each channel of a subband that has any bits allocated
+        number, at, more = int.from_bytes(body[: (bits + 7) // 8].ljust((bits + 7) // 8, b"\0"), "big"), (bits + 7) // 8 * 8, 0
+        for n, c in zip(self.bands, channels, strict=True):
+            for _ in range(c):
+                at -= n
+                if number >> at & ((1 << n) - 1):
+                    more += 2 if c == 2 or self.mono else 4
+        return bits + more
 
     @property
     def side(self) -> int:
@@ -89,7 +124,8 @@ def header(word: int) -> Header | None:
     kbps, hertz, pad = BITRATES[version == 3, layer][index - 1], RATES[version][rate], word >> 9 & 1
     samples = 384 if layer == 1 else 576 if layer == 3 and version != 3 else 1152
     length = (12 * kbps * 1000 // hertz + pad) * 4 if layer == 1 else samples // 8 * kbps * 1000 // hertz + pad
-    return Header(version, layer, not word >> 16 & 1, kbps, hertz, (word >> 6 & 3) == 3, length, samples)
+    mode = word >> 6 & 3
+    return Header(version, layer, not word >> 16 & 1, kbps, hertz, mode == 3, length, samples, 4 * (1 + (word >> 4 & 3)) if mode == 1 else 32)
 
 
 @dataclass
@@ -108,6 +144,12 @@ class Stream:
     kbps_max: int = 0
     vbr: dict | None = None
 
+    @property
+    def played(self) -> int:
+        """Samples without the encoder's delay and padding."""
+        vbr = self.vbr or {}
+        return max(0, self.samples - vbr.get("delay", 0) - vbr.get("padding", 0))
+
     def seek(self, sample: int) -> int | None:
         """Offset of the frame that holds a sample; the last frame beyond the end, None without frames."""
         if not self.offsets:
@@ -119,19 +161,48 @@ def _syncsafe(b: bytes) -> int:
     return b[0] << 21 | b[1] << 14 | b[2] << 7 | b[3]
 
 
+_ENCODINGS = ("latin-1", "utf-16", "utf-16-be", "utf-8")
+_OLD = (("title", 3, 33), ("artist", 33, 63), ("album", 63, 93), ("year", 93, 97), ("comment", 97, 127))
+
+
+def _joined(data: bytes) -> bytes:
+    """Without the zero bytes that keep tags from looking like frames."""
+    return data.replace(b"\xff\x00", b"\xff")
+
+
 def _tags(data: bytes) -> tuple[dict[str, str], int]:
-    """Text frames of an ID3v2 tag at the start, and its length."""
-    if data[:3] != b"ID3" or len(data) < 10:
+    """Text frames of an ID3v2 tag (2.2, 2.3 or 2.4) at the start, and its length."""
+    if data[:3] != b"ID3" or len(data) < 10 or not 2 <= data[3] <= 4 or max(data[6:10]) > 127:
         return {}, 0
-    end, at, out = 10 + _syncsafe(data[6:10]), 10, {}
-    size = _syncsafe if data[3] >= 4 else lambda b: int.from_bytes(b, "big")
-    while at + 10 <= min(end, len(data)) and data[at]:
-        n = size(data[at + 4 : at + 8])
-        body = data[at + 10 : at + 10 + n]
-        if data[at : at + 1] == b"T" and body:
-            out[data[at : at + 4].decode("latin-1")] = body[1:].decode(("latin-1", "utf-16", "utf-16-be", "utf-8")[body[0] & 3], "replace").rstrip("\0")
-        at += 10 + n
-    return out, end + 10 * bool(data[5] & 16)
+    version, flags, end, out = data[3], data[5], 10 + _syncsafe(data[6:10]), {}
+    body = data[10:end]
+    if flags & 128 and version < 4:
+        body = _joined(body)
+    at, wide = 0, 3 if version == 2 else 4
+    if flags & 64 and version > 2 and len(body) >= 4:  # extended header
+        at = _syncsafe(body[:4]) if version == 4 else 4 + int.from_bytes(body[:4], "big")
+    head = 2 * wide + (2 if version > 2 else 0)
+    while at + head <= len(body) and body[at]:
+        name, raw = body[at : at + wide], body[at + wide : at + 2 * wide]
+        n = _syncsafe(raw) if version == 4 else int.from_bytes(raw, "big")
+        text, form = body[at + head : at + head + n], body[at + head - 1] if version == 4 else 0
+        if form & 1:
+            text = text[4:]  # length before unsynchronisation
+        if form & 2 or flags & 128 and version == 4:
+            text = _joined(text)
+        if name[:1] == b"T" and text and not form & 12:  # packed or locked texts stay unread
+            out[name.decode("latin-1")] = text[1:].decode(_ENCODINGS[text[0] & 3], "replace").rstrip("\0")
+        at += head + n
+    return out, end + 10 * bool(flags & 16)
+
+
+def _old_tags(data: bytes) -> dict[str, str]:
+    """Fields of an ID3v1 tag of 128 bytes."""
+    out = {f"v1 {name}": data[a:b].split(b"\0")[0].decode("latin-1").rstrip() for name, a, b in _OLD}
+    if data[125] == 0 and data[126]:
+        out["v1 track"] = str(data[126])
+    out["v1 genre"] = str(data[127])
+    return {k: v for k, v in out.items() if v}
 
 
 def _vbr(data: bytes, at: int, h: Header) -> dict | None:
@@ -151,6 +222,11 @@ def _vbr(data: bytes, at: int, h: Header) -> dict | None:
             p += 4
     if flags & 4:
         out["toc"] = data[p : p + 100]
+        p += 100
+    p += 4 * bool(flags & 8)
+    if data[p : p + 3] in (b"LAM", b"Lav") and p + 24 <= at + h.length:  # encoder's name, then delay and padding of 12 bits each
+        trim = int.from_bytes(data[p + 21 : p + 24], "big")
+        out |= {"delay": trim >> 12, "padding": trim & 0xFFF}
     return out
 
 
@@ -163,6 +239,7 @@ def parse_mpeg(data: bytes) -> Stream:
     kind, synced = None, False
     while at + 4 <= end:
         if at == closing:
+            out.tags |= _old_tags(data[closing:])
             end = closing
             break
         h = header(int.from_bytes(data[at : at + 4], "big"))
@@ -182,9 +259,10 @@ def parse_mpeg(data: bytes) -> Stream:
             kind, out.rate = h.kind, h.rate
         if h.protected:
             stored = int.from_bytes(data[at + 4 : at + 6], "big")
-            if h.layer == 3:
-                ok = crc16(data[at + 6 : at + 6 + h.side], crc16(data[at + 2 : at + 4])) == stored
-                out.checked, out.damaged = out.checked + ok, out.damaged + (not ok)
+            body = data[at + 6 : nxt]
+            bits = min(h.guarded(body), 8 * len(body))
+            ok = crc16(body, crc16(data[at + 2 : at + 4]), bits) == stored
+            out.checked, out.damaged = out.checked + ok, out.damaged + (not ok)
         table = _vbr(data, at, h) if not out.offsets and out.vbr is None else None
         if table is not None:
             out.vbr = table | {"at": at}
@@ -250,51 +328,73 @@ def read_payload(media: bytes, stream: Stream | None = None) -> bytes:
     return b"".join([media[at + 6 + _SIDE : at + 6 + _SIDE + UNIT] for at in stream.offsets])
 
 
+def _added(df: DataFrame, columns: str, drop: tuple[str, ...], add) -> DataFrame:
+    """df with columns made from rows by ``add(batch, first, last)``, in small batches, for media are large; drop: columns left out."""
+    made = StructType.fromDDL(columns)
+    new = made.fieldNames()
+    kept = [c for c in df.columns if c not in drop and c not in new]
+    schema = StructType([df.schema[c] for c in kept] + list(made.fields))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for first in range(0, len(b), ROWS):
+                part = b.slice(first, ROWS)
+                yield pa.RecordBatch.from_arrays([*(part.column(c) for c in kept), *add(part)], [*kept, *new])
+
+    return df.mapInArrow(run, schema)
+
+
 def media_column(docs: DataFrame, text: str = "text", name: str = "media") -> DataFrame:
     """docs with each text (null: empty) stored as an MPEG stream, and n_bytes, its length before padding."""
 
-    @F.pandas_udf("binary")
-    def store(texts: pd.Series) -> pd.Series:
-        return pd.Series([store_payload(padded(t.encode())) for t in texts], dtype=object)
+    def add(b: pa.RecordBatch) -> list[pa.Array]:
+        texts = [t or b"" for t in utf8(b.column(text))]
+        return [pa.array([len(t) for t in texts], pa.int64()), pa.array([store_payload(padded(t)) for t in texts], pa.binary())]
 
-    content = F.coalesce(F.col(text), F.lit(""))
-    return docs.withColumn("n_bytes", F.octet_length(content).cast("long")).withColumn(name, store(content))
+    return _added(docs, f"n_bytes bigint, {name} binary", (), add)
 
 
-PROBE = "frames int, samples long, rate int, kbps_min int, kbps_max int, checked int, damaged int, skipped long, vbr_frames long, vbr_bytes long, tags map<string,string>, offsets array<long>"
+PROBE = "frames int, samples bigint, played bigint, rate int, kbps_min int, kbps_max int, checked int, damaged int, skipped bigint, vbr_frames bigint, vbr_bytes bigint, tags map<string,string>, offsets array<bigint>"
 
 
-def probe_media(df: DataFrame, media: str = "media", name: str = "mpeg") -> DataFrame:
-    """df with what parsing each binary value gives (struct of PROBE; null for null)."""
+def _probed(s: Stream) -> dict:
+    vbr = s.vbr or {}
+    return {
+        "frames": len(s.offsets), "samples": s.samples, "played": s.played, "rate": s.rate, "kbps_min": s.kbps_min, "kbps_max": s.kbps_max, "checked": s.checked, "damaged": s.damaged, "skipped": s.skipped,
+        "vbr_frames": vbr.get("frames"), "vbr_bytes": vbr.get("bytes"), "tags": list(s.tags.items()), "offsets": s.offsets,
+    }
 
-    @F.pandas_udf(PROBE)
-    def probe(values: pd.Series) -> pd.DataFrame:
-        rows = []
-        for v in values:
-            s = None if v is None else parse_mpeg(v)
-            rows.append([None] * 12 if s is None else [len(s.offsets), s.samples, s.rate, s.kbps_min, s.kbps_max, s.checked, s.damaged, s.skipped, (s.vbr or {}).get("frames"), (s.vbr or {}).get("bytes"), s.tags, s.offsets])
-        return pd.DataFrame(rows, columns=["frames", "samples", "rate", "kbps_min", "kbps_max", "checked", "damaged", "skipped", "vbr_frames", "vbr_bytes", "tags", "offsets"], dtype=object)
 
-    return df.withColumn(name, probe(F.col(media)))
+_ARROW = pa.struct([("frames", pa.int32()), ("samples", pa.int64()), ("played", pa.int64()), *((c, pa.int32()) for c in ("rate", "kbps_min", "kbps_max", "checked", "damaged")), *((c, pa.int64()) for c in ("skipped", "vbr_frames", "vbr_bytes")), ("tags", pa.map_(pa.string(), pa.string())), ("offsets", pa.list_(pa.int64()))])
 
 
-DIGEST = "payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string"
+def probe_media(df: DataFrame, media: str = "media", name: str = "mpeg") -> DataFrame:
+    """df with what parsing each binary value gives (struct of PROBE; null for null): exact duration is played / rate, offsets are for seeking."""
+
+    def add(b: pa.RecordBatch) -> list[pa.Array]:
+        return [pa.array([None if v is None else _probed(parse_mpeg(v)) for v in b.column(media).to_pylist()], _ARROW)]
+
+    return _added(df, f"{name} struct<{', '.join(c.replace(' ', ': ') for c in PROBE.split(', '))}>", (), add)
 
 
-def media_digest(df: DataFrame, media: str = "media", name: str = "digest") -> DataFrame:
-    """df with digests of the payload read back from each stream, of the stream, and of its features (struct of DIGEST)."""
+DIGEST = "payload_bytes bigint, payload_sha256 string, tail_crc32 bigint, media_bytes bigint, media_sha256 string, feature string, frames int, samples bigint, rate int, offsets array<bigint>"
 
-    @F.pandas_udf(DIGEST)
-    def digest(parts: Iterator[pd.Series]) -> Iterator[pd.DataFrame]:
-        for values in parts:
-            rows = []
-            for v in values:
-                s = parse_mpeg(v)
-                payload = read_payload(v, s)
-                seek = zlib.crc32(np.array(s.offsets, "<i8").tobytes())
-                whole = bool(s.vbr) and s.vbr["frames"] == len(s.offsets) and s.vbr["bytes"] == sum(s.lengths)
-                feature = f"frames={len(s.offsets)};samples={s.samples};rate={s.rate};kbps={s.kbps_min}-{s.kbps_max};checked={s.checked};damaged={s.damaged};skipped={s.skipped};table={'ok' if whole else 'bad'};seek={seek:08x}"
-                rows.append((len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-32:]), len(v), hashlib.sha256(v).hexdigest(), feature))
-            yield pd.DataFrame(rows, columns=[x.split()[0] for x in DIGEST.split(", ")])
 
-    return df.withColumn(name, digest(F.col(media)))
+def media_digest(df: DataFrame, media: str = "media") -> DataFrame:
+    """df with the columns of DIGEST in place of the media: the payload read back from each stream, the stream, its duration and seek offsets."""
+
+    def add(b: pa.RecordBatch) -> list[pa.Array]:
+        rows = []
+        for v in b.column(media).to_pylist():
+            if v is None:
+                rows.append((None,) * 10)
+                continue
+            s = parse_mpeg(v)
+            payload = read_payload(v, s)
+            whole = bool(s.vbr) and s.vbr["frames"] == len(s.offsets) and s.vbr["bytes"] == sum(s.lengths)
+            feature = f"frames={len(s.offsets)};samples={s.samples};rate={s.rate};kbps={s.kbps_min}-{s.kbps_max};checked={s.checked};damaged={s.damaged};skipped={s.skipped};table={'ok' if whole else 'bad'}"
+            rows.append((len(payload), hashlib.sha256(payload).hexdigest(), zlib.crc32(payload[-32:]), len(v), hashlib.sha256(v).hexdigest(), feature, len(s.offsets), s.samples, s.rate, s.offsets))
+        kinds = [pa.int64(), pa.string(), pa.int64(), pa.int64(), pa.string(), pa.string(), pa.int32(), pa.int64(), pa.int32(), pa.list_(pa.int64())]
+        return [pa.array([r[k] for r in rows], t) for k, t in enumerate(kinds)]
+
+    return _added(df, DIGEST, (media,), add)

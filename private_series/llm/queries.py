@@ -101,8 +101,8 @@ def chat_turns(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op8_mpeg_audio(spark: SparkSession, sf_dir: str) -> DataFrame:
-    media = mpeg.media_column(read_table(spark, sf_dir, "documents").select("doc_id", "text")).drop("text")
-    return mpeg.media_digest(media).select("doc_id", "n_bytes", "digest.*")
+    media = mpeg.media_column(read_table(spark, sf_dir, "documents").select("doc_id", "text"))
+    return mpeg.media_digest(media.drop("text"))
 
 
 def op9_threshold_topk(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -426,13 +426,125 @@ def test_mpeg(spark, odd, none):
     assert vbri.vbr == {"bytes": 7000, "frames": 9, "run": 5, "runs": [400, 800], "at": 0} and len(vbri.offsets) == len(s.offsets)
     assert mpeg.parse_mpeg(b"").seek(5) is None and s.seek(0) == s.offsets[0]
     assert mpeg.header(0xFFFB9064).length == 417 and mpeg.header(0xFFFB9064).rate == 44100
-    got = {r.doc_id: r for r in mpeg.media_digest(mpeg.media_column(odd)).select("doc_id", "n_bytes", "digest.*", "size").collect()}
+    got = {r.doc_id: r for r in mpeg.media_digest(mpeg.media_column(odd)).collect()}
+    assert all(r.samples == 576 * r.frames == 576 * len(r.offsets) and r.rate == 16000 for r in got.values()) and got[1].size == "x"
     assert got[4].payload_sha256 == hashlib.sha256(b"\xff" * 576).hexdigest() and got[3].n_bytes == 0 and got[6].payload_bytes == 150336
     probe = mpeg.probe_media(mpeg.media_column(odd)).select("mpeg.frames", "mpeg.tags").first()
     assert probe.frames >= 1 and probe.tags == {"TIT2": "frame payload"}
     assert mpeg.media_column(none).count() == 0
 
 
+def bits(data):
+    return "".join(f"{x:08b}" for x in data)
+
+
+def plain_crc(stream):
+    """The checksum bit by bit, as a division of polynomials."""
+    r = [1] * 16
+    for x in stream:
+        top = r.pop(0) ^ int(x)
+        r.append(0)
+        if top:
+            for k in (0, 13, 15):
+                r[k] ^= 1
+    return int("".join(map(str, r)), 2)
+
+
+def plain_parse(data):
+    """(offset, samples, rate, checksum right?) of the frames of a clean stream after ID3v2, from bit strings alone."""
+    at = 10 + int("".join(f"{x:07b}" for x in data[6:10]), 2) if data[:3] == b"ID3" else 0
+    rates = {"11": (44100, 48000, 32000), "10": (22050, 24000, 16000)}
+    kilobits = {("11", "11"): range(32, 449, 32), ("10", "01"): (8, 16, 24, 32, 40, 48, 56, 64, 80, 96, 112, 128, 144, 160), ("11", "10"): (32, 48, 56, 64, 80, 96, 112, 128, 160, 192, 224, 256, 320, 384)}
+    out = []
+    while at < len(data):
+        b = bits(data[at : at + 4])
+        assert b[:11] == "1" * 11
+        version, layer = b[11:13], b[13:15]
+        rate, kbps = rates[version][int(b[20:22], 2)], kilobits[version, layer][int(b[16:20], 2) - 1]
+        samples = 384 if layer == "11" else 576 if layer == "01" and version == "10" else 1152
+        size = samples // 8 * kbps * 1000 // rate + int(b[22]) if layer != "11" else 4 * (12 * kbps * 1000 // rate + int(b[22]))
+        body, mono = bits(data[at + 6 : at + size]), b[24:26] == "11"
+        if layer == "01":
+            covered = body[: 8 * (9 if mono else 17)]
+        elif layer == "11":
+            covered = body[: 4 * 32 * (1 if mono else 2)]
+        else:  # stereo of at least 96 kilobits a channel: 30 subbands
+            widths = [4] * 11 + [3] * 12 + [2] * 7
+            pos, used = 0, 0
+            for w in widths:
+                for _ in "lr":
+                    used += "1" in body[pos : pos + w]
+                    pos += w
+            covered = body[: pos + 2 * used]
+        right = plain_crc(b[16:] + covered) == int(bits(data[at + 4 : at + 6]), 2) if b[15] == "0" else None
+        out.append((at, samples, rate, right))
+        at += size
+    return out
+
+
+def guarded_frame(word, body_bits, seed):
+    """A protected frame with random contents and the right checksum over body_bits."""
+    h = mpeg.header(word)
+    body = bytes(random.Random(seed).randrange(256) for _ in range(h.length - 6))
+    return word.to_bytes(4, "big") + plain_crc(bits(word.to_bytes(4, "big"))[16:] + bits(body)[: body_bits(body)]).to_bytes(2, "big") + body
+
+
+def test_mpeg_against_plain_parser(spark):
+    for text in (b"", b"x" * 3000, bytes(range(256)) * 9):
+        media = mpeg.store_payload(mpeg.padded(text))
+        s, plain = mpeg.parse_mpeg(media), plain_parse(media)
+        assert all(x[3] for x in plain) and [x[0] for x in plain[1:]] == s.offsets  # the first holds the table
+        assert s.samples == sum(x[1] for x in plain[1:]) and {x[2] for x in plain} == {s.rate}
+    one = 0xFFFE << 16 | 4 << 12  # layer I, protected, stereo
+    two = 0xFFFC << 16 | 10 << 12  # layer II, 192 kilobits, stereo
+
+    def layer_two(body):
+        b, pos, used = bits(body), 0, 0
+        for w in [4] * 11 + [3] * 12 + [2] * 7:
+            for _ in "lr":
+                used, pos = used + ("1" in b[pos : pos + w]), pos + w
+        return pos + 2 * used
+
+    for word, cover in ((one, lambda body: 256), (two, layer_two)):
+        stream = b"".join(guarded_frame(word, cover, k) for k in range(5))
+        s, plain = mpeg.parse_mpeg(stream), plain_parse(stream)
+        assert s.checked == 5 and s.damaged == 0 and [x[0] for x in plain] == s.offsets and all(x[3] for x in plain) and s.samples == sum(x[1] for x in plain)
+        bad = bytearray(stream)
+        bad[s.offsets[2] + 7] ^= 1
+        assert mpeg.parse_mpeg(bytes(bad)).damaged == 1
+
+
+def test_mpeg_tags():
+    frames = mpeg.store_payload(mpeg.padded(b"z" * 2000))
+    frames = frames[mpeg.parse_mpeg(frames).vbr["at"] :]
+    size = lambda n: bytes(n >> k & 127 for k in (21, 14, 7, 0))
+    text = b"\x03caf\xc3\xa9"
+    tag22 = b"TT2" + len(text).to_bytes(3, "big") + text
+    tag23 = b"TIT2" + len(text).to_bytes(4, "big") + b"\0\0" + text
+    tag24 = b"TIT2" + size(len(text)) + b"\0\0" + text
+    wide = b"\x01\xff\xfe" + "ÿ".encode("utf-16-le")
+    held = b"TALB" + len(wide).to_bytes(4, "big") + b"\0\0" + wide
+    loose = held.replace(b"\xff", b"\xff\x00")
+    cases = [
+        (b"ID3\x02\0\0" + size(len(tag22)) + tag22, {"TT2": "café"}),
+        (b"ID3\x03\0\0" + size(len(tag23) + 5) + tag23 + bytes(5), {"TIT2": "café"}),
+        (b"ID3\x03\0\x40" + size(10 + len(tag23)) + (6).to_bytes(4, "big") + bytes(6) + tag23, {"TIT2": "café"}),
+        (b"ID3\x04\0\x40" + size(6 + len(tag24)) + size(6) + b"\x01\0" + tag24, {"TIT2": "café"}),
+        (b"ID3\x03\0\x80" + size(len(loose)) + loose, {"TALB": "ÿ"}),
+    ]
+    for tag, want in cases:
+        s = mpeg.parse_mpeg(tag + frames)
+        assert s.tags == want and s.skipped == 0 and s.vbr["at"] == len(tag)
+    old = b"TAG" + b"Song".ljust(30, b"\0") + b"Band".ljust(30) + bytes(30) + b"1999" + b"note".ljust(28, b"\0") + b"\0\x07" + b"\x11"
+    s = mpeg.parse_mpeg(frames + old)
+    assert s.tags == {"v1 title": "Song", "v1 artist": "Band", "v1 year": "1999", "v1 comment": "note", "v1 track": "7", "v1 genre": "17"} and s.skipped == 0
+    head = frames[:4]
+    table = b"Info" + (15).to_bytes(4, "big") + (2).to_bytes(4, "big") + bytes(4) + bytes(100) + bytes(4) + b"LAME3.100" + bytes(12) + (576 << 12 | 288).to_bytes(3, "big")
+    info = mpeg._frame(13, b"\0" * 0 + table)
+    s = mpeg.parse_mpeg(info + frames[len(info) :])
+    assert head and (s.vbr["delay"], s.vbr["padding"]) == (576, 288) and s.played == s.samples - 864
+
+
 def brute_top(vectors, k):
     ints = {i: np.floor(np.array(v) * 1024).astype(int) for i, v in vectors.items()}
     return {i: sorted((-int(ints[i] @ ints[j]), j) for j in ints if j != i)[:k] for i in ints if i % 100 == 0}
