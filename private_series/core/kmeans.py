@@ -76,6 +76,14 @@ def distance(a_ids, a, b_ids, b, metric: str = "max") -> float:
     return max(d) if metric == "max" else sum(d) / len(d)
 
 
+def has_converged(old: DataFrame, new: DataFrame, theta: float, metric: str = "max") -> DataFrame:
+    """One row (moved, converged) for two tables of centroids (cluster_id, centroid): the distance between those of one id."""
+    a, b = old.select("cluster_id", F.col("centroid").alias("a")), new.select("cluster_id", F.col("centroid").alias("b"))
+    d = F.sqrt(F.aggregate(F.zip_with("a", "b", lambda x, y: (x - y) * (x - y)), F.lit(0.0), lambda s, x: s + x))
+    moved = a.join(b, "cluster_id").agg((F.max if metric == "max" else F.avg)(d).alias("moved"))
+    return moved.select("moved", F.coalesce(F.col("moved") <= theta, F.lit(False)).alias("converged"))
+
+
 def totals_of(series: DataFrame, sets: list[tuple[list[int], np.ndarray]], absent: list[tuple[str, float] | None] | None = None) -> list[tuple[np.ndarray, np.ndarray, np.ndarray]]:
     """(sums, counts, squares) of every centroid of each set, in the order of its ids, from one scan; zeros where no series came."""
     n, found = sets[0][1].shape[1], {}

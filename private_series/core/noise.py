@@ -20,12 +20,13 @@ def sum_sensitivity(n: int, d_min: float, d_max: float) -> float:
 
 def scales(n: int, p: PrivacyParams, eps: float) -> tuple[float, float]:
     """Laplace scales of the sum's entries and of the count, under the split of eps between them."""
-    s = sum_sensitivity(n, p.d_min, p.d_max)
+    c = p.contributions
+    s = sum_sensitivity(n, p.d_min, p.d_max) * c
     if p.count_budget == "joint":  # one release of n + 1 entries
-        return (s + 1) / eps, (s + 1) / eps
+        return (s + c) / eps, (s + c) / eps
     if p.count_budget == "split":
-        return s / (eps * (1 - p.count_share)), 1 / (eps * p.count_share)
-    return s / eps, 1 / eps  # costs 2 eps in all
+        return s / (eps * (1 - p.count_share)), c / (eps * p.count_share)
+    return s / eps, c / eps  # costs 2 eps in all
 
 
 def perturb_totals(sums: np.ndarray, counts: np.ndarray, scale: tuple[float, float], rng: np.random.Generator) -> tuple[np.ndarray, np.ndarray]:

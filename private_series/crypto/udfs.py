@@ -4,11 +4,15 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
+import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from private_series.crypto.scheme import PublicKey, encode
+from private_series.crypto.scheme import KeyShare, PublicKey, combine, decode, encode, partial_decrypt
+
+
+FAN = 32
 
 
 def seal(series: DataFrame, pk: PublicKey, digits: int = 6) -> DataFrame:
@@ -23,7 +27,7 @@ def seal(series: DataFrame, pk: PublicKey, digits: int = 6) -> DataFrame:
 
 
 def homomorphic_sum(sealed: DataFrame, pk: PublicKey) -> DataFrame:
-    """One row: entry-wise product of all ciphertexts, first inside each task, then over the tasks' products."""
+    """One row: entry-wise product of all ciphertexts, inside each task, then over FAN parts of the tasks' products, then over theirs."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         total: list[int] | None = None
@@ -35,10 +39,45 @@ def homomorphic_sum(sealed: DataFrame, pk: PublicKey) -> DataFrame:
             yield pa.RecordBatch.from_arrays([pa.array([[pk.bytes_of(x) for x in total]], pa.list_(pa.binary()))], ["sealed"])
 
     once = sealed.select("sealed").mapInArrow(run, "sealed array<binary>")
-    return once.repartition(1).mapInArrow(run, "sealed array<binary>")
+    return once.repartition(FAN).mapInArrow(run, "sealed array<binary>").repartition(1).mapInArrow(run, "sealed array<binary>")
 
 
 def seal_partition_sums(series: DataFrame, pk: PublicKey, n: int, digits: int = 6) -> DataFrame:
     """Sealed at the partition: one ciphertext vector a task.  Trusts the executor; for sizes at which sealing records is out of reach."""
     parts = series.groupBy(F.spark_partition_id().alias("series_id")).agg(F.array(*[F.sum(F.col("values")[j]) for j in range(n)]).alias("values"))
     return seal(parts.withColumn("series_id", F.col("series_id").cast("string")), pk, digits)
+
+
+def register_scheme(spark: SparkSession, pk: PublicKey, shares: list[KeyShare] = (), digits: int = 6) -> None:
+    """SQL functions under a key: seal(double), hadd(binary, binary), unseal_part(binary, share index), unseal(map of parts), and the aggregate hsum(binary).
+
+    Key shares stay inside the functions.  hsum takes a group in batches; sums over everything belong to ``homomorphic_sum``.
+    """
+    by_index = {s.index: s for s in shares}
+    number = lambda c: int.from_bytes(c, "big")
+
+    @F.pandas_udf("binary")
+    def seal_value(v: pd.Series) -> pd.Series:
+        return v.map(lambda x: None if x is None or x != x else pk.bytes_of(pk.encrypt(encode(x, digits, pk.plain))))
+
+    @F.pandas_udf("binary")
+    def hadd(a: pd.Series, b: pd.Series) -> pd.Series:
+        return pd.Series([None if x is None or y is None else pk.bytes_of(pk.add(number(x), number(y))) for x, y in zip(a, b, strict=True)], dtype=object)
+
+    @F.pandas_udf("binary")
+    def unseal_part(c: pd.Series, share: pd.Series) -> pd.Series:
+        return pd.Series([None if x is None else pk.bytes_of(partial_decrypt(number(x), by_index[k], pk)[1]) for x, k in zip(c, share, strict=True)], dtype=object)
+
+    @F.pandas_udf("double")
+    def unseal(parts: pd.Series) -> pd.Series:
+        return parts.map(lambda m: None if m is None else decode(combine([(int(k), number(c)) for k, c in dict(m).items()], pk), digits, pk.plain))
+
+    @F.pandas_udf("binary")
+    def hsum(c: pd.Series) -> bytes:
+        total = pk.basis(0)
+        for x in c.dropna():
+            total = pk.add(total, number(x))
+        return pk.bytes_of(total)
+
+    for name, f in (("seal", seal_value), ("hadd", hadd), ("unseal_part", unseal_part), ("unseal", unseal), ("hsum", hsum)):
+        spark.udf.register(name, f)

@@ -27,6 +27,7 @@ class PrivacyParams:
     count_budget: str = "joint"  # "split": share of epsilon for the count; "independent": epsilon for each
     count_share: float = 0.1
     smoothing: int | None = None  # window minus one, even; None: off
+    contributions: int = 1  # series that one person may own; sensitivities are that many times one series'
 
 
 @dataclass(frozen=True)

@@ -14,7 +14,7 @@ from private_series.core import assign as asg
 from private_series.core import budget as bud
 from private_series.core import inertia, kmeans, noise, oracle, protocol, relational
 from private_series.crypto import scheme as cs
-from private_series.crypto.udfs import homomorphic_sum, seal, seal_partition_sums
+from private_series.crypto.udfs import homomorphic_sum, register_scheme, seal, seal_partition_sums
 from private_series.functions.register import register_all
 from private_series.functions.vectors import dist2, dot, norm2, smooth_circular, vec_sub
 from private_series.gossip import bounds, rounds
@@ -68,6 +68,29 @@ def cluster_totals(spark, sf_dir, fused=True):
     return t.select("cluster_id", F.col("cnt").cast("long").alias("cnt"), F.round("sumsq", 5).alias("sumsq"), *[F.round(F.col("sum")[j], 5).alias(f"s{j}") for j in (0, 10, 19)])
 
 
+def centroid_shift(spark, sf_dir, metric="max"):
+    """Convergence test of the first iteration as a query: how far the means are from the centroids they came from."""
+    s, c = first_centroids(spark, sf_dir, "points")
+    old = spark.createDataFrame([(i, x.tolist()) for i, x in enumerate(c)], "cluster_id int, centroid array<double>")
+    t = asg.assign_and_total(s, list(range(len(c))), c)
+    new = t.select("cluster_id", F.transform("sum", lambda x: x / F.col("cnt")).alias("centroid"))
+    return kmeans.has_converged(old, new, 0.1, metric).select(F.round("moved", 6).alias("moved"), "converged")
+
+
+def series_left_out(spark, sf_dir):
+    """Series of orders that can't be assigned: customers whose price is missing in a stretch count, rather than stop the run."""
+    s = order_profiles(spark, sf_dir).withColumn("values", F.transform("values", lambda x: F.when(x > 0, x)))
+    return asg.left_out(s, 8)
+
+
+def cluster_labels(spark, sf_dir):
+    """Customers' clusters with what is known of the customers: segment and region by cluster."""
+    s = stored(order_profiles(spark, sf_dir), "devices")
+    a = asg.assign(s, list(range(3)), np.array([[x] * 8 for x in LEVELS]))
+    c = load(spark, sf_dir, "customer", "c_custkey", "c_mktsegment")
+    return a.join(c, F.col("series_id").cast("long") == F.col("c_custkey")).groupBy("cluster_id", "c_mktsegment").agg(F.count(F.lit(1)).alias("n"))
+
+
 def cluster_describe(spark, sf_dir):
     s, c = first_centroids(spark, sf_dir, "points")
     d = asg.describe_clusters(asg.assign(s, list(range(len(c))), c), 2)
@@ -125,6 +148,10 @@ CORE: Q = {
     "cluster_totals": cluster_totals,
     "cluster_totals_builtin": partial(cluster_totals, fused=False),
     "cluster_describe": cluster_describe,
+    "cluster_labels": cluster_labels,
+    "centroid_shift": centroid_shift,
+    "centroid_shift_mean": partial(centroid_shift, metric="mean"),
+    "series_left_out": series_left_out,
     "inertia_points": inertia_identity,
     "inertia_profile": partial(inertia_identity, name="profile"),
     "inertia_growth": partial(inertia_identity, name="growth"),
@@ -431,6 +458,17 @@ def sealed_sum_all(spark, sf_dir):
     return opened_sum(spark, seal(order_profiles(spark, sf_dir), small_key()[0]))
 
 
+def sealed_sum_sql(spark, sf_dir):
+    """Seal, sum and open in SQL alone: the first entry of every customer's profile, by three of five shares."""
+    pk, _, shares = small_key()
+    register_scheme(spark, pk, shares)
+    order_profiles(spark, sf_dir).createOrReplaceTempView("order_profiles")
+    return spark.sql("""
+      WITH total AS (SELECT pmod(CAST(series_id AS BIGINT), 4) AS part, hsum(seal(values[0])) AS c FROM order_profiles GROUP BY 1),
+      opened AS (SELECT part, map(1, unseal_part(c, 1), 3, unseal_part(c, 3), 5, unseal_part(c, 5)) AS parts FROM total)
+      SELECT part, round(unseal(parts), 4) AS total FROM opened""")
+
+
 def sealed_sum_by_partition(spark, sf_dir):
     """The same sealed once a task: for sizes at which sealing each record is out of reach; trusts the executors."""
     return opened_sum(spark, seal_partition_sums(order_profiles(spark, sf_dir), small_key()[0], 8))
@@ -530,6 +568,7 @@ def collusion(spark, sf_dir):
 SEALED: Q = {
     "sealed_sum_all": sealed_sum_all,
     "sealed_sum_by_partition": sealed_sum_by_partition,
+    "sealed_sum_sql": sealed_sum_sql,
     "w11_sealed_protocol": sealed_protocol,
     "protocol_plain_scheme": partial(sealed_protocol, plain=True, iterations=2),
     "protocol_churn": partial(sealed_protocol, plain=True, churn=0.25, rounds=70),
@@ -542,17 +581,25 @@ _ORDER_SERIES = "SELECT o_custkey::VARCHAR AS series_id, list(round(least(1.0, c
 _SUM_ALL = f"SELECT (d - 1)::INT AS dim, round(sum(v[d]), 4) AS total FROM ({_ORDER_SERIES}), range(1, 9) r(d) GROUP BY d"
 
 
-def protocol_sql(iterations):
+def protocol_sql(iterations, final=None):
     """The clear means of each iteration from the flat centroids."""
     start = "c0 AS (" + " UNION ALL ".join(f"SELECT {i}::INT AS cid, list_transform(range(0, 8), lambda j: {x}::DOUBLE) AS v" for i, x in enumerate(LEVELS)) + ")"
-    final = " UNION ALL ".join(f"SELECT {i}::INT AS iteration, cid AS cluster_id, (d - 1)::INT AS dim, round(v[d], 4) AS value FROM c{i}, range(1, 9) r(d)" for i in range(1, iterations + 1))
+    final = final or " UNION ALL ".join(f"SELECT {i}::INT AS iteration, cid AS cluster_id, (d - 1)::INT AS dim, round(v[d], 4) AS value FROM c{i}, range(1, 9) r(d)" for i in range(1, iterations + 1))
     return oracle.kmeans(_ORDER_SERIES, 8, 3, iterations, final=final, start=start)
 
 
+_SHIFT = "SELECT round({f}(m), 6) AS moved, {f}(m) <= 0.1 AS converged FROM (SELECT sqrt(" + _D.format(n=2).replace("a.v[j]", "(sm[j] / cnt)") + ") AS m FROM t1 JOIN c0 c USING (cid))"
+CORE_SQL |= {
+    "centroid_shift": first_step_sql("points", _SHIFT.format(f="max")),
+    "centroid_shift_mean": first_step_sql("points", _SHIFT.format(f="avg")),
+    "series_left_out": f"SELECT sum(CASE WHEN len(list_filter(v, lambda x: x > 0)) < 8 THEN 1 ELSE 0 END)::BIGINT AS left_out, count(*) AS series FROM ({_ORDER_SERIES})",
+}
 SEALED_SQL = {
     **dict.fromkeys(("sealed_sum_all", "sealed_sum_by_partition"), _SUM_ALL),
+    "sealed_sum_sql": f"SELECT series_id::BIGINT % 4 AS part, round(sum(v[1]), 4) AS total FROM ({_ORDER_SERIES}) GROUP BY 1",
     **dict.fromkeys(("w11_sealed_protocol", "protocol_churn"), protocol_sql(1)),
     "protocol_plain_scheme": protocol_sql(2),
+    "cluster_labels": protocol_sql(1, "SELECT cid AS cluster_id, c_mktsegment, count(*) AS n FROM a1 JOIN customer ON c_custkey = series_id::BIGINT GROUP BY ALL"),
     "disclosure_audit": "SELECT * FROM (VALUES " + ", ".join(f"('{phase}', '{c}', '{why}')" for phase, cols in protocol.ALLOWED.items() for c, (_, why) in cols.items()) + ") t(phase, field, why) WHERE phase <> 'correction' OR field IN ('participant_id', 'best', 'payload', 'got', 'msgs')",
     "collusion_exposure": "SELECT c::INT AS colluders, (1 - c / 1000.0)::DOUBLE AS unknown_noise, c >= 100 AS can_open FROM (VALUES (0), (10), (99), (100), (500)) t(c)",
 }
@@ -721,16 +768,17 @@ def sink_formats(spark, sf_dir):
 
 
 def stream_result(stream, mode):
-    """All output of a stream over what is there now, gathered in the shared folder (append) or in memory (aggregates, update)."""
+    """All output of a stream over what is there now, gathered in the shared folder: appended, or the last whole result (complete)."""
     import uuid
 
     name, spark = f"stream_{uuid.uuid4().hex}", stream.sparkSession
+    path, writer = keep_until_exit(spark, name), stream.writeStream.option("checkpointLocation", keep_until_exit(spark, name + "-log")).trigger(availableNow=True)
     if mode == "append":
-        path = keep_until_exit(spark, name)
-        stream.writeStream.format("parquet").option("checkpointLocation", keep_until_exit(spark, name + "-log")).trigger(availableNow=True).start(path).awaitTermination()
-        return spark.read.schema(stream.schema).parquet(path)
-    stream.writeStream.outputMode(mode).format("memory").queryName(name).trigger(availableNow=True).start().awaitTermination()
-    return spark.table(name)
+        writer.format("parquet").start(path).awaitTermination()
+    else:
+        how = "overwrite" if mode == "complete" else "append"
+        writer.outputMode(mode).foreachBatch(lambda batch, epoch: batch.write.mode(how).parquet(path)).start().awaitTermination()
+    return spark.read.schema(stream.schema).parquet(path)
 
 
 def stream_sliding(spark, sf_dir):
