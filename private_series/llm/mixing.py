@@ -8,8 +8,8 @@ source thus miss its target by about one document at most.
 
 The running sum never puts a source into one task.  Rows are dealt to cells (source, size class,
 leading hash digits); counts of cells and of classes give each cell its start; a row number
-within its cell does the rest.  Cells of a source that holds a third of all rows are as small as
-any others.
+within its cell does the rest.  The number of digits grows with the rows, so a cell holds about CELL of them at most, in a source
+that holds a third of all rows too; only rows of one doc_id share a cell whatever their number.
 
 Edge cases: null or empty text has size 0 and takes part with no words; a null source is a
 source of its own, last in order; a null doc_id hashes as the empty string; repeated rows are
@@ -26,6 +26,7 @@ from pyspark.sql import functions as F
 
 from private_series.llm.common import WORD, set_aside, store
 
+DIGITS, CELL = (2, 7), 100_000
 OUT = ("size", "source_size", "target", "copies")
 #: Columns of the plan's own; mix_sources sets columns of docs with these names aside.
 RESERVED = ("_size", "_key", "_class", "_hash", "_sub", "_rank", "_start", "_offset", "_i")
@@ -35,14 +36,14 @@ def word_size(text="text") -> F.Column:
     return F.coalesce(F.regexp_count(F.col(text), F.lit(WORD)), F.lit(0)).cast("long")
 
 
-def _keyed(docs: DataFrame, size: F.Column) -> DataFrame:
+def _keyed(docs: DataFrame, size: F.Column, digits: int) -> DataFrame:
     bits = F.length(F.bin("_size"))
     return (
         docs.withColumn("_size", size)
         .withColumn("_key", F.coalesce(F.concat(F.lit("s"), F.col("source")), F.lit("n")))
         .withColumn("_class", F.when(F.col("_size") < 8, F.col("_size")).otherwise(bits * 8 + F.expr("cast(shiftright(_size, length(bin(_size)) - 4) as int) & 7")).cast("int"))
         .withColumn("_hash", F.md5(F.coalesce(F.col("doc_id").cast("string"), F.lit(""))))
-        .withColumn("_sub", F.substring("_hash", 1, 2))
+        .withColumn("_sub", F.substring("_hash", 1, digits))
     )
 
 
@@ -79,7 +80,9 @@ def plan_copies(docs: DataFrame, size: F.Column | None = None, weights: Sequence
     cells; pass narrow rows where the text is not needed afterwards.
     """
     size = word_size() if size is None else size
-    narrow = store(_keyed(docs.select("doc_id", "source", size.alias("_given")), F.col("_given")).select("_key", "_class", "_sub", "_size"), "mix-sizes")
+    narrow = store(_keyed(docs.select("doc_id", "source", size.alias("_given")), F.col("_given"), DIGITS[1]).select("_key", "_class", "_sub", "_size"), "mix-sizes")
+    digits = next(d for d in range(DIGITS[0], DIGITS[1] + 1) if d == DIGITS[1] or narrow.count() <= CELL * 16**d)
+    narrow = narrow.withColumn("_sub", F.substring("_sub", 1, digits))
     cells = narrow.groupBy("_key", "_class", "_sub").agg(F.count(F.lit(1)).alias("_n"))
     classes = cells.groupBy("_key", "_class").agg(F.sum("_n").alias("_n"))
     earlier = lambda keys, order: F.coalesce(F.sum("_n").over(Window.partitionBy(*keys).orderBy(order).rowsBetween(Window.unboundedPreceding, -1)), F.lit(0))
@@ -95,7 +98,7 @@ def plan_copies(docs: DataFrame, size: F.Column | None = None, weights: Sequence
     each = F.coalesce(F.try_divide("target", F.col("source_size").cast("double")), F.lit(0.0))
     upto = lambda k: F.floor(k.cast("double") * each + F.col("_offset"))
     return (
-        _keyed(docs, size)
+        _keyed(docs, size, digits)
         .withColumn("_rank", rank)
         .join(starts, ["_key", "_class", "_sub"])
         .withColumn("_rank", F.col("_rank") + F.col("_start"))

@@ -126,8 +126,9 @@ def learn(rows: list[tuple[np.ndarray, np.ndarray, np.ndarray, int]], epochs: in
 
 
 def fit_quality(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE) -> FactorisationMachine:
-    """Learn from labels (doc_id, label in 0/1); at most ``sample`` rows, first in hash order."""
-    chosen = labels.where("label in (0, 1)").select("doc_id", F.col("label").cast("int").alias("label")).orderBy(F.xxhash64("doc_id"), "doc_id", "label").limit(sample)
+    """Learn from labels (doc_id, label in 0/1) of documents that are there; at most ``sample`` rows, first in hash order."""
+    known = labels.where("label in (0, 1)").join(docs.select("doc_id"), "doc_id", "left_semi")
+    chosen = known.select("doc_id", F.col("label").cast("int").alias("label")).orderBy(F.xxhash64("doc_id"), "doc_id", "label").limit(sample)
 
     def featurise(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         cache = Words()

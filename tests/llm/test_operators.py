@@ -68,6 +68,31 @@ def test_machine_is_the_pairwise_sum():
     assert m.raw(at, x) == pytest.approx(slow)
 
 
+def test_scores_are_the_pairwise_sum_over_texts(spark, odd):
+    """Scores of whole texts against a pass over all pairs of features, words counted one by one."""
+    import math
+    import zlib
+
+    rng = np.random.default_rng(3)
+    dims = (1 << quality.BITS) + quality.N_STRUCT
+    m = quality.FactorisationMachine(0.1, rng.normal(0, 0.3, dims), rng.normal(0, 0.2, (dims, quality.RANK)), rng.normal(size=quality.N_STRUCT), np.ones(quality.N_STRUCT) * 2)
+    rows = spark.read.parquet(f"{SF}/documents.parquet").limit(25).select("doc_id", "text", "n_chars").collect() + odd.select("doc_id", "text", "n_chars").collect()
+    got = quality.score_quality(spark.createDataFrame([(k, r.text, r.n_chars) for k, r in enumerate(rows)], "k long, text string, n_chars long"), m).collect()
+    for r in got:
+        words = (r.text or "").encode().split()
+        x = {}
+        for w in words:
+            at = zlib.crc32(w) % (1 << quality.BITS)
+            x[at] = x.get(at, 0) + 1
+        x = {at: math.sqrt(n / len(words)) for at, n in x.items()}
+        struct = quality.features((r.text or "").encode(), r.n_chars, quality.Words())[2]
+        x |= {(1 << quality.BITS) + k: min(4, max(-4, (v - m.mean[k]) / m.scale[k])) / 2 for k, v in enumerate(struct)}
+        at, v = list(x), np.array(list(x.values()))
+        pairs = m.v[at] @ m.v[at].T * np.outer(v, v)
+        raw = m.w0 + m.w[at] @ v + (pairs.sum() - np.trace(pairs)) / 2
+        assert r.score == pytest.approx(1 / (1 + math.exp(-max(-30, min(30, raw)))), abs=1e-4)
+
+
 def test_golay_lists_meet():
     rng = random.Random(1)
     for _ in range(300):
