@@ -38,7 +38,7 @@ from pyspark.sql import functions as F
 from private_series.llm.common import discard, store, utf8
 
 THRESHOLD, RARITY_BITS, CHUNK_BITS, PIECE, LARGE, SALTS = 0.8, 22, 14, 2_000_000, 8, 8
-HOT, BUCKET, BLOCK, SLOT_BITS, SHORT = 250_000, 500_000, 2_000_000, 27, 64
+HOT, BUCKET, BLOCK, RUN, SLOT_BITS, SHORT = 250_000, 500_000, 2_000_000, 200_000, 27, 64
 ID, CLASS = ["doc_id", "copy", "line"], ["d1", "d2"]
 _ODD = np.uint64(0x9E3779B97F4A7C15)
 _BYTE = np.random.default_rng(17).integers(0, 1 << 64, 256, np.uint64)
@@ -279,10 +279,10 @@ def _side(df: DataFrame, side: str, *keys: str) -> DataFrame:
     return df.select(*keys, *[F.col(c).alias(f"{side}_{c}") for c in df.columns if c not in keys])
 
 
-def _salted(big: DataFrame, small: DataFrame, keys: list[str], by: list[str]) -> DataFrame:
-    """Join of big with small, whose rows are repeated SALTS times, so that no key of big lies in one task."""
-    salt = F.pmod(F.xxhash64(*by), F.lit(SALTS)).cast("int")
-    return big.withColumn("salt", salt).join(small.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1)))), [*keys, "salt"]).drop("salt")
+def _salted(big: DataFrame, small: DataFrame, keys: list[str], by: list[str], salts: int = SALTS) -> DataFrame:
+    """Join of big with small, whose rows are repeated ``salts`` times, so that no key of big lies in one task."""
+    salt = F.pmod(F.xxhash64(*by), F.lit(salts)).cast("int")
+    return big.withColumn("salt", salt).join(small.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salts - 1)))), [*keys, "salt"]).drop("salt")
 
 
 def _same_place(a: str, b: str) -> F.Column:
@@ -299,16 +299,74 @@ def _earlier(a: str = "a_", b: str = "b_") -> F.Column:
 PLACES = [f"{s}_{c}" for s in "ab" for c in ID]
 
 
+def _firsts(t: pa.Table) -> pa.Table:
+    """The first place of each class among rows, with the sum of their copies."""
+    doc = t.column("doc_id").combine_chunks()
+    known = doc.is_valid().to_numpy(zero_copy_only=False)
+    column = lambda c: t.column(c).to_numpy()
+    d1, d2 = column("d1"), column("d2")
+    order = np.lexsort((column("line"), column("copy"), doc.fill_null(0).to_numpy(zero_copy_only=False), known, d2, d1))
+    d1, d2 = d1[order], d2[order]
+    at = np.flatnonzero(np.append(True, (d1[1:] != d1[:-1]) | (d2[1:] != d2[:-1])))
+    copies = np.add.reduceat(column("copies")[order], at)
+    return t.drop_columns(["copies"]).take(pa.array(order[at])).append_column("copies", pa.array(copies))
+
+
+def line_classes(lines: DataFrame) -> DataFrame:
+    """A row for each class: its first place with what SETS has of it, and its number of lines.
+
+    Copies are merged inside each task before the shuffle, so a line that fills a third of the corpus is a row for each
+    stretch of RUN lines.
+    """
+
+    def merge(batches: Iterator[pa.RecordBatch], whole: bool) -> Iterator[pa.RecordBatch]:
+        held, size = [], 0
+        for b in batches:
+            if not b.num_rows:
+                continue
+            held.append(b if "copies" in b.schema.names else b.append_column("copies", pa.array(np.ones(len(b), np.int64))))
+            size += len(b)
+            if size >= RUN and not whole:
+                yield from _firsts(pa.Table.from_batches(held)).to_batches()
+                held, size = [], 0
+        if held:
+            yield from _firsts(pa.Table.from_batches(held)).to_batches(max_chunksize=50_000)
+
+    schema = SETS + ", copies long"
+    parts, least = lines.count() // RUN, int(lines.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    some = lines.mapInArrow(lambda b: merge(b, False), schema)
+    dealt = some.repartition(parts, *CLASS) if parts > least else some.repartition(*[F.col(c) for c in CLASS])
+    return dealt.mapInArrow(lambda b: merge(b, True), schema)
+
+
 # ---- candidates ----------------------------------------------------------------------------------------------------
 
 
+def _in_groups(classes: DataFrame) -> DataFrame:
+    """(place, n, mark, key): a row for each key of a class whose hash slot holds more than LARGE keys.
+
+    A slot may hold several keys, so a few rows too many come; none too few.  Keys are picked where classes are read: nothing is shuffled.
+    """
+    longs = lambda c: c.to_numpy(zero_copy_only=False).astype(np.int64).view(np.uint64)
+    counts = hashed_counts(classes.select(*KEYS), lambda b: map(longs, b.columns), RARITY_BITS)
+    shipped = classes.sparkSession.sparkContext.broadcast(np.packbits(counts > LARGE))
+    kept = [*ID, "n", "mark"]
+
+    def pick(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            for k in range(len(KEYS)):
+                key = b.column(len(kept) + k)
+                at = pa.array(_in_bitmap(shipped.value, (longs(key) & np.uint64((1 << RARITY_BITS) - 1)).astype(np.int64)))
+                yield pa.RecordBatch.from_arrays([*(b.column(c).take(at) for c in range(len(kept))), key.take(at)], [*kept, "key"])
+
+    return classes.select(*kept, *KEYS).mapInArrow(pick, "doc_id long, copy long, line int, n int, mark long, key long")
+
+
 def leader_pairs(classes: DataFrame, threshold: float) -> DataFrame:
     """(a place, b place) of classes in large groups with the first class of their group, if the filters allow."""
-    least = F.explode(F.array_distinct(F.array(*KEYS))).alias("key")
-    large = classes.select(least).groupBy("key").agg(F.count(F.lit(1)).alias("c")).where(F.col("c") > LARGE).select("key")
-    keyed = store(_salted(classes.select(*ID, "n", "mark", least), large, ["key"], ["copy", "line"]), "line-groups")
+    keyed = store(_in_groups(classes), "line-groups")
     first = F.min(F.struct(*ID, "n", "mark")).alias("a")
-    leaders = keyed.groupBy("key").agg(first).select("key", *[F.col(f"a.{c}").alias(f"a_{c}") for c in (*ID, "n", "mark")])
+    leaders = keyed.groupBy("key").agg(first, F.count(F.lit(1)).alias("c")).where(F.col("c") > LARGE).select("key", *[F.col(f"a.{c}").alias(f"a_{c}") for c in (*ID, "n", "mark")])
     total = F.col("a_n") + F.col("b_n")
     spare = total - 2 * F.ceil(F.lit(threshold / (1 + threshold)) * total - 1e-9)
     close = (F.least("a_n", "b_n") >= F.greatest("a_n", "b_n") * F.lit(threshold) - 1e-9) & (F.expr("bit_count(a_mark ^ b_mark)") <= spare)
@@ -500,12 +558,11 @@ def verified(pairs: DataFrame, docs: DataFrame, threshold: float, salts: int) ->
 def removed_lines(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     """(doc_id, copy, lines): numbers (from 0) of the lines that go, for documents that lose any."""
     lines = store(line_sets(docs, rarity_table(docs), threshold), "lines")
-    first = F.min(F.struct(*ID, "mark", "n", *KEYS, "prefix")).alias("f")
-    classes = store(lines.groupBy(*CLASS).agg(first, F.count(F.lit(1)).alias("copies")).select(*CLASS, "copies", "f.*"), "line-classes")
+    classes = store(line_classes(lines), "line-classes")
 
     # of a class, all places but the first go, and the first too if an earlier class matches
     copied = classes.where("copies > 1").select(*CLASS, *[F.col(c).alias(f"f_{c}") for c in ID])
-    later = store(_salted(lines.select(*ID, *CLASS), copied, CLASS, ["copy", "line"]).where(~_same_place("", "f_")).select(*ID).distinct(), "line-copies")
+    later = store(_salted(lines.select(*ID, *CLASS), copied, CLASS, ["copy", "line"], 4).where(~_same_place("", "f_")).select(*ID).distinct(), "line-copies")
     discard(lines)
 
     led = store(leader_pairs(classes, threshold), "line-leaders")
