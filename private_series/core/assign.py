@@ -94,7 +94,7 @@ def _whole_only(assigned: DataFrame, columns: list[str], n: int) -> DataFrame:
 def total_many(series: DataFrame, sets: list[tuple[list[int], np.ndarray]], absent: list[tuple[str, float] | None] | None = None) -> DataFrame:
     """(run, cluster_id, cnt, sumsq, sum): totals of the series under each of several sets of (ids, centroids), in one scan.
 
-    Assignment and partial sums are fused: two matrix products for a block of rows serve all sets.  absent: for each set a column
+    Assignment and partial sums are fused: one matrix product for a block of rows serves all sets.  absent: for each set a column
     of series with uniforms and the share of series that stay away from it.
     """
     n, most = sets[0][1].shape[1], max(len(ids) for ids, _ in sets)
@@ -107,13 +107,14 @@ def total_many(series: DataFrame, sets: list[tuple[list[int], np.ndarray]], abse
         bias[k, : len(ids)] = -0.5 * (cents[k, : len(ids)] ** 2).sum(1)
     shares = [(k, *a) for k, a in enumerate(absent or []) if a and a[1] > 0]
     uniforms = sorted({c for _, c, _ in shares})
-    shipped = series.sparkSession.sparkContext.broadcast((names, cents.reshape(-1, n), bias.ravel(), shares))
+    whole = np.column_stack([cents.reshape(-1, n), bias.ravel()])  # the last column meets a constant 1
+    shipped = series.sparkSession.sparkContext.broadcast((names, whole, shares))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        names, cents, bias, shares = shipped.value
+        names, whole, shares = shipped.value
         m, k = names.shape
-        sums, counts, squares = np.zeros((m * k, n)), np.zeros(m * k), np.zeros(m * k)
-        step = max(64, 2_000_000 // (m * k))
+        sums, counts, squares = np.zeros((m, n, k)), np.zeros((m, k)), np.zeros((m, k))
+        step = max(64, 4_000_000 // (m * k))
         for b in batches:
             x, rows = matrix(b.column(0), n)
             away = {}
@@ -122,18 +123,20 @@ def total_many(series: DataFrame, sets: list[tuple[list[int], np.ndarray]], abse
                 away[s] = (u if rows is None else u[rows]) < q
             for first in range(0, len(x), step):
                 part = x[first : first + step]
-                score = (part @ cents.T + bias).reshape(len(part), m, k)
-                at = score.argmax(2) + np.arange(m) * k
-                member = np.zeros((len(part), m * k))
-                member[np.arange(len(part))[:, None], at] = 1.0
-                for s, gone in away.items():
-                    member[gone[first : first + step], s * k : (s + 1) * k] = 0.0
-                sums += member.T @ part
-                counts += member.sum(0)
-                squares += (part * part).sum(1) @ member
-        used = np.flatnonzero(counts)
-        run_no = pa.array((used // k).astype(np.int32))
-        yield pa.RecordBatch.from_arrays([run_no, pa.array(names.ravel()[used]), pa.array(counts[used]), pa.array(squares[used]), pa.array(sums[used].tolist(), pa.list_(pa.float64()))], ["run", "cluster_id", "cnt", "sumsq", "sum"])
+                at = (np.column_stack([part, np.ones(len(part))]) @ whole.T).reshape(len(part), m, k).argmax(2)
+                entries, square = np.ascontiguousarray(part.T), (part * part).sum(1)
+                for s in range(m):
+                    own, some, sq = at[:, s], entries, square
+                    if s in away:
+                        here = ~away[s][first : first + step]
+                        own, some, sq = own[here], entries[:, here], square[here]
+                    counts[s] += np.bincount(own, minlength=k)
+                    squares[s] += np.bincount(own, sq, minlength=k)
+                    for d in range(n):
+                        sums[s, d] += np.bincount(own, some[d], minlength=k)
+        used, at = np.nonzero(counts)
+        found = [pa.array(used.astype(np.int32)), pa.array(names[used, at]), pa.array(counts[used, at]), pa.array(squares[used, at]), pa.array(sums.transpose(0, 2, 1)[used, at].tolist(), pa.list_(pa.float64()))]
+        yield pa.RecordBatch.from_arrays(found, ["run", "cluster_id", "cnt", "sumsq", "sum"])
 
     parts = series.select("values", *uniforms).mapInArrow(run, "run int, cluster_id int, cnt double, sumsq double, sum array<double>")
     return parts.groupBy("run", "cluster_id").agg(F.sum("cnt").alias("cnt"), F.sum("sumsq").alias("sumsq"), F.array(*[F.sum(F.col("sum")[j]) for j in range(n)]).alias("sum"))
