@@ -66,6 +66,12 @@ def laplace_from_shares(shares: DataFrame, dims: int) -> DataFrame:
     return shares.agg(F.array(*[F.sum(F.col("share")[j]) for j in range(dims)]).alias("noise"), F.count(F.lit(1)).alias("owners"))
 
 
+def check_noise(shares: DataFrame, n_shares: int) -> DataFrame:
+    """One row: shares summed, their owners, and whether each owner gave one share and as many as the noise was made for came."""
+    r = shares.agg(F.count(F.lit(1)).alias("shares"), F.countDistinct("participant_id").alias("owners"))
+    return r.select("shares", "owners", (F.col("shares") == F.col("owners")).alias("one_each"), (F.col("owners") >= n_shares).alias("enough"))
+
+
 def noise_correction(ctr: float, n_shares: int, scale: float, dims: int, rng: np.random.Generator) -> np.ndarray:
     """What a device proposes to take off for the shares above n_shares: drawn at once, as their sum."""
     surplus = max(0, round(ctr) - n_shares)

@@ -9,17 +9,18 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from private_series.crypto.scheme import KeyShare, PublicKey, combine, decode, encode, partial_decrypt
+from private_series.crypto.scheme import KeyShare, PublicKey, check_headroom, combine, decode, encode, partial_decrypt
 
 
 FAN = 32
 
 
-def seal(series: DataFrame, pk: PublicKey, digits: int = 6) -> DataFrame:
-    """(series_id, sealed ARRAY<BINARY>): every device seals its own values."""
+def seal(series: DataFrame, pk: PublicKey, digits: int = 6, population: int = 1 << 40) -> DataFrame:
+    """(series_id, sealed ARRAY<BINARY>): every device seals its own values; one that a sum of ``population`` could wrap around raises."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
+            check_headroom(population, max((abs(x) for v in b.column(1).to_pylist() for x in v), default=0.0), digits, 0, pk.plain)
             rows = [[pk.bytes_of(pk.encrypt(encode(x, digits, pk.plain))) for x in v] for v in b.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(rows, pa.list_(pa.binary()))], ["series_id", "sealed"])
 

@@ -35,6 +35,7 @@ class GossipBound:
 
 @F.pandas_udf(ArrayType(DoubleType()))
 def vec_sum(v: pd.Series) -> list:
+    """For groups that fit in a task; totals of large ones are ``core.assign.cluster_totals``, which sums in the engine."""
     return np.sum(np.stack(v.to_numpy()), axis=0).tolist()
 
 

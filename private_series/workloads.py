@@ -240,6 +240,14 @@ def noise_share_moments(spark, sf_dir):
     return each.agg(F.round(F.avg("x"), 4).alias("mean"), F.round(F.var_pop("x"), 4).alias("variance"), F.max("owners").alias("owners"))
 
 
+def noise_uniqueness(spark, sf_dir):
+    """Shares of all customers, of which one sent twice, for a noise made for a hundred."""
+    p = people(spark, sf_dir)
+    once = noise.noise_shares(p, 100, 1.0, 3, seed=3)
+    twice = once.union(once.where(F.col("participant_id") == 1))
+    return noise.check_noise(once, 100).withColumn("sent", F.lit("once")).union(noise.check_noise(twice, 100).withColumn("sent", F.lit("one twice")))
+
+
 def noise_with_surplus(spark, sf_dir):
     """Variance of totals with a tenth more shares than counted on, without and with the random correction, per unit scale."""
     rng = np.random.default_rng(5)
@@ -282,6 +290,7 @@ NOISE: Q = {f"budget_{k}": partial(budget_table, strategy=k.upper() if k != "uni
     "laplace_noise_table": laplace_noise_table,
     "noise_share_moments": noise_share_moments,
     "noise_with_surplus": noise_with_surplus,
+    "noise_uniqueness": noise_uniqueness,
     "smooth_circular": smooth_query,
     "clip_rescale": clip_rescale,
     "replicate_jitter": replicate_jitter,
@@ -296,6 +305,7 @@ UNION ALL SELECT 'failure_prob_e51', round(exp(ln(1e6) + 2 * ln(1e9) - 100 / 0.5
 UNION ALL SELECT 'electricity_sensitivity', 1920::DOUBLE UNION ALL SELECT 'growth_sensitivity', 1000::DOUBLE
 UNION ALL SELECT 'set_bytes', (50 * 21 * 1024 / 8)::DOUBLE UNION ALL SELECT 'set_bytes_sealed', (50 * 21 * 2048 / 8)::DOUBLE""",
     "laplace_noise_table": f"SELECT c_custkey, round(-sign(u - 0.5) * ln(1 - 2 * abs(u - 0.5)), 6) AS draw FROM (SELECT c_custkey, {oracle.u01_sql(chr(39) + '7:' + chr(39) + ' || c_custkey')} AS u FROM customer)",
+    "noise_uniqueness": "SELECT count(*) AS shares, count(DISTINCT c_custkey) AS owners, true AS one_each, count(*) >= 100 AS enough, 'once' AS sent FROM customer UNION ALL SELECT count(*) + 1, count(DISTINCT c_custkey), false, count(*) >= 100, 'one twice' FROM customer",
     "smooth_circular": f"SELECT series_id, j::INT AS dim, round((SELECT sum(v[((j + o + 20) % 20 + 1)::INT]) FROM range(-2, 3) r(o)) / 5, 6) AS value FROM ({oracle.GROWTH}), range(0, 20) t(j)",
     "clip_rescale": "SELECT event_id, round(greatest(0.0::DOUBLE, least(100.0::DOUBLE, value)) / 100, 6) AS x FROM events",
     "replicate_jitter": f"SELECT sid || '#' || r AS series_id, round(CASE WHEN r = 0 THEN v[1] ELSE greatest(0, least(1, v[1] + ({oracle.u01_sql(chr(39) + '42:' + chr(39) + ' || sid || ' + chr(39) + ':' + chr(39) + ' || r || ' + chr(39) + ':0' + chr(39))} * 2 - 1) * 0.01::DOUBLE)) END, 6) AS x, round(CASE WHEN r = 0 THEN v[2] ELSE greatest(0, least(1, v[2] + ({oracle.u01_sql(chr(39) + '42:' + chr(39) + ' || sid || ' + chr(39) + ':' + chr(39) + ' || r || ' + chr(39) + ':1' + chr(39))} * 2 - 1) * 0.01::DOUBLE)) END, 6) AS y FROM (SELECT series_id AS sid, v FROM ({oracle.POINTS})), range(0, 3) t(r)",

@@ -288,3 +288,31 @@ def test_views_are_kept_and_merged(spark):
     people = spark.range(400).withColumnRenamed("id", "participant_id")
     s, _, err = rounds.fast_sum(rounds.seed_weight(people), 120, 400, rounds_per_shuffle=20, view=30, until=1e-2, exact=400.0)
     assert err <= 1e-2 and all(len(r.view) == 30 and r.participant_id not in r.view for r in s.collect())
+
+
+def test_seal_checks_headroom(spark):
+    from private_series.crypto.udfs import homomorphic_sum, seal
+
+    pk, sk, _ = cs.keygen(96, 1, 3, 2, seed=4)
+    df = spark.createDataFrame([("a", [1.0, 2.0]), ("b", [3.0, -4.5])], "series_id string, values array<double>")
+    total = homomorphic_sum(seal(df, pk, 2), pk).first()["sealed"]
+    assert [cs.decode(sk.decrypt(int.from_bytes(c, "big"), pk), 2, pk.plain) for c in total] == [4.0, -2.5]
+    with pytest.raises(Exception, match="plaintext space too small"):
+        seal(df, pk, 20).count()
+
+
+def test_partitioned_and_bucketed_tables(spark, tmp_path):
+    from private_series.sources.tables import save_bucketed, save_series
+
+    df = spark.range(100).selectExpr("id AS k", "id % 3 AS part", "array(double(id)) AS values")
+    save_series(df, str(tmp_path / "p"), partition_by=("part",))
+    back = spark.read.parquet(str(tmp_path / "p"))
+    assert back.where("part = 1").count() == 33 and len(list((tmp_path / "p").glob("part=*"))) == 3
+    try:
+        for t in ("bucketed_one", "bucketed_two"):
+            save_bucketed(df, t, "k", 4)
+        joined = spark.table("bucketed_one").hint("merge").join(spark.table("bucketed_two"), "k")
+        assert joined.count() == 100 and "Exchange hashpartitioning(k" not in joined._jdf.queryExecution().executedPlan().toString()
+    finally:
+        for t in ("bucketed_one", "bucketed_two"):
+            spark.sql(f"DROP TABLE IF EXISTS {t}")

@@ -4,7 +4,7 @@ import pytest
 
 from private_series import workloads
 
-PICK = ["series_user_day_hour", "series_part_cumulative", "assign_nearest", "assign_top3", "cluster_totals", "inertia_growth", "kmeans_3_iterations", "perturbed_kmeans_g", "perturbed_kmeans_g_sma", "churn_iteration_25", "smooth_circular", "w10_bounds", "gossip_sum_churn", "gossip_deferred_3_rounds", "gossip_open_3_rounds", "sealed_sum_by_partition", "grid_check", "sealed_sum_sql", "centroid_shift", "cluster_labels", "series_left_out", "late_participants", "protocol_churn", "rel_rollup", "rel_asof", "rel_udaf", "rel_lag_lead", "rel_decimal", "series_last_value", "sink_formats", "stream_hourly", "stream_sliding", "stream_resends"]
+PICK = ["series_user_day_hour", "series_part_cumulative", "assign_nearest", "assign_top3", "cluster_totals", "inertia_growth", "kmeans_3_iterations", "perturbed_kmeans_g", "perturbed_kmeans_g_sma", "churn_iteration_25", "smooth_circular", "w10_bounds", "gossip_sum_churn", "gossip_deferred_3_rounds", "gossip_open_3_rounds", "sealed_sum_by_partition", "grid_check", "noise_uniqueness", "sealed_sum_sql", "centroid_shift", "cluster_labels", "series_left_out", "late_participants", "protocol_churn", "rel_rollup", "rel_asof", "rel_udaf", "rel_lag_lead", "rel_decimal", "series_last_value", "sink_formats", "stream_hourly", "stream_sliding", "stream_resends"]
 
 
 @pytest.mark.parametrize("name", PICK)
