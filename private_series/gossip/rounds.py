@@ -283,6 +283,7 @@ def fast_open(states: DataFrame, tau: int, population: int, seed: int = 42, chur
     """
     states = states.select(F.col("participant_id").cast("long"), F.col("share_id").cast("int"), F.expr("cast(array() as array<int>)").alias("opened"), F.lit(0).cast("long").alias("msgs"))
     rows = max(100, min(BUCKET, 20_000_000 // tau))
+    step = most if population <= rows else rounds_per_shuffle  # one bucket need not be dealt again
 
     def kernel(table: pa.Table, rng: np.random.Generator) -> dict:
         share, msgs = table.column("share_id").to_numpy(), table.column("msgs").to_numpy().copy()
@@ -296,7 +297,9 @@ def fast_open(states: DataFrame, tau: int, population: int, seed: int = 42, chur
             opened[x[new], size[x[new]]] = s[new]
             size[x[new]] += 1
 
-        for _ in range(rounds_per_shuffle):
+        for _ in range(step):
+            if (size >= tau).all():
+                break
             on = np.flatnonzero(rng.random(len(share)) >= churn)
             a, b = (on[x] for x in match(len(on), rng))
             busy = (size[a] < tau) | (size[b] < tau)
@@ -317,7 +320,7 @@ def fast_open(states: DataFrame, tau: int, population: int, seed: int = 42, chur
     held = 0
     while held < most:
         states = in_buckets(states, kernel, "participant_id long, share_id int, opened array<int>, msgs long", rows, population, seed, held)
-        held += rounds_per_shuffle
+        held += step
         r = states.agg(F.min(F.size("opened")).alias("least"), F.avg("msgs").alias("mean")).first()
         if r["least"] >= tau:
             break

@@ -346,19 +346,20 @@ def late_participants(spark, sf_dir):
     return rounds.run_rounds(p, lambda d, r: rounds.catch_up_round(d, r, SEED, 0.25), 3)
 
 
-def populations(spark, sf_dir):
+def populations(spark, sf_dir, names=("customer", "orders", "lineitem", "million")):
     """Participants: customers, orders, lines, and a million ids."""
     lines = load(spark, sf_dir, "lineitem", "l_orderkey").select(F.monotonically_increasing_id().alias("participant_id"))
     million = spark.range(1_000_000).withColumnRenamed("id", "participant_id")
     for name, df in (("customer", people(spark, sf_dir)), ("orders", people(spark, sf_dir, "orders", "o_orderkey")), ("lineitem", lines), ("million", million)):
-        p = stored(df, "people")
-        yield name, p, p.count()
+        if name in names:
+            p = stored(df, "people")
+            yield name, p, p.count()
 
 
 def sum_latency(spark, sf_dir, view=30):
-    """Messages a participant until every estimate is within an absolute error; partners from views of 30 (view 0: uniform)."""
+    """Messages a participant until every estimate is within an absolute error; partners from views of 30 (customers and orders), or uniform (view 0)."""
     out = []
-    for name, p, n in populations(spark, sf_dir):
+    for name, p, n in populations(spark, sf_dir, ("customer", "orders") if view else ("customer", "orders", "lineitem", "million")):
         state, held = rounds.seed_weight(p), 0
         for target in (1.0, 0.1, 0.01, 0.001):  # one run, stopped at each target in turn
             state, more, err = rounds.fast_sum(state, 400 - held, n, SEED, rounds_per_shuffle=10, view=view, until=target, exact=float(n), epoch=held)
