@@ -13,7 +13,7 @@ the order of doc_id (null first), a hash of the text, and line number.
 4. Prefixes.  Similar sets of sizes m <= n share a word among the first m - a + 1 and n - a + 1 of each, where a is the
    overlap they need.  Each class sends its prefix to buckets of words.  Inside a bucket a sorted merge applies the
    length filter, then the prefix, positional and parity-mark filters (the words in which two sets differ change as many bits of a
-   64-bit parity mark at most).  A word whose rows exceed HOT is cut into blocks; each pair of blocks is a bucket of its own.
+   128-bit parity mark at most).  A word whose rows exceed HOT is cut into blocks; each pair of blocks is a bucket of its own.
 5. Verification on the words themselves, read from the documents again: first of each later class with its closest candidate by
    mark, then of those that found no match with all others.
 
@@ -225,7 +225,7 @@ def _in_order(line: np.ndarray, rare: np.ndarray, h: np.ndarray) -> np.ndarray:
     return np.lexsort((h, rare, line))
 
 
-SETS = "doc_id long, copy long, line int, d1 long, d2 long, mark long, n int, m1 long, m2 long, m3 long, prefix array<long>"
+SETS = "doc_id long, copy long, line int, d1 long, d2 long, mark long, mark2 long, n int, m1 long, m2 long, m3 long, prefix array<long>"
 KEYS = ["m1", "m2", "m3"]
 
 
@@ -250,7 +250,9 @@ def line_sets(docs: DataFrame, rare: np.ndarray, threshold: float) -> DataFrame:
                 h, of = h[new], of[new]
                 starts = np.flatnonzero(np.append(True, of[1:] != of[:-1]))
                 n = np.diff(np.append(starts, len(h)))
-                mark = np.bitwise_xor.reduceat(np.uint64(1) << (mix(h + _ODD) >> np.uint64(58)), starts)
+                spot = mix(h + _ODD) >> np.uint64(57)
+                bit, upper = np.uint64(1) << (spot & np.uint64(63)), spot > 63
+                marks = [np.bitwise_xor.reduceat(np.where(half, bit, np.uint64(0)), starts) for half in (~upper, upper)]
                 least = []
                 for k in range(len(KEYS)):
                     key = np.zeros(len(starts), np.uint64)
@@ -269,7 +271,7 @@ def line_sets(docs: DataFrame, rare: np.ndarray, threshold: float) -> DataFrame:
                 text = np.searchsorted(base, used, side="right") - 1
                 copy = np.array([copy_key(t) for t in texts[first:last]], np.int64)
                 yield pa.RecordBatch.from_arrays(
-                    [b.column(0).take(pa.array(text + first)), pa.array(copy[text]), pa.array((used - base[text]).astype(np.int32)), pa.array(d[:, 0].copy()), pa.array(d[:, 1].copy()), longs(mark), pa.array(n.astype(np.int32)), *map(longs, least), pa.ListArray.from_arrays(pa.array(offsets.astype(np.int32)), longs(h[at]))], names
+                    [b.column(0).take(pa.array(text + first)), pa.array(copy[text]), pa.array((used - base[text]).astype(np.int32)), pa.array(d[:, 0].copy()), pa.array(d[:, 1].copy()), *map(longs, marks), pa.array(n.astype(np.int32)), *map(longs, least), pa.ListArray.from_arrays(pa.array(offsets.astype(np.int32)), longs(h[at]))], names
                 )
 
     return docs.select("doc_id", "text").mapInArrow(sets, SETS)
@@ -343,14 +345,14 @@ def line_classes(lines: DataFrame) -> DataFrame:
 
 
 def _in_groups(classes: DataFrame) -> DataFrame:
-    """(place, n, mark, key): a row for each key of a class whose hash slot holds more than LARGE keys.
+    """(place, n, marks, key): a row for each key of a class whose hash slot holds more than LARGE keys.
 
     A slot may hold several keys, so a few rows too many come; none too few.  Keys are picked where classes are read: nothing is shuffled.
     """
     longs = lambda c: c.to_numpy(zero_copy_only=False).astype(np.int64).view(np.uint64)
     counts = hashed_counts(classes.select(*KEYS), lambda b: map(longs, b.columns), RARITY_BITS)
     shipped = classes.sparkSession.sparkContext.broadcast(np.packbits(counts > LARGE))
-    kept = [*ID, "n", "mark"]
+    kept = [*ID, "n", "mark", "mark2"]
 
     def pick(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -359,21 +361,21 @@ def _in_groups(classes: DataFrame) -> DataFrame:
                 at = pa.array(_in_bitmap(shipped.value, (longs(key) & np.uint64((1 << RARITY_BITS) - 1)).astype(np.int64)))
                 yield pa.RecordBatch.from_arrays([*(b.column(c).take(at) for c in range(len(kept))), key.take(at)], [*kept, "key"])
 
-    return classes.select(*kept, *KEYS).mapInArrow(pick, "doc_id long, copy long, line int, n int, mark long, key long")
+    return classes.select(*kept, *KEYS).mapInArrow(pick, "doc_id long, copy long, line int, n int, mark long, mark2 long, key long")
 
 
 def leader_pairs(classes: DataFrame, threshold: float) -> DataFrame:
     """(a place, b place) of classes in large groups with the first class of their group, if the filters allow."""
     keyed = store(_in_groups(classes), "line-groups")
-    first = F.min(F.struct(*ID, "n", "mark")).alias("a")
-    leaders = keyed.groupBy("key").agg(first, F.count(F.lit(1)).alias("c")).where(F.col("c") > LARGE).select("key", *[F.col(f"a.{c}").alias(f"a_{c}") for c in (*ID, "n", "mark")])
+    first = F.min(F.struct(*ID, "n", "mark", "mark2")).alias("a")
+    leaders = keyed.groupBy("key").agg(first, F.count(F.lit(1)).alias("c")).where(F.col("c") > LARGE).select("key", *[F.col(f"a.{c}").alias(f"a_{c}") for c in (*ID, "n", "mark", "mark2")])
     total = F.col("a_n") + F.col("b_n")
     spare = total - 2 * F.ceil(F.lit(threshold / (1 + threshold)) * total - 1e-9)
-    close = (F.least("a_n", "b_n") >= F.greatest("a_n", "b_n") * F.lit(threshold) - 1e-9) & (F.expr("bit_count(a_mark ^ b_mark)") <= spare)
+    close = (F.least("a_n", "b_n") >= F.greatest("a_n", "b_n") * F.lit(threshold) - 1e-9) & (F.expr("bit_count(a_mark ^ b_mark) + bit_count(a_mark2 ^ b_mark2)") <= spare)
     return _salted(_side(keyed, "b", "key"), leaders, ["key"], ["b_copy", "b_line"]).where(close & _earlier()).select(*PLACES).distinct()
 
 
-ROWS = np.dtype([("word", "<u8"), ("d1", "<i8"), ("mark", "<u8"), ("n", "<u4"), ("at", "<u4"), ("flag", "u1")])
+ROWS = np.dtype([("word", "<u8"), ("d1", "<i8"), ("mark", "<u8"), ("mark2", "<u8"), ("n", "<u4"), ("at", "<u4"), ("flag", "u1")])
 _FIELDS = list(ROWS.names)
 
 
@@ -404,9 +406,9 @@ def _send(classes: DataFrame, buckets: int, hot: dict[int, int], bits: int) -> D
             row = np.repeat(np.arange(len(b)), count)
             x = np.zeros(len(words), ROWS)
             x["word"] = words.astype(np.int64).view(np.uint64)
-            for name, k in (("d1", 0), ("mark", 1), ("n", 2)):
+            for name, k in (("d1", 0), ("mark", 1), ("n", 2), ("mark2", 5)):
                 column = b.column(k).to_numpy(zero_copy_only=False)
-                x[name] = (column.view(np.uint64) if name == "mark" else column)[row]
+                x[name] = (column.view(np.uint64) if "mark" in name else column)[row]
             x["at"] = np.arange(len(words)) - np.repeat(np.cumsum(count) - count, count)
             x["flag"] = b.column(3).to_numpy(zero_copy_only=False)[row]
             if len(slots):
@@ -431,7 +433,7 @@ def _send(classes: DataFrame, buckets: int, hot: dict[int, int], bits: int) -> D
                 held, size = [], 0
         yield packed(held)
 
-    return classes.select("d1", "mark", "n", "open", "prefix").mapInArrow(send, "bucket int, word binary, d1 binary, mark binary, n binary, at binary, flag binary")
+    return classes.select("d1", "mark", "n", "open", "prefix", "mark2").mapInArrow(send, "bucket int, " + ", ".join(f"{f} binary" for f in _FIELDS))
 
 
 def _ranges(counts: np.ndarray) -> Iterator[tuple[np.ndarray, np.ndarray]]:
@@ -460,7 +462,8 @@ def merge_rows(x: np.ndarray, threshold: float) -> Iterator[tuple[np.ndarray, np
             need = overlap(n[a] + n[b], threshold)
             good = (at[a] <= n[a] - need) & (at[b] <= n[b] - need) & (np.minimum(n[a] - at[a], n[b] - at[b]) + np.minimum(at[a], at[b]) >= need)
             a, b, need = a[good], b[good], need[good]
-            good = np.bitwise_count(x["mark"][a] ^ x["mark"][b]) <= n[a] + n[b] - 2 * need
+            apart = np.bitwise_count(x["mark"][a] ^ x["mark"][b]).astype(np.int64) + np.bitwise_count(x["mark2"][a] ^ x["mark2"][b])
+            good = apart <= n[a] + n[b] - 2 * need
             good &= (x["d1"][a] != x["d1"][b]) | (x["mark"][a] != x["mark"][b])
             good &= (side[a] == 0) | (side[a] != side[b])
             yield a[good], b[good]
@@ -480,7 +483,7 @@ def prefix_pairs(classes: DataFrame, threshold: float) -> DataFrame:
     schema = "a_d1 long, a_mark long, b_d1 long, b_mark long"
 
     def join(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        held = [[], [], [], [], [], []]
+        held = [[] for _ in _FIELDS]
         for b in batches:
             for k, name in enumerate(_FIELDS):
                 held[k] += [np.frombuffer(v, ROWS[name]) for v in b.column(k + 1).to_pylist()]
@@ -569,7 +572,7 @@ def removed_lines(docs: DataFrame, threshold: float = THRESHOLD) -> DataFrame:
     by_leader = store(verified(led, docs, threshold, SALTS), "line-matches")
     closed = _side(by_leader, "g").withColumn("closed", F.lit(True))
     marked = classes.join(closed, _same_place("", "g_"), "left").withColumn("open", F.col("closed").isNull())
-    prefixes = store(marked.select(*ID, "d1", "mark", "n", "open", "prefix"), "line-prefixes")
+    prefixes = store(marked.select(*ID, "d1", "mark", "mark2", "n", "open", "prefix"), "line-prefixes")
     discard(classes)
     found = store(prefix_pairs(prefixes, threshold), "line-candidates")
 
