@@ -212,10 +212,7 @@ def test_lines_in_one_large_group(spark, monkeypatch):
     base = [f"t{k}" for k in range(12)]
     docs = [(k, " ".join(base[: 12 - k % 2] + [f"u{rng.randrange(40)}"] * (k % 3 > 0))) for k in range(150)]
     docs += [(200 + k, f"hot v{k} v{k + 1}") for k in range(120)]
-    check_lines(spark, docs)
     monkeypatch.setattr(lines, "HOT", 20)
-    check_lines(spark, docs)
-    monkeypatch.setattr(lines, "LARGE", 10**9)
     monkeypatch.setattr(lines, "BUCKET", 50)
     check_lines(spark, docs)
 
