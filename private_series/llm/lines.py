@@ -38,7 +38,7 @@ from pyspark.sql import functions as F
 from private_series.llm.common import discard, store, utf8
 
 THRESHOLD, RARITY_BITS, CHUNK_BITS, PIECE, LARGE, SALTS = 0.8, 22, 14, 2_000_000, 8, 8
-HOT, BUCKET, BLOCK, RUN, SLOT_BITS, SHORT = 250_000, 500_000, 2_000_000, 200_000, 27, 64
+HOT, BUCKET, BLOCK, RUN, SLOT_BITS, SHORT = 250_000, 500_000, 700_000, 200_000, 27, 64
 ID, CLASS = ["doc_id", "copy", "line"], ["d1", "d2"]
 _ODD = np.uint64(0x9E3779B97F4A7C15)
 _BYTE = np.random.default_rng(17).integers(0, 1 << 64, 256, np.uint64)
