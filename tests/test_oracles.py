@@ -18,3 +18,24 @@ def test_every_oracle_has_its_query():
 
 def test_sealed_sum_of_all_customers(same):
     same(workloads.queries()["sealed_sum_all"], workloads.oracle_sql()["sealed_sum_all"], 4)
+
+
+#: Queries that once made up their input.
+READ = ["budget_g", "budget_gf", "budget_uf", "budget_uniform", "collusion_exposure", "ledger_running", "noise_share_moments", "noise_with_surplus", "rel_udtf", "w10_bounds"]
+
+
+@pytest.mark.parametrize("name", READ)
+def test_reads_its_table(name, spark, same):
+    query, sql = workloads.queries()[name], workloads.oracle_sql().get(name)
+    small, large = (sorted(map(str, query(spark, f"/root/testdata/{sf}").collect())) for sf in ("sf0.001", "sf0.01"))
+    assert small != large
+    if sql:
+        same(query, sql)
+
+
+def test_totals_of_shares_are_those_of_the_shares(spark):
+    from private_series.core import noise
+
+    people = spark.range(50).withColumnRenamed("id", "participant_id")
+    a, b = noise.totals_of_shares(people, 50, 2.0, 6, seed=3).first(), noise.laplace_from_shares(noise.noise_shares(people, 50, 2.0, 6, seed=3), 6).first()
+    assert a["owners"] == b["owners"] == 50 and list(a["noise"]) == pytest.approx(list(b["noise"]))
